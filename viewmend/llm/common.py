@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import uuid
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -52,6 +54,38 @@ def utf8(text: Column) -> Column:
     return F.coalesce(text, F.lit("")).cast("binary")
 
 
+FILTER_BITS = 27  #: classes of class_filter(): 16 MB, at any size of input
+
+
+def arrow_schema(ddl: str) -> pa.Schema:
+    from pyspark.sql.pandas.types import to_arrow_schema
+    from pyspark.sql.types import StructType
+
+    return to_arrow_schema(StructType.fromDDL(ddl))
+
+
+def class_filter(values: DataFrame, column: str = "node") -> np.ndarray:
+    """A bit for each class (value modulo 2**FILTER_BITS) that occurs, as packed bytes to broadcast.
+
+    It lets through every value that occurs and a few others, so its users check again. The bits are set where
+    the rows are; the driver gets the filter in blocks of 8 kB, 2048 of them at most.
+    """
+    bits, block, out = 1 << FILTER_BITS, 1 << 16, "block int, bits binary"
+    cells = values.select(F.pmod(column, F.lit(bits)).alias("cell"))
+    cells = cells.select(F.floor(F.col("cell") / block).cast("int").alias("block"), (F.col("cell") % block).cast("int").alias("at")).distinct()
+    schema = arrow_schema(out)
+
+    def gather(key, t):
+        on = np.zeros(block, dtype=bool)
+        on[t.column("at").to_numpy()] = True
+        return pa.Table.from_pylist([{"block": key[0].as_py(), "bits": np.packbits(on).tobytes()}], schema)
+
+    packed = np.zeros(bits // 8, dtype=np.uint8)
+    for r in cells.groupBy("block").applyInArrow(gather, out).collect():
+        packed[r["block"] * (block // 8) : (r["block"] + 1) * (block // 8)] = np.frombuffer(r["bits"], dtype=np.uint8)
+    return packed
+
+
 def _mark(edges: DataFrame) -> tuple:
     r = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
     return (r[0], r[1])
