@@ -104,7 +104,7 @@ def _subset_keys(s: np.ndarray, boundary: int, num: int, den: int) -> np.ndarray
         scattered = mix(s + salt)
         total = scattered.sum(dtype=np.uint64)
         gone = len(s) - c
-        drops = np.array(list(combinations(range(len(s)), gone)), dtype=np.int64).reshape(-1, gone)
+        drops = np.array(list(combinations(range(len(s)), gone)), dtype=np.int64).reshape(comb(len(s), gone), gone)
         keys.append(mix(total - scattered[drops].sum(axis=1, dtype=np.uint64) + salt) | np.uint64(1))
     return np.concatenate(keys) if keys else np.zeros(0, dtype=np.uint64)
 

@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
-from viewmend.llm import exact_dedup, mixing, sharding
+from viewmend.llm import exact_dedup, jaccard_join, mixing, sharding, suffix_dedup, token_files
 
 
 def queries():
     return {
         "op1_mixing": mixing.op1_mixing,
         "op2_shards": sharding.op2_shards,
+        "op4_token_files": token_files.op4_token_files,
+        "op5_jaccard_join": jaccard_join.op5_jaccard_join,
         "op7_exact_dedup": exact_dedup.op7_exact_dedup,
+        "op9_suffix_dedup": suffix_dedup.op9_suffix_dedup,
     }
 
 

@@ -240,20 +240,22 @@ def repeated_spans(docs: DataFrame, length: int) -> DataFrame:
     spark = docs.sparkSession
     rows = docs.select("row", "text")
 
+    sample_schema = arrow_schema("anchor long, n long")
+
     def sample(batches):
-        schema = arrow_schema("anchor long, n long")
         for b in batches:
             for texts, _ in _slices(b, length):
                 values, counts = np.unique(anchors(texts, length)[3], return_counts=True)
-                yield pa.RecordBatch.from_arrays([pa.array(values), pa.array(counts)], schema=schema)
+                yield pa.RecordBatch.from_arrays([pa.array(values), pa.array(counts)], schema=sample_schema)
 
     twice = rows.mapInArrow(sample, "anchor long, n long").groupBy("anchor").agg(F.sum("n").alias("n")).where("n > 1")
     twice = materialise(twice, "anchors")
     shared_bits = spark.sparkContext.broadcast(class_filter(twice, "anchor"))
     n_parts = 16 + (twice.agg(F.sum("n")).first()[0] or 0) // _PART_ANCHORS
 
+    send_runs_schema = arrow_schema("part int, run binary")
+
     def send_runs(batches):
-        schema = arrow_schema("part int, run binary")
         for b in batches:
             for texts, _ in _slices(b, length):
                 parts: dict[int, dict[tuple[bytes, bytes], int]] = {}
@@ -262,10 +264,11 @@ def repeated_spans(docs: DataFrame, length: int) -> DataFrame:
                     mine[right, left] = mine.get((right, left), 0) + 1
                 found = [{"part": p, "run": write_run(sorted((r, le, c) for (r, le), c in x.items()))} for p, x in parts.items()]
                 for i in range(0, len(found), 64):
-                    yield pa.RecordBatch.from_pylist(found[i : i + 64], schema)
+                    yield pa.RecordBatch.from_pylist(found[i : i + 64], send_runs_schema)
+
+    merge_runs_schema = arrow_schema("context long, left int, right int")
 
     def merge_runs(key, t):
-        schema = arrow_schema("context long, left int, right int")
         k, group, out = gram(length), [], []
 
         def close():
@@ -285,18 +288,19 @@ def repeated_spans(docs: DataFrame, length: int) -> DataFrame:
             group.append(last)
         close()
         columns = list(zip(*out, strict=True)) or [[], [], []]
-        return pa.Table.from_arrays([pa.array(c, f.type) for c, f in zip(columns, schema, strict=True)], schema=schema)
+        return pa.Table.from_arrays([pa.array(c, f.type) for c, f in zip(columns, merge_runs_schema, strict=True)], schema=merge_runs_schema)
 
     runs = rows.mapInArrow(send_runs, "part int, run binary")
     results = runs.groupBy("part").applyInArrow(merge_runs, "context long, left int, right int")
 
+    occurrences_schema = arrow_schema("context long, row long, at int")
+
     def occurrences(batches):
-        schema = arrow_schema("context long, row long, at int")
         for b in batches:
             for texts, keys in _slices(b, length):
                 found = [(context_id(right, left), keys[o], p) for _, right, left, o, p in _contexts(texts, length, shared_bits.value)]
                 columns = list(zip(*found, strict=True)) or [[], [], []]
-                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, schema, strict=True)], schema=schema)
+                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, occurrences_schema, strict=True)], schema=occurrences_schema)
 
     places = rows.mapInArrow(occurrences, "context long, row long, at int")
     return places.join(materialise(results, "spans"), "context").select("row", (F.col("at") - F.col("left")).alias("begin"), (F.col("at") + F.col("right")).alias("end"))
