@@ -1,4 +1,56 @@
-"""Corpus pipeline: placeholder until its stages exist."""
+"""Corpus pipeline: language, copies, near copies, mix, tokens."""
 
-STAGES = []
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+
+from viewmend.llm import common, exact_dedup, jaccard_join, language_id, mixing, sentencepiece_codec
+
+
+def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents whose language is told; those without a letter and those between languages go."""
+    return language_id.accepted(docs)
+
+
+def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of equal texts the document with the smallest id stays."""
+    return exact_dedup.drop_copies(docs)
+
+
+def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of documents linked by 0.8 of their five-word shingles the one with the smallest id stays."""
+    return jaccard_join.one_of_each(docs, 5, 80, 100)
+
+
+def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents in training order, each as often as the mix takes it."""
+    return mixing.mixed_documents(docs)
+
+
+def encode_pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """doc_id, n_tokens, ids_crc32, decodes of each document of the mix."""
+    coded = sentencepiece_codec.encode_documents(docs, sentencepiece_codec.public_model())
+    return coded.select("doc_id", "n_tokens", "ids_crc32", coded["same"].alias("decodes"))
+
+
+STAGES = [
+    ("language_id", identify_language),
+    ("exact_dedup", drop_copies),
+    ("jaccard_join", drop_near_copies),
+    ("mixing", mix_sources),
+    ("sentencepiece", encode_pieces),
+]
+
+#: Sequence labelling, piece segmentation and components of a similarity join are beyond SQL; the tests compare
+#: the stages with plain versions instead.
 ORACLE_SQL = None
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Apply the stages to documents, each on the table that the one before it wrote."""
+    docs = common.table(spark, sf_dir, "documents")
+    for i, (name, stage) in enumerate(STAGES):
+        docs = stage(spark, docs, sf_dir)
+        if i < len(STAGES) - 1:
+            docs = common.materialise(docs, name)
+    return docs
