@@ -302,17 +302,18 @@ def linked_sets(docs: DataFrame, n: int, num: int, den: int) -> DataFrame:
     list_length = max(0.0, float((counts.astype(np.float64) ** 2).sum()) / total - total / len(counts) - 1)
     order = np.minimum(counts, 2**32 - 1)
     entries = _entries(docs, n, num, den, order, choose_boundary(list_length, num, den)).withColumn("team", F.col("node"))
-    links = done = teams = None
+    links = done = teams = sets = None
     leaders = 1
     while True:
         found = materialise(_scan(entries, num, den, leaders), "lists")
         pairs = found.where("b is not null").select("a", "b").distinct()
         pairs = materialise(pairs if done is None else pairs.join(done, ["a", "b"], "left_anti"), "pairs")
         waiting = found.where("b is null").select("key", F.col("a").alias("node"), "size", "place")
+        if sets is None:  # no later round meets another set
+            met = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).union(waiting.select("node"))
+            sets = materialise(_sets(docs, n, met), "sets")
         if not pairs.isEmpty():
-            sets = materialise(_sets(docs, n, pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node")))), "sets")
             good = materialise(_verified(pairs, sets, num, den), "links")
-            discard(sets)
             links = good if links is None else links.union(good)
             teams = materialise(connected_components(links, "a", "b"), "teams")
         if waiting.isEmpty():
@@ -320,7 +321,8 @@ def linked_sets(docs: DataFrame, n: int, num: int, den: int) -> DataFrame:
         done = pairs if done is None else done.union(pairs)
         entries = waiting if teams is None else waiting.join(teams, "node", "left")
         entries = entries.withColumn("team", F.coalesce("component", "node") if teams is not None else F.col("node"))
-        leaders *= 2
+        leaders *= 8
+    discard(sets)
     return teams if teams is not None else docs.sparkSession.createDataFrame([], "node long, component long")
 
 
