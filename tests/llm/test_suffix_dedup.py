@@ -58,6 +58,12 @@ def test_merge_orders_runs_and_knows_prefixes():
     assert list(suffix_dedup.merge([])) == []
 
 
+def test_equal_contexts_of_many_runs_come_together():
+    run = suffix_dedup.write_run(sorted((r, le, 1) for r in (b"aa", b"ab") for le in (b"x", b"y", b"z")))
+    got = [(g[0], g[2]) for g in suffix_dedup.merge([suffix_dedup.read_run(run) for _ in range(5)])]
+    assert got == sorted(got)
+
+
 def test_given_documents(spark):
     rows = [tuple(r) for r in common.table(spark, "/root/testdata/sf0.001", "documents").select("doc_id", "text").collect()]
     check(spark, rows, 200)

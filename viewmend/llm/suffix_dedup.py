@@ -161,7 +161,11 @@ def merge(runs: list):
             return (a, b) if shared[a] > shared[b] else (b, a)
         x, y = heads[a][0], heads[b][0]
         at = common(x, y, shared[a])
-        if at == len(x) or (at < len(y) and x[at] < y[at]):
+        if at == len(x) == len(y):  # equal to the right: by the left, so that equal contexts come together
+            first = heads[a][2] <= heads[b][2]
+        else:
+            first = at == len(x) or (at < len(y) and x[at] < y[at])
+        if first:
             shared[b] = at
             return a, b
         shared[a] = at
