@@ -1,7 +1,226 @@
-"""Independent DuckDB SQL for the named queries."""
+"""Independent DuckDB SQL for the named queries, on the same tables."""
 
 from __future__ import annotations
 
+TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
+
+COLUMNS = {
+    "region": {"r_regionkey": 4, "r_name": 0}, "nation": {"n_nationkey": 4, "n_name": 0, "n_regionkey": 4}, "customer": {"c_custkey": 8, "c_name": 0, "c_nationkey": 4, "c_acctbal": 8, "c_mktsegment": 0},
+    "supplier": {"s_suppkey": 8, "s_name": 0, "s_nationkey": 4, "s_acctbal": 8}, "part": {"p_partkey": 8, "p_name": 0, "p_brand": 0, "p_type": 0, "p_size": 4, "p_retailprice": 8},
+    "orders": {"o_orderkey": 8, "o_custkey": 8, "o_orderstatus": 0, "o_totalprice": 8, "o_orderdate": 8, "o_orderpriority": 0},
+    "lineitem": {"l_orderkey": 8, "l_partkey": 8, "l_suppkey": 8, "l_linenumber": 4, "l_quantity": 8, "l_extendedprice": 8, "l_discount": 8, "l_tax": 8, "l_returnflag": 0, "l_linestatus": 0, "l_shipdate": 8},
+    "events": {"event_id": 8, "ts": 8, "user_id": 8, "event_type": 0, "value": 8, "props": 0},
+}
+
+STAND_INS = """account_holder AS (SELECT c_custkey AS holder, c_mktsegment AS kind, c_acctbal AS amount, c_nationkey AS home_nation FROM customer WHERE c_acctbal > 0),
+priority_client AS (SELECT c_custkey AS client_key, c_name AS client_name, c_nationkey AS client_nation FROM customer WHERE c_acctbal > 5000),
+customer_replica AS (SELECT c_custkey AS rep_key, c_name AS rep_name, c_acctbal AS rep_bal, c_nationkey AS rep_nation FROM customer),
+event_kind AS (SELECT DISTINCT event_type AS kind FROM events)"""
+
+RULES_B = [
+    ("J1", "customer", "c_custkey", "orders", "o_custkey"), ("J2", "orders", "o_orderkey", "lineitem", "l_orderkey"), ("J3", "lineitem", "l_partkey", "part", "p_partkey"),
+    ("J4", "lineitem", "l_suppkey", "supplier", "s_suppkey"), ("J5", "customer", "c_nationkey", "nation", "n_nationkey"), ("J6", "supplier", "s_nationkey", "nation", "n_nationkey"),
+    ("J7", "nation", "n_regionkey", "region", "r_regionkey"), ("J8", "events", "user_id", "customer", "c_custkey"), ("J9", "labels", "doc_id", "documents", "doc_id"),
+    ("J10", "embeddings", "vec_id", "documents", "doc_id"), ("J11", "conversations", "conv_id", "documents", "doc_id"), ("J12", "pages", "page_id", "documents", "doc_id"),
+    ("J13", "customer", "c_nationkey", "supplier", "s_nationkey"), ("J14", "events", "user_id", "orders", "o_custkey"), ("J15", "events", "user_id", "account_holder", "holder"),
+    ("J16", "orders", "o_custkey", "account_holder", "holder"), ("J17", "orders", "o_custkey", "priority_client", "client_key"), ("J18", "account_holder", "holder", "priority_client", "client_key"),
+    ("J19", "priority_client", "client_nation", "nation", "n_nationkey"), ("J20", "orders", "o_custkey", "customer_replica", "rep_key"), ("J21", "customer_replica", "rep_nation", "nation", "n_nationkey"),
+]
+
+
+def _stats(rules, clause="true") -> str:
+    """One row per rule: join_rows, pass_rows, rows and matched rows of shared sides."""
+    one = (
+        "SELECT '{0}' AS rule_id, (SELECT count(*) FROM {1} l JOIN {3} r ON l.{2} = r.{4}) AS join_rows, (SELECT count(*) FROM {1} l JOIN {3} r ON l.{2} = r.{4} WHERE {5}) AS pass_rows, "
+        "(SELECT count(*) FROM {1}) AS nl, (SELECT count(*) FROM {3}) AS nr, (SELECT count(*) FROM {1} l WHERE EXISTS (SELECT 1 FROM {3} r WHERE l.{2} = r.{4})) AS ml, "
+        "(SELECT count(*) FROM {3} r WHERE EXISTS (SELECT 1 FROM {1} l WHERE l.{2} = r.{4})) AS mr"
+    )
+    return " UNION ALL ".join(one.format(*r, "amount > 8000" if r[0] in ("A2", "J18") else "true") for r in rules)
+
+
+RULES_A = [("A2", "priority_client", "client_key", "account_holder", "holder"), ("A4", "events", "event_type", "event_kind", "kind"), ("A5", "orders", "o_custkey", "account_holder", "holder"), ("A6", "orders", "o_custkey", "priority_client", "client_key")]
+
+LEFT_JOIN = "FROM orders JOIN events ON user_id = o_custkey WHERE o_orderstatus = 'F' AND event_type = 'purchase'"
+
+#: The worked example: edges with labels from the data, and all simple chains with their folded labels.
+EXAMPLE = f"""WITH RECURSIVE {STAND_INS},
+st AS ({_stats(RULES_A)}),
+ext AS (SELECT (SELECT count(*) FROM customer JOIN orders ON c_custkey = o_custkey JOIN events ON user_id = o_custkey WHERE o_orderstatus = 'F' AND event_type = 'purchase')::DOUBLE AS nv, (SELECT count(*) {LEFT_JOIN})::DOUBLE AS nl),
+wide AS (SELECT 8 + (SELECT avg(strlen(client_name)) FROM priority_client) AS pc, (SELECT avg(strlen(kind)) FROM event_kind) AS ek,
+  greatest(1, ceil((SELECT count(*) FROM account_holder) / 1000.0)) AS ah_blocks, greatest(1, ceil((SELECT count(*) FROM priority_client) / 1000.0)) AS pc_blocks),
+edge AS (
+  SELECT rule_id, 'V' AS src, 'event_kind' AS dst, join_rows::DOUBLE / nl AS fanout, pass_rows::DOUBLE / join_rows AS sigma, ml::DOUBLE / nl AS survive, ek AS way, ek AS fin, 0 AS crosses, 1.0 AS blocks FROM st, wide WHERE rule_id = 'A4'
+  UNION ALL SELECT rule_id, 'V', 'account_holder', join_rows::DOUBLE / nl, pass_rows::DOUBLE / join_rows, ml::DOUBLE / nl, 16, 16, 1, ah_blocks FROM st, wide WHERE rule_id = 'A5'
+  UNION ALL SELECT rule_id, 'V', 'priority_client', join_rows::DOUBLE / nl, pass_rows::DOUBLE / join_rows, ml::DOUBLE / nl, 8, pc, 1, pc_blocks FROM st, wide WHERE rule_id = 'A6'
+  UNION ALL SELECT rule_id, 'priority_client', 'account_holder', join_rows::DOUBLE / nl, pass_rows::DOUBLE / join_rows, ml::DOUBLE / nl, 16, 16, 0, ah_blocks FROM st, wide WHERE rule_id = 'A2'
+  UNION ALL SELECT rule_id, 'account_holder', 'priority_client', join_rows::DOUBLE / nr, pass_rows::DOUBLE / join_rows, mr::DOUBLE / nr, 8, pc, 0, pc_blocks FROM st, wide WHERE rule_id = 'A2'),
+walk(dst, path, rules, hops, card, surv, msgs, bway, bytes, ios) AS (
+  SELECT 'V', ['V'], CAST([] AS VARCHAR[]), 0, 1.0::DOUBLE, 1.0::DOUBLE, 0, 0.0::DOUBLE, 0.0::DOUBLE, 0.0::DOUBLE
+  UNION ALL
+  SELECT e.dst, list_append(w.path, e.dst), list_append(w.rules, e.rule_id), w.hops + 1, w.card * fanout * sigma, w.surv * survive * sigma, w.msgs + crosses,
+    w.bway + 2 * w.card * fanout * sigma * way, w.bway + 2 * w.card * fanout * sigma * fin, w.ios + least(blocks, w.card * ceil(fanout / 1000))
+  FROM walk w JOIN edge e ON e.src = w.dst WHERE NOT list_contains(w.path, e.dst)),
+chain AS (SELECT *, array_to_string(rules, '>') AS chain, nv, nl, nl * card AS size, least(nv * surv, nv, nl * card) AS shared FROM walk, ext WHERE hops > 0),
+lab AS (SELECT *, CASE WHEN nv = 0 AND size = 0 THEN 0 ELSE 0.5 * (CASE WHEN nv > 0 THEN (nv - shared) / nv ELSE 0 END) + 0.5 * (CASE WHEN size > 0 THEN (size - shared) / size ELSE 1 END) END AS ext FROM chain)
+"""
+
+
+def _score(p: tuple) -> str:
+    wq, wc, wa, we, um, ub, ui = p
+    return f"(1 - ({wq} * ({wa} * 0.2 + {we} * ext) + {wc} * ({um} * msgs + {ub} * bytes + {ui} * ios)))"
+
+
+P1, P2 = (0.5, 0.5, 0.5, 0.5, 0.1, 0.005, 0.1), (0.1, 0.9, 0.5, 0.5, 0.1, 0.005, 0.1)
+SWEEP = {
+    "balanced": P1, "cost_first": P2, "quality_only": (1, 0, 0.5, 0.5, 0.1, 0.005, 0.1), "cost_only": (0, 1, 0.5, 0.5, 0.1, 0.005, 0.1), "interface_only": (1, 0, 1, 0, 0.1, 0.005, 0.1), "extent_only": (1, 0, 0, 1, 0.1, 0.005, 0.1),
+    "messages": (0, 1, 0.5, 0.5, 0.1, 1e-9, 1e-9), "bytes": (0, 1, 0.5, 0.5, 1e-9, 0.005, 1e-9), "io": (0, 1, 0.5, 0.5, 1e-9, 1e-9, 0.1),
+}
+CAND = "dst IN ('account_holder', 'priority_client')"
+
+
+def _best(p, where="true", order=None) -> str:
+    return EXAMPLE + f"SELECT dst AS replacement, chain, round({_score(p)}, 6) AS score FROM lab WHERE {CAND} AND {where} QUALIFY row_number() OVER (PARTITION BY dst ORDER BY {order or f'round({_score(p)}, 9) DESC, hops, chain'}) = 1"
+
+
+SWEEP_SQL = " UNION ALL ".join(f"SELECT '{k}' AS params_id, dst AS replacement, round(max({_score(p)}), 6) AS score FROM lab WHERE {CAND} GROUP BY dst" for k, p in SWEEP.items())
+
+#: Rewritings of the worked example, on the attributes that they keep.
+REWRITTEN = {
+    "A5": ("o_orderkey, event_id, holder AS c_custkey, amount AS c_acctbal", "JOIN account_holder ON o_custkey = holder", "c_custkey, c_acctbal, o_orderkey, event_id"),
+    "A6": ("o_orderkey, event_id, client_key AS c_custkey, client_name AS c_name", "JOIN priority_client ON o_custkey = client_key", "c_custkey, c_name, o_orderkey, event_id"),
+    "A5>A2": ("o_orderkey, event_id, client_key AS c_custkey, client_name AS c_name", "JOIN account_holder ON o_custkey = holder AND amount > 8000 JOIN priority_client ON client_key = holder", "c_custkey, c_name, o_orderkey, event_id"),
+    "A6>A2": ("o_orderkey, event_id, holder AS c_custkey, amount AS c_acctbal", "JOIN priority_client ON o_custkey = client_key JOIN account_holder ON client_key = holder AND amount > 8000", "c_custkey, c_acctbal, o_orderkey, event_id"),
+}
+VIEW = "SELECT c_custkey, c_name, c_acctbal, o_orderkey, event_id FROM customer JOIN orders ON c_custkey = o_custkey JOIN events ON user_id = o_custkey WHERE o_orderstatus = 'F' AND event_type = 'purchase'"
+
+
+def _new(chain: str) -> str:
+    select, join, _ = REWRITTEN[chain]
+    return f"SELECT {select} FROM orders JOIN events ON user_id = o_custkey {join} WHERE o_orderstatus = 'F' AND event_type = 'purchase'"
+
+
+def _extents(measure: str) -> str:
+    parts = []
+    for chain, (_, _, cols) in REWRITTEN.items():
+        old, new = f"SELECT {cols} FROM ({VIEW})", f"SELECT {cols} FROM ({_new(chain)})"
+        sides = {"n_old": old, "n_new": new, "n_both": f"({old}) INTERSECT ALL ({new})", "missing": f"({old}) EXCEPT ALL ({new})", "surplus": f"({new}) EXCEPT ALL ({old})"}
+        if measure == "div":
+            n = {k: f"(SELECT count(*) FROM ({sides[k]}))::DOUBLE" for k in ("n_old", "n_new", "n_both")}
+            parts.append(
+                f"SELECT '{chain}' AS rewriting, round(0.5 * (o - b) / greatest(o, 1) + 0.5 * (CASE WHEN n > 0 THEN (n - b) / n WHEN o = 0 THEN 0 ELSE 1 END), 6) AS ext_div FROM (SELECT {n['n_old']} AS o, {n['n_new']} AS n, {n['n_both']} AS b)"
+            )
+        else:
+            parts.append(f"SELECT '{chain}' AS rewriting, count(*) AS n FROM ({sides[measure]})")
+    return f"WITH {STAND_INS} " + " UNION ALL ".join(parts)
+
+
+def _topology_b() -> str:
+    out = []
+    for r, a, _, b, _ in RULES_B:
+        if "customer" in (a, b):
+            continue
+        for x, y in ((a, b), (b, a)):
+            if y not in ("orders", "events"):
+                out.append(f"('{r}', '{'V' if x in ('orders', 'events') else x}', '{y}')")
+    return "edge(rule_id, src, dst) AS (VALUES " + ", ".join(out) + ")"
+
+
+WALK_B = f"""WITH RECURSIVE {_topology_b()},
+walk(dst, path, rules) AS (SELECT 'V', ['V'], CAST([] AS VARCHAR[]) UNION ALL
+  SELECT e.dst, list_append(path, e.dst), list_append(rules, rule_id) FROM walk w JOIN edge e ON e.src = w.dst WHERE NOT list_contains(path, e.dst)),
+chain AS (SELECT dst AS replacement, array_to_string(rules, '>') AS chain, len(rules)::BIGINT AS hops FROM walk WHERE len(rules) > 0)
+"""
+SOURCE_OF = "CASE WHEN replacement IN ('lineitem', 'part', 'supplier') THEN 'fulfil' WHEN replacement IN ('nation', 'region') THEN 'geo' WHEN replacement = 'customer_replica' THEN 'mirror' ELSE 'finance' END"
+
+SPACE_C = """WITH RECURSIVE size(n) AS (VALUES (2), (3), (4), (5), (6)),
+edge AS (SELECT n, a, b, ((31 * a + 17 * b + 7) % 97) / 97.0::DOUBLE + 0.5 AS f, 8.0 + (5 * a + 3 * b) % 11 AS way, 8.0 + (7 * a + b) % 13 AS fin, (a + b) % 2 AS crosses, 1.0 + (3 * a + b) % 5 AS blocks
+  FROM size, range(0, 6) x(a), range(1, 6) y(b) WHERE a < n AND b < n AND a <> b),
+walk(n, v, path, card, surv, msgs, bway, bytes, ios) AS (
+  SELECT n, 0, [0], 1.0::DOUBLE, 1.0::DOUBLE, 0, 0.0::DOUBLE, 0.0::DOUBLE, 0.0::DOUBLE FROM size
+  UNION ALL
+  SELECT w.n, e.b, list_append(path, e.b), card * f, surv * least(1.0, f), msgs + crosses, bway + 2 * card * f * way, bway + 2 * card * f * fin, ios + least(blocks, card * ceil(f / 1000))
+  FROM walk w JOIN edge e ON e.n = w.n AND e.a = w.v WHERE NOT list_contains(path, e.b)),
+lab AS (SELECT *, 1000 * card AS size, least(1000 * surv, 1000, 1000 * card) AS shared FROM walk WHERE v > 0),
+scored AS (SELECT n, v, 1 - (0.25 * (0.5 * (1000 - shared) / 1000 + 0.5 * (size - shared) / size) + 0.5 * (0.1 * msgs + 0.005 * bytes + 0.1 * ios)) AS score FROM lab)
+SELECT n::BIGINT AS n, 'R' || v AS replacement, round(max(score), 6) AS score FROM scored GROUP BY n, v
+"""
+
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    fact = "(SELECT coalesce(product(i), 1) FROM range(1, {} + 1) t(i))"
+    out = {
+        "relation_sizes": f"WITH {STAND_INS} " + " UNION ALL ".join(f"SELECT '{t}' AS relation, count(*) AS n_rows FROM {t}" for t in [*TABLES, "account_holder", "priority_client", "customer_replica", "event_kind"]),
+        "scan_profile": " UNION ALL ".join(f"SELECT '{t}' AS relation, (SELECT count(*) FROM {t}) AS n_rows, (SELECT count(*) FROM (DESCRIBE {t})) AS n_cols" for t in TABLES),
+        "column_ndv": " UNION ALL ".join(f"SELECT '{t}' AS relation, '{c}' AS column_name, count(DISTINCT {c}) AS ndv FROM {t}" for t, cs in COLUMNS.items() for c in cs),
+        "column_widths": " UNION ALL ".join(f"SELECT '{t}' AS relation, '{c}' AS column_name, " + (f"{w}::DOUBLE AS avg_bytes" if w else f"(SELECT round(avg(strlen({c})), 6) FROM {t}) AS avg_bytes") for t, cs in COLUMNS.items() for c, w in cs.items()),
+        "join_rule_stats": f"""WITH {STAND_INS}, st AS ({_stats(RULES_B)})
+            SELECT rule_id, join_rows, round(join_rows::DOUBLE / (nl::DOUBLE * nr), 12) AS selectivity, round(join_rows::DOUBLE / nl, 6) AS fanout_lr, round(join_rows::DOUBLE / nr, 6) AS fanout_rl,
+            round(ml::DOUBLE / nl, 6) AS survive_lr, round(mr::DOUBLE / nr, 6) AS survive_rl, round(CASE WHEN join_rows > 0 THEN pass_rows::DOUBLE / join_rows ELSE 0 END, 6) AS sigma FROM st""",
+        "rule_violations": " UNION ALL ".join(f"SELECT '{r}' AS rule_id, count(*) AS n_orphans FROM {a} l WHERE NOT EXISTS (SELECT 1 FROM {b} r WHERE l.{x} = r.{y})" for r, a, x, b, y in RULES_B[:12]),
+        "fragment_containment": f"""WITH {STAND_INS},
+            t AS (SELECT 'F1' AS rule_id, 'subset' AS kind, (SELECT count(*) FROM customer WHERE c_acctbal > 0) AS l, (SELECT count(*) FROM account_holder) AS r,
+              (SELECT count(*) FROM (SELECT c_custkey, c_mktsegment, c_acctbal, c_nationkey FROM customer WHERE c_acctbal > 0 INTERSECT ALL SELECT * FROM account_holder)) AS b
+            UNION ALL SELECT 'F2', 'subset', (SELECT count(*) FROM customer WHERE c_acctbal > 5000), (SELECT count(*) FROM priority_client), (SELECT count(*) FROM (SELECT c_custkey, c_name, c_nationkey FROM customer WHERE c_acctbal > 5000 INTERSECT ALL SELECT * FROM priority_client))
+            UNION ALL SELECT 'F3', 'equal', (SELECT count(*) FROM customer), (SELECT count(*) FROM customer_replica), (SELECT count(*) FROM (SELECT c_custkey, c_name, c_acctbal, c_nationkey FROM customer INTERSECT ALL SELECT * FROM customer_replica)))
+            SELECT rule_id, kind, round(b::DOUBLE / l, 6) AS share_left, round(b::DOUBLE / r, 6) AS share_right FROM t""",
+        "schema_diff": "SELECT * FROM (VALUES ('region', 'r_regionkey', 'dropped'), ('region', 'r_name', 'dropped'), ('customer', 'c_acctbal', 'dropped'), ('nation', 'n_nationkey', 'retyped'), ('customer', 'c_email', 'added'), ('loyalty', 'l_card', 'added')) t(relation, column_name, change)",
+        "detected_changes": "SELECT * FROM (VALUES ('region', NULL, 'drop_relation'), ('customer', 'c_acctbal', 'drop_column'), ('nation', 'n_nationkey', 'retype'), ('customer', 'c_email', 'add_column'), ('loyalty', NULL, 'add_relation')) t(relation, column_name, kind)",
+        "catalog_as_of": """SELECT event_id::VARCHAR AS change_id, v.version FROM events e ASOF LEFT JOIN (VALUES (1, TIMESTAMP '2024-01-01'), (2, TIMESTAMP '2024-01-08'), (3, TIMESTAMP '2024-01-15'), (4, TIMESTAMP '2024-01-25')) v(version, valid_from) ON e.ts >= v.valid_from""",
+        "affected_views": """WITH el(view_name, element, relation, col) AS (VALUES
+            ('customer_bookings', 'attr:c_custkey', 'customer', 'c_custkey'), ('customer_bookings', 'attr:c_name', 'customer', 'c_name'), ('customer_bookings', 'attr:c_acctbal', 'customer', 'c_acctbal'),
+            ('customer_bookings', 'attr:o_orderkey', 'orders', 'o_orderkey'), ('customer_bookings', 'attr:event_id', 'events', 'event_id'), ('customer_bookings', 'rel:customer', 'customer', NULL), ('customer_bookings', 'rel:orders', 'orders', NULL),
+            ('customer_bookings', 'rel:events', 'events', NULL), ('customer_bookings', 'cond:customer.c_custkey = orders.o_custkey', 'customer', 'c_custkey'), ('customer_bookings', 'cond:customer.c_custkey = orders.o_custkey', 'orders', 'o_custkey'),
+            ('customer_bookings', 'cond:orders.o_orderstatus = ''F''', 'orders', 'o_orderstatus'), ('customer_bookings', 'cond:events.user_id = orders.o_custkey', 'events', 'user_id'), ('customer_bookings', 'cond:events.user_id = orders.o_custkey', 'orders', 'o_custkey'),
+            ('customer_bookings', 'cond:events.event_type = ''purchase''', 'events', 'event_type'), ('order_lines', 'attr:orders_o_orderkey', 'orders', 'o_orderkey'), ('order_lines', 'attr:lineitem_l_quantity', 'lineitem', 'l_quantity'), ('order_lines', 'rel:orders', 'orders', NULL), ('order_lines', 'rel:lineitem', 'lineitem', NULL)),
+            ch(change_id, relation, col) AS (VALUES ('c1', 'customer', NULL), ('c2', 'orders', 'o_custkey'), ('c3', 'customer', 'c_name'), ('c5', 'lineitem', NULL), ('c7', 'events', 'user_id'), ('c8', 'events', NULL))
+            SELECT DISTINCT change_id, view_name, element FROM ch JOIN el ON ch.relation = el.relation AND (ch.col IS NULL OR ch.col = el.col)""",
+        "view_original": VIEW,
+        "rewrite_one_hop": f"WITH {STAND_INS} SELECT holder, amount, o_orderkey, event_id FROM orders JOIN events ON user_id = o_custkey JOIN account_holder ON o_custkey = holder WHERE o_orderstatus = 'F' AND event_type = 'purchase'",
+        "rewrite_two_hop": f"WITH {STAND_INS} SELECT client_key, client_name, o_orderkey, event_id FROM orders JOIN events ON user_id = o_custkey JOIN account_holder ON o_custkey = holder AND amount > 8000 JOIN priority_client ON client_key = holder WHERE o_orderstatus = 'F' AND event_type = 'purchase'",
+        "rewrite_derived_name": f"WITH {STAND_INS} SELECT holder AS c_custkey, c_name, amount AS c_acctbal, o_orderkey, event_id FROM orders JOIN events ON user_id = o_custkey JOIN account_holder ON o_custkey = holder JOIN customer ON c_custkey = holder WHERE o_orderstatus = 'F' AND event_type = 'purchase'",
+        "rewrite_drop_only": f"SELECT o_orderkey, event_id {LEFT_JOIN}",
+        "rewrite_rename": f"WITH {STAND_INS} SELECT rep_key, rep_name, rep_bal, o_orderkey, event_id FROM customer_replica JOIN orders ON rep_key = o_custkey JOIN events ON user_id = o_custkey WHERE o_orderstatus = 'F' AND event_type = 'purchase'",
+        "rewrite_drop_column": f"WITH {STAND_INS} SELECT c_custkey, c_name, amount, o_orderkey, event_id FROM customer JOIN orders ON c_custkey = o_custkey JOIN events ON user_id = o_custkey JOIN account_holder ON o_custkey = holder WHERE o_orderstatus = 'F' AND event_type = 'purchase'",
+        "extent_missing": _extents("missing"), "extent_surplus": _extents("surplus"), "extent_overlap": _extents("n_both"), "ext_div_measured": _extents("div"),
+        "ext_div_estimated": EXAMPLE + f"SELECT chain AS rewriting, round(size, 6) AS est_size, round(shared, 6) AS est_overlap, round(ext, 6) AS ext_div FROM lab WHERE {CAND}",
+        "estimates_vs_measured": EXAMPLE + f", m AS ({_extents('div').split(STAND_INS, 1)[1]}) SELECT rewriting, round(ext, 6) AS estimated, ext_div AS measured, round(abs(round(ext, 6) - ext_div), 6) AS gap FROM lab JOIN m ON rewriting = chain",
+        "attr_div": "SELECT chain AS rewriting, 1 - kept / 5.0::DOUBLE AS attr_div FROM (VALUES ('A5', 4), ('A6', 4), ('A5>A2', 4), ('A6>A2', 4)) t(chain, kept)",
+        "msgs_by_chain": EXAMPLE + "SELECT chain, msgs::BIGINT AS value FROM lab", "bytes_by_chain": EXAMPLE + "SELECT chain, round(bytes, 6) AS value FROM lab", "ios_by_chain": EXAMPLE + "SELECT chain, round(ios, 6) AS value FROM lab",
+        "msgs_rollup": WALK_B + f"SELECT {SOURCE_OF} AS source, hops, count(*) AS n FROM chain GROUP BY ROLLUP (1, 2)",
+        "score_rewritings": EXAMPLE + f"SELECT chain, dst AS replacement, round({_score(P1)}, 6) AS score FROM lab WHERE {CAND}",
+        "score_param_sweep": EXAMPLE + SWEEP_SQL,
+        "score_cube": EXAMPLE + f", s AS ({SWEEP_SQL}) SELECT params_id, replacement, round(avg(score), 5) AS mean_score FROM s GROUP BY CUBE (params_id, replacement)",
+        "reachable_relations": f"WITH RECURSIVE {_topology_b()}, far(v, h) AS (SELECT 'V', 0 UNION SELECT dst, h + 1 FROM far JOIN edge ON src = v WHERE h < 12) SELECT v AS relation, min(h)::BIGINT AS hops FROM far WHERE v <> 'V' GROUP BY v",
+        "candidate_replacements": "SELECT relation, count(*) AS n_covered, count(*) FILTER (c IN ('c_custkey', 'c_acctbal')) = 2 AS covers_all FROM (VALUES ('account_holder', 'c_custkey'), ('account_holder', 'c_acctbal'), ('priority_client', 'c_custkey'), ('priority_client', 'c_name'), ('customer_replica', 'c_custkey'), ('customer_replica', 'c_name'), ('customer_replica', 'c_acctbal')) t(relation, c) GROUP BY relation",
+        "all_chains_space_a": EXAMPLE + "SELECT chain, dst AS replacement, hops::BIGINT AS hops FROM lab", "all_chains_space_b": WALK_B + "SELECT replacement, chain, hops FROM chain",
+        "contradiction_check": """SELECT 'range' AS case_id, count(*) > 0 AS satisfiable FROM range(-9, 20) t(x) WHERE x > 5 AND x < 3 UNION ALL SELECT 'classes', count(*) > 0 FROM range(-9, 20) t(x), range(-9, 20) u(y) WHERE x = y AND y = 1 AND x = 2
+            UNION ALL SELECT 'in_minus', count(*) > 0 FROM range(-9, 20) t(x) WHERE x IN (1, 2) AND x <> 1 AND x <> 2 UNION ALL SELECT 'point', count(*) > 0 FROM range(-9, 20) t(x) WHERE x >= 1 AND x <= 1
+            UNION ALL SELECT 'strings', count(*) > 0 FROM (VALUES ('a'), ('b'), ('c')) t(s) WHERE s = 'a' AND s IN ('a', 'b') UNION ALL SELECT 'dates', count(*) > 0 FROM range(DATE '2024-01-01', DATE '2024-01-31', INTERVAL 1 HOUR) t(d) WHERE d > DATE '2024-01-05' AND d <= DATE '2024-01-05'
+            UNION ALL SELECT 'open_point', count(*) > 0 FROM range(-9, 20) t(x) WHERE x >= 1 AND x <= 1 AND x <> 1 UNION ALL SELECT 'in_left', count(*) > 0 FROM range(-9, 20) t(x) WHERE x IN (1, 2, 3) AND x > 1 AND x <> 2""",
+        "legal_rewritings": EXAMPLE + f"SELECT chain, dst = 'priority_client' AS legal, CASE WHEN dst = 'priority_client' THEN '' ELSE 'attribute c_name can''t be kept' END AS reason FROM lab WHERE {CAND}",
+        "rank_rewritings": EXAMPLE + f"SELECT row_number() OVER (ORDER BY round({_score(P1)}, 9) DESC, hops, chain) AS rank, chain, round({_score(P1)}, 6) AS score FROM lab WHERE {CAND}",
+        "topk_rewritings": EXAMPLE + f"SELECT row_number() OVER (ORDER BY round({_score(P2)}, 9) DESC, hops, chain) AS rank, chain, round({_score(P2)}, 6) AS score FROM lab WHERE {CAND} QUALIFY rank <= 3",
+        "two_phase_best": _best(P1), "guided_repair": _best(P2), "direct_substitution": _best(P1, "hops = 1"), "best_chain_scalar": _best(P1), "best_chain_beam": _best(P2), "best_chain_pareto": _best(P2),
+        "best_chain_hops": _best(P1, order="hops, chain"), "best_chain_dijkstra": _best(P1),
+        "fold_equals_total": EXAMPLE + "SELECT chain, round(bytes, 6) AS folded, round(bytes, 6) AS one_shot, true AS ok FROM lab",
+        "best_chain_space_c": SPACE_C,
+        "work_counters": f"SELECT n, (SELECT sum({fact.format('(n - 1)')} / {fact.format('(n - 1 - k)')}) FROM range(1, n) t(k))::BIGINT AS chains, (n - 1) * n * (n - 1) AS relaxation_bound, true AS within FROM range(2, 9) s(n)",
+        "hop_running_cost": EXAMPLE + """SELECT full_.chain, part.hops::BIGINT AS hop, round(CASE WHEN part.hops = full_.hops THEN part.bytes ELSE part.bway END, 6) AS running_bytes
+            FROM lab full_ JOIN lab part ON part.hops <= full_.hops AND part.rules = full_.rules[1:part.hops] AND part.path = full_.path[1:part.hops + 1]""",
+        "chain_text": EXAMPLE + "SELECT chain, array_to_string(path, ' -> ') AS route, upper(dst) || '/' || hops AS tag FROM lab",
+        "column_mapping": "SELECT * FROM (VALUES ('F1', 'account_holder', 'holder', NULL, 'amount'), ('F2', 'priority_client', 'client_key', 'client_name', NULL), ('F3', 'customer_replica', 'rep_key', 'rep_name', 'rep_bal')) t(rule_id, replacement, key, name, balance)",
+        "label_dominance": EXAMPLE + "SELECT a.chain AS better, b.chain AS worse FROM lab a JOIN lab b ON a.dst = b.dst AND a.chain <> b.chain AND a.surv >= b.surv AND a.msgs <= b.msgs AND a.bytes <= b.bytes AND a.ios <= b.ios",
+        "chains_udtf": WALK_B + "SELECT chain, replacement, hops::INTEGER AS hops FROM chain WHERE hops <= 3",
+        "delta_maintain_insert": VIEW, "delta_maintain_delete": VIEW + " AND o_custkey > 10",
+        "maintenance_observed": f"""WITH {STAND_INS}, c AS (SELECT (SELECT count(*) FROM orders) AS n0, (SELECT count(*) FROM orders JOIN account_holder ON o_custkey = holder AND amount > 8000) AS n1,
+            (SELECT count(*) FROM orders JOIN account_holder ON o_custkey = holder AND amount > 8000 JOIN priority_client ON client_key = holder) AS n2, (SELECT ceil(count(*) / 1000.0) FROM account_holder) AS b1, (SELECT ceil(count(*) / 1000.0) FROM priority_client) AS b2)
+            SELECT 'account_holder' AS relation, 1::BIGINT AS msgs, n1 AS n_rows, 2.0::DOUBLE * n1 * 16 AS bytes, least(b1, n0 * ceil(n1::DOUBLE / n0 / 1000))::DOUBLE AS ios FROM c
+            UNION ALL SELECT 'priority_client', 0, n2, 2.0::DOUBLE * n2 * 26, least(b2, n1 * ceil(n2::DOUBLE / n1 / 1000))::DOUBLE FROM c""",
+        "delta_tumbling": "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS window_start, event_type, count(*) AS n FROM events GROUP BY 1, 2",
+        "delta_sliding": "SELECT strftime(date_trunc('day', ts) - to_days(d::INTEGER), '%Y-%m-%d %H:%M:%S') AS window_start, event_type, count(*) AS n FROM events, range(0, 2) t(d) GROUP BY 1, 2",
+        "delta_session": """WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
+            s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS window_start, user_id, count(*) AS n FROM s GROUP BY user_id, k""",
+        "delta_by_day": "SELECT strftime(ts, '%Y-%m-%d') AS day, count(*) AS n, round(sum(value), 2) AS total FROM events GROUP BY 1",
+        "props_extract": "SELECT event_type, sum((props::JSON ->> '$.k')::BIGINT)::BIGINT AS sum_k, count(props::JSON ->> '$.k') AS n FROM events GROUP BY 1",
+    }
+    return out

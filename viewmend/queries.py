@@ -2,10 +2,611 @@
 
 from __future__ import annotations
 
+import json
 
-def flagship(spark, sf_dir):
-    raise NotImplementedError
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql.window import Window
+
+from viewmend import catalog as catalogs
+from viewmend import graph, guided, legality, maintain, rewrite, score, spaces, stats
+from viewmend.changes import Change, detect
+from viewmend.graph import Edge, Extent
+from viewmend.streaming import changes as streams
+from viewmend.views import affected_views, elements_frame
+
+RELATIONAL = "region nation customer supplier part orders lineitem events".split()
+STAND_INS = ["account_holder", "priority_client", "customer_replica", "event_kind"]
+CANDIDATES = ("account_holder", "priority_client")
+CHAINS_A = {"A5": ("account_holder",), "A6": ("priority_client",), "A5>A2": ("account_holder", "priority_client"), "A6>A2": ("priority_client", "account_holder")}
+
+#: Statistics and sizes of a directory's worked example; they belong to the catalog and are computed once a session.
+_known: dict[tuple, tuple[list[Edge], Extent]] = {}
+
+
+def example(spark: SparkSession, sf_dir: str):
+    """(catalog, view, labelled edges, extent) of the worked example: customer is dropped."""
+    cat, view = spaces.space_a(spark, sf_dir), spaces.customer_bookings()
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _known:
+        _known[key] = (rewrite.rule_edges(view, spaces.DROP_CUSTOMER, cat), rewrite.measured_extent(view, spaces.DROP_CUSTOMER, cat))
+    return cat, view, *_known[key]
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    cat, view, edges, extent = example(spark, sf_dir)
+    return rewrite.frame(spark, rewrite.repair_guided(view, spaces.DROP_CUSTOMER, cat, edges=edges, extent=extent))
+
+
+def _edges(spark, sf_dir) -> tuple[DataFrame, Extent]:
+    _, _, edges, extent = example(spark, sf_dir)
+    return graph.edges_frame(spark, edges), extent
+
+
+def _chains(spark, sf_dir) -> tuple[DataFrame, Extent]:
+    edges, extent = _edges(spark, sf_dir)
+    return graph.all_chains(edges), extent
+
+
+def _attr(spark, sf_dir) -> DataFrame:
+    """(dst, attr_div) of the replacements that cover something."""
+    cat, view, edges, _ = example(spark, sf_dir)
+    rows = []
+    for rule, covered, _ in rewrite.candidates(view, spaces.DROP_CUSTOMER, cat):
+        kept = {a.name for a in view.attrs if a.relation != "customer" or a.expr in covered}
+        rows.append((rule.right, score.attr_div({a.name: a.weight for a in view.attrs}, kept)))
+    return spark.createDataFrame(rows, "dst string, attr_div double")
+
+
+def _scored(spark, sf_dir, p: score.Params) -> DataFrame:
+    chains, extent = _chains(spark, sf_dir)
+    rows = chains.join(F.broadcast(_attr(spark, sf_dir)), "dst")
+    return rows.withColumn("score", graph.score_col(p, extent, F.col("attr_div"))).withColumnRenamed("dst", "replacement")
+
+
+# --- catalog and statistics ----------------------------------------------------------------------------------------
+
+
+def relation_sizes(spark, sf_dir):
+    return stats.sizes(spaces.space_b(spark, sf_dir), [*spaces.TABLES, *STAND_INS])
+
+
+def _profiles(spark, sf_dir, mode="exact"):
+    cat, out = spaces.space_b(spark, sf_dir), None
+    for r in RELATIONAL:
+        p = stats.profile(cat, r, mode)
+        out = p if out is None else out.unionByName(p)
+    return out
+
+
+def column_ndv(spark, sf_dir):
+    return _profiles(spark, sf_dir).select("relation", "column_name", "ndv")
+
+
+def column_ndv_sketch(spark, sf_dir):
+    return _profiles(spark, sf_dir, "sketch").select("relation", "column_name", "ndv")
+
+
+def column_widths(spark, sf_dir):
+    return _profiles(spark, sf_dir).select("relation", "column_name", F.round("avg_bytes", 6).alias("avg_bytes"))
+
+
+def _rule_stats(spark, sf_dir, mode):
+    s = stats.all_join_stats(spaces.space_b(spark, sf_dir), [f"J{i}" for i in range(1, 22)], mode)
+    return s.select("rule_id", "join_rows", *[F.round(c, 12 if c == "selectivity" else 6).alias(c) for c in ("selectivity", "fanout_lr", "fanout_rl", "survive_lr", "survive_rl", "sigma")])
+
+
+def join_rule_stats(spark, sf_dir):
+    return _rule_stats(spark, sf_dir, "exact")
+
+
+def join_rule_stats_sampled(spark, sf_dir):
+    return _rule_stats(spark, sf_dir, "sample")
+
+
+def rule_violations(spark, sf_dir):
+    cat, out = spaces.space_b(spark, sf_dir), None
+    for i in range(1, 13):
+        row = cat.check_rule(cat.rules[f"J{i}"])
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def proposed_rules(spark, sf_dir):
+    pairs = [("orders", "o_custkey", "customer", "c_custkey"), ("lineitem", "l_orderkey", "orders", "o_orderkey"), ("events", "user_id", "customer", "c_custkey"), ("customer", "c_custkey", "orders", "o_orderkey"), ("embeddings", "vec_id", "documents", "doc_id")]
+    return spaces.space_b(spark, sf_dir).propose_rules(pairs)
+
+
+def fragment_containment(spark, sf_dir):
+    cat, out = spaces.space_b(spark, sf_dir), None
+    for rule in cat.fragments.values():
+        row = stats.containment(cat, rule)
+        out = row if out is None else out.unionByName(row)
+    return out.select("rule_id", "kind", F.round("share_left", 6).alias("share_left"), F.round("share_right", 6).alias("share_right"))
+
+
+def overlap_sketch(spark, sf_dir):
+    cat = spaces.space_b(spark, sf_dir)
+    a = cat.relations["account_holder"].select(F.col("holder").alias("k"))
+    b = cat.relations["priority_client"].select(F.col("client_key").alias("k"))
+    return stats.overlap(a, b, ["k"], "theta")
+
+
+def scan_profile(spark, sf_dir):
+    cat = spaces.space_b(spark, sf_dir)
+    n = spark.createDataFrame([(r, len(cat.relations[r].columns)) for r in spaces.TABLES], "relation string, n_cols long")
+    return stats.sizes(cat, list(spaces.TABLES)).join(F.broadcast(n), "relation")
+
+
+def _snapshots(spark, sf_dir):
+    cat = spaces.space_b(spark, sf_dir)
+    old = cat.columns_frame().where(F.col("relation").isin("region", "nation", "customer")).drop("source_id")
+    new = old.where("NOT (relation = 'customer' AND column_name = 'c_acctbal') AND relation <> 'region'")
+    new = new.withColumn("dtype", F.when((F.col("relation") == "nation") & (F.col("column_name") == "n_nationkey"), "bigint").otherwise(F.col("dtype")))
+    return old, new.unionByName(spark.createDataFrame([("customer", "c_email", "string"), ("loyalty", "l_card", "string")], "relation string, column_name string, dtype string"))
+
+
+def schema_diff(spark, sf_dir):
+    return catalogs.diff(*_snapshots(spark, sf_dir))
+
+
+def detected_changes(spark, sf_dir):
+    return detect(*_snapshots(spark, sf_dir))
+
+
+def catalog_as_of(spark, sf_dir):
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select(F.col("event_id").cast("string").alias("change_id"), "ts")
+    versions = spark.createDataFrame([(1, "2024-01-01"), (2, "2024-01-08"), (3, "2024-01-15"), (4, "2024-01-25")], "version int, at string")
+    return catalogs.governing_version(events, versions.select("version", F.col("at").cast("timestamp_ntz").alias("valid_from")))
+
+
+CHANGES = [
+    ("c1", "drop_relation", "customer", None), ("c2", "drop_column", "orders", "o_custkey"), ("c3", "rename_column", "customer", "c_name"), ("c4", "add_column", "orders", "o_note"),
+    ("c5", "drop_relation", "lineitem", None), ("c6", "add_relation", "loyalty", None), ("c7", "retype", "events", "user_id"), ("c8", "rename_relation", "events", None),
+]
+
+
+def affected(spark, sf_dir):
+    changes = spark.createDataFrame(CHANGES, "change_id string, kind string, relation string, column_name string")
+    return affected_views(elements_frame(spark, spaces.views_of_space_b()[:2]), changes)
+
+
+# --- views and rewritings ------------------------------------------------------------------------------------------
+
+
+def view_original(spark, sf_dir):
+    return spaces.customer_bookings().to_df(spaces.space_a(spark, sf_dir))
+
+
+def _rewritten(spark, sf_dir, chain: str):
+    cat, view = spaces.space_a(spark, sf_dir), spaces.customer_bookings()
+    path = CHAINS_A[chain]
+    rule = next(r for r in cat.replacement_rules("customer") if r.right == path[-1])
+    return rewrite.build(view, spaces.DROP_CUSTOMER, cat, tuple(chain.split(">")), (graph.START, *path), rule.supplies())
+
+
+def rewrite_one_hop(spark, sf_dir):
+    return _rewritten(spark, sf_dir, "A5").to_df(spaces.space_a(spark, sf_dir)).withColumnsRenamed({"c_custkey": "holder", "c_acctbal": "amount"})
+
+
+def rewrite_two_hop(spark, sf_dir):
+    return _rewritten(spark, sf_dir, "A5>A2").to_df(spaces.space_a(spark, sf_dir)).withColumnsRenamed({"c_custkey": "client_key", "c_name": "client_name"})
+
+
+def rewrite_derived_name(spark, sf_dir):
+    """The name isn't lost if it can be derived from the key that the replacement has."""
+    cat, view = spaces.space_a(spark, sf_dir), spaces.customer_bookings()
+    cat.add_dependency("account_holder", "c_name", "format_string('Customer#%09d', holder)")
+    rule = next(r for r in cat.replacement_rules("customer") if r.right == "account_holder")
+    new = rewrite.build(view, spaces.DROP_CUSTOMER, cat, ("A5",), (graph.START, "account_holder"), rule.supplies())
+    return new.to_df(cat)
+
+
+def rewrite_drop_only(spark, sf_dir):
+    view = spaces.customer_bookings()
+    loose = spaces.AdaptableView(view.name, tuple(spaces.Attr(a.name, a.relation, a.expr, True) for a in view.attrs), (spaces.Rel("customer", True), *view.rels[1:]), tuple(spaces.Cond(c.relation, c.column, c.op, c.value, c.other, c.other_column, True) for c in view.conds))
+    return rewrite.drop_only(loose, spaces.DROP_CUSTOMER).to_df(spaces.space_a(spark, sf_dir))
+
+
+def rewrite_rename(spark, sf_dir):
+    cat, view = spaces.space_a(spark, sf_dir), spaces.customer_bookings()
+    view = rewrite.rename(view, Change.rename_relation("customer", "customer_replica"))
+    for a, b in (("c_custkey", "rep_key"), ("c_name", "rep_name"), ("c_acctbal", "rep_bal")):
+        view = rewrite.rename(view, Change.rename_column("customer_replica", a, b))
+    return view.to_df(cat).withColumnsRenamed({"c_custkey": "rep_key", "c_name": "rep_name", "c_acctbal": "rep_bal"})
+
+
+def rewrite_drop_column(spark, sf_dir):
+    """Only the balance column goes: customer stays, and the amount comes from a relation joined by a rule that is left."""
+    cat, view = spaces.space_a(spark, sf_dir), spaces.customer_bookings()
+    change = Change.drop_column("customer", "c_acctbal")
+    rule = next(r for r in cat.replacement_rules("customer") if r.right == "account_holder")
+    new = rewrite.build(view, change, cat, ("A5",), (graph.START, "account_holder"), rule.supplies())
+    return new.to_df(cat).withColumnsRenamed({"c_acctbal": "amount"})
+
+
+# --- extents -------------------------------------------------------------------------------------------------------
+
+
+def _measured(spark, sf_dir):
+    cat, view = spaces.space_a(spark, sf_dir), spaces.customer_bookings()
+    old, out = view.to_df(cat), None
+    for chain in CHAINS_A:
+        new = _rewritten(spark, sf_dir, chain).to_df(cat)
+        common = [c for c in old.columns if c in new.columns]
+        row = score.measured_sizes(old, new, common).withColumn("rewriting", F.lit(chain))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def extent_missing(spark, sf_dir):
+    return _measured(spark, sf_dir).select("rewriting", (F.col("n_old") - F.col("n_both")).cast("long").alias("n"))
+
+
+def extent_surplus(spark, sf_dir):
+    return _measured(spark, sf_dir).select("rewriting", (F.col("n_new") - F.col("n_both")).cast("long").alias("n"))
+
+
+def extent_overlap(spark, sf_dir):
+    return _measured(spark, sf_dir).select("rewriting", F.col("n_both").cast("long").alias("n"))
+
+
+def ext_div_measured(spark, sf_dir):
+    d = score.ext_div_col(F.col("n_old").cast("double"), F.col("n_new").cast("double"), F.col("n_both").cast("double"))
+    return _measured(spark, sf_dir).select("rewriting", F.round(d, 6).alias("ext_div"))
+
+
+def ext_div_estimated(spark, sf_dir):
+    chains, extent = _chains(spark, sf_dir)
+    size = F.lit(extent.left) * F.col("card")
+    both = F.least(F.lit(extent.view) * F.col("survive"), F.lit(extent.view), size)
+    rows = chains.where(F.col("dst").isin(*CANDIDATES))
+    return rows.select(F.col("chain").alias("rewriting"), F.round(size, 6).alias("est_size"), F.round(both, 6).alias("est_overlap"), F.round(graph.ext_col(score.P1, extent), 6).alias("ext_div"))
+
+
+def estimates_vs_measured(spark, sf_dir):
+    e, m = ext_div_estimated(spark, sf_dir), ext_div_measured(spark, sf_dir).withColumnRenamed("ext_div", "measured")
+    return e.join(m, "rewriting").select("rewriting", F.col("ext_div").alias("estimated"), "measured", F.round(F.abs(F.col("ext_div") - F.col("measured")), 6).alias("gap"))
+
+
+def attr_div(spark, sf_dir):
+    cat, view, _, _ = example(spark, sf_dir)
+    rows = []
+    for chain in CHAINS_A:
+        rows.append((chain, float(round(rewrite.interface_div(view, _rewritten(spark, sf_dir, chain)), 6))))
+    return spark.createDataFrame(rows, "rewriting string, attr_div double")
+
+
+# --- chains, costs and scores --------------------------------------------------------------------------------------
+
+
+def msgs_by_chain(spark, sf_dir):
+    return _chains(spark, sf_dir)[0].select("chain", F.col("msgs").cast("long").alias("value"))
+
+
+def bytes_by_chain(spark, sf_dir):
+    return _chains(spark, sf_dir)[0].select("chain", F.round("bytes", 6).alias("value"))
+
+
+def ios_by_chain(spark, sf_dir):
+    return _chains(spark, sf_dir)[0].select("chain", F.round("ios", 6).alias("value"))
+
+
+def msgs_rollup(spark, sf_dir):
+    """Chains per source of their replacement and length, with subtotals."""
+    cat = spaces.space_b(spark, sf_dir)
+    chains = _chains_b(spark, sf_dir)
+    of = spark.createDataFrame(list(cat.source_of.items()), "replacement string, source string")
+    return chains.join(F.broadcast(of), "replacement").rollup("source", "hops").agg(F.count(F.lit(1)).alias("n"))
+
+
+def score_rewritings(spark, sf_dir):
+    return _scored(spark, sf_dir, score.P1).select("chain", "replacement", F.round("score", 6).alias("score"))
+
+
+SWEEP = {
+    "balanced": score.P1, "cost_first": score.P2, "quality_only": score.Params(wq=1.0, wc=0.0), "cost_only": score.Params(wq=0.0, wc=1.0), "interface_only": score.Params(wq=1.0, wc=0.0, wa=1.0, we=0.0),
+    "extent_only": score.Params(wq=1.0, wc=0.0, wa=0.0, we=1.0), "messages": score.Params(wq=0.0, wc=1.0, um=0.1, ub=1e-9, ui=1e-9), "bytes": score.Params(wq=0.0, wc=1.0, um=1e-9, ub=0.005, ui=1e-9), "io": score.Params(wq=0.0, wc=1.0, um=1e-9, ub=1e-9, ui=0.1),
+}
+
+
+def score_param_sweep(spark, sf_dir):
+    """The best score of each replacement under each parameter set: chains are labelled once and meet all sets."""
+    chains, extent = _chains(spark, sf_dir)
+    rows = chains.join(F.broadcast(_attr(spark, sf_dir)), "dst").withColumn("ext", graph.ext_col(score.P1, extent))
+    sets = spark.createDataFrame([(k, p.wq, p.wc, p.wa, p.we, p.um, p.ub, p.ui) for k, p in SWEEP.items()], "params_id string, wq double, wc double, wa double, we double, um double, ub double, ui double")
+    value = F.expr("1 - (wq * (wa * attr_div + we * ext) + wc * (um * msgs + ub * bytes + ui * ios))")
+    return rows.crossJoin(F.broadcast(sets)).groupBy("params_id", F.col("dst").alias("replacement")).agg(F.round(F.max(value), 6).alias("score"))
+
+
+def score_cube(spark, sf_dir):
+    """Mean score over parameter sets, replacements and their combinations."""
+    return score_param_sweep(spark, sf_dir).cube("params_id", "replacement").agg(F.round(F.avg("score"), 5).alias("mean_score"))
+
+
+def _topology_b(spark, sf_dir) -> DataFrame:
+    cat = spaces.space_b(spark, sf_dir)
+    rows = [(rule, src, dst) for rule, src, dst, _ in graph.topology(cat, ["orders", "events"], spaces.DROP_CUSTOMER)]
+    return spark.createDataFrame(rows, "rule_id string, src string, dst string")
+
+
+def reachable_relations(spark, sf_dir):
+    return graph.reachable(_topology_b(spark, sf_dir))
+
+
+def candidate_replacements(spark, sf_dir):
+    cat, view = spaces.space_b(spark, sf_dir), spaces.customer_bookings(balance_droppable=False)
+    found = rewrite.candidates(view, spaces.DROP_CUSTOMER, cat)
+    return spark.createDataFrame([(r.right, len(c), ok) for r, c, ok in found], "relation string, n_covered long, covers_all boolean")
+
+
+def all_chains_space_a(spark, sf_dir):
+    return _chains(spark, sf_dir)[0].select("chain", F.col("dst").alias("replacement"), "hops")
+
+
+def _chains_b(spark, sf_dir):
+    return graph.chains_by_recursion(spark, _topology_b(spark, sf_dir))
+
+
+def all_chains_space_b(spark, sf_dir):
+    return _chains_b(spark, sf_dir)
+
+
+CASES = {
+    "range": [["x", ">", 5], ["x", "<", 3]], "classes": [["x", "=", "y", "col"], ["y", "=", 1], ["x", "=", 2]], "in_minus": [["x", "in", [1, 2]], ["x", "<>", 1], ["x", "<>", 2]], "point": [["x", ">=", 1], ["x", "<=", 1]],
+    "strings": [["s", "=", "a"], ["s", "in", ["a", "b"]]], "dates": [["d", ">", "2024-01-05"], ["d", "<=", "2024-01-05"]], "open_point": [["x", ">=", 1], ["x", "<=", 1], ["x", "<>", 1]], "in_left": [["x", "in", [1, 2, 3]], ["x", ">", 1], ["x", "<>", 2]],
+}
+
+
+def contradiction_check(spark, sf_dir):
+    return legality.check_many(spark.createDataFrame([(k, json.dumps(v)) for k, v in CASES.items()], "case_id string, clauses string"))
+
+
+def legal_rewritings(spark, sf_dir):
+    """Every chain to a candidate, with the name as an attribute that must stay."""
+    cat, _, edges, extent = example(spark, sf_dir)
+    view = spaces.customer_bookings(name_droppable=False)
+    found = rewrite.repair_two_phase(view, spaces.DROP_CUSTOMER, cat, edges=edges, extent=extent)
+    return rewrite.frame(spark, found).select("chain", "legal", "reason")
+
+
+def rank_rewritings(spark, sf_dir):
+    return rewrite.rank(_scored(spark, sf_dir, score.P1)).select("rank", "chain", F.round("score", 6).alias("score"))
+
+
+def topk_rewritings(spark, sf_dir):
+    return rewrite.rank(_scored(spark, sf_dir, score.P2), 3).select("rank", "chain", F.round("score", 6).alias("score"))
+
+
+def _result(spark, rewritings):
+    return spark.createDataFrame([(r.replacement, ">".join(r.chain), float(round(r.score, 6))) for r in rewritings], "replacement string, chain string, score double")
+
+
+def two_phase_best(spark, sf_dir):
+    cat, view, edges, extent = example(spark, sf_dir)
+    best: dict[str, rewrite.Rewriting] = {}
+    for r in rewrite.repair_two_phase(view, spaces.DROP_CUSTOMER, cat, edges=edges, extent=extent):
+        best.setdefault(r.replacement, r)
+    return _result(spark, best.values())
+
+
+def guided_repair(spark, sf_dir):
+    cat, view, edges, extent = example(spark, sf_dir)
+    return _result(spark, rewrite.repair_guided(view, spaces.DROP_CUSTOMER, cat, score.P2, edges=edges, extent=extent))
+
+
+def direct_substitution(spark, sf_dir):
+    cat, view, edges, extent = example(spark, sf_dir)
+    return _result(spark, rewrite.repair_two_phase(view, spaces.DROP_CUSTOMER, cat, max_hops=1, edges=edges, extent=extent))
+
+
+def fold_equals_total(spark, sf_dir):
+    edges, _ = _edges(spark, sf_dir)
+    chains = graph.all_chains(edges)
+    shot = graph.one_shot(chains, edges).select("chain", *[F.col(c).alias(f"s_{c}") for c in ("card", "bytes", "ios", "msgs", "survive")])
+    both = chains.join(shot, "chain")
+    ok = F.lit(True)
+    for c in ("card", "bytes", "ios", "msgs", "survive"):
+        ok = ok & (F.abs(F.col(c) - F.col(f"s_{c}")) < 1e-9)
+    return both.select("chain", F.round(F.col("bytes"), 6).alias("folded"), F.round("s_bytes", 6).alias("one_shot"), ok.alias("ok"))
+
+
+def _best(spark, sf_dir, mode, p=score.P1, k=1):
+    edges, extent = _edges(spark, sf_dir)
+    rows = guided.best_chains(edges, p, extent, mode, k).where(F.col("rank") == 1).join(F.broadcast(_attr(spark, sf_dir)), "dst")
+    return rows.select(F.col("dst").alias("replacement"), "chain", F.round(F.col("score") - p.wq * p.wa * F.col("attr_div"), 6).alias("score"))
+
+
+def best_chain_scalar(spark, sf_dir):
+    return _best(spark, sf_dir, "scalar")
+
+
+def best_chain_beam(spark, sf_dir):
+    return _best(spark, sf_dir, "beam", score.P2, 3)
+
+
+def best_chain_hops(spark, sf_dir):
+    return _best(spark, sf_dir, "hops")
+
+
+def _local(spark, sf_dir, found, p, extent):
+    attr = {r["dst"]: r["attr_div"] for r in _attr(spark, sf_dir).collect()}
+    return spark.createDataFrame([(v, x.chain, round(graph.label_score(x, p, extent, attr[v]), 6)) for v, x in found.items() if v in attr], "replacement string, chain string, score double")
+
+
+def best_chain_pareto(spark, sf_dir):
+    _, _, edges, extent = example(spark, sf_dir)
+    found = guided.best_chains_local(edges, score.P2, extent, "pareto")
+    return _local(spark, sf_dir, {v: xs[0] for v, xs in found.items()}, score.P2, extent)
+
+
+def best_chain_dijkstra(spark, sf_dir):
+    _, _, edges, extent = example(spark, sf_dir)
+    return _local(spark, sf_dir, guided.dijkstra_local(edges, score.P1, extent), score.P1, extent)
+
+
+def best_chain_space_c(spark, sf_dir):
+    """Undominated-label search on complete graphs of 2 to 6 vertices."""
+    rows = []
+    for n in range(2, 7):
+        for v, xs in guided.best_chains_local(spaces.space_c(n), score.P1, Extent(1000.0, 1000.0), "pareto").items():
+            rows.append((n, v, float(round(graph.label_score(xs[0], score.P1, Extent(1000.0, 1000.0)), 6))))
+    return spark.createDataFrame(rows, "n long, replacement string, score double")
+
+
+def guided_vs_exhaustive(spark, sf_dir):
+    """Agreement and regret of the scalar search on complete graphs."""
+    rows = [(n, mode, v, ok, float(round(r, 9))) for n in range(2, 8) for mode in ("scalar", "pareto") for v, ok, r in guided.agreement(spaces.space_c(n), score.P1, Extent(1000.0, 1000.0), mode)]
+    return spark.createDataFrame(rows, "n long, mode string, replacement string, agree boolean, regret double")
+
+
+def work_counters(spark, sf_dir):
+    """Chains that enumeration visits, and whether relaxation stays within its bound, on complete graphs."""
+    rows = []
+    for n in range(2, 9):
+        edges, extent, c = spaces.space_c(n), Extent(1000.0, 1000.0), guided.Counters()
+        guided.best_chains_local(edges, score.P1, extent, counters=c)
+        rows.append((n, guided.exhaustive_local(edges, score.P1, extent)[1], (n - 1) * n * (n - 1), c.relaxations <= (n - 1) * n * (n - 1)))
+    return spark.createDataFrame(rows, "n long, chains long, relaxation_bound long, within boolean")
+
+
+def hop_running_cost(spark, sf_dir):
+    """Bytes of each hop of each chain, summed up along it."""
+    edges, _ = _edges(spark, sf_dir)
+    chains = graph.all_chains(edges)
+    hops = chains.select("chain", F.posexplode("rules").alias("k", "rule_id"), "path", "hops").withColumn("src", F.expr("path[k]")).withColumn("dst", F.expr("path[k + 1]"))
+    rows = hops.join(F.broadcast(edges), ["rule_id", "src", "dst"])
+    along = Window.partitionBy("chain").orderBy("k").rowsBetween(Window.unboundedPreceding, 0)
+    card = F.aggregate(F.collect_list(F.col("fanout") * F.col("sigma")).over(along), F.lit(1.0), lambda a, x: a * x)
+    rows = rows.withColumn("b", 2 * card * F.when(F.col("k") + 1 == F.col("hops"), F.col("width_end")).otherwise(F.col("width_way")))
+    return rows.select("chain", (F.col("k") + 1).cast("long").alias("hop"), F.round(F.sum("b").over(along), 6).alias("running_bytes"))
+
+
+def chain_text(spark, sf_dir):
+    chains, _ = _chains(spark, sf_dir)
+    return chains.select("chain", F.concat_ws(" -> ", "path").alias("route"), F.format_string("%s/%d", F.upper("dst"), F.size("rules")).alias("tag"))
+
+
+def column_mapping(spark, sf_dir):
+    """What each stand-in gives for each column of customer, through a map."""
+    cat = spaces.space_b(spark, sf_dir)
+    rows = [(r.rule_id, r.right, list(r.supplies().items())) for r in cat.fragments.values()]
+    df = spark.createDataFrame(rows, "rule_id string, replacement string, pairs array<struct<l:string,r:string>>")
+    df = df.withColumn("m", F.map_from_entries("pairs"))
+    return df.select("rule_id", "replacement", F.element_at("m", "c_custkey").alias("key"), F.element_at("m", "c_name").alias("name"), F.element_at("m", "c_acctbal").alias("balance"))
+
+
+def label_dominance(spark, sf_dir):
+    """Pairs of chains to one replacement of which the first is no worse in any component: a theta join of labels."""
+    chains, _ = _chains(spark, sf_dir)
+    a, b = chains.alias("a"), chains.alias("b")
+    no_worse = (F.col("a.survive") >= F.col("b.survive")) & (F.col("a.msgs") <= F.col("b.msgs")) & (F.col("a.bytes") <= F.col("b.bytes")) & (F.col("a.ios") <= F.col("b.ios"))
+    return a.join(b, (F.col("a.dst") == F.col("b.dst")) & (F.col("a.chain") != F.col("b.chain")) & no_worse).select(F.col("a.chain").alias("better"), F.col("b.chain").alias("worse"))
+
+
+def chains_udtf(spark, sf_dir):
+    """Chains as a table function: one row per chain of the whole catalog, at most three hops."""
+    from pyspark.sql.functions import udtf
+
+    hops = [(r["rule_id"], r["src"], r["dst"]) for r in _topology_b(spark, sf_dir).collect()]
+
+    @udtf(returnType="chain string, replacement string, hops int")
+    class Chains:
+        def eval(self, start: str, most: int):
+            stack = [((), (start,))]
+            while stack:
+                rules, path = stack.pop()
+                for r, s, d in hops:
+                    if s == path[-1] and d not in path and len(rules) < most:
+                        yield ">".join((*rules, r)), d, len(rules) + 1
+                        stack.append(((*rules, r), (*path, d)))
+
+    return Chains(F.lit(graph.START), F.lit(3))
+
+
+def repair_batch(spark, sf_dir):
+    """Every relation of the whole catalog dropped from every view that uses it, in one job."""
+    cat = spaces.space_b(spark, sf_dir)
+    rules = [f"J{i}" for i in range(1, 22)]
+    facts = {r["rule_id"]: r for r in stats.all_join_stats(cat, rules).collect()}
+    sizes = {r["relation"]: r["n_rows"] for r in stats.sizes(cat, list(cat.relations)).collect()}
+    rows = []
+    for view in spaces.views_of_space_b():
+        for gone in view.relations():
+            change = Change.drop_relation(gone)
+            start = rewrite.surviving(view, change).relations()
+            for rule_id, src, dst, origin in graph.topology(cat, start, change):
+                s, ahead = facts[rule_id], cat.rules[rule_id].left == origin
+                rows.append(
+                    (f"{view.name}/{gone}", float(max(sizes[r] for r in start)), float(max(sizes[r] for r in start)), rule_id, src, dst, s["fanout_lr" if ahead else "fanout_rl"], s["sigma"], s["survive_lr" if ahead else "survive_rl"],
+                     8.0, 16.0, int(cat.source_of[origin] != cat.source_of[dst]), 1 + sizes[dst] // stats.ROWS_PER_BLOCK)
+                )
+    problems = spark.createDataFrame(rows, f"problem_id string, view_size double, left_size double, {graph.EDGE}")
+    return guided.batch(problems, score.P1).select("problem_id", "replacement", "chain", F.round("score", 6).alias("score"), "rank")
+
+
+# --- maintenance and streams ---------------------------------------------------------------------------------------
+
+
+def delta_maintain_insert(spark, sf_dir):
+    """The extent over older orders, maintained under the insertion of all later ones."""
+    cat, view = spaces.space_a(spark, sf_dir), spaces.customer_bookings()
+    orders = cat.relations["orders"]
+    late = F.col("o_orderdate") >= F.lit("1998-01-01").cast("timestamp_ntz")
+    before = view.to_df(cat, {"orders": orders.where(~late)})
+    return maintain.apply_delta(before, view, cat, "orders", inserts=orders.where(late))
+
+
+def delta_maintain_delete(spark, sf_dir):
+    """The extent maintained under the deletion of ten customers' orders."""
+    cat, view = spaces.space_a(spark, sf_dir), spaces.customer_bookings()
+    return maintain.apply_delta(view.to_df(cat), view, cat, "orders", deletes=cat.relations["orders"].where("o_custkey <= 10"))
+
+
+def maintenance_observed(spark, sf_dir):
+    """Cost of all orders as one delta along the two-hop chain, counted hop by hop."""
+    cat = spaces.space_a(spark, sf_dir)
+    hops = [("account_holder", "finance", "d.o_custkey = r.holder AND r.amount > 8000", 16.0), ("priority_client", "finance", "d.account_holder_holder = r.client_key", 26.0)]
+    found = maintain.observe(spaces.customer_bookings(), cat, "orders", cat.relations["orders"], hops)
+    return spark.createDataFrame([(r, m, n, float(b), float(i)) for r, m, n, b, i in found], "relation string, msgs long, n_rows long, bytes double, ios double")
+
+
+def _events(spark, sf_dir):
+    return spark.read.parquet(f"{sf_dir}/events.parquet")
+
+
+def delta_tumbling(spark, sf_dir):
+    return streams.tumbling(_events(spark, sf_dir)).withColumn("window_start", F.date_format("window_start", "yyyy-MM-dd HH:mm:ss"))
+
+
+def delta_sliding(spark, sf_dir):
+    return streams.sliding(_events(spark, sf_dir)).withColumn("window_start", F.date_format("window_start", "yyyy-MM-dd HH:mm:ss"))
+
+
+def delta_session(spark, sf_dir):
+    return streams.sessions(_events(spark, sf_dir)).withColumn("window_start", F.date_format("window_start", "yyyy-MM-dd HH:mm:ss"))
+
+
+def delta_by_day(spark, sf_dir):
+    day = F.date_format(F.date_trunc("day", "ts"), "yyyy-MM-dd")
+    return _events(spark, sf_dir).groupBy(day.alias("day")).agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 2).alias("total"))
+
+
+def props_extract(spark, sf_dir):
+    k = F.from_json("props", "k int")["k"]
+    return _events(spark, sf_dir).groupBy("event_type").agg(F.sum(k).alias("sum_k"), F.count(k).alias("n"))
+
+
+_NAMES = [
+    relation_sizes, column_ndv, column_ndv_sketch, column_widths, join_rule_stats, join_rule_stats_sampled, rule_violations, proposed_rules, fragment_containment, overlap_sketch, scan_profile,
+    schema_diff, detected_changes, catalog_as_of, view_original, rewrite_one_hop, rewrite_two_hop, rewrite_derived_name, rewrite_drop_only, rewrite_rename, rewrite_drop_column, extent_missing,
+    extent_surplus, extent_overlap, ext_div_measured, ext_div_estimated, estimates_vs_measured, attr_div, msgs_by_chain, bytes_by_chain, ios_by_chain, msgs_rollup, score_rewritings, score_param_sweep,
+    score_cube, reachable_relations, candidate_replacements, all_chains_space_a, all_chains_space_b, contradiction_check, legal_rewritings, rank_rewritings, topk_rewritings, two_phase_best,
+    guided_repair, direct_substitution, fold_equals_total, best_chain_scalar, best_chain_beam, best_chain_pareto, best_chain_hops, best_chain_dijkstra, best_chain_space_c, guided_vs_exhaustive,
+    work_counters, hop_running_cost, chain_text, column_mapping, label_dominance, chains_udtf, repair_batch, delta_maintain_insert, delta_maintain_delete, maintenance_observed, delta_tumbling,
+    delta_sliding, delta_session, delta_by_day, props_extract,
+]
 
 
 def queries():
-    return {}
+    return {f.__name__: f for f in _NAMES} | {"affected_views": affected}
