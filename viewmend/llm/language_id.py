@@ -18,11 +18,12 @@ TRAINING_DOCUMENTS = 150  #: documents of each language that the model is fitted
 TRAINING_WORDS = 100_000  #: words of each language, at most
 UNDETERMINED = "und"
 _BITS = 15
-_FEATURES = 24
+_LETTERS, _GRAMS = 40, 12  #: letters of a word, and n-grams of it, that are looked at
+_FEATURES = 8 + 2 * _GRAMS
 _LEXICON = 400
 _STEPS = 30
 _SEGMENT = 24
-_SLICE_CHARS = 3 << 20
+_SLICE_CHARS = 6 << 20
 
 
 @dataclass
@@ -35,31 +36,46 @@ class Model:
     lexicon: dict[str, int]
 
 
-def features(word: str, lexicon: dict[str, int]) -> list[int]:
-    """Classes of a word's affixes, character n-grams and lexicon entries."""
-    w = "".join(c for c in word if c.isalpha())[:40]
-    if not w:
-        return []
-    marked = f"^{w}$"
-    names = [f"p{w[:i]}" for i in (1, 2, 3)] + [f"s{w[-i:]}" for i in (1, 2, 3)]
-    if (held := lexicon.get(w)) is not None:
-        names += [f"l{held}", f"w{w}"]
-    names += [marked[i : i + n] for n in (3, 2) for i in range(len(marked) - n + 1)]
-    return [zlib.crc32(x.encode()) & ((1 << _BITS) - 1) for x in names[:_FEATURES]]
+def _class(salt: int, *letters: np.ndarray) -> np.ndarray:
+    """A class 0..2**_BITS - 1 of each row of letters; no class (2**_BITS) where the last letter is missing."""
+    h = np.full(letters[0].shape, salt * 0x9E3779B1 & 0xFFFFFFFF, dtype=np.uint32)
+    for x in letters:
+        h = (h ^ x) * np.uint32(0x85EBCA6B)
+        h ^= h >> np.uint32(15)
+    return np.where(letters[-1] == 0, 1 << _BITS, (h >> np.uint32(7)) & np.uint32((1 << _BITS) - 1)).astype(np.int32)
 
 
-def _table(words: list[str], lexicon: dict[str, int]) -> np.ndarray:
-    """Feature classes of each word, filled up with one class more that weighs nothing."""
-    out = np.full((len(words), _FEATURES), 1 << _BITS, dtype=np.int32)
-    for i, w in enumerate(words):
-        f = features(w, lexicon)
-        out[i, : len(f)] = f
-    return out
+def _letters(word: str) -> str:
+    return word if word.isalpha() else "".join(c for c in word if c.isalpha())
+
+
+def feature_table(words: list[str], lexicon: dict[str, int]) -> np.ndarray:
+    """Classes of each word's affixes, character n-grams and lexicon entries, for all words at once.
+
+    A row has _FEATURES classes; what a word lacks is one class more, which weighs nothing.
+    """
+    plain = [_letters(w)[:_LETTERS] for w in words]
+    m = np.zeros((len(words), _LETTERS + 2), dtype=np.uint32)
+    m[:, 0] = ord("^")
+    if words:
+        m[:, 1:-1] = np.array(plain, dtype=f"U{_LETTERS}").view(np.uint32).reshape(len(words), _LETTERS)
+    size = np.array([len(w) for w in plain], dtype=np.int64)
+    rows = np.arange(len(words))
+    m[rows, size + 1] = ord("$")
+    back = [m[rows, np.maximum(size - i, 0)] * (size > i) for i in range(3)]  # the last letters, from the end
+    held = np.array([lexicon.get(w, 0) for w in plain], dtype=np.uint32)
+    whole = np.array([zlib.crc32(w.encode()) if h else 0 for w, h in zip(plain, held.tolist(), strict=True)], dtype=np.uint32)
+    inner = m[:, 1:4] * (m[:, 1:4] != ord("$"))
+    columns = [_class(1, inner[:, 0]), _class(2, inner[:, 0], inner[:, 1]), _class(3, inner[:, 0], inner[:, 1], inner[:, 2])]
+    columns += [_class(4, back[0]), _class(5, back[0], back[1]), _class(6, back[0], back[1], back[2]), _class(7, held), _class(8, whole)]
+    columns += [_class(9, m[:, i], m[:, i + 1], m[:, i + 2]) for i in range(_GRAMS)]
+    columns += [_class(10, m[:, i], m[:, i + 1]) for i in range(_GRAMS)]
+    return np.stack(columns, axis=1)
 
 
 def emissions(words: list[str], model: Model) -> np.ndarray:
-    weights = np.vstack([model.weights, np.zeros((1, len(model.languages)))])
-    found = [weights[_table(words[i : i + 20_000], model.lexicon)].sum(axis=1) for i in range(0, len(words), 20_000)]
+    weights = np.vstack([model.weights, np.zeros((1, len(model.languages)))]).astype(np.float32)
+    found = [weights[feature_table(words[i : i + 20_000], model.lexicon)].sum(axis=1) for i in range(0, len(words), 20_000)]
     return np.concatenate(found) if found else np.zeros((0, len(model.languages)))
 
 
@@ -72,7 +88,7 @@ def forward_backward(emit: np.ndarray, lengths: np.ndarray, moves: np.ndarray, p
     sizes = lengths[order]
     first = (np.cumsum(lengths) - lengths)[order]
     e = np.exp(emit - emit.max(axis=1, keepdims=True)) if len(emit) else emit
-    a = np.exp(moves - moves.max())
+    a = np.exp(moves - moves.max()).astype(e.dtype)
     alpha = np.zeros_like(e)
     longest = int(sizes[0]) if len(sizes) else 0
     active = np.searchsorted(-sizes, -np.arange(1, longest + 1), side="right")
@@ -84,7 +100,7 @@ def forward_backward(emit: np.ndarray, lengths: np.ndarray, moves: np.ndarray, p
         now = now / now.sum(axis=1, keepdims=True)
         alpha[at] = now
     marginal, expected = np.zeros_like(e), np.zeros_like(a) if pairs else None
-    beta = np.ones((len(sizes), e.shape[1])) if len(sizes) else None
+    beta = np.ones((len(sizes), e.shape[1]), dtype=e.dtype) if len(sizes) else None
     for t in range(longest - 1, -1, -1):
         n = active[t]
         at = first[:n] + t
@@ -102,7 +118,7 @@ def forward_backward(emit: np.ndarray, lengths: np.ndarray, moves: np.ndarray, p
 
 def words_of(text: str) -> list[str]:
     """Words with a letter, in lower case."""
-    return [w for w in text.lower().split() if any(map(str.isalpha, w))]
+    return [w for w in text.lower().split() if w.isalpha() or any(map(str.isalpha, w))]
 
 
 def fit(texts: list[tuple[str, str]]) -> Model | None:
@@ -133,7 +149,7 @@ def fit(texts: list[tuple[str, str]]) -> Model | None:
     gold = np.array([lang for words, lang in segments for _ in words], dtype=np.int64)
     sizes = [len(words) for words, _ in segments]
     lengths = np.array([sum(sizes[i : i + 3]) for i in range(0, len(sizes), 3)], dtype=np.int64)  # three segments make a sequence
-    table_ = _table(list(distinct), lexicon)
+    table_ = feature_table(list(distinct), lexicon)
     k, n = len(languages), max(1, len(index))
     model = Model(languages, np.zeros((1 << _BITS, k)), np.zeros((k, k)), lexicon)
     if not len(index):
@@ -238,7 +254,7 @@ def identify(docs: DataFrame, model: Model | None, id_col: str = "doc_id", text_
     return base.mapInArrow(run, out)
 
 
-def accepted(docs: DataFrame, least: float = 0.5) -> DataFrame:
+def accepted(docs: DataFrame, least: float = 0.4) -> DataFrame:
     """The documents whose language is determined with a score of least or more; columns as they were."""
     model = fit(training_rows(docs))
     if model is None:  # nothing to learn from: nothing can be told, so nothing is rejected but texts without letters
