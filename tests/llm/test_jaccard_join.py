@@ -49,6 +49,25 @@ def test_sets_are_those_of_the_words():
     assert (s[0] == s[1]).all() and s[4][0] == s[5][0] and len(set(s[0]) & set(s[7])) == 2
 
 
+def test_boundary_follows_the_cost():
+    assert [jaccard_join.choose_boundary(x, 85, 100) for x in (0, 3, 30, 3000)] == sorted(jaccard_join.choose_boundary(x, 85, 100) for x in (0, 3, 30, 3000))
+    assert jaccard_join.choose_boundary(0, 85, 100) < jaccard_join.choose_boundary(300, 85, 100) <= 64
+
+
+@pytest.mark.parametrize("boundary", [0, 7, 13, 24])
+def test_any_boundary_gives_the_same_links(spark, monkeypatch, boundary):
+    monkeypatch.setattr(jaccard_join, "choose_boundary", lambda *a: boundary)
+    rng = random.Random(boundary)
+    base = [f"w{i}" for i in range(26)]
+    rows = []
+    for i in range(90):
+        w = base[: rng.randrange(6, 26)]
+        if rng.random() < 0.6:
+            w[rng.choice([0, -1])] = f"q{rng.randrange(3)}"
+        rows.append((i, " ".join(w)))
+    check(spark, rows, 4, 85, 100)
+
+
 def near_copies(rng, kinds=6, each=40):
     rows = []
     for k in range(kinds):

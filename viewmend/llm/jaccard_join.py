@@ -41,6 +41,18 @@ def subset_plan(n: int, boundary: int, num: int, den: int) -> list[tuple[int, in
     return plan
 
 
+def prefix_list_length(counts: np.ndarray, num: int, den: int) -> float:
+    """How many other sets a list of a prefix holds on average, by the sketch of frequencies.
+
+    A prefix has the rarest shingles of a set, so the lists that count are those of the lowest frequencies that
+    make up a prefix's share of all occurrences; what a class holds by chance is taken off.
+    """
+    low = np.sort(counts).astype(np.float64)
+    low = low[: np.searchsorted(np.cumsum(low), counts.sum() * (1 - num / den)) + 1]
+    mass = low.sum()
+    return max(0.0, float((low * low).sum() / mass) - float(counts.sum()) / len(counts) - 1) if mass else 0.0
+
+
 def choose_boundary(list_length: float, num: int, den: int) -> int:
     """The largest size up to which enumerating subsets costs no more than scanning the lists of the prefix.
 
@@ -299,9 +311,8 @@ def linked_sets(docs: DataFrame, n: int, num: int, den: int) -> DataFrame:
     total = int(counts.sum())
     if not total:
         return docs.sparkSession.createDataFrame([], "node long, component long")
-    list_length = max(0.0, float((counts.astype(np.float64) ** 2).sum()) / total - total / len(counts) - 1)
     order = np.minimum(counts, 2**32 - 1)
-    entries = _entries(docs, n, num, den, order, choose_boundary(list_length, num, den)).withColumn("team", F.col("node"))
+    entries = _entries(docs, n, num, den, order, choose_boundary(prefix_list_length(counts, num, den), num, den)).withColumn("team", F.col("node"))
     links = done = teams = sets = None
     leaders = 1
     while True:

@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 from viewmend.llm.common import FILTER_BITS, arrow_schema, class_filter, materialise, table
 from viewmend.llm.shingles import _BYTES, mix, powers
 
-_SLICE_BYTES = 4 << 20
+_SLICE_BYTES = 2 << 20
 _PAIRWISE = 24  #: contexts of one anchor up to which pairs are compared directly
 _PART_ANCHORS = 40_000  #: sampled places that a task merges, on average
 
