@@ -288,3 +288,27 @@ def test_plans_push_filters_and_broadcast_edges(spark, example):
     edges = graph.edges_frame(spark, example[2])
     step = graph.extend(graph.extend(graph.first_labels(spark), edges), edges)
     assert "BroadcastHashJoin" in step._jdf.queryExecution().executedPlan().toString()
+
+
+def test_io_modes_and_undominated_labels_on_frames(spark):
+    edges = spaces.space_c(5)
+    label, chain = next(iter(by_chain(edges).values()))
+    assert graph.chain_ios(chain) == pytest.approx(label.ios) and graph.chain_ios(chain) <= min(graph.chain_ios(chain, "scan"), graph.chain_ios(chain, "probe"))
+    found = {r["dst"]: r["chain"] for r in guided.best_chains(graph.edges_frame(spark, edges), score.P1, LOOSE, "pareto").where("rank = 1").collect()}
+    assert found == {v: x[0].chain for v, x in guided.best_chains_local(edges, score.P1, LOOSE, "pareto").items()}
+    for call in (lambda: graph.chain_ios(chain, "x"), lambda: guided.best_chains(graph.edges_frame(spark, edges), score.P1, LOOSE, "x")):
+        with pytest.raises(ValueError):
+            call()
+
+
+def test_large_sparse_space_is_searched_locally():
+    c = guided.Counters()
+    edges = spaces.sparse_space(3000)
+    found = guided.best_chains_local(edges, score.P1, LOOSE, counters=c)
+    assert len(found) == 2999 and c.relaxations < 2999 * len(edges)
+
+
+def test_relation_history(spark):
+    rows = [(1, "a"), (2, "a"), (3, "a"), (1, "b"), (3, "b"), (2, "c")]
+    found = {tuple(r) for r in catalogs.relation_history(spark.createDataFrame(rows, "version int, relation string")).collect()}
+    assert found == {("a", 1, None), ("b", 1, 2), ("b", 3, None), ("c", 2, 3)}

@@ -165,3 +165,16 @@ def governing_version(changes: DataFrame, versions: DataFrame) -> DataFrame:
     spans = versions.withColumn("valid_to", F.lead("valid_from").over(Window.orderBy("valid_from")))
     inside = (F.col("ts") >= F.col("valid_from")) & (F.col("valid_to").isNull() | (F.col("ts") < F.col("valid_to")))
     return changes.join(F.broadcast(spans), inside, "left").select("change_id", "version")
+
+
+def relation_history(snapshots: DataFrame) -> DataFrame:
+    """(relation, valid_from, valid_to) from rows (version, relation): the first version with it and the first without.
+
+    A relation that goes and comes back has a row for each stay; versions are consecutive numbers.
+    """
+    from pyspark.sql.window import Window
+
+    last = snapshots.agg(F.max("version").alias("_last"))
+    rows = snapshots.select("version", "relation").distinct().withColumn("stay", F.col("version") - F.row_number().over(Window.partitionBy("relation").orderBy("version")))
+    stays = rows.groupBy("relation", "stay").agg(F.min("version").alias("valid_from"), F.max("version").alias("_to")).crossJoin(F.broadcast(last))
+    return stays.select("relation", "valid_from", F.when(F.col("_to") < F.col("_last"), F.col("_to") + 1).alias("valid_to"))

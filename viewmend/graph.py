@@ -100,6 +100,18 @@ def closed_label(edges: list[Edge]) -> Label:
     )
 
 
+def chain_ios(edges: list[Edge], mode: str = "min") -> float:
+    """I/O of a chain: scan reads every block of each relation, probe those that hold partners of what came so far, min the cheaper."""
+    if mode not in ("scan", "probe", "min"):
+        raise ValueError(f"unknown mode of the I/O term: {mode}")
+    total_, card = 0.0, 1.0
+    for e in edges:
+        scan, probe = float(e.blocks), card * ceil(e.fanout / ROWS_PER_BLOCK)
+        total_ += {"scan": scan, "probe": probe, "min": min(scan, probe)}[mode]
+        card *= e.fanout * e.sigma
+    return total_
+
+
 def _product(xs) -> float:
     out = 1.0
     for x in xs:

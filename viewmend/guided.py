@@ -126,9 +126,15 @@ def best_chains(edges: DataFrame, p: Params, extent: Extent, mode: str = "scalar
 
     Each round extends the labels that changed by a broadcast join with the edges, then keeps the best of each
     vertex: one small shuffle by vertex. Labels are checkpointed by value: a round's result is collected to a
-    small local relation while it is metadata of one row per vertex and rank.
+    small local relation while it is metadata of one row per vertex and rank. Undominated labels (pareto) are a
+    set per vertex that no built-in aggregate keeps, so that search runs as one group in a worker.
     """
     spark = edges.sparkSession
+    if mode == "pareto":
+        one = edges.select(F.lit("").alias("problem_id"), F.lit(float(extent.view)).alias("view_size"), F.lit(float(extent.left)).alias("left_size"), "*")
+        return batch(one, p, "pareto").select(F.col("replacement").alias("dst"), "chain", "score", "rank")
+    if mode not in ("scalar", "beam", "hops"):
+        raise ValueError(f"unknown mode of search: {mode}")
     n = edges.select("src").union(edges.select("dst")).distinct().count()
     labels = front = first_labels(spark)
     length = F.size("rules").cast("double") if mode == "hops" else F.round(1 - score_col(p, extent), 12)

@@ -126,6 +126,19 @@ def space_c(n: int, symmetric: bool = False) -> list[Edge]:
     return out
 
 
+def sparse_space(n: int, degree: int = 3) -> list[Edge]:
+    """A large space of n vertices: a ring with chords, each vertex with degree edges out; weights by integer arithmetic."""
+    out = []
+    for a in range(n):
+        for j in range(degree):
+            b = (a + 1 + j * (17 + a % 13)) % n
+            if b == 0 or b == a:
+                continue
+            w = ((31 * a + 17 * b + 7) % 97) / 97.0
+            out.append(Edge(f"S{a}_{j}", START if a == 0 else f"R{a}", f"R{b}", 0.6 + w / 2, 1.0, min(1.0, 0.6 + w / 2), 8.0 + a % 7, 8.0 + b % 5, (a + b) % 2, 1 + b % 9))
+    return out
+
+
 def views_of_space_b() -> list[AdaptableView]:
     """Ten views over the whole catalog, for batches."""
     one = lambda name, *rels: AdaptableView(name, tuple(Attr(f"{r}_{c}", r, c, True) for r, c in rels), tuple(Rel(r, True) for r, _ in rels), ())
