@@ -17,8 +17,8 @@ REVERSE = 20  #: nodes that keep it, of those that join at a node
 TREES = 8
 SLAB, LEAF = 4096, 192  #: vectors of a slab and of a leaf of the starting trees
 ROUNDS = 4
-POOL = 192  #: nodes that a search holds
-WIDTH = 32  #: nodes that a search opens in a round
+POOL = 512  #: nodes that a search holds
+WIDTH = 128  #: nodes that a search opens in a round
 _PER_JOIN = 8  #: partners that a join passes on for each member
 _LISTS = "node long, ids binary, sims binary, known boolean"
 
