@@ -72,6 +72,20 @@ def test_shards_are_exact_and_gapless(spark, parts):
     assert len(again) == len(ROWS) and {r.size for r in again} >= {1, 25001}
 
 
+def test_shards_hold_whole_rows_in_slot_order(spark, tmp_path):
+    many = spark.range(700).select(F.col("id").alias("doc_id"), F.repeat(F.lit("x"), F.col("id").cast("int") % 9).alias("text"), F.lit("kept").alias("source"), (F.col("id") * 2).alias("slot")).repartition(4)
+    held = sharding.write_shards(many, 3, block_rows=16, path=str(tmp_path / "out"))
+    rows = held.select("shard", "slot", "row", F.col("_metadata.file_path").alias("file"), F.col("_metadata.row_index").alias("at")).collect()
+    assert sorted(tuple(r.row) for r in rows) == sorted(map(tuple, many.collect()))
+    assert {p.name for p in (tmp_path / "out").glob("shard=*")} == {"shard=0", "shard=1", "shard=2"}
+    for j in range(3):
+        own = [r for r in rows if r.shard == j]
+        assert sorted(r.slot for r in own) == list(range(len(own))) and all(f"shard={j}/" in r.file for r in own)
+        for f in {r.file for r in own}:
+            slots = [r.slot for r in sorted(own, key=lambda r: r.at) if r.file == f]
+            assert slots == sorted(slots)
+
+
 def test_communication_matrix_margins_and_mean():
     rows, shards = [30, 0, 50, 21], sharding.shard_sizes(101, 4)
     total = 0

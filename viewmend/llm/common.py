@@ -28,10 +28,10 @@ def new_path(spark: SparkSession, name: str) -> str:
     return f"{shared_folder(spark)}/viewmend-{name}-{uuid.uuid4().hex}"
 
 
-def materialise(df: DataFrame, name: str = "step") -> DataFrame:
+def materialise(df: DataFrame, name: str = "step", compression: str = "snappy") -> DataFrame:
     """Cut the lineage: write the rows as a table in the shared folder and read them from there."""
     path = new_path(df.sparkSession, name)
-    df.write.parquet(path)
+    df.write.option("compression", compression).parquet(path)
     again = df.sparkSession.read.schema(df.schema).parquet(path)
     again._viewmend_path = path
     return again

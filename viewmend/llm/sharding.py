@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from viewmend.llm.common import materialise, table, utf8
+from viewmend.llm.common import discard, materialise, new_path, table, utf8
 
 _LOW = (1 << 33) - 1  #: monotonically_increasing_id() counts a partition's rows in these bits
 
@@ -63,39 +63,54 @@ def shard_sizes(n: int, shards: int) -> list[int]:
     return [n // shards + (j < n % shards) for j in range(shards)]
 
 
-def shuffle_into_shards(docs: DataFrame, shards: int = 8, seed: int = 11, id_col: str = "doc_id", text_col: str = "text", block_rows: int = 8192) -> DataFrame:
-    """One row per document: doc_id, size, text_crc32, shard, slot.
+def write_shards(docs: DataFrame, shards: int = 8, seed: int = 11, block_rows: int = 8192, path: str | None = None) -> DataFrame:
+    """Write the shards and read them: one row per document, as slot, row (a struct of all its columns), shard.
 
     1. each input partition orders its rows at random, without an exchange;
     2. the driver gets one count per partition and draws the communication matrix;
     3. a partition's first rows go to shard 0, the next to shard 1, and so on by its row of the matrix;
-    4. each shard orders its rows at random anew, in blocks of about block_rows rows, and numbers them from 0.
+    4. whole rows are exchanged once; each shard orders them at random anew, in blocks of about block_rows rows,
+       numbers them from 0 and writes them to its folder shard=j under path, each file in slot order.
 
-    Shard sizes differ by one at most. Rows carry only id, size and checksum, never the text. Nothing is keyed
-    by a value of the data, so copies, null ids and hot sources change nothing: repeated rows are rows like any
-    other. Null text counts as empty (size 1). An empty table gives no rows; other columns are ignored. The
-    permutation is written once in the shared folder, so lost executors can't change it.
+    Shard sizes differ by one at most. Nothing is keyed by a value of the data, so copies, null ids and hot
+    sources change nothing: repeated rows are rows like any other. An empty table gives empty shards. The local
+    permutation is written once in the shared folder, so lost executors can't change it, and goes when the
+    shards are written. The driver and broadcasts hold one row per input partition and one per block.
     """
     spark = docs.sparkSession
-    raw = utf8(F.col(text_col))
-    narrow = docs.select(F.col(id_col).alias("doc_id"), (F.octet_length(raw).cast("long") + 1).alias("size"), F.crc32(raw).alias("text_crc32"), F.monotonically_increasing_id().alias("_row"))
-    local = narrow.sortWithinPartitions(F.xxhash64(F.lit(seed), "_row"), "_row").withColumn("_at", F.monotonically_increasing_id())
-    base = materialise(local.select("doc_id", "size", "text_crc32", F.shiftrightunsigned("_at", 33).alias("_part"), F.col("_at").bitwiseAND(F.lit(_LOW)).alias("_pos")), "rows")
+    local = docs.select(F.struct("*").alias("row"), F.monotonically_increasing_id().alias("_row"))
+    local = local.sortWithinPartitions(F.xxhash64(F.lit(seed), "_row"), "_row").withColumn("_at", F.monotonically_increasing_id())
+    base = materialise(local.select("row", F.shiftrightunsigned("_at", 33).alias("_part"), F.col("_at").bitwiseAND(F.lit(_LOW)).alias("_pos")), "rows", "zstd")
     counts = sorted((r["_part"], r["n"]) for r in base.groupBy("_part").agg(F.count(F.lit(1)).alias("n")).collect())
     total = sum(n for _, n in counts)
     matrix = communication_matrix([n for _, n in counts], shard_sizes(total, shards), seed)
     ends = [(int(p), [int(x) for x in row]) for (p, _), row in zip(counts, np.cumsum(matrix, axis=1), strict=True)]
     plan = spark.createDataFrame(ends, "_part long, _ends array<long>")  # one row per input partition
     placed = base.join(F.broadcast(plan), "_part").select(
-        "doc_id", "size", "text_crc32", F.expr("size(filter(_ends, e -> e <= _pos))").alias("shard"), F.xxhash64(F.lit(seed + 1), "_part", "_pos").alias("_key"), "_part", "_pos"
+        "row", F.expr("size(filter(_ends, e -> e <= _pos))").alias("shard"), F.xxhash64(F.lit(seed + 1), "_part", "_pos").alias("_key"), "_part", "_pos"
     )
     blocks = max(1, -(-total // (shards * block_rows)))
     placed = placed.withColumn("_block", F.pmod(F.shiftrightunsigned("_key", 7), F.lit(blocks)).cast("int"))
     before = Window.partitionBy("shard").orderBy("_block").rowsBetween(Window.unboundedPreceding, -1)
     starts = placed.groupBy("shard", "_block").agg(F.count(F.lit(1)).alias("n")).select("shard", "_block", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("_start"))
     inside = Window.partitionBy("shard", "_block").orderBy("_key", "_part", "_pos")
-    return placed.join(starts, ["shard", "_block"]).select(
-        "doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", (F.col("_start") + F.row_number().over(inside) - 1).cast("long").alias("slot"), F.lit(None).cast("int").alias("grown_shard")
+    numbered = placed.withColumn("_n", F.row_number().over(inside)).join(F.broadcast(starts), ["shard", "_block"])
+    whole = numbered.select((F.col("_start") + F.col("_n") - 1).cast("long").alias("slot"), "row", "shard")
+    path = path or new_path(spark, "shards")
+    whole.sortWithinPartitions("shard", "slot").write.partitionBy("shard").option("compression", "zstd").parquet(path)
+    discard(base)
+    return spark.read.schema(whole.schema).parquet(path)
+
+
+def shuffle_into_shards(docs: DataFrame, shards: int = 8, seed: int = 11, id_col: str = "doc_id", text_col: str = "text", block_rows: int = 8192) -> DataFrame:
+    """One row per document of the written shards: doc_id, size, text_crc32, shard, slot.
+
+    Size and checksum are those of the text that the shard holds. Null text counts as empty (size 1).
+    """
+    held = write_shards(docs, shards, seed, block_rows)
+    raw = utf8(F.col("row")[text_col])
+    return held.select(
+        F.col("row")[id_col].alias("doc_id"), (F.octet_length(raw).cast("long") + 1).alias("size"), F.crc32(raw).alias("text_crc32"), F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard")
     )
 
 
