@@ -129,6 +129,25 @@ def test_mix_meets_targets_and_sorts_by_schedule(spark):
     assert mixing.plan_mix(docs(spark)).count() == len(ROWS)
 
 
+def test_mixing_query_reads_the_training_order(spark, tmp_path, monkeypatch):
+    rows = [*ROWS, *((20 + i, "w " * (1 + i % 7), "en", f"s{i % 3 + 1}", 0) for i in range(300))]
+    docs(spark, rows).write.parquet(str(tmp_path / "documents.parquet"))
+    seen, whole = [], mixing.positions
+    monkeypatch.setattr(mixing, "positions", lambda *a, **b: seen.append(whole(*a, **b)) or seen[-1])
+    found = mixing.op1_mixing(spark, str(tmp_path)).collect()
+    plan = mixing.plan_mix(docs(spark, rows)).select("doc_id", "size", "source_size", "target", "taken").collect()
+    assert seen and sorted(map(str, found)) == sorted(map(str, plan))
+    order = mixing.training_order(docs(spark, rows))
+    assert order.where("words > 0 and (position is null or position < 0 or position > 1)").isEmpty()
+    assert order.where("words = 0 and position is not null").isEmpty()
+    assert order.select("source", "block", "place").distinct().count() == len(rows)
+    again = mixing.training_order(docs(spark, rows), lambda i: mixing.Schedule((0.5, 1.0), (2.0, 0.0)) if i == 0 else mixing.cycle(i))
+    assert again.where("source = 's1'").agg(F.max("position")).first()[0] <= 0.5
+    files = order.select("position", F.col("_metadata.file_path").alias("file"), F.col("_metadata.row_index").alias("at")).orderBy("file", "at").collect()
+    places = [-1 if r.position is None else r.position for r in files]
+    assert places == sorted(places)
+
+
 def test_components_of_chains_and_stars(spark):
     links = [(i, i + 1) for i in range(40)] + [(100, j) for j in range(101, 140)] + [(7, 7)]
     found = dict(common.connected_components(spark.createDataFrame(links, "a long, b long"), "a", "b").collect())

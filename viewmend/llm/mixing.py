@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from viewmend.llm.common import WORD, table
+from viewmend.llm.common import WORD, discard, materialise, table
 
 MOST_REPEATS = 3
 
@@ -52,7 +52,9 @@ def n_words(text: Column) -> Column:
 
 
 def plan_mix(docs: DataFrame, schedule=cycle, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", whole: bool = False, keep: tuple[str, ...] = (), block_rows: int = 16384) -> DataFrame:
-    """One row per document: doc_id, source, size, source_size, target, starts (word offset in its source), taken.
+    """One row per document: doc_id, source, size, source_size, target, starts (word offset in its source), takes, taken.
+
+    block and place number the documents of a source, so that copies are told apart.
 
     A source's words are laid end to end in a random order of its documents, and this line is repeated; the mix
     takes the first target words of it. So each document is taken at most the number of repeats, rounded up, and
@@ -83,9 +85,9 @@ def plan_mix(docs: DataFrame, schedule=cycle, id_col: str = "doc_id", text_col:
     before = Window.partitionBy("source").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
     offsets = base.groupBy("source", "block").agg(F.sum("size").alias("n")).select(F.col("source").alias("s"), F.col("block").alias("b"), F.coalesce(F.sum("n").over(before), F.lit(0)).alias("offset"))
     inside = Window.partitionBy("source", "block").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
-    laid = base.withColumn("upto", F.sum("size").over(inside))
+    laid = base.withColumn("upto", F.sum("size").over(inside)).withColumn("place", F.row_number().over(inside))
     laid = laid.join(offsets, F.col("source").eqNullSafe(F.col("s")) & (F.col("block") == F.col("b"))).drop("s", "b")
-    laid = laid.withColumn("starts", F.col("offset") + F.col("upto") - F.col("size")).drop("offset", "upto", "block")
+    laid = laid.withColumn("starts", F.col("offset") + F.col("upto") - F.col("size")).drop("offset", "upto")
     laid = laid.join(F.broadcast(sources), F.col("source").eqNullSafe(F.col("s"))).drop("s")
     size, at, whole_size, goal = F.col("size"), F.col("starts"), F.col("source_size"), F.round("target").cast("long")
     if whole:
@@ -95,19 +97,23 @@ def plan_mix(docs: DataFrame, schedule=cycle, id_col: str = "doc_id", text_col:
     return laid.withColumn("takes", F.array(*[x.cast("long") for x in each])).withColumn("taken", (each[0] + each[1] + each[2]).cast("long"))
 
 
-def positions(plan: DataFrame) -> DataFrame:
-    """One row per taken repeat, with its place 0..1 in training, sorted by range of it.
+def positions(plan: DataFrame, untaken: bool = False) -> DataFrame:
+    """One row per taken repeat, with its position 0..1 in training, sorted by range of it.
 
     A repeat whose middle is word x of its source's line is due when the source's cumulative demand reaches x:
-    the demand curve, the integral of the weight schedule, is inverted piece by piece.
+    the demand curve, the integral of the weight schedule, is inverted piece by piece. With untaken, a document
+    that isn't taken has one row too, first in the order, with 0 words and neither repeat nor position.
     """
-    rows = plan.select("*", F.posexplode("takes").alias("repeat", "words")).where("words > 0")
+    rows = plan.select("*", F.posexplode("takes").alias("repeat", "words")).where(F.col("words") > 0)
+    if untaken:
+        rows = rows.unionByName(plan.where("taken = 0").select("*", F.lit(None).cast("int").alias("repeat"), F.lit(0).cast("long").alias("words")))
     x = (F.col("starts") + F.col("repeat") * F.col("source_size") + F.col("words") / 2) / F.col("target")
     rows = rows.withColumn("x", F.least(F.lit(1.0), x)).withColumn("piece", F.expr("least(size(filter(demand, d -> d < x)), size(demand) - 1)"))
     from_demand, from_end = F.expr("if(piece = 0, 0D, demand[piece - 1])"), F.expr("if(piece = 0, 0D, ends[piece - 1])")
     to_demand, to_end = F.expr("demand[piece]"), F.expr("ends[piece]")
     step = F.when(to_demand > from_demand, (F.col("x") - from_demand) / (to_demand - from_demand)).otherwise(F.lit(1.0))
-    rows = rows.withColumn("position", from_end + step * (to_end - from_end)).drop("x", "piece", "takes")
+    at = F.when(F.col("words") > 0, from_end + step * (to_end - from_end))
+    rows = rows.withColumn("position", at).drop("x", "piece", "takes")
     return rows.orderBy("position", "source", "key", "repeat")
 
 
@@ -118,9 +124,21 @@ def mixed_documents(docs: DataFrame, schedule=cycle) -> DataFrame:
     return positions(plan_mix(packed, schedule, whole=True, keep=("_all",))).select(*[F.col(f"_all.{c}").alias(c) for c in columns])
 
 
+def training_order(docs: DataFrame, schedule=cycle) -> DataFrame:
+    """positions() of all documents, written in training order to the shared folder and read from there.
+
+    The plan is written first: the range sort reads it twice, and words are counted once.
+    """
+    plan = materialise(plan_mix(docs, schedule), "plan")
+    order = materialise(positions(plan, untaken=True), "order")
+    discard(plan)
+    return order
+
+
 def op1_mixing(spark, sf_dir):
-    plan = plan_mix(table(spark, sf_dir, "documents"))
-    return plan.select("doc_id", "size", "source_size", "target", "taken")
+    order = training_order(table(spark, sf_dir, "documents"))
+    document = ["source", "block", "place", "doc_id", "size", "source_size", "target"]
+    return order.groupBy(*document).agg(F.sum("words").alias("taken")).select("doc_id", "size", "source_size", "target", "taken")
 
 
 ORACLE = r"""
