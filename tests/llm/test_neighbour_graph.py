@@ -49,3 +49,34 @@ def test_copies_ties_and_unusable_vectors(spark):
     assert [(r.rank, r.vec_id) for r in neighbour_graph.nearest(two, F.col("vec_id") == 0).collect()] == [(1, 7)]
     assert neighbour_graph.nearest(two.limit(0), F.col("vec_id") == 0).count() == 0
     assert neighbour_graph.nearest(two.limit(1), F.col("vec_id") == 0).count() == 0
+
+
+def test_graph_is_built_until_it_settles(spark):
+    x = np.random.default_rng(4).normal(size=(1500, 24)).astype(np.float32)
+    half = neighbour_graph._half(x.tolist(), 24)
+    vectors = common.materialise(spark.createDataFrame([(i, bytearray(v.tobytes())) for i, v in enumerate(half)], "node long, v binary"))
+    lists = neighbour_graph.build(vectors, 24).collect()
+    assert sum(r.fresh for r in lists) <= neighbour_graph.SETTLED * len(lists)
+    s = half.astype(np.float32) @ half.astype(np.float32).T
+    np.fill_diagonal(s, -2)
+    true = np.argsort(-s, axis=1)[:, :5]
+    own = [set() for _ in x]
+    for r in lists:
+        own[r.node].add(r.id)
+    assert sum(len(own[i] & set(true[i].tolist())) for i in range(len(x))) >= 0.95 * true.size
+
+
+def test_start_cuts_in_more_directions_as_slabs_grow(spark, monkeypatch):
+    monkeypatch.setattr(neighbour_graph, "SLAB", 24)
+    monkeypatch.setattr(neighbour_graph, "LEAF", 24)
+    half = neighbour_graph._half(np.random.default_rng(6).normal(size=(2000, 8)).tolist(), 8)
+    vectors = common.materialise(spark.createDataFrame([(i, bytearray(v.tobytes())) for i, v in enumerate(half)], "node long, v binary"))
+    lists = neighbour_graph._merge_lists(neighbour_graph._start(vectors, 8, 2000), 5).collect()
+    s = half.astype(np.float32) @ half.astype(np.float32).T
+    np.fill_diagonal(s, -2)
+    true = np.argsort(-s, axis=1)[:, :5]
+    own = [set() for _ in half]
+    for r in lists:
+        own[r.node].add(r.id)
+    share = sum(len(own[i] & set(true[i].tolist())) for i in range(2000)) / true.size
+    assert share >= 0.45

@@ -16,10 +16,10 @@ DEGREE = 24  #: neighbours that a node keeps
 REVERSE = 20  #: nodes that keep it, of those that join at a node
 TREES = 8
 SLAB, LEAF = 4096, 192  #: vectors of a slab and of a leaf of the starting trees
-ROUNDS = 4
+BINS, CUT_SAMPLE = 8, 10_000  #: cells of a projection in the top of a tree; vectors that place its cuts
+SETTLED = 0.01  #: the graph is done when a smaller share of its entries is new in a round
 POOL = 512  #: nodes that a search holds
 WIDTH = 128  #: nodes that a search opens in a round
-_PER_JOIN = 8  #: partners that a join passes on for each member
 _LISTS = "node long, ids binary, sims binary, known boolean"
 
 
@@ -103,18 +103,30 @@ def _packed(node: np.ndarray, ids: np.ndarray, sims: np.ndarray, known: bool, sc
 def _start(vectors: DataFrame, size: int, n: int, seed: int = 5) -> DataFrame:
     """First lists: every vector against those of its leaf, in several random trees.
 
-    A tree's top is a cut by range of one random projection into slabs of SLAB vectors; a task halves its slab at
-    the median of further projections down to leaves.
+    A tree's top cuts at quantiles of random projections, one more for each BINS-fold of the slabs, then by range
+    of another into slabs of SLAB vectors; a task halves its slab at the median of further projections down to
+    leaves. So a slab gets narrow in more directions as n grows.
     """
-    out = "tree int, along double, node long, v binary"
+    out = "tree int, cell long, along double, node long, v binary"
     schema = arrow_schema(out)
-    directions = np.random.default_rng(seed).normal(size=(TREES, size)).astype(np.float32)
+    slabs, levels = max(1, -(-n // SLAB)), 0
+    while BINS ** (levels + 1) <= slabs:
+        levels += 1
+    directions = np.random.default_rng(seed).normal(size=(TREES, levels + 1, size)).astype(np.float32)
+    cuts = np.zeros((TREES, levels, BINS - 1), dtype=np.float32)
+    if levels:
+        chosen = vectors.orderBy(F.xxhash64("node"), "node").limit(CUT_SAMPLE).collect()
+        along = np.einsum("nd,tld->tln", _unpack([bytes(r["v"]) for r in chosen], size), directions[:, :levels])
+        cuts = np.moveaxis(np.quantile(along, np.arange(1, BINS) / BINS, axis=2), 0, 2).astype(np.float32)
 
     def project(batches):
         for b in batches:
             v = _unpack(b.column("v").to_pylist(), size)
             for t in range(TREES):
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(v), t, dtype=np.int32)), pa.array((v @ directions[t]).astype(np.float64)), b.column("node"), b.column("v")], schema=schema)
+                cell = np.zeros(len(v), dtype=np.int64)
+                for d, at in zip(directions[t], cuts[t], strict=False):
+                    cell = cell * BINS + np.searchsorted(at, v @ d)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(v), t, dtype=np.int32)), pa.array(cell), pa.array((v @ directions[t, -1]).astype(np.float64)), b.column("node"), b.column("v")], schema=schema)
 
     lists = arrow_schema(_LISTS)
 
@@ -138,29 +150,31 @@ def _start(vectors: DataFrame, size: int, n: int, seed: int = 5) -> DataFrame:
                 best = np.argpartition(-s, k - 1, axis=1)[:, :k]
                 yield _packed(np.repeat(nodes[i], k), nodes[i][best.ravel()], np.take_along_axis(s, best, axis=1).ravel(), False, lists)
 
-    slabs = max(1, -(-n // SLAB))
-    spread = vectors.mapInArrow(project, out).repartitionByRange(TREES * slabs, "tree", "along", "node")
+    spread = vectors.mapInArrow(project, out).repartitionByRange(TREES * slabs, "tree", "cell", "along", "node")
     return spread.mapInArrow(compare, _LISTS)
 
 
-def _join(graph: DataFrame, vectors: DataFrame, size: int) -> DataFrame:
+def _join(graph: DataFrame, vectors: DataFrame, size: int, turn: int = 0) -> DataFrame:
     """Lists of new partners: at each node its neighbours, and some nodes that it is a neighbour of, meet.
 
     Of a pair, at least one must be fresh at this node. The nodes that keep a node may be very many; REVERSE of
-    them, by digest, join in a round, and the rank is limited before rows move.
+    them, by a digest that differs from round to round, join in a round, and the rank is limited before rows move.
+    A member gets all partners that can enter its list: the DEGREE best that are as similar as its last neighbour.
     """
     there = graph.select(F.col("node").alias("at"), F.col("id").alias("member"), "fresh")
     back = graph.select(F.col("id").alias("at"), F.col("node").alias("member"), "fresh")
-    rank = F.row_number().over(Window.partitionBy("at").orderBy(F.desc("fresh"), F.xxhash64("member", "at")))
+    rank = F.row_number().over(Window.partitionBy("at").orderBy(F.desc("fresh"), F.xxhash64(F.lit(turn), "member", "at")))
     back = back.withColumn("rank", rank).where(F.col("rank") <= REVERSE).drop("rank")
     members = there.union(back).groupBy("at", "member").agg(F.max("fresh").alias("fresh"))
-    rows = members.join(vectors.select(F.col("node").alias("member"), "v"), "member").select("at", "member", "fresh", "v")
+    last = graph.groupBy("node").agg(F.when(F.count(F.lit(1)) >= DEGREE, F.min("sim")).alias("last"))
+    bounded = vectors.join(last, "node", "left").select(F.col("node").alias("member"), "v", F.coalesce("last", F.lit(-2.0)).cast("float").alias("last"))
+    rows = members.join(bounded, "member").select("at", "member", "fresh", "v", "last")
     schema = arrow_schema(_LISTS)
 
     def run(batches):
         for t in _groups(batches, "at"):
             at, member, fresh = t.column("at").to_numpy(), t.column("member").to_numpy(), np.array(t.column("fresh").to_pylist(), dtype=bool)
-            v = _unpack(t.column("v").to_pylist(), size)
+            v, last = _unpack(t.column("v").to_pylist(), size), t.column("last").to_numpy()
             begin = np.flatnonzero(np.concatenate([[True], at[1:] != at[:-1]]))
             nodes, ids, sims = [], [], []
             for a, b in zip(begin, np.append(begin[1:], len(at)), strict=True):
@@ -169,10 +183,10 @@ def _join(graph: DataFrame, vectors: DataFrame, size: int) -> DataFrame:
                 s = v[a:b] @ v[a:b].T
                 s[~(fresh[a:b][:, None] | fresh[a:b][None, :])] = -2
                 np.fill_diagonal(s, -2)
-                k = min(_PER_JOIN, b - a - 1)
+                k = min(DEGREE, b - a - 1)
                 best = np.argpartition(-s, k - 1, axis=1)[:, :k]
                 top = np.take_along_axis(s, best, axis=1)
-                good = top.ravel() > -2
+                good = ((top > -2) & (top >= last[a:b, None])).ravel()
                 nodes.append(np.repeat(member[a:b], k)[good])
                 ids.append(member[a:b][best.ravel()][good])
                 sims.append(top.ravel()[good])
@@ -193,20 +207,20 @@ def _as_lists(graph: DataFrame) -> DataFrame:
     return graph.select("node", "id", "sim").mapInArrow(run, _LISTS)
 
 
-def build(vectors: DataFrame, size: int, rounds: int = ROUNDS) -> DataFrame:
+def build(vectors: DataFrame, size: int) -> DataFrame:
     """(node, id, sim, fresh): the neighbour graph of vectors (node, v: unit vector in half precision).
 
-    Each round joins neighbours of neighbours; it ends when less than a hundredth of the entries is new.
+    Each round joins neighbours of neighbours; there are as many as it takes until less than a share of SETTLED of
+    the entries is new. Lists only get better, so this ends.
     """
-    n = vectors.count()
+    n, turn = vectors.count(), 0
     graph = materialise(_merge_lists(_start(vectors, size, n), DEGREE), "graph")
-    for _ in range(rounds):
-        after = materialise(_merge_lists(_join(graph, vectors, size).unionByName(_as_lists(graph)), DEGREE), "graph")
+    while True:
+        after = materialise(_merge_lists(_join(graph, vectors, size, turn).unionByName(_as_lists(graph)), DEGREE), "graph")
         discard(graph)
-        graph = after
-        if graph.where("fresh").count() < 0.01 * n * DEGREE:
-            break
-    return graph
+        graph, turn = after, turn + 1
+        if graph.where("fresh").count() <= SETTLED * n * DEGREE:
+            return graph
 
 
 def search(graph: DataFrame, vectors: DataFrame, queries: DataFrame, size: int, pool: int = POOL, width: int = WIDTH) -> DataFrame:
