@@ -142,3 +142,18 @@ def test_language_rows_without_letters(spark):
     assert language_id.fit([]) is None
     assert {r.lang_pred for r in language_id.identify(docs, None).collect()} == {"und"}
     assert language_id.identify(docs.limit(0), model).count() == 0
+
+
+def test_every_letter_of_a_long_run_is_read():
+    rng = random.Random(3)
+    words = {lang: ["".join(rng.choices(letters, k=rng.randrange(3, 9))) for _ in range(300)] for lang, letters in (("aa", "abcdef"), ("zz", "uvwxyz"))}
+    model = language_id.fit([(" ".join(rng.choices(own, k=60)), lang) for lang, own in words.items() for _ in range(20)])
+    run = "".join(words["aa"][:12])[:40] + "".join(words["zz"])
+    assert language_id.predict([run, run.replace("w", "w.")], model)[0] == ["zz", "zz"]
+    pieces = language_id.words_of("A" + run)
+    assert all(any(t in p for p in pieces) for t in {("a" + run)[i : i + 3] for i in range(len(run) - 1)})
+    compound = "abcabcabcabc" + "uvwxyzzyxwvuuvwxyz" + "abcdef"
+    classes, begins = language_id.feature_table([compound, "", "uv"], {})
+    assert np.diff([*begins, len(classes)]).tolist() == [9 + 2 * len(compound), 9, 13]
+    other, _ = language_id.feature_table(["abcabcabcabc" + "uvwxyzzyaxwvuuvwxy" + "abcdef"], {})
+    assert sorted(other.tolist()) != sorted(classes[: len(other)].tolist())

@@ -18,8 +18,8 @@ TRAINING_DOCUMENTS = 150  #: documents of each language that the model is fitted
 TRAINING_WORDS = 100_000  #: words of each language, at most
 UNDETERMINED = "und"
 _BITS = 15
-_LETTERS, _GRAMS = 40, 12  #: letters of a word, and n-grams of it, that are looked at
-_FEATURES = 8 + 2 * _GRAMS
+_LETTERS = 40  #: letters of a position of the chain; longer runs take several positions
+_FIXED = 8  #: classes of a word besides its n-grams
 _LEXICON = 400
 _STEPS = 30
 _SEGMENT = 24
@@ -49,33 +49,43 @@ def _letters(word: str) -> str:
     return word if word.isalpha() else "".join(c for c in word if c.isalpha())
 
 
-def feature_table(words: list[str], lexicon: dict[str, int]) -> np.ndarray:
-    """Classes of each word's affixes, character n-grams and lexicon entries, for all words at once.
+def feature_table(words: list[str], lexicon: dict[str, int]) -> tuple[np.ndarray, np.ndarray]:
+    """(classes, begins): classes of each word's affixes, lexicon entries and all its bigrams and trigrams, end to end.
 
-    A row has _FEATURES classes; what a word lacks is one class more, which weighs nothing.
+    A word's classes begin at begins[i], _FIXED + 1 + 2 x its letters of them; what it lacks is one class more,
+    which weighs nothing.
     """
-    plain = [_letters(w)[:_LETTERS] for w in words]
-    m = np.zeros((len(words), _LETTERS + 2), dtype=np.uint32)
-    m[:, 0] = ord("^")
-    if words:
-        m[:, 1:-1] = np.array(plain, dtype=f"U{_LETTERS}").view(np.uint32).reshape(len(words), _LETTERS)
+    plain = [_letters(w) for w in words]
     size = np.array([len(w) for w in plain], dtype=np.int64)
-    rows = np.arange(len(words))
-    m[rows, size + 1] = ord("$")
-    back = [m[rows, np.maximum(size - i, 0)] * (size > i) for i in range(3)]  # the last letters, from the end
+    m = np.frombuffer("".join(f"^{w}$" for w in plain).encode("utf-32-le"), dtype=np.uint32)
+    first = np.cumsum(size + 2) - (size + 2)
+    begins = np.cumsum(2 * size + 1 + _FIXED) - (2 * size + 1 + _FIXED)
+    letter = lambda i, at: m[np.where(size > i, at, 0)] * (size > i) if len(m) else m
+    front = [letter(i, first + 1 + i) for i in range(3)]
+    back = [letter(i, first + size - i) for i in range(3)]  # the last letters, from the end
     held = np.array([lexicon.get(w, 0) for w in plain], dtype=np.uint32)
     whole = np.array([zlib.crc32(w.encode()) if h else 0 for w, h in zip(plain, held.tolist(), strict=True)], dtype=np.uint32)
-    inner = m[:, 1:4] * (m[:, 1:4] != ord("$"))
-    columns = [_class(1, inner[:, 0]), _class(2, inner[:, 0], inner[:, 1]), _class(3, inner[:, 0], inner[:, 1], inner[:, 2])]
-    columns += [_class(4, back[0]), _class(5, back[0], back[1]), _class(6, back[0], back[1], back[2]), _class(7, held), _class(8, whole)]
-    columns += [_class(9, m[:, i], m[:, i + 1], m[:, i + 2]) for i in range(_GRAMS)]
-    columns += [_class(10, m[:, i], m[:, i + 1]) for i in range(_GRAMS)]
-    return np.stack(columns, axis=1)
+    out = np.empty(int((2 * size + 1 + _FIXED).sum()), dtype=np.int32)
+    fixed = [_class(1, front[0]), _class(2, front[0], front[1]), _class(3, *front), _class(4, back[0]), _class(5, back[0], back[1]), _class(6, *back), _class(7, held), _class(8, whole)]
+    for i, x in enumerate(fixed):
+        out[begins + i] = x
+    word = np.repeat(np.arange(len(words)), size + 2)
+    at = np.arange(len(m)) - first[word]
+    two, three = np.flatnonzero(at <= size[word]), np.flatnonzero(at < size[word])
+    out[begins[word[two]] + _FIXED + at[two]] = _class(10, m[two], m[two + 1])
+    out[begins[word[three]] + _FIXED + 1 + size[word[three]] + at[three]] = _class(9, m[three], m[three + 1], m[three + 2])
+    return out, begins
+
+
+def _sums(weights: np.ndarray, table_: tuple[np.ndarray, np.ndarray]) -> np.ndarray:
+    """The summed weights of each word's classes, by language."""
+    classes, begins = table_
+    return np.add.reduceat(weights[classes], begins, axis=0) if len(begins) else np.zeros((0, weights.shape[1]), dtype=weights.dtype)
 
 
 def emissions(words: list[str], model: Model) -> np.ndarray:
     weights = np.vstack([model.weights, np.zeros((1, len(model.languages)))]).astype(np.float32)
-    found = [weights[feature_table(words[i : i + 20_000], model.lexicon)].sum(axis=1) for i in range(0, len(words), 20_000)]
+    found = [_sums(weights, feature_table(words[i : i + 20_000], model.lexicon)) for i in range(0, len(words), 20_000)]
     return np.concatenate(found) if found else np.zeros((0, len(model.languages)))
 
 
@@ -117,8 +127,18 @@ def forward_backward(emit: np.ndarray, lengths: np.ndarray, moves: np.ndarray, p
 
 
 def words_of(text: str) -> list[str]:
-    """Words with a letter, in lower case."""
-    return [w for w in text.lower().split() if w.isalpha() or any(map(str.isalpha, w))]
+    """Words with a letter, in lower case; the letters of a longer one as pieces of _LETTERS.
+
+    Pieces overlap by two letters, so each trigram of a run lies within one of them.
+    """
+    out = []
+    for w in text.lower().split():
+        if len(w) <= _LETTERS:
+            if w.isalpha() or any(map(str.isalpha, w)):
+                out.append(w)
+        elif x := _letters(w):
+            out += [x[i : i + _LETTERS] for i in range(0, max(1, len(x) - 2), _LETTERS - 2)]
+    return out
 
 
 def fit(texts: list[tuple[str, str]]) -> Model | None:
@@ -150,6 +170,7 @@ def fit(texts: list[tuple[str, str]]) -> Model | None:
     sizes = [len(words) for words, _ in segments]
     lengths = np.array([sum(sizes[i : i + 3]) for i in range(0, len(sizes), 3)], dtype=np.int64)  # three segments make a sequence
     table_ = feature_table(list(distinct), lexicon)
+    held = np.diff(np.append(table_[1], len(table_[0])))
     k, n = len(languages), max(1, len(index))
     model = Model(languages, np.zeros((1 << _BITS, k)), np.zeros((k, k)), lexicon)
     if not len(index):
@@ -163,12 +184,11 @@ def fit(texts: list[tuple[str, str]]) -> Model | None:
     squares, move_squares = np.full(model.weights.shape, 1e-8), np.full((k, k), 1e-8)
     for _ in range(_STEPS):
         weights = np.vstack([model.weights, np.zeros((1, k))])
-        emit = weights[table_].sum(axis=1)[index]
+        emit = _sums(weights, table_)[index]
         marginal, expected = forward_backward(emit, lengths, model.moves, pairs=True)
         gap = truth - marginal
         by_word = np.stack([np.bincount(index, weights=gap[:, j], minlength=len(distinct)) for j in range(k)], axis=1)
-        flat = table_.ravel()
-        up = np.stack([np.bincount(flat, weights=np.repeat(by_word[:, j], _FEATURES), minlength=(1 << _BITS) + 1)[:-1] for j in range(k)], axis=1) / n
+        up = np.stack([np.bincount(table_[0], weights=np.repeat(by_word[:, j], held), minlength=(1 << _BITS) + 1)[:-1] for j in range(k)], axis=1) / n
         up -= 1e-7 * model.weights
         squares += up * up
         model.weights += 0.5 * up / np.sqrt(squares)
