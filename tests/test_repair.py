@@ -312,3 +312,14 @@ def test_relation_history(spark):
     rows = [(1, "a"), (2, "a"), (3, "a"), (1, "b"), (3, "b"), (2, "c")]
     found = {tuple(r) for r in catalogs.relation_history(spark.createDataFrame(rows, "version int, relation string")).collect()}
     assert found == {("a", 1, None), ("b", 1, 2), ("b", 3, None), ("c", 2, 3)}
+
+
+def test_batch_equals_one_repair_after_the_other(spark):
+    cat, expected = spaces.space_b(spark, SMALL), []
+    for view in spaces.views_of_space_b():
+        for gone in view.relations():
+            change = Change.drop_relation(gone)
+            if rewrite.candidates(view, change, cat):
+                expected += [(f"{view.name}/{gone}", r.replacement, ">".join(r.chain), round(r.score, 6), r.legal, i + 1) for i, r in enumerate(rewrite.repair_guided(view, change, cat))]
+    found = [(r.problem_id, r.replacement, r.chain, r.score, r.legal, r["rank"]) for r in queries.repair_batch(spark, SMALL).collect()]
+    assert len(expected) > 1 and sorted(found) == sorted(expected)

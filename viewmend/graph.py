@@ -100,6 +100,14 @@ def closed_label(edges: list[Edge]) -> Label:
     )
 
 
+def label_of(edges: list[Edge], rules: list[str]) -> Label:
+    """The label of a chain that is given by its rules."""
+    label = Label()
+    for rule in rules:
+        label = label.extend(next(e for e in edges if e.rule_id == rule and e.src == label.path[-1]))
+    return label
+
+
 def chain_ios(edges: list[Edge], mode: str = "min") -> float:
     """I/O of a chain: scan reads every block of each relation, probe those that hold partners of what came so far, min the cheaper."""
     if mode not in ("scan", "probe", "min"):
@@ -143,16 +151,16 @@ def topology(catalog: Catalog, start: list[str], change: Change | None = None, r
     return out
 
 
-def build(catalog: Catalog, start: list[str], change: Change, rule_ids: list[str] | None = None, mapped: dict[str, set[str]] | None = None) -> list[Edge]:
-    """Labelled edges: statistics of the data meet the topology. One small row per rule and relation reaches the driver."""
+def build(catalog: Catalog, start: list[str], change: Change, rule_ids: list[str] | None = None, mapped: dict[str, set[str]] | None = None, known: tuple[dict, dict, dict] | None = None) -> list[Edge]:
+    """Labelled edges: statistics of the data meet the topology. One small row per rule and relation reaches the driver.
+
+    known is what facts() measured for these rules and relations and perhaps others.
+    """
     hops = topology(catalog, start, change, rule_ids)
     used = sorted({h[0] for h in hops})
     if not used:
         return []
-    stats = {r["rule_id"]: r for r in all_join_stats(catalog, used).collect()}
-    names = sorted({h[2] for h in hops})
-    rows = {r["relation"]: r["n_rows"] for r in relation_sizes(catalog, names).collect()}
-    widths = column_widths(catalog, names)
+    stats, rows, widths = known or facts(catalog, used, sorted({h[2] for h in hops}))
     out = []
     for rule_id, src, dst, origin in hops:
         rule, s = catalog.rules[rule_id], stats[rule_id]
@@ -169,6 +177,12 @@ def build(catalog: Catalog, start: list[str], change: Change, rule_ids: list[str
     return sorted(out, key=lambda e: (e.rule_id, e.src, e.dst))
 
 
+def facts(catalog: Catalog, rule_ids: list[str], names: list[str]) -> tuple[dict, dict, dict]:
+    """Join statistics by rule, rows by relation and widths by column, as the data have them."""
+    stats = {r["rule_id"]: r for r in all_join_stats(catalog, rule_ids).collect()}
+    return stats, {r["relation"]: r["n_rows"] for r in relation_sizes(catalog, names).collect()}, column_widths(catalog, names)
+
+
 def column_widths(catalog: Catalog, names: list[str]) -> dict[tuple[str, str], float]:
     from viewmend.stats import width
 

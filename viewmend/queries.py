@@ -525,24 +525,36 @@ def chains_udtf(spark, sf_dir):
 
 
 def repair_batch(spark, sf_dir):
-    """Every relation of the whole catalog dropped from every view that uses it, in one job."""
+    """Every relation of the whole catalog dropped from every view that uses it, searched in one job.
+
+    Edges and extents are measured as for a single repair, edges once for all problems. A problem has a row for each of its candidates that a
+    chain leads to, judged and ranked like repair_guided; without a candidate it has none.
+    """
     cat = spaces.space_b(spark, sf_dir)
-    rules = [f"J{i}" for i in range(1, 22)]
-    facts = {r["rule_id"]: r for r in stats.all_join_stats(cat, rules).collect()}
-    sizes = {r["relation"]: r["n_rows"] for r in stats.sizes(cat, list(cat.relations)).collect()}
-    rows = []
+    known = graph.facts(cat, sorted(cat.rules), sorted({r for x in cat.rules.values() for r in (x.left, x.right)}))
+    rows, problems = [], {}
     for view in spaces.views_of_space_b():
         for gone in view.relations():
             change = Change.drop_relation(gone)
-            start = rewrite.surviving(view, change).relations()
-            for rule_id, src, dst, origin in graph.topology(cat, start, change):
-                s, ahead = facts[rule_id], cat.rules[rule_id].left == origin
-                rows.append(
-                    (f"{view.name}/{gone}", float(max(sizes[r] for r in start)), float(max(sizes[r] for r in start)), rule_id, src, dst, s["fanout_lr" if ahead else "fanout_rl"], s["sigma"], s["survive_lr" if ahead else "survive_rl"],
-                     8.0, 16.0, int(cat.source_of[origin] != cat.source_of[dst]), 1 + sizes[dst] // stats.ROWS_PER_BLOCK)
-                )
-    problems = spark.createDataFrame(rows, f"problem_id string, view_size double, left_size double, {graph.EDGE}")
-    return guided.batch(problems, score.P1).select("problem_id", "replacement", "chain", F.round("score", 6).alias("score"), "rank")
+            if not rewrite.candidates(view, change, cat):
+                continue
+            edges, extent = rewrite.rule_edges(view, change, cat, known), rewrite.measured_extent(view, change, cat)
+            problem = f"{view.name}/{gone}"
+            problems[problem] = (view, change, edges, extent)
+            rows += [
+                (problem, extent.view, extent.left, e.rule_id, e.src, e.dst, float(e.fanout), float(e.sigma), float(e.survive), float(e.width_way), float(e.width_end), e.crosses, e.blocks) for e in edges
+            ]
+    frame = spark.createDataFrame(rows, f"problem_id string, view_size double, left_size double, {graph.EDGE}")
+    best = {(r["problem_id"], r["replacement"]): r["chain"] for r in guided.batch(frame, score.P1).where("rank = 1").collect()}
+    out = []
+    for problem, (view, change, edges, extent) in problems.items():
+        judged = []
+        for rule, _, _ in rewrite.candidates(view, change, cat):
+            if (problem, rule.right) in best:
+                label = graph.label_of(edges, best[problem, rule.right].split(">"))
+                judged.append(rewrite.judge(view, change, cat, label, rule, extent, score.P1))
+        out += [(problem, r.replacement, ">".join(r.chain), round(float(r.score), 6), r.legal, r.reason, i + 1) for i, r in enumerate(rewrite.ranked(judged))]
+    return spark.createDataFrame(out, "problem_id string, replacement string, chain string, score double, legal boolean, reason string, rank int")
 
 
 # --- maintenance and streams ---------------------------------------------------------------------------------------
