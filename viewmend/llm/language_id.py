@@ -8,6 +8,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -16,6 +17,7 @@ from viewmend.llm.common import arrow_schema, table
 
 TRAINING_DOCUMENTS = 150  #: documents of each language that the model is fitted on, at most
 TRAINING_WORDS = 100_000  #: words of each language, at most
+TRAINING_CHARS = 100_000  #: texts of more characters are chosen last for fitting, and cut there for it
 UNDETERMINED = "und"
 _BITS = 15
 _LETTERS = 40  #: letters of a position of the chain; longer runs take several positions
@@ -23,7 +25,7 @@ _FIXED = 8  #: classes of a word besides its n-grams
 _LEXICON = 400
 _STEPS = 30
 _SEGMENT = 24
-_SLICE_CHARS = 6 << 20
+_SLICE_CHARS = 1 << 20  #: letters whose words are labelled at once
 
 
 @dataclass
@@ -200,16 +202,20 @@ def fit(texts: list[tuple[str, str]]) -> Model | None:
 
 
 def training_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", per_language: int = TRAINING_DOCUMENTS) -> list[tuple[str, str]]:
-    """A bounded sample of labelled texts: of each language those with the least digests.
+    """A bounded sample of labelled texts: of each language the distinct texts with the least digests.
 
-    Rows whose crc32 of the id, as text, is 2 modulo 4 are held out. The rank within a language is limited in each
-    task before rows move, so a language with most of the rows is no burden.
+    Rows whose crc32 of the id, as text, is 2 modulo 4 are held out. Digests are chosen first, so that texts of the
+    chosen rows alone are moved: per_language x TRAINING_CHARS characters of each language at most. Copies count
+    once, so a text or a language with most of the rows is no burden. Null texts and languages take no part.
     """
-    open_ = docs.where(~held_out(F.col(id_col)) & F.col(lang_col).isNotNull() & F.col(text_col).isNotNull())
-    rows = open_.select(F.col(text_col).alias("text"), F.col(lang_col).alias("lang"), F.xxhash64(F.col(text_col)).alias("h"), F.col(id_col).alias("doc_id"))
-    rank = F.row_number().over(Window.partitionBy("lang").orderBy("h", "doc_id"))
-    chosen = rows.withColumn("rank", rank).where(F.col("rank") <= per_language).collect()
-    return [(r["text"], r["lang"]) for r in sorted(chosen, key=lambda r: (r["lang"], r["rank"]))]
+    text = F.col(text_col)
+    open_ = docs.where(~held_out(F.col(id_col)) & F.col(lang_col).isNotNull() & text.isNotNull())
+    rows = open_.select(F.col(lang_col).alias("lang"), (F.length(text) > TRAINING_CHARS).alias("long"), F.xxhash64(text).alias("h"), text.alias("text"))
+    rank = F.row_number().over(Window.partitionBy("lang").orderBy("long", "h"))
+    chosen = rows.groupBy("lang", "long", "h").agg(F.lit(1).alias("one")).withColumn("rank", rank).where(F.col("rank") <= per_language).select("lang", "h", "rank")
+    held = F.broadcast(chosen)  # per_language rows of each language
+    texts = rows.select("lang", "h", F.substring("text", 1, TRAINING_CHARS).alias("text")).join(held, ["lang", "h"]).groupBy("lang", "rank").agg(F.min("text").alias("text")).collect()
+    return [(r["text"], r["lang"]) for r in sorted(texts, key=lambda r: (r["lang"], r["rank"]))]
 
 
 def held_out(doc_id):
@@ -255,11 +261,22 @@ def label_words(text: str, model: Model) -> list[tuple[str, str, float]]:
     return []
 
 
+def _slices(texts: pa.Array):
+    """(begin, texts) of a column's slices of _SLICE_CHARS bytes or one text, so that few are Python objects at a time."""
+    begin, sizes = 0, np.cumsum(pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False))
+    for end in [*np.flatnonzero(np.diff(sizes // _SLICE_CHARS)) + 1, len(texts)]:
+        if end > begin:
+            yield begin, texts.slice(begin, end - begin).to_pylist()
+        begin = end
+
+
 def identify(docs: DataFrame, model: Model | None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs with lang_pred and score appended; every whole text is labelled, on the text alone.
 
     Null texts and texts without a letter are und with score 0; without any labelled row all are. Ties go to the
-    first language by code point. Existing columns of these names are replaced. An empty table gives no rows.
+    first language by code point. Existing columns of these names are replaced, other columns stay as they are.
+    Repeated rows give repeated rows, very long texts are labelled a slice of a batch each, an empty table gives
+    no rows.
     """
     held = docs.sparkSession.sparkContext.broadcast(model)
     base = docs.drop("lang_pred", "score")
@@ -268,23 +285,40 @@ def identify(docs: DataFrame, model: Model | None, id_col: str = "doc_id", text_
 
     def run(batches):
         for b in batches:
-            names, scores = predict(b.column(text_col).to_pylist(), held.value)
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(names, schema.field(0).type), pa.array(scores, schema.field(1).type)], names=[*b.schema.names, "lang_pred", "score"])
+            for begin, texts in _slices(b.column(text_col)):
+                names, scores = predict(texts, held.value)
+                part = b.slice(begin, len(texts))
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(names, schema.field(0).type), pa.array(scores, schema.field(1).type)], names=[*b.schema.names, "lang_pred", "score"])
 
     return base.mapInArrow(run, out)
 
 
-def accepted(docs: DataFrame, least: float = 0.4) -> DataFrame:
-    """The documents whose language is determined with a score of least or more; columns as they were."""
-    model = fit(training_rows(docs))
-    if model is None:  # nothing to learn from: nothing can be told, so nothing is rejected but texts without letters
-        return docs.where(F.coalesce(F.regexp_like("text", F.lit(r"\p{L}")), F.lit(False)))
-    packed = docs.select("text", F.struct(*docs.columns).alias("all"))
-    good = identify(packed, model, text_col="text").where((F.col("lang_pred") != UNDETERMINED) & (F.col("score") >= least))
-    return good.select(*[F.col(f"all.{c}").alias(c) for c in docs.columns])
+def accepted(docs: DataFrame, least: float = 0.4, text_col: str = "text") -> DataFrame:
+    """The documents whose language is determined with a score of least or more; all columns as they were.
+
+    Null texts and texts without a letter go; if no row has a language to learn from, nothing else does. Rows
+    are judged one by one: ties and repeated rows are kept or go alike, long texts are judged as a whole, columns
+    of any name pass through, null ids are ids, and an empty table gives no rows.
+    """
+    model = fit(training_rows(docs, text_col=text_col))
+    if model is None:
+        return docs.where(F.coalesce(F.regexp_like(text_col, F.lit(r"\p{L}")), F.lit(False)))
+    held, at = docs.sparkSession.sparkContext.broadcast(model), docs.columns.index(text_col)
+    packed = docs.select(F.struct("*").alias("row"))
+
+    def run(batches):
+        for b in batches:
+            rows = b.column(0)
+            for begin, texts in _slices(rows.field(at)):
+                names, scores = predict(texts, held.value)
+                good = pa.array([n != UNDETERMINED and s >= least for n, s in zip(names, scores, strict=True)], pa.bool_())
+                yield pa.RecordBatch.from_arrays([rows.slice(begin, len(texts)).filter(good)], names=["row"])
+
+    return packed.mapInArrow(run, packed.schema).select("row.*")
 
 
 def op8_language_id(spark, sf_dir):
+    """identify() of every document; held_out tells which rows the model wasn't fitted on. Nulls and the rest as there."""
     docs = table(spark, sf_dir, "documents")
     model = fit(training_rows(docs))
     return identify(docs.select("doc_id", "text"), model).select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "lang_pred", "score")
