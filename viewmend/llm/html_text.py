@@ -65,7 +65,7 @@ class Weights:
 
 @dataclass
 class Token:
-    """A tag ("p", "/p") without words or a text with its number of words, and the innermost open element (-1: none)."""
+    """A tag ("p", "/p") without words or a text with its number of words, and the innermost element around it (-1: none)."""
 
     tag: str
     text: str
@@ -184,14 +184,13 @@ def parse(page: str) -> Page:
     def pop(to: int) -> None:
         nonlocal unread
         while len(stack) > to:
-            name = out.elements[stack.pop()].name
+            name = out.elements[stack[-1]].name
+            token("/" + name)
+            stack.pop()
             places[name].pop()
             if name not in INLINE:
                 blocks.pop()
-            if name in UNREAD:
-                unread -= 1
-            else:
-                token("/" + name)
+            unread -= name in UNREAD
 
     for name, ends, attributes, text in _scan(page):
         if not name:
@@ -208,9 +207,8 @@ def parse(page: str) -> Page:
                 pop(at)
             if name in ENDS_PARAGRAPH and blocks and blocks[-1] == place("p"):
                 pop(blocks[-1])
-            if name not in UNREAD:
-                token(name)
             if name in VOID:
+                token(name)
                 continue
             marks, hidden = _marks(name, attributes)
             if name in ("article", "main"):
@@ -224,6 +222,7 @@ def parse(page: str) -> Page:
             out.elements.append(Element(name, marks, hidden, stack[-1] if stack else -1))
             stack.append(len(out.elements) - 1)
             unread += name in UNREAD
+            token(name)
             if attributes.endswith("/") and name in UNREAD:
                 pop(len(stack) - 1)
     pop(0)
