@@ -111,3 +111,23 @@ def test_one_of_each_keeps_rows_without_words(spark):
     rows = [(1, "a b c d e f g h"), (2, "A b c d e f g h"), (3, None), (4, ""), (5, "z"), (5, "z")]
     kept = jaccard_join.one_of_each(spark.createDataFrame(rows, SCHEMA))
     assert sorted(r.doc_id for r in kept.collect()) == [1, 3, 4, 5]
+
+
+def test_sets_with_one_fingerprint_are_told_apart(spark):
+    rows = [(i, " ".join(f"w{i // 3}x{j}" for j in range(30)) + (" tail" if i % 3 else "")) for i in range(60)] + [(70, ""), (71, None), (72, "long words " * 20000)]
+    docs = spark.createDataFrame(rows, SCHEMA).repartition(3)
+    found = jaccard_join.jaccard_components(docs, 4, 85, 100, print_bits=3).collect()
+    assert sorted(str(tuple(r)) for r in found) == brute(rows, 4, 85, 100)
+
+
+def test_one_of_each_with_clashing_columns_and_repeated_ids(spark):
+    text = "a b c d e f g h"
+    rows = [(1, text), (5, text.upper()), (5, "quite other words are in here"), (5, "quite other words are in here"), (None, "null id words are in here"), (None, None), (8, None)]
+    names = ["_id", "_t", "mark", "node", "own_id", "own_mark", "row", "component_id", "n_shingles", "a.b"]
+    docs = spark.createDataFrame(rows, SCHEMA)
+    for i, name in enumerate(names):
+        docs = docs.withColumn(name, F.lit(i))
+    kept = jaccard_join.one_of_each(docs)
+    assert kept.columns == docs.columns
+    assert sorted(str((r.doc_id, r.text)) for r in kept.collect()) == sorted(map(str, [rows[0], rows[2], rows[4], rows[5], rows[6]]))
+    assert jaccard_join.one_of_each(docs.limit(0)).count() == 0

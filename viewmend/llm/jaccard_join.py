@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from dataclasses import dataclass
 from itertools import combinations
 from math import comb
 
@@ -68,46 +69,87 @@ def choose_boundary(list_length: float, num: int, den: int) -> int:
     return boundary
 
 
-def _profiles(docs: DataFrame, n: int) -> DataFrame:
-    """doc_id, n_shingles, node: the set's fingerprint."""
-    out = "doc_id long, n_shingles long, node long"
-    schema = arrow_schema(out)
+_SCANNED = "doc_id long, mark long, n_shingles long, node long, second long, block int, counts binary"
 
-    def run(batches):
-        for b in batches:
-            sets = shingle_sets(b.column("text").to_pylist(), n)
-            yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([set_print(s) for s in sets], pa.int64())], schema=schema)
 
-    return docs.mapInArrow(run, out)
+@dataclass(frozen=True)
+class Names:
+    """The number of a set: bits of its first fingerprint, unless another set has them; renamed has those. Fewer bits clash more."""
 
+    renamed: dict[tuple[int, int], int]
+    bits: int = 64
 
-def _frequencies(docs: DataFrame, n: int) -> np.ndarray:
-    """How many documents hold shingles of each of 2**20 hash classes; each task sends its counters in blocks."""
-    block, out = 1 << 14, "block int, counts binary"
-    schema = arrow_schema(out)
+    def prints(self, hashes: np.ndarray) -> tuple[int, int]:
+        first, second = set_print(hashes)
+        return first >> (64 - self.bits), second
+
+    def node(self, hashes: np.ndarray) -> int:
+        prints = self.prints(hashes)
+        return self.renamed.get(prints, prints[0]) if self.renamed else prints[0]
+
+
+def _scanned(docs: DataFrame, n: int, names: Names) -> DataFrame:
+    """One pass over doc_id, mark, text: a row per document (doc_id, mark, n_shingles and its set's fingerprints) and,
+
+    with block set, how many documents of a task hold shingles of each of 2**20 hash classes, in blocks.
+    """
+    block = 1 << 14
+    schema = arrow_schema(_SCANNED)
 
     def run(batches):
         counts = np.zeros(1 << _COUNT_BITS, dtype=np.int64)
         for b in batches:
             sets = shingle_sets(b.column("text").to_pylist(), n)
-            if sets:
-                counts += np.bincount((np.concatenate(sets) >> np.uint64(64 - _COUNT_BITS)).astype(np.int64), minlength=len(counts))
+            if not sets:
+                continue
+            counts += np.bincount((np.concatenate(sets) >> np.uint64(64 - _COUNT_BITS)).astype(np.int64), minlength=len(counts))
+            prints = np.array([names.prints(s) for s in sets], dtype=np.int64).reshape(-1, 2)
+            size, none = pa.array([len(s) for s in sets], pa.int64()), len(sets)
+            yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), b.column("mark"), size, pa.array(prints[:, 0]), pa.array(prints[:, 1]), pa.nulls(none, pa.int32()), pa.nulls(none, pa.binary())], schema=schema)
         for i in range(len(counts) // block):
             part = counts[i * block : (i + 1) * block]
             if part.any():
                 yield pa.RecordBatch.from_pylist([{"block": i, "counts": part.astype("<i8").tobytes()}], schema)
 
+    return docs.mapInArrow(run, _SCANNED)
+
+
+def _frequencies(scanned: DataFrame) -> np.ndarray:
+    out = "block int, counts binary"
+    schema = arrow_schema(out)
+
     def add(key, t):
         total = sum(np.frombuffer(x.as_py(), dtype="<i8") for x in t.column("counts"))
         return pa.Table.from_pylist([{"block": key[0].as_py(), "counts": total.tobytes()}], schema)
 
-    found = docs.select("text").mapInArrow(run, out).groupBy("block").applyInArrow(add, out).collect()  # 64 rows at most
+    found = scanned.where("block is not null").select("block", "counts").groupBy("block").applyInArrow(add, out).collect()  # 64 rows at most
     counts = np.zeros(1 << _COUNT_BITS, dtype=np.int64)
     for r in found:
-        counts[r["block"] * block : (r["block"] + 1) * block] = np.frombuffer(r["counts"], dtype="<i8")
+        part = np.frombuffer(r["counts"], dtype="<i8")
+        counts[r["block"] * len(part) : (r["block"] + 1) * len(part)] = part
     return counts
 
 
+def _renamed(profiles: DataFrame) -> dict[tuple[int, int], int]:
+    """Other numbers for sets whose first fingerprint is another set's too.
+
+    A set's node is its first fingerprint, unless the second tells that sets of several kinds have it; each of
+    those gets a number that no set has. Of n sets about n * n / 2**65 are concerned, none below 10**9 as a rule.
+    """
+    kinds = profiles.groupBy("node").agg(F.min("second").alias("low"), F.max("second").alias("high")).where("low <> high").select("node")
+    clashing = [(r["node"], r["second"]) for r in profiles.join(F.broadcast(kinds), "node").select("node", "second").distinct().collect()]
+    out, left, turn = {}, sorted(clashing), 0
+    while left:
+        turn += 1
+        tried = {pair: int(mix(np.array([pair[1], turn], dtype=np.int64).view(np.uint64))[0].view(np.int64)) ^ (turn << 20) for pair in left}
+        once = {v for v in tried.values() if list(tried.values()).count(v) == 1} - set(out.values())
+        asked = profiles.sparkSession.createDataFrame([(v,) for v in once], "node long")
+        taken = {r["node"] for r in profiles.join(F.broadcast(asked), "node", "left_semi").select("node").distinct().collect()}
+        out |= {pair: v for pair, v in tried.items() if v in once - taken}
+        left = [pair for pair in left if pair not in out]
+    return out
+
+
 def _subset_keys(s: np.ndarray, boundary: int, num: int, den: int) -> np.ndarray:
     """A hash of each fixed-size subset of a small set, with the sizes it stands for."""
     keys = []
@@ -121,7 +163,7 @@ def _subset_keys(s: np.ndarray, boundary: int, num: int, den: int) -> np.ndarray
     return np.concatenate(keys) if keys else np.zeros(0, dtype=np.uint64)
 
 
-def _entries(docs: DataFrame, n: int, num: int, den: int, order: np.ndarray, boundary: int) -> DataFrame:
+def _entries(docs: DataFrame, n: int, num: int, den: int, order: np.ndarray, boundary: int, names: Names) -> DataFrame:
     """List entries (key, node, size, place) of every distinct set of a task.
 
     Sets above the boundary, and those that can link to one, enter the lists of their prefix: the shingles that
@@ -139,7 +181,7 @@ def _entries(docs: DataFrame, n: int, num: int, den: int, order: np.ndarray, bou
             for s in shingle_sets(b.column("text").to_pylist(), n):
                 if not len(s):
                     continue
-                node = set_print(s)
+                node = names.node(s)
                 if node in seen:
                     continue
                 seen.add(node)
@@ -265,7 +307,12 @@ def _scan(entries: DataFrame, num: int, den: int, leaders: int) -> DataFrame:
     return entries.select(*columns).repartition("key").sortWithinPartitions("key", "node").mapInArrow(run, _FOUND)
 
 
-def _sets(docs: DataFrame, n: int, wanted: DataFrame) -> DataFrame:
+def _has(bits: np.ndarray, nodes: np.ndarray) -> np.ndarray:
+    cells = nodes % (1 << FILTER_BITS)
+    return (bits[cells >> 3] >> (7 - (cells & 7)).astype(np.uint8) & 1).astype(bool)
+
+
+def _sets(docs: DataFrame, n: int, wanted: DataFrame, names: Names) -> DataFrame:
     """(node, hashes) of the wanted sets, once each, and of a few others that the filter lets through."""
     chosen = docs.sparkSession.sparkContext.broadcast(class_filter(wanted))
     out = "node long, hashes binary"
@@ -273,21 +320,31 @@ def _sets(docs: DataFrame, n: int, wanted: DataFrame) -> DataFrame:
 
     def run(batches):
         seen: set[int] = set()
-        bits = chosen.value
         for b in batches:
+            sets = [s for s in shingle_sets(b.column("text").to_pylist(), n) if len(s)]
+            nodes = np.array([names.node(s) for s in sets], dtype=np.int64)
             rows = []
-            for s in shingle_sets(b.column("text").to_pylist(), n):
-                node = set_print(s)
-                cell = node % (1 << FILTER_BITS)
-                if len(s) and node not in seen and bits[cell >> 3] >> (7 - (cell & 7)) & 1:
-                    seen.add(node)
-                    rows.append({"node": node, "hashes": s.astype("<u8").tobytes()})
+            for i in np.flatnonzero(_has(chosen.value, nodes)).tolist():
+                if int(nodes[i]) not in seen:
+                    seen.add(int(nodes[i]))
+                    rows.append({"node": int(nodes[i]), "hashes": sets[i].astype("<u8").tobytes()})
             for i in range(0, len(rows), 500):
                 yield pa.RecordBatch.from_pylist(rows[i : i + 500], schema)
 
     return docs.select("text").mapInArrow(run, out).dropDuplicates(["node"])
 
 
+def _only(sets: DataFrame, wanted: DataFrame) -> DataFrame:
+    """The rows of sets whose node is wanted, and a few others: what a join with few nodes has to move."""
+    chosen = sets.sparkSession.sparkContext.broadcast(class_filter(wanted))
+
+    def run(batches):
+        for b in batches:
+            yield b.filter(pa.array(_has(chosen.value, b.column("node").to_numpy()), pa.bool_()))
+
+    return sets.mapInArrow(run, sets.schema)
+
+
 def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
     """The pairs (a, b) whose sets have num/den of their union in common, counted on the whole sets."""
     schema = arrow_schema("a long, b long")
@@ -305,67 +362,111 @@ def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFram
     return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
 
 
-def linked_sets(docs: DataFrame, n: int, num: int, den: int) -> DataFrame:
-    """(node, component) of sets that have a link to another set; docs: text."""
-    counts = _frequencies(docs, n)
-    total = int(counts.sum())
-    if not total:
-        return docs.sparkSession.createDataFrame([], "node long, component long")
+def _ends(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node")))
+
+
+def linked_sets(docs: DataFrame, scanned: DataFrame, n: int, num: int, den: int, names: Names) -> DataFrame | None:
+    """(node, component) of sets that have a link to another set, if any; docs: text; scanned: _scanned() of them.
+
+    What a round verified stays as the components that it led to; its other tables are deleted.
+    """
+    counts = _frequencies(scanned)
+    if not counts.any():
+        return None
     order = np.minimum(counts, 2**32 - 1)
-    entries = _entries(docs, n, num, den, order, choose_boundary(prefix_list_length(counts, num, den), num, den)).withColumn("team", F.col("node"))
-    links = done = teams = sets = None
+    boundary = choose_boundary(prefix_list_length(counts, num, den), num, den)
+    entries = _entries(docs, n, num, den, order, boundary, names).withColumn("team", F.col("node"))
+    done: list[DataFrame] = []
+    last = teams = sets = None
     leaders = 1
     while True:
         found = materialise(_scan(entries, num, den, leaders), "lists")
         pairs = found.where("b is not null").select("a", "b").distinct()
-        pairs = materialise(pairs if done is None else pairs.join(done, ["a", "b"], "left_anti"), "pairs")
+        for before in done:
+            pairs = pairs.join(before, ["a", "b"], "left_anti")
+        pairs = materialise(pairs, "pairs")
         waiting = found.where("b is null").select("key", F.col("a").alias("node"), "size", "place")
-        if sets is None:  # no later round meets another set
-            met = pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node"))).union(waiting.select("node"))
-            sets = materialise(_sets(docs, n, met), "sets")
+        first = sets is None
+        if first:  # no later round meets another set
+            sets = materialise(_sets(docs, n, _ends(pairs).union(waiting.select("node")), names), "sets")
         if not pairs.isEmpty():
-            good = materialise(_verified(pairs, sets, num, den), "links")
-            links = good if links is None else links.union(good)
-            teams = materialise(connected_components(links, "a", "b"), "teams")
+            links = materialise(_verified(pairs, sets if first else _only(sets, _ends(pairs)), num, den), "links")
+            known = links if teams is None else links.union(teams.select(F.col("node").alias("a"), F.col("component").alias("b")))
+            after = materialise(connected_components(known, "a", "b"), "teams")
+            discard(links)
+            if teams is not None:
+                discard(teams)
+            teams = after
+        if last is not None:
+            discard(last)
+        last = found
+        done.append(pairs)
         if waiting.isEmpty():
             break
-        done = pairs if done is None else done.union(pairs)
         entries = waiting if teams is None else waiting.join(teams, "node", "left")
         entries = entries.withColumn("team", F.coalesce("component", "node") if teams is not None else F.col("node"))
         leaders *= 8
-    discard(sets)
-    return teams if teams is not None else docs.sparkSession.createDataFrame([], "node long, component long")
+    for old in (sets, last, *done):
+        discard(old)
+    return teams
+
+
+def _marked(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.xxhash64(text_col).alias("mark"), F.col(text_col).alias("text"))
+
+
+def _components(rows: DataFrame, n: int, num: int, den: int, print_bits: int = 64) -> DataFrame:
+    """doc_id, mark, n_shingles, component_id of rows with doc_id, mark and text."""
+    scanned = materialise(_scanned(rows, n, Names({}, print_bits)), "scanned")
+    profiles = scanned.where("block is null")
+    renamed = _renamed(profiles.where("n_shingles > 0"))
+    if renamed:
+        other = rows.sparkSession.createDataFrame([(*k, v) for k, v in renamed.items()], "node long, second long, other long")
+        profiles = profiles.join(F.broadcast(other), ["node", "second"], "left").withColumn("node", F.coalesce("other", "node"))
+    teams = linked_sets(rows, scanned, n, num, den, Names(renamed, print_bits))
+    nodes = profiles.where("n_shingles > 0").groupBy("node").agg(F.min("doc_id").alias("low"))
+    nodes = nodes.join(teams, "node", "left") if teams is not None else nodes.withColumn("component", F.col("node"))
+    nodes = materialise(nodes.withColumn("component", F.coalesce("component", "node")), "nodes")
+    if teams is not None:
+        discard(teams)
+    least = nodes.groupBy("component").agg(F.min("low").alias("component_id"))
+    named = nodes.join(least, "component").select(F.col("node").alias("named"), "component_id")
+    out = profiles.join(named, (F.col("node") == F.col("named")) & (F.col("n_shingles") > 0), "left")
+    return out.select("doc_id", "mark", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
-def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def jaccard_components(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, id_col: str = "doc_id", text_col: str = "text", print_bits: int = 64) -> DataFrame:
     """One row per document: doc_id, n_shingles, component_id (the smallest id that links reach, itself included).
 
     Two documents link when their sets of n-word shingles have num/den or more of their union in common. Equal
     sets are one node, so copies cost nothing; the other links are found by lists that every linked pair shares
     at least once (subsets up to a size chosen by cost, rarest shingles above) and counted on whole sets. A
     document without words links with nothing and is its own component. Null text has no words. A null id never
-    is a component's smallest unless all are null. Sets are told by 64-bit hashes. Repeated rows share their
-    component; other columns are ignored; an empty table gives no rows.
+    is a component's smallest unless all are null. Sets are told by 128 bits, shingles by 64. Whole texts count,
+    however long. Repeated rows share their component; other columns, of any name, are ignored; an empty table
+    gives no rows.
     """
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    profiles = materialise(_profiles(rows, n), "profiles")
-    teams = linked_sets(rows, n, num, den)
-    nodes = profiles.where("n_shingles > 0").groupBy("node").agg(F.min("doc_id").alias("low")).join(teams, "node", "left")
-    nodes = materialise(nodes.withColumn("component", F.coalesce("component", "node")), "nodes")
-    least = nodes.groupBy("component").agg(F.min("low").alias("component_id"))
-    named = nodes.join(least, "component").select(F.col("node").alias("_node"), "component_id")
-    out = profiles.join(named, (F.col("node") == F.col("_node")) & (F.col("n_shingles") > 0), "left")
-    return out.select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+    return _components(_marked(docs, id_col, text_col), n, num, den, print_bits).select("doc_id", "n_shingles", "component_id")
 
 
-def one_of_each(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100) -> DataFrame:
-    """The document with the smallest id of each component, and each document without words."""
-    stays = jaccard_components(docs, n, num, den).where("doc_id <=> component_id").select(F.col("doc_id").alias("_id")).distinct()
-    kept = docs.join(stays, F.col("doc_id").eqNullSafe(F.col("_id")), "left_semi")
-    if not docs.groupBy("doc_id").count().where("count > 1").isEmpty():
-        kept = kept.withColumn("_t", F.md5(F.coalesce("text", F.lit("")))).dropDuplicates(["doc_id", "_t"]).drop("_t")
-    return kept
+def one_of_each(docs: DataFrame, n: int = 5, num: int = 80, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The document with the smallest id of each component, and each document without words; all columns as they were.
+
+    Rows are found by id and text, so of different texts under one id only the one that stays does; of rows that
+    agree in both one stays. Null ids and texts are values like others here. Columns of any name pass through, an
+    empty table gives no rows.
+    """
+    parts = _components(_marked(docs, id_col, text_col), n, num, den)
+    stays = parts.where("doc_id <=> component_id").select("doc_id", "mark").distinct()
+    packed = docs.select(F.struct("*").alias("row"))
+    keyed = packed.select("row", F.col("row")[id_col].cast("long").alias("own_id"), F.xxhash64(F.col("row")[text_col]).alias("own_mark"))
+    kept = keyed.join(stays, F.col("own_id").eqNullSafe(F.col("doc_id")) & (F.col("own_mark") == F.col("mark")), "left_semi")
+    if not docs.groupBy(id_col).count().where("count > 1").isEmpty():
+        kept = kept.dropDuplicates(["own_id", "own_mark"])
+    return kept.select("row.*")
 
 
 def op5_jaccard_join(spark, sf_dir):
+    """jaccard_components() of every whole text of documents, four words and 85 of 100; nulls and the rest as there."""
     return jaccard_components(table(spark, sf_dir, "documents"), 4, 85, 100)

@@ -79,7 +79,10 @@ def shingle_sets(texts: list[str | None], n: int) -> list[np.ndarray]:
     return out
 
 
-def set_print(hashes: np.ndarray) -> int:
-    """A 64-bit fingerprint of a set, as a signed integer."""
-    total = mix(hashes ^ np.uint64(0xD6E8FEB86659FD93)).sum(dtype=np.uint64) + np.uint64(len(hashes))
-    return int(mix(np.array([total]))[0].view(np.int64))
+def set_print(hashes: np.ndarray) -> tuple[int, int]:
+    """Two independent 64-bit fingerprints of a set, as signed integers."""
+    out = []
+    for salt in (np.uint64(0xD6E8FEB86659FD93), np.uint64(0xA0761D6478BD642F)):
+        total = mix(hashes ^ salt).sum(dtype=np.uint64) + np.uint64(len(hashes))
+        out.append(int(mix(np.array([total]))[0].view(np.int64)))
+    return out[0], out[1]
