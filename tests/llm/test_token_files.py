@@ -18,9 +18,7 @@ TEXTS = [
 
 @pytest.fixture(scope="module")
 def whole():
-    t = Tokenizer.from_file(PATH)
-    t.encode_special_tokens = True
-    return t
+    return Tokenizer.from_file(PATH)  # as it is: strings of added tokens are those tokens
 
 
 def test_chunks_encode_like_whole_texts(spark, whole):
@@ -30,6 +28,14 @@ def test_chunks_encode_like_whole_texts(spark, whole):
         assert np.frombuffer(ids, dtype=np.uint16).tolist() == whole.encode(text, add_special_tokens=False).ids, text[:80]
 
 
+def test_added_tokens_are_encoded_as_the_library_does():
+    texts = ["a <|endoftext|> b", "<|endoftext|>", "x<|endoftext|><|endoftext|>\n", "<|endoftext|", "word " * 1000 + "<|endoftext|>"]
+    whole = Tokenizer.from_file(PATH)
+    for text, ids in zip(texts, token_files.Encoder(PATH).encode(texts), strict=True):
+        assert np.frombuffer(ids, dtype=np.uint16).tolist() == whole.encode(text, add_special_tokens=False).ids
+    assert np.frombuffer(token_files.Encoder(PATH).encode(texts[:1])[0], dtype=np.uint16).tolist() == [64, 220, 50256, 275]
+
+
 def test_index_is_minimal_and_perfect():
     rng = np.random.default_rng(5)
     for n in (0, 1, 2, 7, 1000, 5000):
@@ -60,6 +66,7 @@ def test_round_trip_with_repeats_and_nulls(spark, whole, tmp_path):
     assert [r.doc_id for r in found if r.doc_id is not None] == sorted(r.doc_id for r in found if r.doc_id is not None)
     got = token_files.lookup(spark, path, [3, 7, 500]).collect()
     assert sorted(r.doc_id for r in got) == [3, 3, 3, 7]
+    assert token_files.lookup(spark, path, []).count() == 0
     assert [r.ids for r in got if r.doc_id == 7] == [whole.encode(TEXTS[7], add_special_tokens=False).ids + [0]]
 
 

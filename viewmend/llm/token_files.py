@@ -35,8 +35,8 @@ class Encoder:
 
     A text's encoding is that of its chunks (a run of blanks and the word after it), since no token crosses from
     a word into a blank. So each distinct chunk of a batch is encoded once, and ids are gathered by number. Two
-    generations of a bounded cache carry chunks over to later batches. Texts with blanks that are not ASCII go
-    through the tokenizer whole. Strings of special tokens in a text are ordinary text.
+    generations of a bounded cache carry chunks over to later batches. Texts with blanks that are not ASCII, and
+    those with the string of an added token, which the tokenizer takes for that token, go through it whole.
     """
 
     def __init__(self, path: str):
@@ -45,7 +45,7 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.whole = Tokenizer.from_file(path)
-        self.whole.encode_special_tokens = True
+        self.added = [t.content for t in self.whole.get_added_tokens_decoder().values()]
         self.model = self.whole.model
         self.pieces = regex.compile(_tokenizer_assets.PATTERN).findall
         self.letters = {chr(b): c for b, c in _byte_letters().items()}
@@ -84,7 +84,7 @@ class Encoder:
         out: list[bytes] = [b""] * len(texts)
         some, size = [], 0
         for i, text in enumerate(texts):
-            if _OTHER_BLANKS.search(text):
+            if _OTHER_BLANKS.search(text) or any(t in text for t in self.added):
                 out[i] = np.array(self.whole.encode(text, add_special_tokens=False).ids, dtype=self.width).tobytes()
                 continue
             some.append(i)
@@ -289,7 +289,8 @@ def _documents(row: dict) -> tuple[list, np.ndarray, np.ndarray]:
 def read_tokens(spark: SparkSession, path: str) -> DataFrame:
     """One row per document of the packs: doc_id, start, n_tokens, ids_crc32 (of the ids as 32-bit integers).
 
-    The starts of parts are sums over one row per part; everything else stays within a pack.
+    The starts of parts are sums over one row per part; everything else stays within a pack. Documents of null or
+    empty text have the end id alone, repeated rows a row each, in pack order; no packs give no rows.
     """
     packs = spark.read.parquet(path)
     parts = packs.groupBy("part").agg(F.sum("n_ids").alias("n"))
@@ -310,7 +311,13 @@ def read_tokens(spark: SparkSession, path: str) -> DataFrame:
 
 
 def lookup(spark: SparkSession, path: str, keys: list[int]) -> DataFrame:
-    """(doc_id, ids) of the given keys: packs whose range can hold one are opened, and each key costs one probe."""
+    """(doc_id, ids) of the given keys: packs whose range can hold one are opened, and each key costs one probe.
+
+    A key that several documents have gives a row for each, a key of none gives none; documents without an id are
+    not found by key. No keys or no packs give no rows.
+    """
+    if not keys:
+        return spark.createDataFrame([], "doc_id long, ids array<long>")
     lo, hi = min(keys), max(keys)
     packs = spark.read.parquet(path).where((F.col("first_id") <= hi) & (F.col("last_id") >= lo))
     out_schema = "doc_id long, ids array<long>"
@@ -335,6 +342,7 @@ def lookup(spark: SparkSession, path: str, keys: list[int]) -> DataFrame:
 
 
 def op4_token_files(spark, sf_dir, tokenizer: str | None = None):
+    """read_tokens() of the packs that write_tokens() made of every document; nulls, ties and the rest as there."""
     if tokenizer is None:
         from viewmend import _tokenizer_assets
 
