@@ -6,6 +6,7 @@ import uuid
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -54,6 +55,16 @@ def utf8(text: Column) -> Column:
     return F.coalesce(text, F.lit("")).cast("binary")
 
 
+def slices(texts: pa.Array, size: int):
+    """(begin, number) of a column's slices of about size bytes, one text at least, so that few are Python objects at a time."""
+    lengths = pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False)
+    begin = 0
+    for end in [*(np.flatnonzero(np.diff(np.cumsum(lengths) // size)) + 1).tolist(), len(texts)]:
+        if end > begin:
+            yield begin, end - begin
+        begin = end
+
+
 FILTER_BITS = 27  #: classes of class_filter(): 16 MB, at any size of input
 
 

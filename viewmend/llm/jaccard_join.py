@@ -11,12 +11,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from viewmend.llm.common import FILTER_BITS, arrow_schema, class_filter, connected_components, discard, materialise, table
+from viewmend.llm.common import FILTER_BITS, arrow_schema, class_filter, connected_components, discard, materialise, slices, table
 from viewmend.llm.shingles import mix, set_print, shingle_sets
 
 _COUNT_BITS = 20  #: counters of the frequency sketch that orders shingles: 4 MB, at any size of input
 _LIST_ALL = 48  #: lists up to this length are compared pair by pair at once
 _LARGEST_BOUNDARY = 64
+_SLICE_BYTES = 2 << 20  #: text whose sets a task holds at once
+_PAIRS = 500  #: pairs of sets that a task holds as Python objects
 
 
 def overlap_needed(n: int, m: int, num: int, den: int) -> int:
@@ -72,6 +74,13 @@ def choose_boundary(list_length: float, num: int, den: int) -> int:
 _SCANNED = "doc_id long, mark long, n_shingles long, node long, second long, block int, counts binary"
 
 
+def _sliced(batches):
+    """The batches in slices of a few MB of text."""
+    for b in batches:
+        for begin, n in slices(b.column("text"), _SLICE_BYTES):
+            yield b.slice(begin, n)
+
+
 @dataclass(frozen=True)
 class Names:
     """The number of a set: bits of its first fingerprint, unless another set has them; renamed has those. Fewer bits clash more."""
@@ -98,10 +107,8 @@ def _scanned(docs: DataFrame, n: int, names: Names) -> DataFrame:
 
     def run(batches):
         counts = np.zeros(1 << _COUNT_BITS, dtype=np.int64)
-        for b in batches:
+        for b in _sliced(batches):
             sets = shingle_sets(b.column("text").to_pylist(), n)
-            if not sets:
-                continue
             counts += np.bincount((np.concatenate(sets) >> np.uint64(64 - _COUNT_BITS)).astype(np.int64), minlength=len(counts))
             prints = np.array([names.prints(s) for s in sets], dtype=np.int64).reshape(-1, 2)
             size, none = pa.array([len(s) for s in sets], pa.int64()), len(sets)
@@ -176,7 +183,7 @@ def _entries(docs: DataFrame, n: int, num: int, den: int, order: np.ndarray, bou
     def run(batches):
         seen: set[int] = set()
         ranks = rank.value
-        for b in batches:
+        for b in _sliced(batches):
             keys, nodes, sizes, places = [], [], [], []
             for s in shingle_sets(b.column("text").to_pylist(), n):
                 if not len(s):
@@ -320,7 +327,7 @@ def _sets(docs: DataFrame, n: int, wanted: DataFrame, names: Names) -> DataFrame
 
     def run(batches):
         seen: set[int] = set()
-        for b in batches:
+        for b in _sliced(batches):
             sets = [s for s in shingle_sets(b.column("text").to_pylist(), n) if len(s)]
             nodes = np.array([names.node(s) for s in sets], dtype=np.int64)
             rows = []
@@ -350,7 +357,7 @@ def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFram
     schema = arrow_schema("a long, b long")
 
     def run(batches):
-        for t in batches:
+        for t in (b.slice(i, _PAIRS) for b in batches for i in range(0, b.num_rows, _PAIRS)):
             rows = []
             for a, b, x, y in zip(*(t.column(c).to_pylist() for c in ("a", "b", "x", "y")), strict=True):
                 both = len(np.intersect1d(np.frombuffer(x, dtype="<u8"), np.frombuffer(y, dtype="<u8"), assume_unique=True))

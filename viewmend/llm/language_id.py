@@ -4,16 +4,15 @@ from __future__ import annotations
 
 import zlib
 from collections import Counter
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from viewmend.llm.common import arrow_schema, table
+from viewmend.llm.common import arrow_schema, slices, table
 
 TRAINING_DOCUMENTS = 150  #: documents of each language that the model is fitted on, at most
 TRAINING_WORDS = 100_000  #: words of each language, at most
@@ -24,6 +23,7 @@ _LETTERS = 40  #: letters of a position of the chain; longer runs take several p
 _FIXED = 8  #: classes of a word besides its n-grams
 _LEXICON = 400
 _STEPS = 30
+_CACHED = 300_000  #: words whose emissions a worker keeps
 _SEGMENT = 24
 _SLICE_CHARS = 1 << 20  #: letters whose words are labelled at once
 
@@ -36,6 +36,11 @@ class Model:
     weights: np.ndarray
     moves: np.ndarray
     lexicon: dict[str, int]
+    rows: dict[str, int] = field(default_factory=dict, repr=False)  #: words whose emissions a worker has computed
+    known: np.ndarray | None = None
+
+    def __getstate__(self):
+        return self.__dict__ | {"rows": {}, "known": None}
 
 
 def _class(salt: int, *letters: np.ndarray) -> np.ndarray:
@@ -91,6 +96,18 @@ def emissions(words: list[str], model: Model) -> np.ndarray:
     return np.concatenate(found) if found else np.zeros((0, len(model.languages)))
 
 
+def kept_emissions(words: list[str], model: Model) -> np.ndarray:
+    """emissions() of distinct words, of which those that earlier slices had are looked up."""
+    if len(model.rows) + len(words) > _CACHED:
+        model.rows, model.known = {}, None
+    new = [w for w in words if w not in model.rows]
+    if new:
+        found = emissions(new, model)
+        model.known = found if model.known is None else np.concatenate([model.known, found])
+        model.rows.update(zip(new, range(len(model.rows), len(model.rows) + len(new)), strict=True))
+    return model.known[[model.rows[w] for w in words]]
+
+
 def forward_backward(emit: np.ndarray, lengths: np.ndarray, moves: np.ndarray, pairs: bool = False):
     """(marginals of each word, expected moves or None) of sequences laid end to end, all advanced together.
 
@@ -232,7 +249,7 @@ def _marginals(texts: list[str | None], model: Model):
             words = [words_of(texts[j] or "") for j in some]
             lengths = np.array([len(w) for w in words], dtype=np.int64)
             flat = pa.array([w for ws in words for w in ws], pa.string()).dictionary_encode()
-            emit = emissions(flat.dictionary.to_pylist(), model)[flat.indices.to_numpy()] if len(flat) else np.zeros((0, len(model.languages)))
+            emit = kept_emissions(flat.dictionary.to_pylist(), model)[flat.indices.to_numpy()] if len(flat) else np.zeros((0, len(model.languages)))
             keep = lengths > 0
             yield some, words, forward_backward(emit, lengths[keep], model.moves)[0], lengths
             some, size = [], 0
@@ -261,15 +278,6 @@ def label_words(text: str, model: Model) -> list[tuple[str, str, float]]:
     return []
 
 
-def _slices(texts: pa.Array):
-    """(begin, texts) of a column's slices of _SLICE_CHARS bytes or one text, so that few are Python objects at a time."""
-    begin, sizes = 0, np.cumsum(pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False))
-    for end in [*np.flatnonzero(np.diff(sizes // _SLICE_CHARS)) + 1, len(texts)]:
-        if end > begin:
-            yield begin, texts.slice(begin, end - begin).to_pylist()
-        begin = end
-
-
 def identify(docs: DataFrame, model: Model | None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs with lang_pred and score appended; every whole text is labelled, on the text alone.
 
@@ -285,9 +293,9 @@ def identify(docs: DataFrame, model: Model | None, id_col: str = "doc_id", text_
 
     def run(batches):
         for b in batches:
-            for begin, texts in _slices(b.column(text_col)):
-                names, scores = predict(texts, held.value)
-                part = b.slice(begin, len(texts))
+            for begin, n in slices(b.column(text_col), _SLICE_CHARS):
+                part = b.slice(begin, n)
+                names, scores = predict(part.column(text_col).to_pylist(), held.value)
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(names, schema.field(0).type), pa.array(scores, schema.field(1).type)], names=[*b.schema.names, "lang_pred", "score"])
 
     return base.mapInArrow(run, out)
@@ -309,10 +317,10 @@ def accepted(docs: DataFrame, least: float = 0.4, text_col: str = "text") -> Dat
     def run(batches):
         for b in batches:
             rows = b.column(0)
-            for begin, texts in _slices(rows.field(at)):
-                names, scores = predict(texts, held.value)
-                good = pa.array([n != UNDETERMINED and s >= least for n, s in zip(names, scores, strict=True)], pa.bool_())
-                yield pa.RecordBatch.from_arrays([rows.slice(begin, len(texts)).filter(good)], names=["row"])
+            for begin, n in slices(rows.field(at), _SLICE_CHARS):
+                names, scores = predict(rows.field(at).slice(begin, n).to_pylist(), held.value)
+                good = pa.array([name != UNDETERMINED and s >= least for name, s in zip(names, scores, strict=True)], pa.bool_())
+                yield pa.RecordBatch.from_arrays([rows.slice(begin, n).filter(good)], names=["row"])
 
     return packed.mapInArrow(run, packed.schema).select("row.*")
 
