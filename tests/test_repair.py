@@ -7,6 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from viewmend import catalog as catalogs
+from viewmend import changes
 from viewmend import graph, guided, legality, maintain, queries, rewrite, score, spaces, stats
 from viewmend.changes import Change
 from viewmend.graph import START, Edge, Extent, Label
@@ -250,7 +251,8 @@ def test_rules_are_checked(spark):
 
 def test_sketches_and_samples_are_near(spark):
     cat = spaces.space_b(spark, SF)
-    assert abs(queries.overlap_sketch(spark, SF).first()["n_overlap"] - 657) < 40
+    assert abs(stats.overlap(*queries._overlap_sides(spark, SF), ["k"], "theta").first()["n_overlap"] - 657) < 40
+    assert queries.overlap_sketch(spark, SF).first()["near"] and queries.overlap_exact(spark, SF).first()["n_overlap"] == 657
     exact, near = stats.join_stats(cat, cat.rules["J2"]).first(), stats.join_stats(cat, cat.rules["J2"], "sample").first()
     assert near["fanout_lr"] == pytest.approx(exact["fanout_lr"], rel=0.1)
 
@@ -323,3 +325,141 @@ def test_batch_equals_one_repair_after_the_other(spark):
                 expected += [(f"{view.name}/{gone}", r.replacement, ">".join(r.chain), round(r.score, 6), r.legal, i + 1) for i, r in enumerate(rewrite.repair_guided(view, change, cat))]
     found = [(r.problem_id, r.replacement, r.chain, r.score, r.legal, r["rank"]) for r in queries.repair_batch(spark, SMALL).collect()]
     assert len(expected) > 1 and sorted(found) == sorted(expected)
+
+
+def test_clauses_between_columns_against_small_domains():
+    rng = random.Random(11)
+    fits = {"=": lambda a, b: a == b, "<>": lambda a, b: a != b, "<": lambda a, b: a < b, "<=": lambda a, b: a <= b, ">": lambda a, b: a > b, ">=": lambda a, b: a >= b}
+    grid = [x / 3 for x in range(-4, 17)]
+    for _ in range(300):
+        clauses = []
+        for _ in range(rng.randrange(2, 6)):
+            x, kind = rng.choice("xyz"), rng.random()
+            if kind < 0.5:
+                clauses.append((x, rng.choice(["=", "<", "<=", ">", ">="]), rng.choice("xyz"), "col"))
+            elif kind < 0.65:
+                low = rng.randrange(4)
+                clauses.append((x, "between", (low, low + rng.randrange(3))))
+            else:
+                clauses.append((x, rng.choice(["=", "<", "<=", ">", ">="]), rng.randrange(4)))
+        holds = lambda v, c: v[c[0]] >= c[2][0] and v[c[0]] <= c[2][1] if c[1] == "between" else fits[c[1]](v[c[0]], v[c[2]] if len(c) == 4 else c[2])
+        ok = any(all(holds(dict(zip("xyz", values, strict=True)), c) for c in clauses) for values in itertools.product(grid, repeat=3))
+        assert legality.satisfiable(clauses) == ok, clauses
+
+
+def test_clauses_on_nulls_and_mixed_types():
+    no = [
+        [("x", "is null"), ("x", ">", 3)], [("x", "is null"), ("x", "is not null")], [("x", "is null"), ("x", "=", "y", "col")], [("x", "=", 3), ("x", "=", "a")], [("x", "<", 3), ("x", ">", "a")], [("x", "<", "y", "col"), ("x", "=", 1), ("y", "=", "b")],
+        [("x", "=", 2), ("y", "=", 2), ("x", "<>", "y", "col")], [("x", "<", "x", "col")],
+    ]
+    assert not any(map(legality.satisfiable, no))
+    assert legality.satisfiable([("x", "is null"), ("y", "is not null"), ("z", "between", ("a", "c")), ("z", ">", "b")])
+
+
+def test_a_hop_that_multiplies_or_a_lost_clause_makes_the_extent_larger(spark, example):
+    cat, _, _, extent = example
+    many = [Edge("A5", START, "account_holder", 50.0, 1.0, 1.0, 8, 8, 1, 1)]
+    view = spaces.customer_bookings("equal")
+    rule = next(r for r in cat.replacement_rules("customer") if r.right == "account_holder")
+    label = graph.label_of(many, ["A5"])
+    assert label.grows and graph.closed_label(many).grows
+    assert rewrite.same_join(view, spaces.DROP_CUSTOMER, cat, label, rule.supplies())  # the old join would multiply as much
+    assert "growing" in legality.extent_reason("equal", "equal", 1.0, grows=True) and not legality.extent_reason("superset", "equal", 1.0, grows=True)
+    clause = Cond("customer", "c_mktsegment", "=", "AUTO", droppable=True)
+    less = spaces.customer_bookings("subset")
+    less = AdaptableView(less.name, less.attrs, less.rels, (*less.conds, clause), "subset")
+    legal = {">".join(r.chain): r.legal for r in rewrite.repair_two_phase(less, spaces.DROP_CUSTOMER, cat, edges=example[2], extent=extent)}
+    assert legal == {"A5": True, "A6>A2": True, "A6": False, "A5>A2": False}  # priority_client has no segment
+
+
+def test_leaving_out_is_not_free(spark):
+    found = {r["replacement"]: r for r in queries.repair_with_drop(spark, SMALL).collect()}
+    assert found["none"]["ext_div"] > 0.2 and found["none"]["score"] == pytest.approx(1 - 0.25 * (0.6 + found["none"]["ext_div"]), abs=2e-6)
+    quality = score.Params(wq=1.0, wc=0.0)
+    extent = Extent(222.0, 1500.0)  # six sevenths of what is left was not in the view
+    view = queries._loose(spaces.customer_bookings())
+    left = rewrite.judge_drop_only(view, spaces.DROP_CUSTOMER, extent, quality)
+    assert left.ext_div == pytest.approx(0.5 * (1 - 222 / 1500)) and left.legal
+    for tolerance, legal in (("subset", False), ("equal", False), ("superset", True)):
+        strict = AdaptableView(view.name, view.attrs, view.rels, view.conds, tolerance)
+        assert rewrite.judge_drop_only(strict, spaces.DROP_CUSTOMER, extent, quality).legal == legal
+
+
+def test_stand_ins_must_agree_in_type(spark):
+    cat = spaces.space_a(spark, SMALL)
+    with pytest.raises(ValueError, match="can't stand for"):
+        cat.add_fragment_rule(catalogs.FragmentRule("bad", "customer", "account_holder", "subset", (("c_custkey", "kind"),)))
+    with pytest.raises(ValueError, match="has no"):
+        cat.add_dependency("account_holder", "c_name", "format_string('%d', holder)", ("nope",))
+    with pytest.raises(ValueError, match="can't derive"):
+        cat.add_dependency("account_holder", "c_name", "format_string('%d', nope)")
+    with pytest.raises(ValueError, match="can't stand for"):
+        cat.add_dependency("account_holder", "c_acctbal", "format_string('%d', holder)", ("holder",))
+    cat.add_dependency("account_holder", "c_name", "format_string('Customer#%09d', holder)", ("holder",))
+    assert "c_name" in next(r for r in cat.replacement_rules("customer") if r.right == "account_holder").supplies()
+
+
+def test_views_must_connect_and_count_without_products(spark):
+    cat = spaces.space_a(spark, SMALL)
+    view = AdaptableView("loose", (Attr("a", "customer", "c_custkey", True), Attr("b", "events", "event_id", True)), (Rel("customer", True), Rel("events", True)), (Cond("events", "event_type", "=", "purchase"),))
+    with pytest.raises(ValueError, match="no clause connects"):
+        view.to_df(cat)
+    assert view.count(cat) == 150 * cat.relations["events"].where("event_type = 'purchase'").count()
+    assert spaces.customer_bookings().count(cat) == 480
+    assert rewrite.drop_only(spaces.views_of_space_b()[4], Change.drop_relation("nation")) is None  # what is left doesn't meet
+
+
+def test_clauses_in_text_form_and_in_plans(spark):
+    v = parse_view("CREATE VIEW v AS SELECT orders.o_orderkey FROM orders WHERE orders.o_orderkey between 3 and 9 AND orders.o_custkey is not null [drop] AND orders.o_orderstatus is null", spark)
+    assert [(c.op, c.value, c.droppable) for c in v.conds] == [("between", (3, 9), False), ("is not null", None, True), ("is null", None, False)]
+    assert v.sql().endswith("orders.o_orderkey between 3 and 9 AND orders.o_custkey is not null AND orders.o_orderstatus is null")
+    cat = spaces.space_a(spark, SMALL)
+    assert v.to_df(cat).count() == 0 and AdaptableView("w", v.attrs, v.rels, v.conds[:2]).to_df(cat).count() == 7
+    assert not legality.satisfiable(legality.clauses_of(AdaptableView("w", v.attrs, v.rels, (*v.conds, Cond("orders", "o_orderstatus", "=", "F")))))
+
+
+def test_bag_difference_takes_as_many_as_go(spark):
+    rows = [(1, None)] * 3 + [(1, "a")] * 2 + [(2, "b")]
+    extent, gone = spark.createDataFrame(rows, "x int, y string"), spark.createDataFrame([(1, None), (1, None), (1, "a"), (3, "z"), (2, "b"), (2, "b")], "x int, y string")
+    assert sorted(map(str, maintain.take_out(extent, gone).collect())) == sorted(map(str, extent.exceptAll(gone).collect()))
+    assert "Exchange hashpartitioning" not in maintain.take_out(extent, gone)._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_every_kind_of_change(spark):
+    found = {r["change_id"]: (r["n_rewritings"], r["replacement"], r["changed"]) for r in queries.repair_every_kind(spark, SMALL).collect()}
+    for unchanged in ("add_relation", "add_column"):
+        assert found[unchanged] == (1, None, False)
+    for renamed in ("rename_customer", "rename_name"):
+        assert found[renamed] == (1, None, True)
+    assert found["drop_customer"][0] == 2 and found["drop_customer"][2]
+    assert found["drop_orders"] == found["drop_o_custkey"] == (0, None, False)  # nothing can stand in, and it can't go
+    assert found["drop_balance"] == found["retype_balance_to_text"] == (2, None, True)  # account_holder, and first, by its cost, leaving it out
+    assert found["retype_key_to_int"] == (1, None, False)  # int can stand for bigint
+
+
+def test_declared_renames_can_be_repaired(spark):
+    rows = {(r["kind"], r["relation"]): r for r in queries.detected_renames(spark, SMALL).collect()}
+    assert rows["rename_relation", "region"]["new_name"] == "loyalty" and rows["retype", "nation"]["new_name"] is None
+    change = changes.change_of(rows["rename_column", "customer"])
+    moved = rewrite.repair(spaces.customer_bookings(), change, spaces.space_a(spark, SMALL))[0]
+    assert "c_email" in [a.expr for a in moved.view.attrs]
+
+
+def test_growth_is_factorial_against_cubic(spark):
+    rows = {r["n"]: r for r in queries.search_growth(spark, SMALL).collect()}
+    assert all(r["relaxations"] <= r["relaxation_bound"] for r in rows.values()) and set(rows) == set(range(2, 13))
+    assert rows[12]["chains"] > 10**5 * rows[12]["relaxations"] and rows[12]["relaxations"] < 40 * rows[6]["relaxations"]
+    counted = {r["n"]: r["chains"] for r in queries.work_counters(spark, SMALL).collect()}
+    assert all(rows[n]["chains"] == counted[n] for n in counted)
+    large = {r["n"]: r["n_reached"] for r in queries.large_space_search(spark, SMALL).collect()}
+    assert large == {n: n - 1 for n in (100, 1_000, 10_000)}
+
+
+def test_guided_agrees_on_the_catalogs(spark):
+    rows = queries.guided_vs_exhaustive_catalogs(spark, SMALL).collect()
+    assert {r["space"] for r in rows} == {"A", "B"} and all(r["agree"] and r["regret"] == 0 for r in rows if r["mode"] == "pareto")
+
+
+def test_estimates_of_cost_against_observed(spark):
+    one, two = sorted(queries.costs_estimated_vs_observed(spark, SF).collect(), key=lambda r: r["hop"])
+    assert one["est_rows"] >= one["n_rows"] and abs(two["est_rows"] - two["n_rows"]) <= 0.25 * two["n_rows"]

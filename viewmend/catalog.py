@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -98,10 +99,25 @@ class Catalog:
         self.rules[rule.rule_id] = rule
 
     def add_fragment_rule(self, rule: FragmentRule) -> None:
+        """A stand-in's column must be of a type whose values can stand for the replaced column's."""
+        for a, b in rule.columns:
+            x, y = self.type_of(rule.right, b), self.type_of(rule.left, a)
+            if not types_agree(x, y):
+                raise ValueError(f"rule {rule.rule_id}: {x} can't stand for {y}")
         self.fragments[rule.rule_id] = rule
 
-    def add_dependency(self, relation: str, dependent: str, expr: str) -> None:
-        """A column of a replaced relation that every fragment rule's right side which has the determinants can derive."""
+    def add_dependency(self, relation: str, dependent: str, expr: str, determinants: tuple[str, ...] = ()) -> None:
+        """A column of a replaced relation that the relation, which has the determinants, can derive by expr."""
+        missing = set(determinants) - set(self.relations[relation].columns)
+        if missing:
+            raise ValueError(f"{relation} has no {sorted(missing)}")
+        try:
+            made = self.relations[relation].select(F.expr(expr)).schema[0].dataType.simpleString()
+        except AnalysisException as e:
+            raise ValueError(f"{relation} can't derive {dependent}: {e.getCondition()}") from e
+        for r in self.fragments.values():
+            if r.right == relation and not types_agree(made, self.type_of(r.left, dependent)):
+                raise ValueError(f"rule {r.rule_id}: {made} can't stand for {dependent}")
         for k, r in self.fragments.items():
             if r.right == relation:
                 self.fragments[k] = FragmentRule(r.rule_id, r.left, r.right, r.kind, r.columns, r.left_where, r.right_where, (*r.derive, (dependent, expr)))

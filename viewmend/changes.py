@@ -61,7 +61,8 @@ def detect(old: DataFrame, new: DataFrame, declared: DataFrame | None = None) ->
     """Changes between two snapshots of (relation, column_name, dtype): relation, column_name, kind.
 
     A relation all of whose columns went is dropped as a whole, one that has only new columns is added. declared
-    (relation, column_name, new_name) turns a drop and an addition into a rename.
+    (relation, column_name, new_name) turns a drop and an addition into a rename, of the relation where column_name is
+    null; the rows then have new_name too, which is null but for renames.
     """
     found = catalogs.diff(old, new)
     before, after = old.groupBy("relation").agg(F.count(F.lit(1)).alias("n_old")), new.groupBy("relation").agg(F.count(F.lit(1)).alias("n_new"))
@@ -77,8 +78,17 @@ def detect(old: DataFrame, new: DataFrame, declared: DataFrame | None = None) ->
     out = found.select("relation", F.when(~whole, F.col("column_name")).alias("column_name"), kind.alias("kind")).distinct()
     if declared is None:
         return out
-    d = declared.select(F.col("relation").alias("_r"), F.col("column_name").alias("_c"), F.col("new_name").alias("_n"))
-    is_old = (F.col("relation") == F.col("_r")) & (F.col("column_name") == F.col("_c")) & (F.col("kind") == "drop_column")
-    is_new = (F.col("relation") == F.col("_r")) & (F.col("column_name") == F.col("_n")) & (F.col("kind") == "add_column")
-    rest = out.join(d, is_old | is_new, "left_anti")
-    return rest.unionByName(out.join(d, is_old).select("relation", "column_name", F.lit("rename_column").alias("kind")))
+    d = F.broadcast(declared.select(F.col("relation").alias("_r"), F.col("column_name").alias("_c"), F.col("new_name").alias("_n")))  # metadata
+    column = (F.col("relation") == F.col("_r")) & (F.col("column_name") == F.col("_c")) & (F.col("kind") == "drop_column")
+    table = (F.col("relation") == F.col("_r")) & F.col("_c").isNull() & (F.col("kind") == "drop_relation")
+    arrived = ((F.col("relation") == F.col("_r")) & (F.col("column_name") == F.col("_n")) & F.col("_c").isNotNull() & (F.col("kind") == "add_column")) | (
+        (F.col("relation") == F.col("_n")) & F.col("_c").isNull() & (F.col("kind") == "add_relation")
+    )
+    rest = out.join(d, column | table | arrived, "left_anti").withColumn("new_name", F.lit(None).cast("string"))
+    renamed = out.join(d, column | table).select("relation", "column_name", F.when(table, "rename_relation").otherwise("rename_column").alias("kind"), F.col("_n").alias("new_name"))
+    return rest.unionByName(renamed)
+
+
+def change_of(row) -> Change:
+    """The change that a row of detect() stands for."""
+    return Change(row["kind"], row["relation"], row["column_name"], row["new_name"] if "new_name" in row else None)

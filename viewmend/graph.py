@@ -40,6 +40,11 @@ class Edge:
     blocks: int
 
 
+def multiplies(e: Edge) -> bool:
+    """Whether some row of src has several partners: more joined rows than rows that have any."""
+    return e.fanout > e.survive * (1 + 1e-9)
+
+
 @dataclass(frozen=True)
 class Label:
     """What is known of a chain: it grows by one edge at a time and carries its whole path."""
@@ -53,13 +58,14 @@ class Label:
     bytes: float = 0.0
     ios: float = 0.0
     raw: float = 1.0
+    grows: bool = False
 
     def extend(self, e: Edge) -> Label:
         card = self.card * e.fanout * e.sigma
         return Label(
             (*self.path, e.dst), (*self.rules, e.rule_id), card, self.survive * e.survive * e.sigma, self.msgs + e.crosses,
             self.bytes_way + ROUNDTRIP * card * e.width_way, self.bytes_way + ROUNDTRIP * card * e.width_end,
-            self.ios + min(float(e.blocks), self.card * ceil(e.fanout / ROWS_PER_BLOCK)), self.raw * e.fanout * e.sigma,
+            self.ios + min(float(e.blocks), self.card * ceil(e.fanout / ROWS_PER_BLOCK)), self.raw * e.fanout * e.sigma, self.grows or multiplies(e),
         )
 
     @property
@@ -96,7 +102,7 @@ def closed_label(edges: list[Edge]) -> Label:
         (START, *(e.dst for e in edges)), tuple(e.rule_id for e in edges), card(n), _product(e.survive * e.sigma for e in edges), sum(e.crosses for e in edges),
         sum(ROUNDTRIP * card(k + 1) * edges[k].width_way for k in range(n)),
         sum(ROUNDTRIP * card(k + 1) * edges[k].width_way for k in range(n - 1)) + ROUNDTRIP * card(n) * last.width_end,
-        sum(min(float(edges[k].blocks), card(k) * ceil(edges[k].fanout / ROWS_PER_BLOCK)) for k in range(n)), card(n),
+        sum(min(float(edges[k].blocks), card(k) * ceil(edges[k].fanout / ROWS_PER_BLOCK)) for k in range(n)), card(n), any(map(multiplies, edges)),
     )
 
 

@@ -6,6 +6,7 @@ from math import ceil
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from viewmend.catalog import Catalog
 from viewmend.stats import ROWS_PER_BLOCK
@@ -21,10 +22,26 @@ def delta(view: AdaptableView, catalog: Catalog, relation: str, rows: DataFrame)
     return ordered.to_df(catalog, {relation: rows})
 
 
+def take_out(extent: DataFrame, gone: DataFrame) -> DataFrame:
+    """Bag difference whose shuffle follows what is taken out, not the extent.
+
+    Rows to take are counted. Rows of the extent that equal none of them pass by a join that is a broadcast while
+    the delta is small; only those that meet one are numbered, and as many as the count says go.
+    """
+    columns = extent.columns
+    counted = gone.select(*columns).groupBy(*columns).agg(F.count(F.lit(1)).alias("_n")).select(*[F.col(c).alias(f"_g_{c}") for c in columns], "_n")
+    same = F.lit(True)
+    for c in columns:
+        same = same & F.col(c).eqNullSafe(F.col(f"_g_{c}"))
+    untouched = extent.join(counted, same, "left_anti")
+    met = extent.join(counted, same).withColumn("_k", F.row_number().over(Window.partitionBy(*columns).orderBy(F.lit(1))))
+    return untouched.unionByName(met.where(F.col("_k") > F.col("_n")).select(*columns))
+
+
 def apply_delta(extent: DataFrame, view: AdaptableView, catalog: Catalog, relation: str, inserts: DataFrame | None = None, deletes: DataFrame | None = None) -> DataFrame:
     """The extent after the change: bag difference with what the deletes took, then what the inserts add."""
     if deletes is not None:
-        extent = extent.exceptAll(delta(view, catalog, relation, deletes).select(*extent.columns))
+        extent = take_out(extent, delta(view, catalog, relation, deletes).select(*extent.columns))
     if inserts is not None:
         extent = extent.unionByName(delta(view, catalog, relation, inserts))
     return extent

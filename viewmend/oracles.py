@@ -9,7 +9,8 @@ COLUMNS = {
     "supplier": {"s_suppkey": 8, "s_name": 0, "s_nationkey": 4, "s_acctbal": 8}, "part": {"p_partkey": 8, "p_name": 0, "p_brand": 0, "p_type": 0, "p_size": 4, "p_retailprice": 8},
     "orders": {"o_orderkey": 8, "o_custkey": 8, "o_orderstatus": 0, "o_totalprice": 8, "o_orderdate": 8, "o_orderpriority": 0},
     "lineitem": {"l_orderkey": 8, "l_partkey": 8, "l_suppkey": 8, "l_linenumber": 4, "l_quantity": 8, "l_extendedprice": 8, "l_discount": 8, "l_tax": 8, "l_returnflag": 0, "l_linestatus": 0, "l_shipdate": 8},
-    "events": {"event_id": 8, "ts": 8, "user_id": 8, "event_type": 0, "value": 8, "props": 0},
+    "events": {"event_id": 8, "ts": 8, "user_id": 8, "event_type": 0, "value": 8, "props": 0}, "documents": {"doc_id": 8, "text": 0, "lang": 0, "source": 0, "n_chars": 8}, "embeddings": {"vec_id": 8, "label": 4},
+    "pages": {"page_id": 8, "url": 0, "html": 0}, "benchmark": {"item_id": 8, "text": 0}, "labels": {"doc_id": 8, "quality": 4, "toxic": 4}, "conversations": {"conv_id": 8, "turn": 8, "role": 0, "text": 0},
 }
 
 STAND_INS = """account_holder AS (SELECT c_custkey AS holder, c_mktsegment AS kind, c_acctbal AS amount, c_nationkey AS home_nation FROM customer WHERE c_acctbal > 0),
@@ -146,6 +147,54 @@ SELECT n::BIGINT AS n, 'R' || v AS replacement, round(max(score), 6) AS score FR
 """
 
 
+#: Views of the whole catalog, as their names, columns and joins.
+VIEWS_B = [
+    ("customer_bookings", "customer.c_custkey customer.c_name customer.c_acctbal orders.o_orderkey events.event_id", "customer.c_custkey = orders.o_custkey|orders.o_orderstatus = 'F'|events.user_id = orders.o_custkey|events.event_type = 'purchase'"),
+    ("order_lines", "orders.o_orderkey lineitem.l_quantity", "orders.o_orderkey = lineitem.l_orderkey"), ("parts_sold", "part.p_name lineitem.l_quantity", "lineitem.l_partkey = part.p_partkey"),
+    ("supplier_nations", "supplier.s_name nation.n_name", "supplier.s_nationkey = nation.n_nationkey"), ("customer_regions", "customer.c_name nation.n_name region.r_name", "customer.c_nationkey = nation.n_nationkey|nation.n_regionkey = region.r_regionkey"),
+    ("labelled_documents", "documents.doc_id labels.quality", "labels.doc_id = documents.doc_id"), ("page_documents", "pages.url documents.lang", "pages.page_id = documents.doc_id"), ("talks", "conversations.role documents.source", "conversations.conv_id = documents.doc_id"),
+    ("vectors", "embeddings.label documents.lang", "embeddings.vec_id = documents.doc_id"), ("event_orders", "events.event_type orders.o_totalprice", "events.user_id = orders.o_custkey"),
+]
+
+
+def _elements() -> str:
+    """el(view_name, element, relation, col): the definitions above, taken apart."""
+    rows = []
+    for name, shown, clauses in VIEWS_B:
+        parts = [x.split(".") for x in shown.split()]
+        rows += [(name, f"attr:{c}" if name == "customer_bookings" else f"attr:{r}_{c}", r, c) for r, c in parts]
+        rows += [(name, f"rel:{r}", r, None) for r in dict.fromkeys(r for r, _ in parts)]
+        rows += [(name, f"cond:{clause}", *side.split(".")) for clause in clauses.split("|") for side in clause.split(" = ") if "." in side]
+    quoted = lambda x: "NULL" if x is None else "'" + x.replace("'", "''") + "'"
+    return "el(view_name, element, relation, col) AS (VALUES " + ", ".join("(" + ", ".join(map(quoted, r)) + ")" for r in rows) + ")"
+
+
+#: Two snapshots of three tables' columns and what differs between them.
+SNAPSHOTS = """old AS (SELECT 'region' AS relation, column_name, lower(column_type) AS dtype FROM (DESCRIBE region) UNION ALL SELECT 'nation', column_name, lower(column_type) FROM (DESCRIBE nation)
+    UNION ALL SELECT 'customer', column_name, lower(column_type) FROM (DESCRIBE customer)),
+new AS (SELECT relation, column_name, CASE WHEN column_name = 'n_nationkey' THEN 'bigint' ELSE dtype END AS dtype FROM old WHERE relation <> 'region' AND column_name <> 'c_acctbal' UNION ALL VALUES ('customer', 'c_email', 'varchar'), ('loyalty', 'l_card', 'varchar')),
+d AS (SELECT relation, column_name, CASE WHEN o.dtype IS NULL THEN 'added' WHEN n.dtype IS NULL THEN 'dropped' ELSE 'retyped' END AS change,
+    relation IN (SELECT relation FROM old) AS was, relation IN (SELECT relation FROM new) AS stays FROM old o FULL JOIN new n USING (relation, column_name) WHERE o.dtype IS DISTINCT FROM n.dtype),
+k AS (SELECT DISTINCT relation, CASE WHEN was AND stays THEN column_name END AS column_name,
+    CASE WHEN change = 'retyped' THEN 'retype' ELSE CASE WHEN change = 'added' THEN 'add' ELSE 'drop' END || CASE WHEN was AND stays THEN '_column' ELSE '_relation' END END AS kind FROM d)"""
+
+
+def _directed_b() -> str:
+    rows = [f"('{r}', '{'V' if x in ('orders', 'events') else x}', '{y}', {x == a})" for r, a, _, b, _ in RULES_B if "customer" not in (a, b) for x, y in ((a, b), (b, a)) if y not in ("orders", "events")]
+    return ", ".join(rows).replace("True", "true").replace("False", "false")
+
+
+TOLERANCE = f"""WITH RECURSIVE {STAND_INS}, st AS ({_stats(RULES_B)}),
+edge AS (SELECT v.*, CASE WHEN ahead THEN join_rows > ml ELSE join_rows > mr END AS many, CASE WHEN ahead THEN ml < nl ELSE mr < nr END OR pass_rows < join_rows AS lossy
+  FROM (VALUES {_directed_b()}) v(rule_id, src, dst, ahead) JOIN st USING (rule_id)),
+walk(dst, path, rules, many, lossy) AS (SELECT 'V', ['V'], CAST([] AS VARCHAR[]), false, false UNION ALL
+  SELECT e.dst, list_append(path, e.dst), list_append(rules, e.rule_id), w.many OR e.many, w.lossy OR e.lossy FROM walk w JOIN edge e ON e.src = w.dst WHERE NOT list_contains(path, e.dst)),
+chain AS (SELECT array_to_string(rules, '>') AS chain, dst AS replacement, dst = 'customer_replica' AS same, lossy, many AND NOT (len(rules) = 1 AND rules[1] IN ('J16', 'J17', 'J20')) AS grows
+  FROM walk WHERE dst IN ('account_holder', 'priority_client', 'customer_replica'))
+SELECT tolerance, chain, replacement, CASE tolerance WHEN 'any' THEN true WHEN 'superset' THEN same AND NOT lossy WHEN 'subset' THEN NOT grows ELSE same AND NOT lossy AND NOT grows END AS legal
+FROM chain, (VALUES ('any'), ('superset'), ('subset'), ('equal')) t(tolerance)"""
+
+
 def oracle_sql() -> dict[str, str]:
     fact = "(SELECT coalesce(product(i), 1) FROM range(1, {} + 1) t(i))"
     out = {
@@ -156,23 +205,28 @@ def oracle_sql() -> dict[str, str]:
         "join_rule_stats": f"""WITH {STAND_INS}, st AS ({_stats(RULES_B)})
             SELECT rule_id, join_rows, round(join_rows::DOUBLE / (nl::DOUBLE * nr), 12) AS selectivity, round(join_rows::DOUBLE / nl, 6) AS fanout_lr, round(join_rows::DOUBLE / nr, 6) AS fanout_rl,
             round(ml::DOUBLE / nl, 6) AS survive_lr, round(mr::DOUBLE / nr, 6) AS survive_rl, round(CASE WHEN join_rows > 0 THEN pass_rows::DOUBLE / join_rows ELSE 0 END, 6) AS sigma FROM st""",
-        "rule_violations": " UNION ALL ".join(f"SELECT '{r}' AS rule_id, count(*) AS n_orphans FROM {a} l WHERE NOT EXISTS (SELECT 1 FROM {b} r WHERE l.{x} = r.{y})" for r, a, x, b, y in RULES_B[:12]),
+        "column_ndv_sketch": " UNION ALL ".join(f"SELECT '{t}' AS relation, '{c}' AS column_name, count(DISTINCT {c}) AS exact_ndv, true AS near FROM {t}" for t, cs in COLUMNS.items() for c in cs),
+        "join_rule_stats_sampled": f"WITH {STAND_INS}, st AS ({_stats(RULES_B)}) SELECT rule_id, round(join_rows::DOUBLE / nl, 6) AS exact_fanout, true AS near FROM st",
+        "rule_violations": f"WITH {STAND_INS} " + " UNION ALL ".join(f"SELECT '{r}' AS rule_id, count(*) AS n_orphans FROM {a} l WHERE NOT EXISTS (SELECT 1 FROM {b} r WHERE l.{x} = r.{y})" for r, a, x, b, y in RULES_B),
+        "proposed_rules": f"WITH {STAND_INS}, s AS (" + " UNION ALL ".join(
+            f"SELECT '{a}' AS left_rel, '{x}' AS left_col, '{b}' AS right_rel, '{y}' AS right_col, count(*) FILTER (v IN (SELECT {y} FROM {b}))::DOUBLE / count(*) AS share FROM (SELECT DISTINCT {x} AS v FROM {a})" for _, a, x, b, y in RULES_B
+        ) + ") SELECT left_rel, left_col, right_rel, right_col, round(share, 6) AS share, CASE WHEN abs(round(share, 6) - 0.9) > 0.05 THEN share >= 0.9 END AS proposed FROM s",
+        "overlap_exact": f"WITH {STAND_INS} SELECT count(*) AS n_overlap FROM (SELECT holder FROM account_holder INTERSECT SELECT client_key FROM priority_client)",
+        "overlap_sketch": f"WITH {STAND_INS} SELECT count(*) AS exact_overlap, true AS near FROM (SELECT holder FROM account_holder INTERSECT SELECT client_key FROM priority_client)",
         "fragment_containment": f"""WITH {STAND_INS},
             t AS (SELECT 'F1' AS rule_id, 'subset' AS kind, (SELECT count(*) FROM customer WHERE c_acctbal > 0) AS l, (SELECT count(*) FROM account_holder) AS r,
               (SELECT count(*) FROM (SELECT c_custkey, c_mktsegment, c_acctbal, c_nationkey FROM customer WHERE c_acctbal > 0 INTERSECT ALL SELECT * FROM account_holder)) AS b
             UNION ALL SELECT 'F2', 'subset', (SELECT count(*) FROM customer WHERE c_acctbal > 5000), (SELECT count(*) FROM priority_client), (SELECT count(*) FROM (SELECT c_custkey, c_name, c_nationkey FROM customer WHERE c_acctbal > 5000 INTERSECT ALL SELECT * FROM priority_client))
             UNION ALL SELECT 'F3', 'equal', (SELECT count(*) FROM customer), (SELECT count(*) FROM customer_replica), (SELECT count(*) FROM (SELECT c_custkey, c_name, c_acctbal, c_nationkey FROM customer INTERSECT ALL SELECT * FROM customer_replica)))
             SELECT rule_id, kind, round(b::DOUBLE / l, 6) AS share_left, round(b::DOUBLE / r, 6) AS share_right FROM t""",
-        "schema_diff": "SELECT * FROM (VALUES ('region', 'r_regionkey', 'dropped'), ('region', 'r_name', 'dropped'), ('customer', 'c_acctbal', 'dropped'), ('nation', 'n_nationkey', 'retyped'), ('customer', 'c_email', 'added'), ('loyalty', 'l_card', 'added')) t(relation, column_name, change)",
-        "detected_changes": "SELECT * FROM (VALUES ('region', NULL, 'drop_relation'), ('customer', 'c_acctbal', 'drop_column'), ('nation', 'n_nationkey', 'retype'), ('customer', 'c_email', 'add_column'), ('loyalty', NULL, 'add_relation')) t(relation, column_name, kind)",
+        "schema_diff": f"WITH {SNAPSHOTS} SELECT relation, column_name, change FROM d",
+        "detected_changes": f"WITH {SNAPSHOTS} SELECT relation, column_name, kind FROM k",
+        "detected_renames": f"""WITH {SNAPSHOTS}, said(relation, col, new_name) AS (VALUES ('customer', 'c_acctbal', 'c_email'), ('region', NULL, 'loyalty'), ('nation', 'n_name', 'never'))
+            SELECT k.relation, column_name, CASE WHEN new_name IS NULL THEN kind ELSE replace(kind, 'drop', 'rename') END AS kind, new_name FROM k
+            LEFT JOIN said ON k.relation = said.relation AND col IS NOT DISTINCT FROM column_name AND kind LIKE 'drop%'
+            WHERE NOT (kind = 'add_column' AND (k.relation, column_name) IN (SELECT relation, new_name FROM said WHERE col IS NOT NULL)) AND NOT (kind = 'add_relation' AND k.relation IN (SELECT new_name FROM said WHERE col IS NULL))""",
         "catalog_as_of": """SELECT event_id::VARCHAR AS change_id, v.version FROM events e ASOF LEFT JOIN (VALUES (1, TIMESTAMP '2024-01-01'), (2, TIMESTAMP '2024-01-08'), (3, TIMESTAMP '2024-01-15'), (4, TIMESTAMP '2024-01-25')) v(version, valid_from) ON e.ts >= v.valid_from""",
-        "affected_views": """WITH el(view_name, element, relation, col) AS (VALUES
-            ('customer_bookings', 'attr:c_custkey', 'customer', 'c_custkey'), ('customer_bookings', 'attr:c_name', 'customer', 'c_name'), ('customer_bookings', 'attr:c_acctbal', 'customer', 'c_acctbal'),
-            ('customer_bookings', 'attr:o_orderkey', 'orders', 'o_orderkey'), ('customer_bookings', 'attr:event_id', 'events', 'event_id'), ('customer_bookings', 'rel:customer', 'customer', NULL), ('customer_bookings', 'rel:orders', 'orders', NULL),
-            ('customer_bookings', 'rel:events', 'events', NULL), ('customer_bookings', 'cond:customer.c_custkey = orders.o_custkey', 'customer', 'c_custkey'), ('customer_bookings', 'cond:customer.c_custkey = orders.o_custkey', 'orders', 'o_custkey'),
-            ('customer_bookings', 'cond:orders.o_orderstatus = ''F''', 'orders', 'o_orderstatus'), ('customer_bookings', 'cond:events.user_id = orders.o_custkey', 'events', 'user_id'), ('customer_bookings', 'cond:events.user_id = orders.o_custkey', 'orders', 'o_custkey'),
-            ('customer_bookings', 'cond:events.event_type = ''purchase''', 'events', 'event_type'), ('order_lines', 'attr:orders_o_orderkey', 'orders', 'o_orderkey'), ('order_lines', 'attr:lineitem_l_quantity', 'lineitem', 'l_quantity'), ('order_lines', 'rel:orders', 'orders', NULL), ('order_lines', 'rel:lineitem', 'lineitem', NULL)),
-            ch(change_id, relation, col) AS (VALUES ('c1', 'customer', NULL), ('c2', 'orders', 'o_custkey'), ('c3', 'customer', 'c_name'), ('c5', 'lineitem', NULL), ('c7', 'events', 'user_id'), ('c8', 'events', NULL))
+        "affected_views": f"""WITH {_elements()}, ch(change_id, relation, col) AS (VALUES ('c1', 'customer', NULL), ('c2', 'orders', 'o_custkey'), ('c3', 'customer', 'c_name'), ('c5', 'lineitem', NULL), ('c7', 'events', 'user_id'), ('c8', 'events', NULL))
             SELECT DISTINCT change_id, view_name, element FROM ch JOIN el ON ch.relation = el.relation AND (ch.col IS NULL OR ch.col = el.col)""",
         "view_original": VIEW,
         "rewrite_one_hop": f"WITH {STAND_INS} SELECT holder, amount, o_orderkey, event_id FROM orders JOIN events ON user_id = o_custkey JOIN account_holder ON o_custkey = holder WHERE o_orderstatus = 'F' AND event_type = 'purchase'",
@@ -184,7 +238,7 @@ def oracle_sql() -> dict[str, str]:
         "extent_missing": _extents("missing"), "extent_surplus": _extents("surplus"), "extent_overlap": _extents("n_both"), "ext_div_measured": _extents("div"),
         "ext_div_estimated": EXAMPLE + f"SELECT chain AS rewriting, round(size, 6) AS est_size, round(shared, 6) AS est_overlap, round(ext, 6) AS ext_div FROM lab WHERE {CAND}",
         "estimates_vs_measured": EXAMPLE + f", m AS ({_extents('div').split(STAND_INS, 1)[1]}) SELECT rewriting, round(ext, 6) AS estimated, ext_div AS measured, round(abs(round(ext, 6) - ext_div), 6) AS gap FROM lab JOIN m ON rewriting = chain",
-        "attr_div": "SELECT chain AS rewriting, 1 - kept / 5.0::DOUBLE AS attr_div FROM (VALUES ('A5', 4), ('A6', 4), ('A5>A2', 4), ('A6>A2', 4)) t(chain, kept)",
+        "attr_div": EXAMPLE + f"""SELECT chain AS rewriting, 1 - (2 + count(*)) / 5.0::DOUBLE AS attr_div FROM lab JOIN (VALUES ('account_holder', 'c_custkey'), ('account_holder', 'c_acctbal'), ('priority_client', 'c_custkey'), ('priority_client', 'c_name')) s(stand_in, gives) ON stand_in = dst WHERE {CAND} GROUP BY chain""",
         "msgs_by_chain": EXAMPLE + "SELECT chain, msgs::BIGINT AS value FROM lab", "bytes_by_chain": EXAMPLE + "SELECT chain, round(bytes, 6) AS value FROM lab", "ios_by_chain": EXAMPLE + "SELECT chain, round(ios, 6) AS value FROM lab",
         "msgs_rollup": WALK_B + f"SELECT {SOURCE_OF} AS source, hops, count(*) AS n FROM chain GROUP BY ROLLUP (1, 2)",
         "score_rewritings": EXAMPLE + f"SELECT chain, dst AS replacement, round({_score(P1)}, 6) AS score FROM lab WHERE {CAND}",
@@ -193,7 +247,12 @@ def oracle_sql() -> dict[str, str]:
         "reachable_relations": f"WITH RECURSIVE {_topology_b()}, far(v, h) AS (SELECT 'V', 0 UNION SELECT dst, h + 1 FROM far JOIN edge ON src = v WHERE h < 12) SELECT v AS relation, min(h)::BIGINT AS hops FROM far WHERE v <> 'V' GROUP BY v",
         "candidate_replacements": "SELECT relation, count(*) AS n_covered, count(*) FILTER (c IN ('c_custkey', 'c_acctbal')) = 2 AS covers_all FROM (VALUES ('account_holder', 'c_custkey'), ('account_holder', 'c_acctbal'), ('priority_client', 'c_custkey'), ('priority_client', 'c_name'), ('customer_replica', 'c_custkey'), ('customer_replica', 'c_name'), ('customer_replica', 'c_acctbal')) t(relation, c) GROUP BY relation",
         "all_chains_space_a": EXAMPLE + "SELECT chain, dst AS replacement, hops::BIGINT AS hops FROM lab", "all_chains_space_b": WALK_B + "SELECT replacement, chain, hops FROM chain",
-        "contradiction_check": """SELECT 'range' AS case_id, count(*) > 0 AS satisfiable FROM range(-9, 20) t(x) WHERE x > 5 AND x < 3 UNION ALL SELECT 'classes', count(*) > 0 FROM range(-9, 20) t(x), range(-9, 20) u(y) WHERE x = y AND y = 1 AND x = 2
+        "contradiction_check": """SELECT 'between' AS case_id, count(*) > 0 AS satisfiable FROM range(-9, 20) t(x) WHERE x BETWEEN 1 AND 3 AND x > 3 UNION ALL SELECT 'between_left', count(*) > 0 FROM range(-9, 20) t(x) WHERE x BETWEEN 1 AND 3 AND x >= 3
+            UNION ALL SELECT 'cycle', count(*) > 0 FROM range(-9, 20) t(x), range(-9, 20) u(y) WHERE x < y AND y < x UNION ALL SELECT 'soft_cycle', count(*) > 0 FROM range(-9, 20) t(x), range(-9, 20) u(y) WHERE x <= y AND y <= x AND x <> y
+            UNION ALL SELECT 'ordered', count(*) > 0 FROM range(-9, 20) t(x), range(-9, 20) u(y) WHERE x < y AND x > 5 AND y < 3 UNION ALL SELECT 'ordered_left', count(*) > 0 FROM range(-9, 20) t(x), range(-9, 20) u(y) WHERE x < y AND x > 3 AND y < 6
+            UNION ALL SELECT 'chain', count(*) > 0 FROM range(-9, 20) t(x), range(-9, 20) u(y), range(-9, 20) w(z) WHERE x < y AND y <= z AND x >= 1 AND z <= 1 UNION ALL SELECT 'lists', count(*) > 0 FROM range(-9, 20) t(x), range(-9, 20) u(y) WHERE x IN (5) AND y IN (2, 3) AND x < y
+            UNION ALL SELECT 'null', count(*) > 0 FROM (SELECT i AS n FROM range(-9, 20) t(i) UNION ALL SELECT NULL) WHERE n IS NULL AND n > 1 UNION ALL SELECT 'null_left', count(*) > 0 FROM (SELECT i AS n FROM range(-9, 20) t(i) UNION ALL SELECT NULL), range(-9, 20) u(x) WHERE n IS NULL AND x > 1
+            UNION ALL SELECT 'range', count(*) > 0 FROM range(-9, 20) t(x) WHERE x > 5 AND x < 3 UNION ALL SELECT 'classes', count(*) > 0 FROM range(-9, 20) t(x), range(-9, 20) u(y) WHERE x = y AND y = 1 AND x = 2
             UNION ALL SELECT 'in_minus', count(*) > 0 FROM range(-9, 20) t(x) WHERE x IN (1, 2) AND x <> 1 AND x <> 2 UNION ALL SELECT 'point', count(*) > 0 FROM range(-9, 20) t(x) WHERE x >= 1 AND x <= 1
             UNION ALL SELECT 'strings', count(*) > 0 FROM (VALUES ('a'), ('b'), ('c')) t(s) WHERE s = 'a' AND s IN ('a', 'b') UNION ALL SELECT 'dates', count(*) > 0 FROM range(DATE '2024-01-01', DATE '2024-01-31', INTERVAL 1 HOUR) t(d) WHERE d > DATE '2024-01-05' AND d <= DATE '2024-01-05'
             UNION ALL SELECT 'open_point', count(*) > 0 FROM range(-9, 20) t(x) WHERE x >= 1 AND x <= 1 AND x <> 1 UNION ALL SELECT 'in_left', count(*) > 0 FROM range(-9, 20) t(x) WHERE x IN (1, 2, 3) AND x > 1 AND x <> 2""",
@@ -202,9 +261,28 @@ def oracle_sql() -> dict[str, str]:
         "topk_rewritings": EXAMPLE + f"SELECT row_number() OVER (ORDER BY round({_score(P2)}, 9) DESC, hops, chain) AS rank, chain, round({_score(P2)}, 6) AS score FROM lab WHERE {CAND} QUALIFY rank <= 3",
         "two_phase_best": _best(P1), "guided_repair": _best(P2), "direct_substitution": _best(P1, "hops = 1"), "best_chain_scalar": _best(P1), "best_chain_beam": _best(P2), "best_chain_pareto": _best(P2),
         "best_chain_hops": _best(P1, order="hops, chain"), "best_chain_dijkstra": _best(P1),
-        "fold_equals_total": EXAMPLE + "SELECT chain, round(bytes, 6) AS folded, round(bytes, 6) AS one_shot, true AS ok FROM lab",
+        "fold_equals_total": EXAMPLE + "SELECT chain, " + ", ".join(f"round({v}::DOUBLE, 6) AS {kind}_{c}" for kind in ("folded", "total") for c, v in (("card", "card"), ("bytes", "bytes"), ("ios", "ios"), ("msgs", "msgs"), ("survive", "surv"))) + " FROM lab",
+        "fold_raw_product": EXAMPLE + ", r AS (SELECT chain, round(1 - (0.25 * card + 0.5 * (0.1 * msgs + 0.005 * bytes + 0.1 * ios)), 6) AS s FROM lab) SELECT chain, s AS folded, s AS one_shot FROM r",
+        "legal_by_tolerance": TOLERANCE,
+        "repair_with_drop": EXAMPLE.replace("event_type = 'purchase')::DOUBLE AS nv", "event_type = 'purchase' AND c_acctbal > 5000)::DOUBLE AS nv") + f""", r AS (
+            SELECT dst AS replacement, chain, 0.2::DOUBLE AS attr_div, ext AS ext_div, {_score(P1)} AS score, hops FROM lab WHERE {CAND} QUALIFY row_number() OVER (PARTITION BY dst ORDER BY round({_score(P1)}, 9) DESC, hops, chain) = 1
+            UNION ALL SELECT 'none', '', 0.6, 0.5 * (nv - least(nv, nl)) / nv + 0.5 * (nl - least(nv, nl)) / nl, 1 - 0.25 * (0.6 + 0.5 * (nv - least(nv, nl)) / nv + 0.5 * (nl - least(nv, nl)) / nl), 0 FROM ext)
+            SELECT replacement, chain, attr_div, round(ext_div, 6) AS ext_div, round(score, 6) AS score, row_number() OVER (ORDER BY round(score, 9) DESC, hops, chain) AS rank FROM r""",
+        "score_normalised": EXAMPLE + f""", b AS (SELECT 3 * 0.1 * 2 AS bm, 3 * 0.005 * 2 * 2 * greatest(1, max(fanout * sigma)) ** 2 * greatest(1, max(greatest(way, fin))) AS bb, 3 * 0.1 * 2 * greatest(1, max(blocks)) AS bi FROM edge WHERE {CAND}),
+            c AS (SELECT *, min(msgs) OVER () AS m0, max(msgs) OVER () AS m1, min(bytes) OVER () AS b0, max(bytes) OVER () AS b1, min(ios) OVER () AS i0, max(ios) OVER () AS i1 FROM lab WHERE {CAND})
+            SELECT chain, dst AS replacement, round(1 - (0.25 * (0.2 + ext) + 0.5 * (0.1 * msgs / bm + 0.005 * bytes / bb + 0.1 * ios / bi)), 6) AS fixed,
+            round(1 - (0.25 * (0.2 + ext) + 0.5 / 3 * (CASE WHEN m1 > m0 THEN (msgs - m0) / (m1 - m0) ELSE 0 END + CASE WHEN b1 > b0 THEN (bytes - b0) / (b1 - b0) ELSE 0 END + CASE WHEN i1 > i0 THEN (ios - i0) / (i1 - i0) ELSE 0 END)), 6) AS spread FROM c, b""",
+        "calibrated_units": "SELECT * FROM (VALUES ('message', 0.5::DOUBLE), ('kilobyte', 0.25), ('block', 0.125)) t(unit, cost)",
+        "rewritings_generated": f"""SELECT 'A' AS space, strategy, CASE strategy WHEN 'two_phase' THEN n ELSE k END AS n_rewritings FROM (VALUES ('two_phase'), ('guided')) v(strategy), ({EXAMPLE} SELECT count(*) AS n, count(DISTINCT dst) AS k FROM lab WHERE {CAND})
+            UNION ALL SELECT 'B', strategy, CASE strategy WHEN 'two_phase' THEN n ELSE k END FROM (VALUES ('two_phase'), ('guided')) v(strategy), ({WALK_B} SELECT count(*) AS n, count(DISTINCT replacement) AS k FROM chain WHERE replacement IN ('account_holder', 'priority_client', 'customer_replica'))""",
+        "costs_estimated_vs_observed": f"""WITH {STAND_INS}, st AS ({_stats([r for r in RULES_A if r[0] in ('A2', 'A5')])}), x AS (SELECT rule_id, join_rows, pass_rows, nl, nr FROM st),
+            c AS (SELECT (SELECT count(*) FROM orders) AS n0, (SELECT count(*) FROM orders JOIN account_holder ON o_custkey = holder AND amount > 8000) AS n1,
+            (SELECT count(*) FROM orders JOIN account_holder ON o_custkey = holder AND amount > 8000 JOIN priority_client ON client_key = holder) AS n2, (SELECT ceil(count(*) / 1000.0) FROM account_holder) AS b1, (SELECT ceil(count(*) / 1000.0) FROM priority_client) AS b2,
+            (SELECT join_rows::DOUBLE FROM x WHERE rule_id = 'A5') AS e1, (SELECT join_rows::DOUBLE FROM x WHERE rule_id = 'A5') * (SELECT pass_rows::DOUBLE / nr FROM x WHERE rule_id = 'A2') AS e2)
+            SELECT 1::BIGINT AS hop, 'account_holder' AS relation, round(e1, 3) AS est_rows, n1 AS n_rows, round(2 * e1 * 16, 3) AS est_bytes, 2.0::DOUBLE * n1 * 16 AS bytes, least(b1, n0 * ceil(n1::DOUBLE / n0 / 1000))::DOUBLE AS ios FROM c
+            UNION ALL SELECT 2, 'priority_client', round(e2, 3), n2, round(2 * e2 * 26, 3), 2.0::DOUBLE * n2 * 26, least(b2, n1 * ceil(n2::DOUBLE / n1 / 1000))::DOUBLE FROM c""",
         "best_chain_space_c": SPACE_C,
-        "work_counters": f"SELECT n, (SELECT sum({fact.format('(n - 1)')} / {fact.format('(n - 1 - k)')}) FROM range(1, n) t(k))::BIGINT AS chains, (n - 1) * n * (n - 1) AS relaxation_bound, true AS within FROM range(2, 9) s(n)",
+        "work_counters": f"SELECT n, (SELECT sum({fact.format('(n - 1)')} / {fact.format('(n - 1 - k)')}) FROM range(1, n) t(k))::BIGINT AS chains, (n - 1) * n * (n - 1) AS relaxation_bound FROM range(2, 10) s(n)",
         "hop_running_cost": EXAMPLE + """SELECT full_.chain, part.hops::BIGINT AS hop, round(CASE WHEN part.hops = full_.hops THEN part.bytes ELSE part.bway END, 6) AS running_bytes
             FROM lab full_ JOIN lab part ON part.hops <= full_.hops AND part.rules = full_.rules[1:part.hops] AND part.path = full_.path[1:part.hops + 1]""",
         "chain_text": EXAMPLE + "SELECT chain, array_to_string(path, ' -> ') AS route, upper(dst) || '/' || hops AS tag FROM lab",

@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import json
+import math
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -13,24 +15,19 @@ from viewmend import graph, guided, legality, maintain, rewrite, score, spaces,
 from viewmend.changes import Change, detect
 from viewmend.graph import Edge, Extent
 from viewmend.streaming import changes as streams
-from viewmend.views import affected_views, elements_frame
+from viewmend.views import AdaptableView, Cond, affected_views, elements_frame
 
-RELATIONAL = "region nation customer supplier part orders lineitem events".split()
 STAND_INS = ["account_holder", "priority_client", "customer_replica", "event_kind"]
 CANDIDATES = ("account_holder", "priority_client")
+#: The two-hop chain as hops of a delta: relation, its source, clause, bytes shipped per row.
+HOPS_A = [("account_holder", "finance", "d.o_custkey = r.holder AND r.amount > 8000", 16.0), ("priority_client", "finance", "d.account_holder_holder = r.client_key", 26.0)]
 CHAINS_A = {"A5": ("account_holder",), "A6": ("priority_client",), "A5>A2": ("account_holder", "priority_client"), "A6>A2": ("priority_client", "account_holder")}
 
-#: Statistics and sizes of a directory's worked example; they belong to the catalog and are computed once a session.
-_known: dict[tuple, tuple[list[Edge], Extent]] = {}
-
 
 def example(spark: SparkSession, sf_dir: str):
     """(catalog, view, labelled edges, extent) of the worked example: customer is dropped."""
     cat, view = spaces.space_a(spark, sf_dir), spaces.customer_bookings()
-    key = (spark.sparkContext.applicationId, sf_dir)
-    if key not in _known:
-        _known[key] = (rewrite.rule_edges(view, spaces.DROP_CUSTOMER, cat), rewrite.measured_extent(view, spaces.DROP_CUSTOMER, cat))
-    return cat, view, *_known[key]
+    return cat, view, rewrite.rule_edges(view, spaces.DROP_CUSTOMER, cat), rewrite.measured_extent(view, spaces.DROP_CUSTOMER, cat)
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -50,7 +47,7 @@ def _chains(spark, sf_dir) -> tuple[DataFrame, Extent]:
 
 def _attr(spark, sf_dir) -> DataFrame:
     """(dst, attr_div) of the replacements that cover something."""
-    cat, view, edges, _ = example(spark, sf_dir)
+    cat, view = spaces.space_a(spark, sf_dir), spaces.customer_bookings()
     rows = []
     for rule, covered, _ in rewrite.candidates(view, spaces.DROP_CUSTOMER, cat):
         kept = {a.name for a in view.attrs if a.relation != "customer" or a.expr in covered}
@@ -71,24 +68,27 @@ def relation_sizes(spark, sf_dir):
     return stats.sizes(spaces.space_b(spark, sf_dir), [*spaces.TABLES, *STAND_INS])
 
 
-def _profiles(spark, sf_dir, mode="exact"):
+def _of_tables(spark, sf_dir, make) -> DataFrame:
     cat, out = spaces.space_b(spark, sf_dir), None
-    for r in RELATIONAL:
-        p = stats.profile(cat, r, mode)
-        out = p if out is None else out.unionByName(p)
+    for r in spaces.TABLES:
+        out = make(cat, r) if out is None else out.unionByName(make(cat, r))
     return out
 
 
 def column_ndv(spark, sf_dir):
-    return _profiles(spark, sf_dir).select("relation", "column_name", "ndv")
+    return _of_tables(spark, sf_dir, stats.distinct_counts)
 
 
 def column_ndv_sketch(spark, sf_dir):
-    return _profiles(spark, sf_dir, "sketch").select("relation", "column_name", "ndv")
+    """Distinct values by sketch, and whether they are within 6 percent (three standard errors) of the exact number."""
+    exact = column_ndv(spark, sf_dir).withColumnRenamed("ndv", "exact_ndv")
+    sketch = _of_tables(spark, sf_dir, lambda cat, r: stats.distinct_counts(cat, r, "sketch"))
+    near = F.abs(F.col("ndv") - F.col("exact_ndv")) <= F.greatest(F.lit(1.0), 0.06 * F.col("exact_ndv"))
+    return sketch.join(F.broadcast(exact), ["relation", "column_name"]).select("relation", "column_name", "exact_ndv", near.alias("near"))
 
 
 def column_widths(spark, sf_dir):
-    return _profiles(spark, sf_dir).select("relation", "column_name", F.round("avg_bytes", 6).alias("avg_bytes"))
+    return _of_tables(spark, sf_dir, lambda cat, r: stats.ranges(cat, r, ("avg_bytes",))).select("relation", "column_name", F.round("avg_bytes", 6).alias("avg_bytes"))
 
 
 def _rule_stats(spark, sf_dir, mode):
@@ -101,20 +101,36 @@ def join_rule_stats(spark, sf_dir):
 
 
 def join_rule_stats_sampled(spark, sf_dir):
-    return _rule_stats(spark, sf_dir, "sample")
+    """Fan-out from a sixteenth of the keys beside the exact one, and whether they differ by half of it at most, or the sample is empty."""
+    exact = join_rule_stats(spark, sf_dir).select("rule_id", F.col("fanout_lr").alias("exact_fanout"))
+    sample = _rule_stats(spark, sf_dir, "sample").select("rule_id", "join_rows", "fanout_lr")
+    near = (F.col("join_rows") == 0) | (F.abs(F.col("fanout_lr") - F.col("exact_fanout")) <= 0.5 * F.col("exact_fanout"))
+    return sample.join(F.broadcast(exact), "rule_id").select("rule_id", "exact_fanout", near.alias("near"))
 
 
 def rule_violations(spark, sf_dir):
+    """Rows of the left relation without a partner, for every rule."""
     cat, out = spaces.space_b(spark, sf_dir), None
-    for i in range(1, 13):
-        row = cat.check_rule(cat.rules[f"J{i}"])
+    for rule in cat.rules.values():
+        row = cat.check_rule(rule)
         out = row if out is None else out.unionByName(row)
     return out
 
 
 def proposed_rules(spark, sf_dir):
-    pairs = [("orders", "o_custkey", "customer", "c_custkey"), ("lineitem", "l_orderkey", "orders", "o_orderkey"), ("events", "user_id", "customer", "c_custkey"), ("customer", "c_custkey", "orders", "o_orderkey"), ("embeddings", "vec_id", "documents", "doc_id")]
-    return spaces.space_b(spark, sf_dir).propose_rules(pairs)
+    """Which of the catalog's rules sketches would propose from left to right, and the exact share of left values that are among the right ones."""
+    cat = spaces.space_b(spark, sf_dir)
+    pairs = [(r.left, a, r.right, b) for r in cat.rules.values() for a, b in r.on]
+    found = cat.propose_rules(pairs).select("left_rel", "left_col", "right_rel", "right_col", F.lit(True).alias("proposed"))
+    out = None
+    for left, a, right, b in pairs:
+        x, y = cat.relations[left].select(F.col(a).alias("v")).distinct(), cat.relations[right].select(F.col(b).alias("v")).distinct()
+        row = x.join(y.withColumn("met", F.lit(1)), "v", "left").agg(F.round(F.count("met") / F.count(F.lit(1)), 6).alias("share"))
+        row = row.select(F.lit(left).alias("left_rel"), F.lit(a).alias("left_col"), F.lit(right).alias("right_rel"), F.lit(b).alias("right_col"), "share")
+        out = row if out is None else out.unionByName(row)
+    both = out.join(F.broadcast(found), ["left_rel", "left_col", "right_rel", "right_col"], "left")
+    clear = F.abs(F.col("share") - 0.9) > 0.05  # beyond the sketch's error, its answer is certain
+    return both.select("left_rel", "left_col", "right_rel", "right_col", "share", F.when(clear, F.coalesce("proposed", F.lit(False))).alias("proposed"))
 
 
 def fragment_containment(spark, sf_dir):
@@ -125,11 +141,20 @@ def fragment_containment(spark, sf_dir):
     return out.select("rule_id", "kind", F.round("share_left", 6).alias("share_left"), F.round("share_right", 6).alias("share_right"))
 
 
-def overlap_sketch(spark, sf_dir):
+def _overlap_sides(spark, sf_dir):
     cat = spaces.space_b(spark, sf_dir)
-    a = cat.relations["account_holder"].select(F.col("holder").alias("k"))
-    b = cat.relations["priority_client"].select(F.col("client_key").alias("k"))
-    return stats.overlap(a, b, ["k"], "theta")
+    return cat.relations["account_holder"].select(F.col("holder").alias("k")), cat.relations["priority_client"].select(F.col("client_key").alias("k"))
+
+
+def overlap_exact(spark, sf_dir):
+    return stats.overlap(*_overlap_sides(spark, sf_dir), ["k"])
+
+
+def overlap_sketch(spark, sf_dir):
+    """Overlap by sketches beside the exact one, and whether they differ by a tenth at most."""
+    a, b = _overlap_sides(spark, sf_dir)
+    both = stats.overlap(a, b, ["k"], "theta").crossJoin(F.broadcast(overlap_exact(spark, sf_dir).withColumnRenamed("n_overlap", "exact_overlap")))
+    return both.select("exact_overlap", (F.abs(F.col("n_overlap") - F.col("exact_overlap")) <= 0.1 * F.col("exact_overlap")).alias("near"))
 
 
 def scan_profile(spark, sf_dir):
@@ -154,6 +179,12 @@ def detected_changes(spark, sf_dir):
     return detect(*_snapshots(spark, sf_dir))
 
 
+def detected_renames(spark, sf_dir):
+    """The same difference where the sources declare a column's new name and a relation's."""
+    declared = spark.createDataFrame([("customer", "c_acctbal", "c_email"), ("region", None, "loyalty"), ("nation", "n_name", "never")], "relation string, column_name string, new_name string")
+    return detect(*_snapshots(spark, sf_dir), declared)
+
+
 def catalog_as_of(spark, sf_dir):
     events = spark.read.parquet(f"{sf_dir}/events.parquet").select(F.col("event_id").cast("string").alias("change_id"), "ts")
     versions = spark.createDataFrame([(1, "2024-01-01"), (2, "2024-01-08"), (3, "2024-01-15"), (4, "2024-01-25")], "version int, at string")
@@ -168,7 +199,7 @@ CHANGES = [
 
 def affected(spark, sf_dir):
     changes = spark.createDataFrame(CHANGES, "change_id string, kind string, relation string, column_name string")
-    return affected_views(elements_frame(spark, spaces.views_of_space_b()[:2]), changes)
+    return affected_views(elements_frame(spark, spaces.views_of_space_b()), changes)
 
 
 # --- views and rewritings ------------------------------------------------------------------------------------------
@@ -202,10 +233,13 @@ def rewrite_derived_name(spark, sf_dir):
     return new.to_df(cat)
 
 
+def _loose(view: AdaptableView) -> AdaptableView:
+    """The view with all that customer gives droppable."""
+    return replace(view, attrs=tuple(replace(a, droppable=True) for a in view.attrs), rels=tuple(replace(r, droppable=r.name == "customer") for r in view.rels), conds=tuple(replace(c, droppable=True) for c in view.conds))
+
+
 def rewrite_drop_only(spark, sf_dir):
-    view = spaces.customer_bookings()
-    loose = spaces.AdaptableView(view.name, tuple(spaces.Attr(a.name, a.relation, a.expr, True) for a in view.attrs), (spaces.Rel("customer", True), *view.rels[1:]), tuple(spaces.Cond(c.relation, c.column, c.op, c.value, c.other, c.other_column, True) for c in view.conds))
-    return rewrite.drop_only(loose, spaces.DROP_CUSTOMER).to_df(spaces.space_a(spark, sf_dir))
+    return rewrite.drop_only(_loose(spaces.customer_bookings()), spaces.DROP_CUSTOMER).to_df(spaces.space_a(spark, sf_dir))
 
 
 def rewrite_rename(spark, sf_dir):
@@ -353,6 +387,9 @@ def all_chains_space_b(spark, sf_dir):
 
 
 CASES = {
+    "between": [["x", "between", [1, 3]], ["x", ">", 3]], "between_left": [["x", "between", [1, 3]], ["x", ">=", 3]], "cycle": [["x", "<", "y", "col"], ["y", "<", "x", "col"]], "soft_cycle": [["x", "<=", "y", "col"], ["y", "<=", "x", "col"], ["x", "<>", "y", "col"]],
+    "ordered": [["x", "<", "y", "col"], ["x", ">", 5], ["y", "<", 3]], "ordered_left": [["x", "<", "y", "col"], ["x", ">", 3], ["y", "<", 6]], "chain": [["x", "<", "y", "col"], ["y", "<=", "z", "col"], ["x", ">=", 1], ["z", "<=", 1]], "lists": [["x", "in", [5]], ["y", "in", [2, 3]], ["x", "<", "y", "col"]],
+    "null": [["n", "is null"], ["n", ">", 1]], "null_left": [["n", "is null"], ["x", ">", 1]],
     "range": [["x", ">", 5], ["x", "<", 3]], "classes": [["x", "=", "y", "col"], ["y", "=", 1], ["x", "=", 2]], "in_minus": [["x", "in", [1, 2]], ["x", "<>", 1], ["x", "<>", 2]], "point": [["x", ">=", 1], ["x", "<=", 1]],
     "strings": [["s", "=", "a"], ["s", "in", ["a", "b"]]], "dates": [["d", ">", "2024-01-05"], ["d", "<=", "2024-01-05"]], "open_point": [["x", ">=", 1], ["x", "<=", 1], ["x", "<>", 1]], "in_left": [["x", "in", [1, 2, 3]], ["x", ">", 1], ["x", "<>", 2]],
 }
@@ -370,6 +407,25 @@ def legal_rewritings(spark, sf_dir):
     return rewrite.frame(spark, found).select("chain", "legal", "reason")
 
 
+def legal_by_tolerance(spark, sf_dir):
+    """Every chain of the whole catalog to a candidate under each extent tolerance."""
+    cat, out = spaces.space_b(spark, sf_dir), []
+    edges, extent = rewrite.rule_edges(spaces.customer_bookings(), spaces.DROP_CUSTOMER, cat), rewrite.measured_extent(spaces.customer_bookings(), spaces.DROP_CUSTOMER, cat)
+    for tolerance in ("any", "superset", "subset", "equal"):
+        for r in rewrite.repair_two_phase(spaces.customer_bookings(tolerance), spaces.DROP_CUSTOMER, cat, edges=edges, extent=extent):
+            out.append((tolerance, ">".join(r.chain), r.replacement, r.legal))
+    return spark.createDataFrame(out, "tolerance string, chain string, replacement string, legal boolean")
+
+
+def repair_with_drop(spark, sf_dir):
+    """Replacements against leaving out what is gone, for a view whose clause on the lost relation goes too and adds rows."""
+    cat, view = spaces.space_a(spark, sf_dir), _loose(spaces.customer_bookings())
+    view = replace(view, conds=(*view.conds, Cond("customer", "c_acctbal", ">", 5000, droppable=True)))
+    found = rewrite.repair(view, spaces.DROP_CUSTOMER, cat)
+    rows = [(r.replacement or "none", ">".join(r.chain), float(round(r.attr_div, 6)), float(round(r.ext_div, 6)), float(round(r.score, 6)), i + 1) for i, r in enumerate(found)]
+    return spark.createDataFrame(rows, "replacement string, chain string, attr_div double, ext_div double, score double, rank long")
+
+
 def rank_rewritings(spark, sf_dir):
     return rewrite.rank(_scored(spark, sf_dir, score.P1)).select("rank", "chain", F.round("score", 6).alias("score"))
 
@@ -401,14 +457,13 @@ def direct_substitution(spark, sf_dir):
 
 
 def fold_equals_total(spark, sf_dir):
+    """The folded labels of the worked example beside closed forms over the complete chain."""
     edges, _ = _edges(spark, sf_dir)
     chains = graph.all_chains(edges)
-    shot = graph.one_shot(chains, edges).select("chain", *[F.col(c).alias(f"s_{c}") for c in ("card", "bytes", "ios", "msgs", "survive")])
+    names = ("card", "bytes", "ios", "msgs", "survive")
+    shot = graph.one_shot(chains, edges).select("chain", *[F.col(c).alias(f"s_{c}") for c in names])
     both = chains.join(shot, "chain")
-    ok = F.lit(True)
-    for c in ("card", "bytes", "ios", "msgs", "survive"):
-        ok = ok & (F.abs(F.col(c) - F.col(f"s_{c}")) < 1e-9)
-    return both.select("chain", F.round(F.col("bytes"), 6).alias("folded"), F.round("s_bytes", 6).alias("one_shot"), ok.alias("ok"))
+    return both.select("chain", *[F.round(F.col(c).cast("double"), 6).alias(f"folded_{c}") for c in names], *[F.round(F.col(f"s_{c}").cast("double"), 6).alias(f"total_{c}") for c in names])
 
 
 def _best(spark, sf_dir, mode, p=score.P1, k=1):
@@ -461,13 +516,123 @@ def guided_vs_exhaustive(spark, sf_dir):
 
 
 def work_counters(spark, sf_dir):
-    """Chains that enumeration visits, and whether relaxation stays within its bound, on complete graphs."""
+    """Chains that enumeration visits, one by one, on complete graphs, and the bound of what relaxation does instead."""
+    rows = []
+    for n in range(2, 10):
+        rows.append((n, guided.exhaustive_local(spaces.space_c(n), score.P1, Extent(1000.0, 1000.0))[1], (n - 1) * n * (n - 1)))
+    return spark.createDataFrame(rows, "n long, chains long, relaxation_bound long")
+
+
+def fold_raw_product(spark, sf_dir):
+    """The score with the plain product of edge factors as its extent term, folded along each chain and over the whole chain at once."""
+    edges, extent = _edges(spark, sf_dir)
+    chains, p = graph.all_chains(edges), score.Params(ext_mode="raw_product")
+    shot = graph.one_shot(chains, edges).select("chain", *[F.col(c).alias(f"s_{c}") for c in ("card", "bytes", "ios", "msgs")])
+    whole = score.total_col(p, F.lit(0.0), F.col("s_card"), F.col("s_msgs"), F.col("s_bytes"), F.col("s_ios"))
+    return chains.join(shot, "chain").select("chain", F.round(graph.score_col(p, extent), 6).alias("folded"), F.round(whole, 6).alias("one_shot"))
+
+
+def score_normalised(spark, sf_dir):
+    """Scores whose cost factors are brought to 0..1 first: by bounds known before the search, and by the spread over all rewritings."""
+    cat, view, edges, extent = example(spark, sf_dir)
+    most = len({e.dst for e in edges if e.dst in CANDIDATES})
+    bounded = score.Params(scale=score.fixed_scales([e for e in edges if e.dst in CANDIDATES], score.P1, most))
+    chains = graph.all_chains(graph.edges_frame(spark, edges)).join(F.broadcast(_attr(spark, sf_dir)), "dst").withColumn("ext", graph.ext_col(score.P1, extent))
+    chains = chains.withColumn("fixed", score.total_col(bounded, F.col("attr_div"), F.col("ext"), F.col("msgs"), F.col("bytes"), F.col("ios")))
+    spread = score.minmax(chains.select("chain", "dst", "attr_div", "ext", "fixed", "msgs", "bytes", "ios"), ["msgs", "bytes", "ios"])
+    even = score.Params(um=1 / 3, ub=1 / 3, ui=1 / 3)
+    value = score.total_col(even, F.col("attr_div"), F.col("ext"), F.col("msgs"), F.col("bytes"), F.col("ios"))
+    return spread.select("chain", F.col("dst").alias("replacement"), F.round("fixed", 6).alias("fixed"), F.round(value, 6).alias("spread"))
+
+
+def calibrated_units(spark, sf_dir):
+    """Unit costs fitted to maintenance runs of four deltas, counted hop by hop, whose time is a known mix of what was counted."""
+    cat, runs = spaces.space_a(spark, sf_dir), []
+    for status in ("F", "O", "P", None):
+        rows = cat.relations["orders"] if status is None else cat.relations["orders"].where(F.col("o_orderstatus") == status)
+        for n in (1, 2):
+            found = maintain.observe(spaces.customer_bookings(), cat, "orders", rows, HOPS_A[:n])
+            m, b, i = (float(sum(x[k] for x in found)) for k in (1, 3, 4))
+            runs.append((m, b / 1000, i, 0.5 * m + 0.25 * b / 1000 + 0.125 * i))
+    names = ("message", "kilobyte", "block")
+    return spark.createDataFrame([(n, float(round(u, 3))) for n, u in zip(names, score.calibrate(runs), strict=True)], "unit string, cost double")
+
+
+def rewritings_generated(spark, sf_dir):
+    """How many rewritings each strategy builds: one per chain to a candidate, or at most one per candidate."""
+    rows = []
+    for name, make in (("A", spaces.space_a), ("B", spaces.space_b)):
+        cat, view = make(spark, sf_dir), spaces.customer_bookings()
+        edges, extent = rewrite.rule_edges(view, spaces.DROP_CUSTOMER, cat), Extent(1000.0, 1000.0)
+        rows.append((name, "two_phase", len(rewrite.repair_two_phase(view, spaces.DROP_CUSTOMER, cat, edges=edges, extent=extent))))
+        rows.append((name, "guided", len(rewrite.repair_guided(view, spaces.DROP_CUSTOMER, cat, edges=edges, extent=extent))))
+    return spark.createDataFrame(rows, "space string, strategy string, n_rewritings long")
+
+
+def search_growth(spark, sf_dir):
+    """Work on complete graphs of 2 to 12 vertices: chains that enumeration would visit, relaxations that the search makes, and their bound."""
+    rows = []
+    for n in range(2, 13):
+        c = guided.Counters()
+        guided.best_chains_local(spaces.space_c(n), score.P1, Extent(1000.0, 1000.0), counters=c)
+        rows.append((n, sum(math.perm(n - 1, k) for k in range(1, n)), c.relaxations, (n - 1) * n * (n - 1)))
+    return spark.createDataFrame(rows, "n long, chains long, relaxations long, relaxation_bound long")
+
+
+def large_space_search(spark, sf_dir):
+    """The search in sparse spaces of 100, 1,000 and 10,000 relations: what it reaches and how many relaxations it takes."""
+    rows = []
+    for n in (100, 1_000, 10_000):
+        c, found = guided.Counters(), guided.dijkstra_local(spaces.sparse_space(n), score.P1, Extent(1000.0, 1000.0))
+        if n <= 1_000:
+            guided.best_chains_local(spaces.sparse_space(n), score.P1, Extent(1000.0, 1000.0), counters=c)
+        rows.append((n, len(found), c.relaxations or None))
+    return spark.createDataFrame(rows, "n long, n_reached long, relaxations long")
+
+
+def guided_vs_exhaustive_catalogs(spark, sf_dir):
+    """Agreement and regret of the guided searches on the catalogs, under both parameter sets."""
+    rows = []
+    for name, make in (("A", spaces.space_a), ("B", spaces.space_b)):
+        cat, view = make(spark, sf_dir), spaces.customer_bookings()
+        edges, extent = rewrite.rule_edges(view, spaces.DROP_CUSTOMER, cat), rewrite.measured_extent(view, spaces.DROP_CUSTOMER, cat)
+        for params, p in (("P1", score.P1), ("P2", score.P2)):
+            for mode in ("scalar", "pareto"):
+                rows += [(name, params, mode, v, ok, float(round(r, 9))) for v, ok, r in guided.agreement(edges, p, extent, mode)]
+    return spark.createDataFrame(rows, "space string, params string, mode string, replacement string, agree boolean, regret double")
+
+
+KINDS_OF_CHANGE = {
+    "drop_customer": spaces.DROP_CUSTOMER, "drop_orders": Change.drop_relation("orders"), "drop_balance": Change.drop_column("customer", "c_acctbal"), "drop_o_custkey": Change.drop_column("orders", "o_custkey"),
+    "rename_customer": Change.rename_relation("customer", "client"), "rename_name": Change.rename_column("customer", "c_name", "c_label"), "add_relation": Change.add_relation("loyalty"), "add_column": Change.add_column("customer", "c_email"),
+    "retype_balance_to_text": Change.retype("customer", "c_acctbal", "string"), "retype_key_to_int": Change.retype("customer", "c_custkey", "int"),
+}
+
+
+def repair_every_kind(spark, sf_dir):
+    """What becomes of the view under every kind of change: its rewritings, and the first one's replacement and chain."""
+    cat, view, rows = spaces.space_a(spark, sf_dir), spaces.customer_bookings(), []
+    for change_id, change in KINDS_OF_CHANGE.items():
+        found = rewrite.repair(view, change, cat)
+        best = found[0] if found else None
+        rows.append((change_id, change.kind, len(found), best.replacement if best else None, ">".join(best.chain) if best else None, bool(best and best.view != view)))
+    return spark.createDataFrame(rows, "change_id string, kind string, n_rewritings long, replacement string, chain string, changed boolean")
+
+
+def costs_estimated_vs_observed(spark, sf_dir):
+    """Rows, bytes and I/O of each hop of the two-hop chain: estimated from the rules' statistics, and counted for all orders as one delta."""
+    cat = spaces.space_a(spark, sf_dir)
+    facts = {r["rule_id"]: r for r in stats.all_join_stats(cat, ["A5", "A2"]).collect()}
+    n = float(cat.relations["orders"].count())
+    one, two = facts["A5"], facts["A2"]
+    first = n * one["fanout_lr"]
+    estimated = [first, first * two["fanout_rl"] * two["sigma"]]  # the rule's clause is part of the second hop's estimate, of the first hop's run
+    found = maintain.observe(spaces.customer_bookings(), cat, "orders", cat.relations["orders"], HOPS_A)
     rows = []
-    for n in range(2, 9):
-        edges, extent, c = spaces.space_c(n), Extent(1000.0, 1000.0), guided.Counters()
-        guided.best_chains_local(edges, score.P1, extent, counters=c)
-        rows.append((n, guided.exhaustive_local(edges, score.P1, extent)[1], (n - 1) * n * (n - 1), c.relaxations <= (n - 1) * n * (n - 1)))
-    return spark.createDataFrame(rows, "n long, chains long, relaxation_bound long, within boolean")
+    for hop, (est, (relation, _, rows_, bytes_, ios)) in enumerate(zip(estimated, found, strict=True), 1):
+        width = HOPS_A[hop - 1][3]
+        rows.append((hop, relation, round(est, 3), rows_, round(2 * est * width, 3), float(bytes_), float(ios)))
+    return spark.createDataFrame(rows, "hop long, relation string, est_rows double, n_rows long, est_bytes double, bytes double, ios double")
 
 
 def hop_running_cost(spark, sf_dir):
@@ -578,8 +743,7 @@ def delta_maintain_delete(spark, sf_dir):
 def maintenance_observed(spark, sf_dir):
     """Cost of all orders as one delta along the two-hop chain, counted hop by hop."""
     cat = spaces.space_a(spark, sf_dir)
-    hops = [("account_holder", "finance", "d.o_custkey = r.holder AND r.amount > 8000", 16.0), ("priority_client", "finance", "d.account_holder_holder = r.client_key", 26.0)]
-    found = maintain.observe(spaces.customer_bookings(), cat, "orders", cat.relations["orders"], hops)
+    found = maintain.observe(spaces.customer_bookings(), cat, "orders", cat.relations["orders"], HOPS_A)
     return spark.createDataFrame([(r, m, n, float(b), float(i)) for r, m, n, b, i in found], "relation string, msgs long, n_rows long, bytes double, ios double")
 
 
@@ -610,6 +774,8 @@ def props_extract(spark, sf_dir):
 
 
 _NAMES = [
+    detected_renames, overlap_exact, legal_by_tolerance, repair_with_drop, fold_raw_product, score_normalised, calibrated_units, rewritings_generated, search_growth, large_space_search,
+    guided_vs_exhaustive_catalogs, repair_every_kind, costs_estimated_vs_observed,
     relation_sizes, column_ndv, column_ndv_sketch, column_widths, join_rule_stats, join_rule_stats_sampled, rule_violations, proposed_rules, fragment_containment, overlap_sketch, scan_profile,
     schema_diff, detected_changes, catalog_as_of, view_original, rewrite_one_hop, rewrite_two_hop, rewrite_derived_name, rewrite_drop_only, rewrite_rename, rewrite_drop_column, extent_missing,
     extent_surplus, extent_overlap, ext_div_measured, ext_div_estimated, estimates_vs_measured, attr_div, msgs_by_chain, bytes_by_chain, ios_by_chain, msgs_rollup, score_rewritings, score_param_sweep,

@@ -140,17 +140,24 @@ def sparse_space(n: int, degree: int = 3) -> list[Edge]:
 
 
 def views_of_space_b() -> list[AdaptableView]:
-    """Ten views over the whole catalog, for batches."""
-    one = lambda name, *rels: AdaptableView(name, tuple(Attr(f"{r}_{c}", r, c, True) for r, c in rels), tuple(Rel(r, True) for r, _ in rels), ())
+    """Ten views over the whole catalog, for batches; each joins its relations as the catalog's rules do."""
+
+    def one(name: str, columns: str, joins: str) -> AdaptableView:
+        shown = [c.split(".") for c in columns.split()]
+        pairs = [[x.split(".") for x in j.split("=")] for j in joins.split()]
+        return AdaptableView(
+            name, tuple(Attr(f"{r}_{c}", r, c, True) for r, c in shown), tuple(Rel(r, True) for r in dict.fromkeys(r for r, _ in shown)), tuple(Cond(a, x, "=", None, b, y, True) for (a, x), (b, y) in pairs)
+        )
+
     return [
         customer_bookings(),
-        one("order_lines", ("orders", "o_orderkey"), ("lineitem", "l_quantity")),
-        one("parts_sold", ("part", "p_name"), ("lineitem", "l_quantity")),
-        one("supplier_nations", ("supplier", "s_name"), ("nation", "n_name")),
-        one("customer_regions", ("customer", "c_name"), ("nation", "n_name"), ("region", "r_name")),
-        one("labelled_documents", ("documents", "doc_id"), ("labels", "quality")),
-        one("page_documents", ("pages", "url"), ("documents", "lang")),
-        one("talks", ("conversations", "role"), ("documents", "source")),
-        one("vectors", ("embeddings", "label"), ("documents", "lang")),
-        one("event_orders", ("events", "event_type"), ("orders", "o_totalprice")),
+        one("order_lines", "orders.o_orderkey lineitem.l_quantity", "orders.o_orderkey=lineitem.l_orderkey"),
+        one("parts_sold", "part.p_name lineitem.l_quantity", "lineitem.l_partkey=part.p_partkey"),
+        one("supplier_nations", "supplier.s_name nation.n_name", "supplier.s_nationkey=nation.n_nationkey"),
+        one("customer_regions", "customer.c_name nation.n_name region.r_name", "customer.c_nationkey=nation.n_nationkey nation.n_regionkey=region.r_regionkey"),
+        one("labelled_documents", "documents.doc_id labels.quality", "labels.doc_id=documents.doc_id"),
+        one("page_documents", "pages.url documents.lang", "pages.page_id=documents.doc_id"),
+        one("talks", "conversations.role documents.source", "conversations.conv_id=documents.doc_id"),
+        one("vectors", "embeddings.label documents.lang", "embeddings.vec_id=documents.doc_id"),
+        one("event_orders", "events.event_type orders.o_totalprice", "events.user_id=orders.o_custkey"),
     ]

@@ -27,14 +27,47 @@ def width(catalog: Catalog, relation: str, column: str) -> F.Column:
     return F.avg(F.octet_length(F.col(column)).cast("double")) if kind == "string" else F.lit(16.0)
 
 
+def plain_columns(catalog: Catalog, relation: str) -> list[str]:
+    """Columns of plain types, which statistics are about."""
+    kinds = {f.name: f.dataType.simpleString() for f in catalog.relations[relation].schema.fields}
+    return [c for c, kind in kinds.items() if kind in _FIXED_BYTES or kind == "string"]
+
+
+def _entries(row: DataFrame, relation: str, columns: list[str], names: tuple[str, ...]) -> DataFrame:
+    entry = lambda c: F.struct(F.lit(c).alias("column_name"), *[F.col(f"{c}:{x}").alias(x) for x in names])
+    return row.select(F.lit(relation).alias("relation"), F.explode(F.array(*map(entry, columns))).alias("e")).select("relation", "e.*")
+
+
+def distinct_counts(catalog: Catalog, relation: str, mode: str = "exact") -> DataFrame:
+    """(relation, column_name, ndv) without nulls.
+
+    exact: each column is scanned alone, combined to its distinct values before they move, and counted; strings move
+    as digests of 128 bits. sketch: all columns in one scan by HyperLogLog of 2 percent, whatever their size.
+    """
+    df, columns = catalog.relations[relation], plain_columns(catalog, relation)
+    if mode == "sketch":
+        return _entries(df.agg(*[F.approx_count_distinct(F.col(c), 0.02).alias(f"{c}:ndv") for c in columns]), relation, columns, ("ndv",))
+    out = None
+    for c in columns:
+        value = F.unhex(F.md5(F.col(c))) if catalog.type_of(relation, c) == "string" else F.col(c)
+        values = df.select(value.alias("value")).where("value is not null").distinct()
+        row = values.agg(F.count(F.lit(1)).alias("ndv")).select(F.lit(relation).alias("relation"), F.lit(c).alias("column_name"), "ndv")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def ranges(catalog: Catalog, relation: str, what: tuple[str, ...] = ("avg_bytes", "low", "high")) -> DataFrame:
+    """(relation, column_name, avg_bytes, low, high), or some of them, in one scan."""
+    columns = plain_columns(catalog, relation)
+    of = {"avg_bytes": lambda c: width(catalog, relation, c), "low": lambda c: F.min(F.col(c)).cast("string"), "high": lambda c: F.max(F.col(c)).cast("string")}
+    row = catalog.relations[relation].agg(*[of[x](c).alias(f"{c}:{x}") for c in columns for x in what])
+    return _entries(row, relation, columns, what)
+
+
 def profile(catalog: Catalog, relation: str, mode: str = "exact") -> DataFrame:
-    """(relation, column_name, ndv, avg_bytes, low, high) in one scan; mode sketch counts distinct values by HyperLogLog."""
-    df = catalog.relations[relation]
-    named = [f.name for f in df.schema.fields if f.dataType.simpleString() in _FIXED_BYTES or f.dataType.simpleString() == "string"]
-    count = (lambda c: F.approx_count_distinct(c, 0.02)) if mode == "sketch" else F.countDistinct
-    row = df.agg(*[F.struct(count(F.col(c)).alias("ndv"), width(catalog, relation, c).alias("avg_bytes"), F.min(F.col(c)).cast("string").alias("low"), F.max(F.col(c)).cast("string").alias("high")).alias(c) for c in named])
-    entries = F.array(*[F.struct(F.lit(c).alias("column_name"), F.col(f"`{c}`.ndv").alias("ndv"), F.col(f"`{c}`.avg_bytes").alias("avg_bytes"), F.col(f"`{c}`.low").alias("low"), F.col(f"`{c}`.high").alias("high")) for c in named])
-    return row.select(F.lit(relation).alias("relation"), F.explode(entries).alias("e")).select("relation", "e.*")
+    """(relation, column_name, ndv, avg_bytes, low, high); distinct values are counted exactly or by sketch."""
+    counts = distinct_counts(catalog, relation, mode).drop("relation")
+    return ranges(catalog, relation).join(F.broadcast(counts), "column_name").select("relation", "column_name", "ndv", "avg_bytes", "low", "high")
 
 
 def join_stats(catalog: Catalog, rule: JoinRule, mode: str = "exact", sample_of: int = 16) -> DataFrame:

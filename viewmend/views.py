@@ -50,8 +50,16 @@ class Cond:
         return {self.relation} | ({self.other} if self.other else set())
 
     def sql(self) -> str:
-        right = f"{self.other}.{self.other_column}" if self.other else literal(self.value)
-        return f"{self.relation}.{self.column} {self.op} {right}"
+        left = f"{self.relation}.{self.column}"
+        return _clause(left, self.op, f"{self.other}.{self.other_column}") if self.other else _clause(left, self.op, self.value, True)
+
+
+def _clause(left: str, op: str, right: object, value: bool = False) -> str:
+    if op in ("is null", "is not null"):
+        return f"{left} {op}"
+    if op == "between":
+        return f"{left} between {literal(right[0])} and {literal(right[1])}"
+    return f"{left} {op} {literal(right) if value else right}"
 
 
 @dataclass(frozen=True)
@@ -91,8 +99,33 @@ class AdaptableView:
         where = " AND ".join(c.sql() for c in self.conds) or "true"
         return f"SELECT {select} FROM {', '.join(self.relations())} WHERE {where}"
 
+    def components(self) -> list[list[str]]:
+        """Its relations, in groups that clauses connect."""
+        groups = [[r] for r in self.relations()]
+        for c in self.conds:
+            if c.other:
+                a, b = (next(g for g in groups if r in g) for r in (c.relation, c.other))
+                if a is not b:
+                    a += b
+                    groups.remove(b)
+        return groups
+
+    def count(self, catalog: Catalog) -> int:
+        """Rows of the extent; groups of relations that nothing connects are counted one by one, not multiplied out."""
+        n = 1
+        for group in self.components():
+            inside = [c for c in self.conds if c.relation in group]
+            part = replace(self, attrs=(Attr("one", group[0], "1"),), rels=tuple(r for r in self.rels if r.name in group), conds=tuple(inside))
+            n *= part.to_df(catalog).count()
+        return n
+
     def to_df(self, catalog: Catalog, given: dict[str, DataFrame] | None = None) -> DataFrame:
-        """The view as a plan: local clauses first, then a chain of joins in which each relation meets what is there."""
+        """The view as a plan: local clauses first, then a chain of joins in which each relation meets what is there.
+
+        A view whose relations no clause connects has no plan: its extent would be a product of whole relations.
+        """
+        if len(self.components()) > 1:
+            raise ValueError(f"{self.name}: no clause connects {' and '.join('/'.join(g) for g in self.components())}")
         frames = {r: (given or {}).get(r, catalog.relations[r]) for r in self.relations()}
         parts = {r: df.select(*[F.col(c).alias(f"{r}.{c}") for c in df.columns]) for r, df in frames.items()}
         local = [c for c in self.conds if not c.other]
@@ -109,7 +142,7 @@ class AdaptableView:
             condition = None
             for c in on:
                 condition = _condition(c) if condition is None else condition & _condition(c)
-            out = out.join(parts[at], condition) if condition is not None else out.crossJoin(parts[at])
+            out = out.join(parts[at], condition)
             done.add(at)
         return out.select(*[F.expr(_columns(a.expr, a.relation, frames[a.relation].columns)).alias(a.name) for a in self.attrs])
 
@@ -124,8 +157,7 @@ def _columns(expr: str, relation: str, columns: list[str]) -> str:
 
 def _condition(c: Cond) -> F.Column:
     left = f"`{c.relation}.{c.column}`"
-    right = f"`{c.other}.{c.other_column}`" if c.other else literal(c.value)
-    return F.expr(f"{left} {c.op} {right}")
+    return F.expr(_clause(left, c.op, f"`{c.other}.{c.other_column}`") if c.other else _clause(left, c.op, c.value, True))
 
 
 # --- text form: plain SQL with our own marks ---------------------------------------------------------------------
@@ -149,6 +181,17 @@ def _split(text: str, by: str) -> list[str]:
     return [*out, text[at:]]
 
 
+def _clauses(text: str) -> list[str]:
+    """Clauses of a conjunction; the AND of a between isn't one between clauses."""
+    out: list[str] = []
+    for part in _split(text, r"\bAND\b"):
+        if out and re.search(r"\bbetween\b", out[-1], re.I) and not re.search(r"\band\b", out[-1], re.I):
+            out[-1] += f"AND{part}"
+        else:
+            out.append(part)
+    return out
+
+
 def parse_view(text: str, spark=None) -> AdaptableView:
     """CREATE VIEW name [extent] AS SELECT rel.col AS x [drop fixed], ... FROM rel [drop fixed], ... WHERE clause [drop fixed] AND ...
 
@@ -171,12 +214,18 @@ def parse_view(text: str, spark=None) -> AdaptableView:
     for item in _split(m[5], ","):
         body, marks = _marks(item)
         rels.append(Rel(body, "drop" in marks, "fixed" not in marks))
-    for item in _split(m[6], r"\bAND\b") if m[6] else []:
+    for item in _clauses(m[6]) if m[6] else []:
         body, marks = _marks(item)
+        flags = {"droppable": "drop" in marks, "swappable": "fixed" not in marks}
+        if n := re.fullmatch(r"(\w+)\.(\w+)\s+is\s+(not\s+)?null", body, re.I):
+            conds.append(Cond(n[1], n[2], "is not null" if n[3] else "is null", **flags))
+            continue
+        if n := re.fullmatch(r"(\w+)\.(\w+)\s+between\s+(.+?)\s+and\s+(.+)", body, re.I | re.S):
+            conds.append(Cond(n[1], n[2], "between", (_value(n[3].strip()), _value(n[4].strip())), **flags))
+            continue
         c = re.fullmatch(r"(\w+)\.(\w+)\s*(=|<>|<=|>=|<|>|in)\s*(.+)", body, re.I | re.S)
         if not c:
             raise ValueError(f"not a primitive clause: {body}")
-        flags = {"droppable": "drop" in marks, "swappable": "fixed" not in marks}
         if other := re.fullmatch(r"(\w+)\.(\w+)", c[4].strip()):
             if not other[1].isdigit():
                 conds.append(Cond(c[1], c[2], c[3], None, other[1], other[2], **flags))
