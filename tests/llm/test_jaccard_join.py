@@ -131,3 +131,14 @@ def test_one_of_each_with_clashing_columns_and_repeated_ids(spark):
     assert kept.columns == docs.columns
     assert sorted(str((r.doc_id, r.text)) for r in kept.collect()) == sorted(map(str, [rows[0], rows[2], rows[4], rows[5], rows[6]]))
     assert jaccard_join.one_of_each(docs.limit(0)).count() == 0
+
+
+def test_sketches_never_understate_the_overlap():
+    rng = random.Random(4)
+    for _ in range(200):
+        words = [f"w{rng.randrange(900)}" for _ in range(rng.randrange(5, 400))]
+        other = words[: rng.randrange(len(words))] + [f"x{rng.randrange(900)}" for _ in range(rng.randrange(0, 300))]
+        a, b = shingle_sets([" ".join(words), " ".join(other)], 3)
+        if len(a) and len(b):
+            assert len(set(a.tolist()) & set(b.tolist())) <= jaccard_join.overlap_at_most(jaccard_join.sketch(a), jaccard_join.sketch(b)) <= min(len(a), len(b))
+    assert jaccard_join.overlap_at_most(None, jaccard_join.sketch(a)) > 10**9

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import uuid
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -29,10 +30,26 @@ def new_path(spark: SparkSession, name: str) -> str:
     return f"{shared_folder(spark)}/viewmend-{name}-{uuid.uuid4().hex}"
 
 
+BATCH_BYTES = "8m"  #: of the batches that a step exchanges with Python workers: they are held on both sides
+
+
+@contextmanager
+def small_batches(spark: SparkSession):
+    """Within, plans that are started exchange batches of BATCH_BYTES, whatever the session's own bound, which is put back."""
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    before = spark.conf.get(name, None)
+    spark.conf.set(name, BATCH_BYTES)
+    try:
+        yield
+    finally:
+        spark.conf.unset(name) if before is None else spark.conf.set(name, before)
+
+
 def materialise(df: DataFrame, name: str = "step", compression: str = "snappy") -> DataFrame:
     """Cut the lineage: write the rows as a table in the shared folder and read them from there."""
     path = new_path(df.sparkSession, name)
-    df.write.option("compression", compression).parquet(path)
+    with small_batches(df.sparkSession):
+        df.write.option("compression", compression).parquet(path)
     again = df.sparkSession.read.schema(df.schema).parquet(path)
     again._viewmend_path = path
     return again

@@ -71,7 +71,26 @@ def choose_boundary(list_length: float, num: int, den: int) -> int:
     return boundary
 
 
-_SCANNED = "doc_id long, mark long, n_shingles long, node long, second long, block int, counts binary"
+def sketch(hashes: np.ndarray) -> bytes | None:
+    """How many shingles of a set fall into each class of their hash, a byte each; a power of two of classes, a few shingles in each.
+
+    None for what doesn't fit. Classes of a longer sketch fold into those of a shorter one.
+    """
+    classes = max(32, 1 << max(0, len(hashes) // 4).bit_length())
+    counts = np.bincount((hashes >> np.uint64(7)).astype(np.int64) & (classes - 1), minlength=classes)
+    return counts.astype(np.uint8).tobytes() if len(hashes) and counts.max() < 256 else None
+
+
+def overlap_at_most(x: bytes | None, y: bytes | None) -> float:
+    """What two sets can have in common at most, by their sketches: in each class the smaller number."""
+    if x is None or y is None:
+        return np.inf
+    a, b = np.frombuffer(x, dtype=np.uint8).astype(np.int64), np.frombuffer(y, dtype=np.uint8).astype(np.int64)
+    n = min(len(a), len(b))
+    return float(np.minimum(a.reshape(-1, n).sum(axis=0), b.reshape(-1, n).sum(axis=0)).sum())
+
+
+_SCANNED = "doc_id long, mark long, n_shingles long, node long, second long, sketch binary, block int, counts binary"
 
 
 def _sliced(batches):
@@ -98,7 +117,7 @@ class Names:
 
 
 def _scanned(docs: DataFrame, n: int, names: Names) -> DataFrame:
-    """One pass over doc_id, mark, text: a row per document (doc_id, mark, n_shingles and its set's fingerprints) and,
+    """One pass over doc_id, mark, text: a row per document (doc_id, mark, n_shingles, its set's fingerprints and sketch) and,
 
     with block set, how many documents of a task hold shingles of each of 2**20 hash classes, in blocks.
     """
@@ -112,7 +131,7 @@ def _scanned(docs: DataFrame, n: int, names: Names) -> DataFrame:
             counts += np.bincount((np.concatenate(sets) >> np.uint64(64 - _COUNT_BITS)).astype(np.int64), minlength=len(counts))
             prints = np.array([names.prints(s) for s in sets], dtype=np.int64).reshape(-1, 2)
             size, none = pa.array([len(s) for s in sets], pa.int64()), len(sets)
-            yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), b.column("mark"), size, pa.array(prints[:, 0]), pa.array(prints[:, 1]), pa.nulls(none, pa.int32()), pa.nulls(none, pa.binary())], schema=schema)
+            yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), b.column("mark"), size, pa.array(prints[:, 0]), pa.array(prints[:, 1]), pa.array(map(sketch, sets), pa.binary()), pa.nulls(none, pa.int32()), pa.nulls(none, pa.binary())], schema=schema)
         for i in range(len(counts) // block):
             part = counts[i * block : (i + 1) * block]
             if part.any():
@@ -352,6 +371,20 @@ def _only(sets: DataFrame, wanted: DataFrame) -> DataFrame:
     return sets.mapInArrow(run, sets.schema)
 
 
+def _possible(pairs: DataFrame, sketches: DataFrame, num: int, den: int) -> DataFrame:
+    """The pairs (a, b) that their sketches don't rule out. A sketch is a thirtieth of a set, and moves in its place."""
+    schema = arrow_schema("a long, b long")
+
+    def run(batches):
+        for b in batches:
+            columns = zip(*(b.column(c).to_pylist() for c in ("n", "m", "x", "y")), strict=True)
+            good = [overlap_at_most(x, y) >= overlap_needed(n, m, num, den) for n, m, x, y in columns]
+            yield pa.RecordBatch.from_arrays([b.column("a"), b.column("b")], schema=schema).filter(pa.array(good, pa.bool_()))
+
+    left, right = sketches.select(F.col("node").alias("a"), F.col("n_shingles").alias("n"), F.col("sketch").alias("x")), sketches.select(F.col("node").alias("b"), F.col("n_shingles").alias("m"), F.col("sketch").alias("y"))
+    return pairs.join(left, "a").join(right, "b").select("a", "b", "n", "m", "x", "y").mapInArrow(run, "a long, b long")
+
+
 def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
     """The pairs (a, b) whose sets have num/den of their union in common, counted on the whole sets."""
     schema = arrow_schema("a long, b long")
@@ -373,8 +406,11 @@ def _ends(pairs: DataFrame) -> DataFrame:
     return pairs.select(F.col("a").alias("node")).union(pairs.select(F.col("b").alias("node")))
 
 
-def linked_sets(docs: DataFrame, scanned: DataFrame, n: int, num: int, den: int, names: Names) -> DataFrame | None:
-    """(node, component) of sets that have a link to another set, if any; docs: text; scanned: _scanned() of them.
+def linked_sets(docs: DataFrame, scanned: DataFrame, profiles: DataFrame, n: int, num: int, den: int, names: Names) -> DataFrame | None:
+    """(node, component) of sets that have a link to another set, if any.
+
+    docs: text; scanned: _scanned() of them; profiles: node, n_shingles, sketch. Pairs that share a list meet by
+    their sketches first, and those that are left by their sets.
 
     What a round verified stays as the components that it led to; its other tables are deleted.
     """
@@ -392,13 +428,14 @@ def linked_sets(docs: DataFrame, scanned: DataFrame, n: int, num: int, den: int,
         pairs = found.where("b is not null").select("a", "b").distinct()
         for before in done:
             pairs = pairs.join(before, ["a", "b"], "left_anti")
-        pairs = materialise(pairs, "pairs")
+        met = materialise(pairs, "met")
+        sketches = _only(profiles.select("node", "n_shingles", "sketch"), _ends(met)).dropDuplicates(["node"])
+        pairs = materialise(_possible(met, sketches, num, den), "pairs")
         waiting = found.where("b is null").select("key", F.col("a").alias("node"), "size", "place")
-        first = sets is None
-        if first:  # no later round meets another set
+        if sets is None:  # no later round meets another set
             sets = materialise(_sets(docs, n, _ends(pairs).union(waiting.select("node")), names), "sets")
         if not pairs.isEmpty():
-            links = materialise(_verified(pairs, sets if first else _only(sets, _ends(pairs)), num, den), "links")
+            links = materialise(_verified(pairs, _only(sets, _ends(pairs)), num, den), "links")
             known = links if teams is None else links.union(teams.select(F.col("node").alias("a"), F.col("component").alias("b")))
             after = materialise(connected_components(known, "a", "b"), "teams")
             discard(links)
@@ -407,8 +444,9 @@ def linked_sets(docs: DataFrame, scanned: DataFrame, n: int, num: int, den: int,
             teams = after
         if last is not None:
             discard(last)
+        discard(pairs)
         last = found
-        done.append(pairs)
+        done.append(met)
         if waiting.isEmpty():
             break
         entries = waiting if teams is None else waiting.join(teams, "node", "left")
@@ -431,7 +469,7 @@ def _components(rows: DataFrame, n: int, num: int, den: int, print_bits: int = 6
     if renamed:
         other = rows.sparkSession.createDataFrame([(*k, v) for k, v in renamed.items()], "node long, second long, other long")
         profiles = profiles.join(F.broadcast(other), ["node", "second"], "left").withColumn("node", F.coalesce("other", "node"))
-    teams = linked_sets(rows, scanned, n, num, den, Names(renamed, print_bits))
+    teams = linked_sets(rows, scanned, profiles.where("n_shingles > 0"), n, num, den, Names(renamed, print_bits))
     nodes = profiles.where("n_shingles > 0").groupBy("node").agg(F.min("doc_id").alias("low"))
     nodes = nodes.join(teams, "node", "left") if teams is not None else nodes.withColumn("component", F.col("node"))
     nodes = materialise(nodes.withColumn("component", F.coalesce("component", "node")), "nodes")
