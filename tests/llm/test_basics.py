@@ -134,7 +134,10 @@ def test_mixing_query_reads_the_training_order(spark, tmp_path, monkeypatch):
     docs(spark, rows).write.parquet(str(tmp_path / "documents.parquet"))
     seen, whole = [], mixing.positions
     monkeypatch.setattr(mixing, "positions", lambda *a, **b: seen.append(whole(*a, **b)) or seen[-1])
-    found = mixing.op1_mixing(spark, str(tmp_path)).collect()
+    found = mixing.op1_mixing(spark, str(tmp_path))
+    due = found.select("doc_id", "taken", "position").collect()
+    assert all((r.position is None) == (r.taken == 0) for r in due) and all(0 <= r.position <= 1 for r in due if r.taken)
+    found = found.drop("position").collect()
     plan = mixing.plan_mix(docs(spark, rows)).select("doc_id", "size", "source_size", "target", "taken").collect()
     assert seen and sorted(map(str, found)) == sorted(map(str, plan))
     order = mixing.training_order(docs(spark, rows))
@@ -152,3 +155,74 @@ def test_components_of_chains_and_stars(spark):
     links = [(i, i + 1) for i in range(40)] + [(100, j) for j in range(101, 140)] + [(7, 7)]
     found = dict(common.connected_components(spark.createDataFrame(links, "a long, b long"), "a", "b").collect())
     assert found == {**{i: 0 for i in range(41)}, **{j: 100 for j in range(100, 140)}}
+
+
+CLASHES = ["_id", "_t", "_d", "_keep", "_digest", "_all", "whole_row", "row", "keep_id", "digest", "own_id", "own_digest", "norm", "key", "block", "position", "starts", "a.b"]
+
+
+def clashing(frame):
+    for i, name in enumerate(CLASHES):
+        frame = frame.withColumn(name, F.lit(i))
+    return frame
+
+
+def test_stages_keep_columns_of_any_name(spark):
+    wide = clashing(docs(spark))
+    kept = exact_dedup.drop_copies(wide)
+    assert kept.columns == wide.columns
+    assert sorted((r.doc_id is None, r.doc_id or 0) for r in kept.collect()) == [(False, 1), (False, 3), (False, 5), (False, 9), (True, 0)]
+    assert all([r[n] for n in CLASHES] == list(range(len(CLASHES))) for r in kept.collect())
+    mixed = mixing.mixed_documents(wide)
+    assert mixed.columns == wide.columns and all([r[n] for n in CLASHES] == list(range(len(CLASHES))) for r in mixed.collect())
+    assert exact_dedup.drop_copies(wide.limit(0)).count() == mixing.mixed_documents(wide.limit(0)).count() == 0
+
+
+def brute_mix(rows):
+    """(doc_id, text) of the mix in training order, by the schedules' definition."""
+    sources = sorted({r[3] for r in rows}, key=lambda s: (s is None, (s or "").encode()))
+    size = lambda r: len(re.findall(r"[^\x20\x09-\x0D]+", r[1] or ""))
+    totals = [sum(size(r) for r in rows if r[3] == s) for s in sources]
+    goals, out = mixing.targets(totals, [mixing.cycle(i).integral() for i in range(len(sources))]), []
+    for i, (s, total, goal) in enumerate(zip(sources, totals, goals, strict=True)):
+        digest = lambda r: hashlib.md5(f"{'' if r[0] is None else r[0]}|{r[1] or ''}".encode()).hexdigest()
+        own = sorted((r for r in rows if r[3] == s), key=lambda r: (digest(r), r[0] is not None, r[0] or 0, size(r)))
+        plan, at = mixing.cycle(i), 0
+        for r in own:
+            for repeat in range(mixing.MOST_REPEATS):
+                begin = at + repeat * total
+                if size(r) and 2 * begin + size(r) <= 2 * round(goal):
+                    x, before, start = min(1.0, (begin + size(r) / 2) / goal), 0.0, 0.0
+                    for end, share in zip(plan.ends, plan.demand(), strict=True):
+                        if x <= share or end == plan.ends[-1]:
+                            due = start + (x - before) / (share - before) * (end - start)
+                            break
+                        before, start = share, end
+                    out.append((round(due, 9), s is not None, (s or "").encode(), digest(r), repeat, r[0], r[1]))
+            at += size(r)
+    return [(r[5], r[6]) for r in sorted(out, key=lambda r: r[:5])]
+
+
+@pytest.mark.parametrize("seed", [1, 2])
+def test_mix_against_brute_force(spark, seed):
+    rng = __import__("random").Random(seed)
+    rows = [(i, " ".join("w" for _ in range(rng.randrange(30))), "en", rng.choice(["a", "b", "b", "b", "c", None]), 0) for i in range(400)]
+    rows += [rows[7], (3, None, None, "a", None), (None, "null id words", "en", "b", 3), (900, "long " * 3000, "en", "c", 0)]
+    found = [(r.doc_id, r.text) for r in mixing.mixed_documents(docs(spark, rows)).collect()]
+    assert found == brute_mix(rows)
+
+
+def test_shuffle_is_uniform(spark):
+    """Every row is as likely in each shard, and in each quarter of a shard's slots, whatever partition and place it came from."""
+    rows, shards, runs = 64, 4, 60
+    many = spark.range(rows).select(F.col("id").alias("doc_id"), F.lit("x").alias("text")).repartitionByRange(4, "doc_id").cache()
+    cells = __import__("collections").Counter()
+    for seed in range(runs):
+        for r in sharding.shuffle_into_shards(many, shards, seed=seed, block_rows=5).collect():
+            cells["shard", r.doc_id // 16, r.shard] += 1
+            cells["slot", r.doc_id % 16 // 4, r.slot // 4] += 1
+            cells["both", r.doc_id % 2, r.shard * 4 + r.slot // 4] += 1
+    for kind, groups, values in (("shard", 4, 4), ("slot", 4, 4), ("both", 2, 16)):
+        expected = rows * runs / groups / values
+        statistic = sum((cells[kind, g, v] - expected) ** 2 / expected for g in range(groups) for v in range(values))
+        freedom = (groups - 1) * (values - 1)
+        assert statistic < freedom + 4 * (2 * freedom) ** 0.5, kind

@@ -7,7 +7,7 @@ from viewmend.llm import registry
 
 SMALL = "/root/testdata/sf0.001"
 COLUMNS = {
-    "op1_mixing": {"doc_id", "size", "source_size", "target", "taken"},
+    "op1_mixing": {"doc_id", "size", "source_size", "target", "taken", "position"},
     "op2_shards": {"doc_id", "size", "text_crc32", "law", "shard", "slot", "grown_shard"},
     "op3_sentencepiece": {"doc_id", "n_tokens", "ids_crc32", "decodes"},
     "op4_token_files": {"doc_id", "start", "n_tokens", "ids_crc32"},

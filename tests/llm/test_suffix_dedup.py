@@ -68,3 +68,16 @@ def test_given_documents(spark):
     rows = [tuple(r) for r in common.table(spark, "/root/testdata/sf0.001", "documents").select("doc_id", "text").collect()]
     check(spark, rows, 200)
     assert suffix_dedup.remove_repeats(spark.createDataFrame([], "doc_id long, text string")).count() == 0
+
+
+def test_long_texts_clashing_columns_and_one_id_for_many(spark):
+    rng = random.Random(12)
+    words = lambda n: " ".join("".join(rng.choice("abcdefgh") for _ in range(5)) for _ in range(n))
+    shared = words(60)
+    rows = [(1, words(20000) + shared + words(9000)), (1, words(50) + shared), (1, None), (None, shared), (None, ""), (2, shared + words(3))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    for name in ("row", "context", "begins", "ends", "own_id", "kept", "spans"):
+        docs = docs.withColumn(name, F.lit(1))
+    found = suffix_dedup.remove_repeats(docs, 200).collect()
+    expected = brute([t for _, t in rows], 200)
+    assert sorted((str(r.doc_id), bytes(r.kept)) for r in found) == sorted((str(i), k) for (i, _), k in zip(rows, expected, strict=True))

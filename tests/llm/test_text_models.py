@@ -157,3 +157,36 @@ def test_every_letter_of_a_long_run_is_read():
     assert np.diff([*begins, len(classes)]).tolist() == [9 + 2 * len(compound), 9, 13]
     other, _ = language_id.feature_table(["abcabcabcabc" + "uvwxyzzyaxwvuuvwxy" + "abcdef"], {})
     assert sorted(other.tolist()) != sorted(classes[: len(other)].tolist())
+
+
+def test_accepted_keeps_columns_of_any_name_and_long_texts(spark):
+    base = common.table(spark, "/root/testdata/sf0.001", "documents").select("doc_id", "text", "lang")
+    odd = spark.createDataFrame([(900, None, "en"), (901, "", None), (902, "12 !!", "de"), (None, "the of and to in that it was for on are with as his they be at one have this", None)], "doc_id long, text string, lang string")
+    long_ = base.limit(1).select(F.lit(903).cast("long").alias("doc_id"), F.repeat(F.concat("text", F.lit(" ")), 400).alias("text"), "lang")
+    docs = base.union(odd).union(long_)
+    for i, name in enumerate(["row", "lang_pred", "score", "all", "h", "a.b"]):
+        docs = docs.withColumn(name, F.lit(i))
+    kept = language_id.accepted(docs)
+    assert kept.columns == docs.columns
+    rows = kept.collect()
+    assert {r.doc_id for r in rows} >= {903} and not {r.doc_id for r in rows} & {900, 901, 902}
+    assert all((r["row"], r["lang_pred"], r["a.b"]) == (0, 1, 5) for r in rows) and len(rows) >= 195
+    assert language_id.accepted(docs.limit(0)).count() == 0
+
+
+def test_copies_count_once_for_fitting(spark):
+    rows = [(i, "same words again and again", "en") for i in range(500)] + [(1000 + i, f"other words number {i}", "en") for i in range(20)]
+    found = language_id.training_rows(spark.createDataFrame(rows, "doc_id long, text string, lang string"), per_language=10)
+    assert len(found) == 10 == len(set(found))
+
+
+def test_pairs_stay_apart_as_merging_says():
+    own, rng = sentencepiece_codec.Codec(MODEL), random.Random(8)
+    pieces = sorted(own.ids)
+    for _ in range(3000):
+        a, b = rng.choice(pieces), rng.choice(pieces)
+        assert own._apart(a, b) == (own.merged(a + b) == [a, b])
+        whole = rng.choice(pieces)
+        cut = rng.randrange(1, len(whole)) if len(whole) > 1 else 0
+        if cut and whole[:cut] in own.ids and whole[cut:] in own.ids:
+            assert own._apart(whole[:cut], whole[cut:]) == (own.merged(whole) == [whole[:cut], whole[cut:]])

@@ -64,20 +64,23 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
 
 def drop_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The documents that exact_dedup() keeps, with all their columns.
+    """The documents that exact_dedup() keeps, with all their columns as they were, of any name.
 
     A kept row is found by its id and digest, which are unique among kept rows: the join has no hot key. Where
-    ids repeat, rows that agree in id and text are reduced to one.
+    ids repeat, rows that agree in id and text are reduced to one. A null id sorts last, null text counts as empty,
+    long texts count as a whole, an empty table gives no rows.
     """
-    digest = content_digest(normalised(F.col(text_col)))
-    stays = text_groups(_rows(docs, id_col, text_col, content_digest)).select(F.col("keep_id").alias("_keep"), F.col("digest").alias("_digest"))
-    kept = docs.withColumn("_d", digest).join(stays, F.col(id_col).eqNullSafe(F.col("_keep")) & (F.col("_d") == F.col("_digest")), "left_semi")
+    stays = text_groups(_rows(docs, id_col, text_col, content_digest)).select("keep_id", "digest")
+    packed = docs.select(F.struct("*").alias("row"))
+    keyed = packed.select("row", F.col("row")[id_col].alias("own_id"), content_digest(normalised(F.col("row")[text_col])).alias("own_digest"))
+    kept = keyed.join(stays, F.col("own_id").eqNullSafe(F.col("keep_id")) & (F.col("own_digest") == F.col("digest")), "left_semi")
     if not docs.groupBy(id_col).count().where("count > 1").isEmpty():
-        kept = kept.dropDuplicates([id_col, "_d"])
-    return kept.drop("_d")
+        kept = kept.dropDuplicates(["own_id", "own_digest"])
+    return kept.select("row.*")
 
 
 def op7_exact_dedup(spark, sf_dir):
+    """exact_dedup() of documents, every row and whole text; nulls, ties and the rest as there."""
     return exact_dedup(table(spark, sf_dir, "documents"))
 
 

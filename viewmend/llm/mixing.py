@@ -117,11 +117,16 @@ def positions(plan: DataFrame, untaken: bool = False) -> DataFrame:
     return rows.orderBy("position", "source", "key", "repeat")
 
 
-def mixed_documents(docs: DataFrame, schedule=cycle) -> DataFrame:
-    """The documents in training order, each as often as the mix takes it as a whole; columns as they were."""
-    columns = docs.columns
-    packed = docs.select("doc_id", "text", "source", F.struct(*columns).alias("_all"))
-    return positions(plan_mix(packed, schedule, whole=True, keep=("_all",))).select(*[F.col(f"_all.{c}").alias(c) for c in columns])
+def mixed_documents(docs: DataFrame, schedule=cycle, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
+    """The documents in training order, each as often as the mix takes it as a whole; columns as they were, of any name.
+
+    Null text has no words and is never taken, a null source is one more source, a null id is an id. Ties in
+    position go by source, digest and repeat; repeated rows are rows like others; a long text may be taken as a
+    whole where its middle is due; an empty table gives no rows.
+    """
+    row = F.struct("*")
+    packed = docs.select(row.alias("whole_row")).select(F.col("whole_row")[id_col].alias("doc_id"), F.col("whole_row")[text_col].alias("text"), F.col("whole_row")[source_col].alias("source"), "whole_row")
+    return positions(plan_mix(packed, schedule, whole=True, keep=("whole_row",))).select("whole_row.*")
 
 
 def training_order(docs: DataFrame, schedule=cycle) -> DataFrame:
@@ -136,9 +141,15 @@ def training_order(docs: DataFrame, schedule=cycle) -> DataFrame:
 
 
 def op1_mixing(spark, sf_dir):
+    """What the training order of all documents takes of each, and where in training it is due first (null: never).
+
+    Nulls, empty and long texts, ties, repeated rows and further columns fare as in plan_mix() and positions(); an
+    empty table gives no rows.
+    """
     order = training_order(table(spark, sf_dir, "documents"))
     document = ["source", "block", "place", "doc_id", "size", "source_size", "target"]
-    return order.groupBy(*document).agg(F.sum("words").alias("taken")).select("doc_id", "size", "source_size", "target", "taken")
+    taken = order.groupBy(*document).agg(F.sum("words").alias("taken"), F.round(F.min("position"), 6).alias("position"))
+    return taken.select("doc_id", "size", "source_size", "target", "taken", "position")
 
 
 ORACLE = r"""
@@ -159,8 +170,13 @@ l AS (SELECT min_by((total - capped)::DOUBLE / free, place) FILTER (ratio * free
 t AS (SELECT source, source_size, least(3.0 * source_size, level * w)::DOUBLE AS target FROM r, l),
 x AS (
   SELECT d.*, sum(size) OVER (PARTITION BY source ORDER BY key, doc_id, size ROWS UNBOUNDED PRECEDING) - size AS pos FROM d)
+z AS (
+  SELECT x.doc_id, x.size, t.source_size, t.target, x.pos, (t.n - 1) % 3 AS kind, greatest(0, least(x.size, round(t.target) - x.pos)) AS words
+  FROM x JOIN (SELECT *, row_number() OVER (ORDER BY source NULLS LAST) AS n FROM t) t ON x.source IS NOT DISTINCT FROM t.source),
+p AS (SELECT *, least(1.0::DOUBLE, (pos + words / 2) / target) AS due, CASE kind WHEN 0 THEN 0.4::DOUBLE WHEN 1 THEN 0.75::DOUBLE END AS half FROM z)
 SELECT doc_id, size, source_size, target,
        (greatest(0, least(size, round(target) - pos)) + greatest(0, least(size, round(target) - pos - source_size))
-        + greatest(0, least(size, round(target) - pos - 2 * source_size)))::BIGINT AS taken
-FROM x JOIN t ON x.source IS NOT DISTINCT FROM t.source
+        + greatest(0, least(size, round(target) - pos - 2 * source_size)))::BIGINT AS taken,
+       CASE WHEN words > 0 THEN round(CASE WHEN kind = 2 THEN due WHEN due <= half THEN due / half * 0.5 ELSE 0.5 + (due - half) / (1 - half) * 0.5 END, 6) END AS position
+FROM p
 """

@@ -1,8 +1,7 @@
-"""Queries of this subpackage and their SQL."""
+"""Queries of this subpackage's ten operations and their SQL; the pipeline at the top registers itself beside them."""
 
 from __future__ import annotations
 
-import corpus_pipeline
 from viewmend.llm import exact_dedup, html_text, jaccard_join, language_id, mixing, neighbour_graph, sentencepiece_codec, sharding, suffix_dedup, token_files
 
 
@@ -18,7 +17,6 @@ def queries():
         "op8_language_id": language_id.op8_language_id,
         "op9_suffix_dedup": suffix_dedup.op9_suffix_dedup,
         "op10_neighbours": neighbour_graph.op10_neighbours,
-        "pipeline": corpus_pipeline.run,
     }
 
 

@@ -427,5 +427,6 @@ def public_model() -> str:
 
 
 def op3_sentencepiece(spark, sf_dir, model: str | None = None):
+    """encode_documents() of every whole text of documents; nulls, ties and the rest as there."""
     coded = encode_documents(table(spark, sf_dir, "documents"), model or public_model())
     return coded.select("doc_id", "n_tokens", "ids_crc32", F.col("same").alias("decodes"))

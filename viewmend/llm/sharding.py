@@ -105,7 +105,8 @@ def write_shards(docs: DataFrame, shards: int = 8, seed: int = 11, block_rows: i
 def shuffle_into_shards(docs: DataFrame, shards: int = 8, seed: int = 11, id_col: str = "doc_id", text_col: str = "text", block_rows: int = 8192) -> DataFrame:
     """One row per document of the written shards: doc_id, size, text_crc32, shard, slot.
 
-    Size and checksum are those of the text that the shard holds. Null text counts as empty (size 1).
+    Size and checksum are those of the text that the shard holds. Null text counts as empty (size 1), long texts as
+    a whole; null and repeated ids, copies and further columns are rows like any other, no rows give no rows.
     """
     held = write_shards(docs, shards, seed, block_rows)
     raw = utf8(F.col("row")[text_col])
@@ -115,4 +116,5 @@ def shuffle_into_shards(docs: DataFrame, shards: int = 8, seed: int = 11, id_col
 
 
 def op2_shards(spark, sf_dir):
+    """shuffle_into_shards() of every document, eight shards; nulls, ties and the rest as there and in write_shards()."""
     return shuffle_into_shards(table(spark, sf_dir, "documents"))

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from viewmend.llm.common import FILTER_BITS, arrow_schema, class_filter, materialise, table
+from viewmend.llm.common import FILTER_BITS, arrow_schema, class_filter, discard, materialise, table
 from viewmend.llm.shingles import _BYTES, mix, powers
 
 _SLICE_BYTES = 2 << 20
@@ -63,7 +63,7 @@ def anchors(texts: list[bytes], length: int):
 def _slices(batch, length: int):
     """Texts of at least length bytes, a few MB at a time, with their row keys."""
     some, keys, size = [], [], 0
-    for text, key in zip(batch.column("text").to_pylist(), batch.column("row").to_pylist(), strict=True):
+    for text, key in zip(batch.column("text").to_pylist(), zip(batch.column("doc_id").to_pylist(), batch.column("row").to_pylist(), strict=True), strict=True):
         raw = (text or "").encode("utf-8", "surrogatepass")
         if len(raw) < length:
             continue
@@ -90,8 +90,9 @@ def _contexts(texts, length, bits):
         yield h, data[p : min(p + length, int(ends[o]))], data[max(b, p - (length - k)) : p][::-1], o, p - b
 
 
-def context_id(right: bytes, left: bytes) -> int:
-    return int.from_bytes(hashlib.blake2b(struct.pack("<I", len(right)) + right + left, digest_size=8).digest(), "little", signed=True)
+def context_id(right: bytes, left: bytes) -> tuple[int, int]:
+    """128 bits of a context, as two signed integers."""
+    return struct.unpack("<qq", hashlib.blake2b(struct.pack("<I", len(right)) + right + left, digest_size=16).digest())
 
 
 def common(a: bytes, b: bytes, known: int = 0) -> int:
@@ -240,9 +241,12 @@ def _rows(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def repeated_spans(docs: DataFrame, length: int) -> DataFrame:
-    """(row, begin, end): byte spans of rows (doc_id, text, row) that a repeated string of length bytes covers."""
+    """(doc_id, row, begin, end): byte spans of rows (doc_id, text, row) that a repeated string of length bytes covers.
+
+    A row is told by its id and 64 bits of id and text, a context by 128 bits.
+    """
     spark = docs.sparkSession
-    rows = docs.select("row", "text")
+    rows = docs.select("doc_id", "row", "text")
 
     sample_schema = arrow_schema("anchor long, n long")
 
@@ -270,7 +274,8 @@ def repeated_spans(docs: DataFrame, length: int) -> DataFrame:
                 for i in range(0, len(found), 64):
                     yield pa.RecordBatch.from_pylist(found[i : i + 64], send_runs_schema)
 
-    merge_runs_schema = arrow_schema("context long, left int, right int")
+    merge_runs_ddl, occurrences_ddl = "context long, context_low long, left int, right int", "context long, context_low long, doc_id long, row long, at int"
+    merge_runs_schema = arrow_schema(merge_runs_ddl)
 
     def merge_runs(key, t):
         k, group, out = gram(length), [], []
@@ -278,7 +283,7 @@ def repeated_spans(docs: DataFrame, length: int) -> DataFrame:
         def close():
             for (right, _, left, _), (to_left, to_right) in zip(group, spans_of_group(group, length), strict=True):
                 if to_left + to_right:
-                    out.append((context_id(right, left), to_left, to_right))
+                    out.append((*context_id(right, left), to_left, to_right))
 
         last = None
         for right, shared, left, count in merge([read_run(r.as_py()) for r in t.column("run")]):
@@ -291,23 +296,24 @@ def repeated_spans(docs: DataFrame, length: int) -> DataFrame:
             last = (right, shared, left, count)
             group.append(last)
         close()
-        columns = list(zip(*out, strict=True)) or [[], [], []]
+        columns = list(zip(*out, strict=True)) or [[]] * 4
         return pa.Table.from_arrays([pa.array(c, f.type) for c, f in zip(columns, merge_runs_schema, strict=True)], schema=merge_runs_schema)
 
     runs = rows.mapInArrow(send_runs, "part int, run binary")
-    results = runs.groupBy("part").applyInArrow(merge_runs, "context long, left int, right int")
+    results = runs.groupBy("part").applyInArrow(merge_runs, merge_runs_ddl)
 
-    occurrences_schema = arrow_schema("context long, row long, at int")
+    occurrences_schema = arrow_schema(occurrences_ddl)
 
     def occurrences(batches):
         for b in batches:
             for texts, keys in _slices(b, length):
-                found = [(context_id(right, left), keys[o], p) for _, right, left, o, p in _contexts(texts, length, shared_bits.value)]
-                columns = list(zip(*found, strict=True)) or [[], [], []]
+                found = [(*context_id(right, left), *keys[o], p) for _, right, left, o, p in _contexts(texts, length, shared_bits.value)]
+                columns = list(zip(*found, strict=True)) or [[]] * 5
                 yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, occurrences_schema, strict=True)], schema=occurrences_schema)
 
-    places = rows.mapInArrow(occurrences, "context long, row long, at int")
-    return places.join(materialise(results, "spans"), "context").select("row", (F.col("at") - F.col("left")).alias("begin"), (F.col("at") + F.col("right")).alias("end"))
+    places = rows.mapInArrow(occurrences, occurrences_ddl)
+    discard(twice)
+    return places.join(materialise(results, "spans"), ["context", "context_low"]).select("doc_id", "row", (F.col("at") - F.col("left")).alias("begin"), (F.col("at") + F.col("right")).alias("end"))
 
 
 def cut(raw: bytes, begins: list[int], ends: list[int]) -> tuple[bytes, list[tuple[int, int]]]:
@@ -336,7 +342,8 @@ def remove_repeats(docs: DataFrame, length: int = 200, id_col: str = "doc_id", t
     per task and place; the join of places with outcomes may be split where a context is frequent.
     """
     rows = _rows(docs, id_col, text_col)
-    spans = repeated_spans(rows, length).distinct().groupBy("row").agg(F.collect_list("begin").alias("begins"), F.collect_list("end").alias("ends"))
+    spans = repeated_spans(rows, length).distinct().groupBy("doc_id", "row").agg(F.collect_list("begin").alias("begins"), F.collect_list("end").alias("ends"))
+    spans = spans.select(F.col("doc_id").alias("own_id"), F.col("row").alias("own_row"), "begins", "ends")
     out = "doc_id long, n_bytes long, kept binary, spans array<struct<begin: int, end: int>>"
     schema = arrow_schema(out)
 
@@ -350,9 +357,11 @@ def remove_repeats(docs: DataFrame, length: int = 200, id_col: str = "doc_id", t
             for i in range(0, len(found), 1000):
                 yield pa.RecordBatch.from_pylist(found[i : i + 1000], schema)
 
-    return rows.join(spans, "row", "left").select("doc_id", "text", "begins", "ends").mapInArrow(run, out)
+    mine = (F.col("row") == F.col("own_row")) & F.col("doc_id").eqNullSafe(F.col("own_id"))
+    return rows.join(spans, mine, "left").select("doc_id", "text", "begins", "ends").mapInArrow(run, out)
 
 
 def op9_suffix_dedup(spark, sf_dir):
+    """remove_repeats() of 200 bytes over every whole text of documents; nulls, ties and the rest as there."""
     found = remove_repeats(table(spark, sf_dir, "documents"))
     return found.select("doc_id", "n_bytes", (F.col("n_bytes") - F.octet_length("kept")).cast("long").alias("n_removed"), F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
