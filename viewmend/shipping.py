@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import zipfile
 from pathlib import Path
@@ -15,7 +17,9 @@ def ship(spark: SparkSession) -> None:
     if getattr(sc, "_viewmend_shipped", False):
         return
     here = Path(__file__).resolve().parent
-    path = Path(tempfile.mkdtemp(prefix="viewmend-")) / "viewmend_modules.zip"
+    folder = tempfile.mkdtemp(prefix="viewmend-")
+    atexit.register(shutil.rmtree, folder, ignore_errors=True)  # executors fetch it from the driver while the session lives
+    path = Path(folder) / "viewmend_modules.zip"
     with zipfile.ZipFile(path, "w") as z:
         for f in sorted(here.rglob("*.py")):
             z.write(f, f"viewmend/{f.relative_to(here)}")
