@@ -165,7 +165,8 @@ def _join(graph: DataFrame, vectors: DataFrame, size: int, turn: int = 0) -> Dat
     back = graph.select(F.col("id").alias("at"), F.col("node").alias("member"), "fresh")
     rank = F.row_number().over(Window.partitionBy("at").orderBy(F.desc("fresh"), F.xxhash64(F.lit(turn), "member", "at")))
     back = back.withColumn("rank", rank).where(F.col("rank") <= REVERSE).drop("rank")
-    members = there.union(back).groupBy("at", "member").agg(F.max("fresh").alias("fresh"))
+    members = there.union(back).repartition("at").groupBy("at", "member").agg(F.max("fresh").alias("fresh"))
+    members = members.withColumn("any", F.max("fresh").over(Window.partitionBy("at"))).where("any").drop("any")  # nothing is new where all know each other
     last = graph.groupBy("node").agg(F.when(F.count(F.lit(1)) >= DEGREE, F.min("sim")).alias("last"))
     bounded = vectors.join(last, "node", "left").select(F.col("node").alias("member"), "v", F.coalesce("last", F.lit(-2.0)).cast("float").alias("last"))
     rows = members.join(bounded, "member").select("at", "member", "fresh", "v", "last")
@@ -340,4 +341,5 @@ def nearest(table_: DataFrame, is_query: F.Column, k: int = 5, id_col: str = "ve
 
 
 def op10_neighbours(spark, sf_dir):
+    """nearest() of every fiftieth id against all rows of embeddings; nulls, ties and the rest as there."""
     return nearest(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0)
