@@ -114,21 +114,22 @@ def class_filter(values: DataFrame, column: str = "node") -> np.ndarray:
     return packed
 
 
-def _mark(edges: DataFrame) -> tuple:
-    r = edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
-    return (r[0], r[1])
+def _all_stars(edges: DataFrame) -> bool:
+    """Whether each u has one edge and no v is a u: then v is its component's smallest node."""
+    ends = edges.select(F.col("u").alias("x"), F.lit(1).alias("as_u"), F.lit(0).alias("as_v")).union(edges.select(F.col("v").alias("x"), F.lit(0).alias("as_u"), F.lit(1).alias("as_v")))
+    each = ends.groupBy("x").agg(F.sum("as_u").alias("as_u"), F.max("as_v").alias("as_v"))
+    return each.where("as_u > 1 or as_u + as_v > 1").isEmpty()
 
 
 def connected_components(links: DataFrame, a: str, b: str) -> DataFrame:
     """(node, component): component is the smallest node of each connected set; nodes without a link are absent.
 
-    Alternates two star contractions until the edge set is stable, a logarithmic number of rounds. Each round
+    Alternates two star contractions until only stars are left, a logarithmic number of rounds. Each round
     is a minimum per node (combined before the shuffle) and a join that adaptive execution may split where one
     node has very many links. No step holds a component or a node's links in one task's memory.
     """
     edges = materialise(links.select(F.least(a, b).alias("v"), F.greatest(a, b).alias("u")).where("u <> v").distinct(), "edges")
-    mark = _mark(edges)
-    while mark[0]:
+    while not _all_stars(edges):
         # large star: each node's larger neighbours move to the smallest of the node and its neighbours
         both = edges.select("u", "v").union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
@@ -141,8 +142,6 @@ def connected_components(links: DataFrame, a: str, b: str) -> DataFrame:
         small = materialise(small.where("u <> v").distinct(), "small")
         discard(large)
         discard(edges)
-        edges, before, mark = small, mark, _mark(small)
-        if mark == before:
-            break
+        edges = small
     tops = edges.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct()
     return edges.select(F.col("u").alias("node"), F.col("v").alias("component")).union(tops)

@@ -18,6 +18,7 @@ _COUNT_BITS = 20  #: counters of the frequency sketch that orders shingles: 4 MB
 _LIST_ALL = 48  #: lists up to this length are compared pair by pair at once
 _LARGEST_BOUNDARY = 64
 _SLICE_BYTES = 2 << 20  #: text whose sets a task holds at once
+_FEW = 200_000  #: nodes that are broadcast, 8 bytes each
 _PAIRS = 500  #: pairs of sets that a task holds as Python objects
 
 
@@ -360,15 +361,21 @@ def _sets(docs: DataFrame, n: int, wanted: DataFrame, names: Names) -> DataFrame
     return docs.select("text").mapInArrow(run, out).dropDuplicates(["node"])
 
 
-def _only(sets: DataFrame, wanted: DataFrame) -> DataFrame:
-    """The rows of sets whose node is wanted, and a few others: what a join with few nodes has to move."""
-    chosen = sets.sparkSession.sparkContext.broadcast(class_filter(wanted))
+def _only(rows: DataFrame, wanted: DataFrame) -> DataFrame:
+    """The rows whose node is wanted, and perhaps a few others: what a join with few nodes has to move.
+
+    Up to _FEW nodes are broadcast, which is counted first; beyond, a filter of fixed size is.
+    """
+    nodes = wanted.distinct()
+    if nodes.count() <= _FEW:
+        return rows.join(F.broadcast(nodes), "node", "left_semi")
+    chosen = rows.sparkSession.sparkContext.broadcast(class_filter(wanted))
 
     def run(batches):
         for b in batches:
             yield b.filter(pa.array(_has(chosen.value, b.column("node").to_numpy()), pa.bool_()))
 
-    return sets.mapInArrow(run, sets.schema)
+    return rows.mapInArrow(run, rows.schema)
 
 
 def _possible(pairs: DataFrame, sketches: DataFrame, num: int, den: int) -> DataFrame:
@@ -451,7 +458,7 @@ def linked_sets(docs: DataFrame, scanned: DataFrame, profiles: DataFrame, n: int
             break
         entries = waiting if teams is None else waiting.join(teams, "node", "left")
         entries = entries.withColumn("team", F.coalesce("component", "node") if teams is not None else F.col("node"))
-        leaders *= 8
+        leaders *= 32
     for old in (sets, last, *done):
         discard(old)
     return teams
