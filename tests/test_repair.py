@@ -463,3 +463,17 @@ def test_guided_agrees_on_the_catalogs(spark):
 def test_estimates_of_cost_against_observed(spark):
     one, two = sorted(queries.costs_estimated_vs_observed(spark, SF).collect(), key=lambda r: r["hop"])
     assert one["est_rows"] >= one["n_rows"] and abs(two["est_rows"] - two["n_rows"]) <= 0.25 * two["n_rows"]
+
+
+def test_hints_choose_the_join(spark):
+    for query, join in ((queries.view_by_merge_join, "SortMergeJoin"), (queries.view_by_hash_join, "ShuffledHashJoin")):
+        assert join in query(spark, SMALL)._jdf.queryExecution().executedPlan().toString()
+
+
+def test_extents_measured_at_once_are_those_measured_singly(spark):
+    cat, view = spaces.space_a(spark, SMALL), spaces.customer_bookings()
+    old = view.to_df(cat)
+    found = {r["rewriting"]: (r["n_old"], r["n_new"], r["n_both"]) for r in queries._measured(spark, SMALL).collect()}
+    for chain in queries.CHAINS_A:
+        new = queries._rewritten(spark, SMALL, chain).to_df(cat)
+        assert found[chain] == tuple(score.measured_sizes(old, new, [c for c in old.columns if c in new.columns]).first())

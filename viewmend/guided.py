@@ -122,11 +122,12 @@ def has_shrinking_cycle(edges: list[Edge], p: Params) -> bool:
 
 
 def best_chains(edges: DataFrame, p: Params, extent: Extent, mode: str = "scalar", k: int = 1) -> DataFrame:
-    """The same search on frames, for graphs beyond the driver: (dst, label columns, score), best first by rank.
+    """The same search on frames: (dst, label columns, score), best first by rank.
 
     Each round extends the labels that changed by a broadcast join with the edges, then keeps the best of each
-    vertex: one small shuffle by vertex. Labels are checkpointed by value: a round's result is collected to a
-    small local relation while it is metadata of one row per vertex and rank. Undominated labels (pareto) are a
+    vertex: one small shuffle by vertex, combined before it where one label is kept. Labels are checkpointed by
+    value: a round's result, one row per vertex and rank of the rule graph, is collected on the driver and made a
+    local relation again, so the graph must fit there. Undominated labels (pareto) are a
     set per vertex that no built-in aggregate keeps, so that search runs as one group in a worker.
     """
     spark = edges.sparkSession
@@ -143,7 +144,13 @@ def best_chains(edges: DataFrame, p: Params, extent: Extent, mode: str = "scalar
     before: set[tuple] = set()
     for _ in range(n - 1):
         new = extend(front, edges)
-        best = labels.unionByName(new).dropDuplicates(["dst", "rules"]).withColumn("_rank", rank).where(F.col("_rank") <= keep).drop("_rank")
+        both = labels.unionByName(new)
+        if keep == 1:
+            rest = [c for c in both.columns if c != "dst"]
+            least = F.min_by(F.struct(*rest), F.struct(length, F.size("rules"), F.array_join("rules", ">")))
+            best = both.groupBy("dst").agg(least.alias("best")).select("dst", "best.*").select(*both.columns)
+        else:
+            best = both.dropDuplicates(["dst", "rules"]).withColumn("_rank", rank).where(F.col("_rank") <= keep).drop("_rank")
         rows = best.collect()  # at most keep rows per vertex of the rule graph
         now = {(r["dst"], tuple(r["rules"])) for r in rows}
         labels = spark.createDataFrame(rows, best.schema)

@@ -228,7 +228,11 @@ def oracle_sql() -> dict[str, str]:
         "catalog_as_of": """SELECT event_id::VARCHAR AS change_id, v.version FROM events e ASOF LEFT JOIN (VALUES (1, TIMESTAMP '2024-01-01'), (2, TIMESTAMP '2024-01-08'), (3, TIMESTAMP '2024-01-15'), (4, TIMESTAMP '2024-01-25')) v(version, valid_from) ON e.ts >= v.valid_from""",
         "affected_views": f"""WITH {_elements()}, ch(change_id, relation, col) AS (VALUES ('c1', 'customer', NULL), ('c2', 'orders', 'o_custkey'), ('c3', 'customer', 'c_name'), ('c5', 'lineitem', NULL), ('c7', 'events', 'user_id'), ('c8', 'events', NULL))
             SELECT DISTINCT change_id, view_name, element FROM ch JOIN el ON ch.relation = el.relation AND (ch.col IS NULL OR ch.col = el.col)""",
-        "view_original": VIEW,
+        "view_original": VIEW, "view_by_merge_join": VIEW, "view_by_hash_join": VIEW,
+        "msgs_grouping_sets": WALK_B + f", s AS (SELECT {SOURCE_OF} AS source, hops FROM chain) SELECT source, hops, count(*) AS n FROM s GROUP BY GROUPING SETS ((source), (hops), ())",
+        "extent_set_operations": f"WITH {STAND_INS}, o AS (SELECT c_custkey, c_acctbal, o_orderkey, event_id FROM ({VIEW})), n AS (SELECT c_custkey, c_acctbal, o_orderkey, event_id FROM ({_new('A5')})) " + " UNION ALL ".join(
+            f"SELECT '{k}' AS kind, count(*) AS n FROM ({q})" for k, q in (("both_bag", "FROM o INTERSECT ALL FROM n"), ("both_set", "FROM o INTERSECT FROM n"), ("old_bag", "FROM o EXCEPT ALL FROM n"), ("old_set", "FROM o EXCEPT FROM n"), ("any_set", "FROM o UNION FROM n"))
+        ),
         "rewrite_one_hop": f"WITH {STAND_INS} SELECT holder, amount, o_orderkey, event_id FROM orders JOIN events ON user_id = o_custkey JOIN account_holder ON o_custkey = holder WHERE o_orderstatus = 'F' AND event_type = 'purchase'",
         "rewrite_two_hop": f"WITH {STAND_INS} SELECT client_key, client_name, o_orderkey, event_id FROM orders JOIN events ON user_id = o_custkey JOIN account_holder ON o_custkey = holder AND amount > 8000 JOIN priority_client ON client_key = holder WHERE o_orderstatus = 'F' AND event_type = 'purchase'",
         "rewrite_derived_name": f"WITH {STAND_INS} SELECT holder AS c_custkey, c_name, amount AS c_acctbal, o_orderkey, event_id FROM orders JOIN events ON user_id = o_custkey JOIN account_holder ON o_custkey = holder JOIN customer ON c_custkey = holder WHERE o_orderstatus = 'F' AND event_type = 'purchase'",

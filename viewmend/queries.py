@@ -209,6 +209,16 @@ def view_original(spark, sf_dir):
     return spaces.customer_bookings().to_df(spaces.space_a(spark, sf_dir))
 
 
+def view_by_merge_join(spark, sf_dir):
+    """The view with both sides of every join sorted, whatever their size."""
+    return spaces.customer_bookings().to_df(spaces.space_a(spark, sf_dir), strategy="merge")
+
+
+def view_by_hash_join(spark, sf_dir):
+    """The view with a hash table per partition of every join's right side."""
+    return spaces.customer_bookings().to_df(spaces.space_a(spark, sf_dir), strategy="shuffle_hash")
+
+
 def _rewritten(spark, sf_dir, chain: str):
     cat, view = spaces.space_a(spark, sf_dir), spaces.customer_bookings()
     path = CHAINS_A[chain]
@@ -263,14 +273,10 @@ def rewrite_drop_column(spark, sf_dir):
 
 
 def _measured(spark, sf_dir):
-    cat, view = spaces.space_a(spark, sf_dir), spaces.customer_bookings()
-    old, out = view.to_df(cat), None
-    for chain in CHAINS_A:
-        new = _rewritten(spark, sf_dir, chain).to_df(cat)
-        common = [c for c in old.columns if c in new.columns]
-        row = score.measured_sizes(old, new, common).withColumn("rewriting", F.lit(chain))
-        out = row if out is None else out.unionByName(row)
-    return out
+    cat = spaces.space_a(spark, sf_dir)
+    old = spaces.customer_bookings().to_df(cat)
+    made = {chain: _rewritten(spark, sf_dir, chain).to_df(cat) for chain in CHAINS_A}
+    return score.measured_all(old, {chain: (new, [c for c in old.columns if c in new.columns]) for chain, new in made.items()})
 
 
 def extent_missing(spark, sf_dir):
@@ -285,6 +291,19 @@ def extent_overlap(spark, sf_dir):
     return _measured(spark, sf_dir).select("rewriting", F.col("n_both").cast("long").alias("n"))
 
 
+def extent_set_operations(spark, sf_dir):
+    """The view and its one-hop rewriting on their common columns, as bags and as sets: rows that both have, and that one has alone."""
+    cat = spaces.space_a(spark, sf_dir)
+    new = _rewritten(spark, sf_dir, "A5").to_df(cat)
+    old = spaces.customer_bookings().to_df(cat).select(*new.columns)
+    parts = {"both_bag": old.intersectAll(new), "both_set": old.intersect(new), "old_bag": old.exceptAll(new), "old_set": old.subtract(new), "any_set": old.union(new).distinct()}
+    out = None
+    for name, part in parts.items():
+        row = part.agg(F.count(F.lit(1)).alias("n")).select(F.lit(name).alias("kind"), "n")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 def ext_div_measured(spark, sf_dir):
     d = score.ext_div_col(F.col("n_old").cast("double"), F.col("n_new").cast("double"), F.col("n_both").cast("double"))
     return _measured(spark, sf_dir).select("rewriting", F.round(d, 6).alias("ext_div"))
@@ -334,6 +353,14 @@ def msgs_rollup(spark, sf_dir):
     return chains.join(F.broadcast(of), "replacement").rollup("source", "hops").agg(F.count(F.lit(1)).alias("n"))
 
 
+def msgs_grouping_sets(spark, sf_dir):
+    """Chains per source of their replacement, per length, and in all."""
+    cat = spaces.space_b(spark, sf_dir)
+    of = spark.createDataFrame(list(cat.source_of.items()), "replacement string, source string")
+    rows = _chains_b(spark, sf_dir).join(F.broadcast(of), "replacement")
+    return rows.groupingSets([["source"], ["hops"], []], "source", "hops").agg(F.count(F.lit(1)).alias("n"))
+
+
 def score_rewritings(spark, sf_dir):
     return _scored(spark, sf_dir, score.P1).select("chain", "replacement", F.round("score", 6).alias("score"))
 
@@ -774,7 +801,7 @@ def props_extract(spark, sf_dir):
 
 
 _NAMES = [
-    detected_renames, overlap_exact, legal_by_tolerance, repair_with_drop, fold_raw_product, score_normalised, calibrated_units, rewritings_generated, search_growth, large_space_search,
+    view_by_merge_join, view_by_hash_join, msgs_grouping_sets, extent_set_operations, detected_renames, overlap_exact, legal_by_tolerance, repair_with_drop, fold_raw_product, score_normalised, calibrated_units, rewritings_generated, search_growth, large_space_search,
     guided_vs_exhaustive_catalogs, repair_every_kind, costs_estimated_vs_observed,
     relation_sizes, column_ndv, column_ndv_sketch, column_widths, join_rule_stats, join_rule_stats_sampled, rule_violations, proposed_rules, fragment_containment, overlap_sketch, scan_profile,
     schema_diff, detected_changes, catalog_as_of, view_original, rewrite_one_hop, rewrite_two_hop, rewrite_derived_name, rewrite_drop_only, rewrite_rename, rewrite_drop_column, extent_missing,

@@ -113,6 +113,24 @@ def measured_sizes(view: DataFrame, new: DataFrame, common: list[str], bag: bool
     return both.agg(F.coalesce(n("_a"), zero).alias("n_old"), F.coalesce(n("_b"), zero).alias("n_new"), F.coalesce(least, zero).alias("n_both"))
 
 
+def measured_all(view: DataFrame, rewritten: dict[str, tuple[DataFrame, list[str]]]) -> DataFrame:
+    """(rewriting, n_old, n_new, n_both) of many rewritings (extent, common columns) at once.
+
+    The view is computed once. A row of it counts for each rewriting on the columns that they share, the others as
+    null; all are counted in one shuffle, combined before it.
+    """
+    columns, one = view.columns, F.lit(1).cast("long")
+    none = F.lit(0).cast("long")
+    tags = F.array(*[F.struct(F.lit(name).alias("rewriting"), *[F.lit(c in common).alias(f"has_{i}") for i, c in enumerate(columns)]) for name, (_, common) in rewritten.items()])
+    old = view.select("*", F.explode(tags).alias("tag"))
+    rows = old.select(F.col("tag.rewriting").alias("rewriting"), *[F.when(F.col(f"tag.has_{i}"), F.col(c)).alias(f"c{i}") for i, c in enumerate(columns)], one.alias("a"), none.alias("b"))
+    for name, (new, common) in rewritten.items():
+        kinds = dict(rows.dtypes)
+        rows = rows.unionByName(new.select(F.lit(name).alias("rewriting"), *[(F.col(c) if c in common else F.lit(None).cast(kinds[f"c{i}"])).alias(f"c{i}") for i, c in enumerate(columns)], none.alias("a"), one.alias("b")))
+    counted = rows.groupBy("rewriting", *[f"c{i}" for i in range(len(columns))]).agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
+    return counted.groupBy("rewriting").agg(F.sum("a").alias("n_old"), F.sum("b").alias("n_new"), F.sum(F.least("a", "b")).alias("n_both"))
+
+
 def calibrate(runs: list[tuple[float, float, float, float]]) -> tuple[float, float, float]:
     """Non-negative unit costs (um, ub, ui) that fit runs of (msgs, bytes, ios, seconds) best: coordinate descent."""
     u = [0.0, 0.0, 0.0]

@@ -119,10 +119,11 @@ class AdaptableView:
             n *= part.to_df(catalog).count()
         return n
 
-    def to_df(self, catalog: Catalog, given: dict[str, DataFrame] | None = None) -> DataFrame:
+    def to_df(self, catalog: Catalog, given: dict[str, DataFrame] | None = None, strategy: str | None = None) -> DataFrame:
         """The view as a plan: local clauses first, then a chain of joins in which each relation meets what is there.
 
         A view whose relations no clause connects has no plan: its extent would be a product of whole relations.
+        strategy (merge, shuffle_hash, broadcast) is a hint for every join; by default adaptive execution decides.
         """
         if len(self.components()) > 1:
             raise ValueError(f"{self.name}: no clause connects {' and '.join('/'.join(g) for g in self.components())}")
@@ -142,7 +143,7 @@ class AdaptableView:
             condition = None
             for c in on:
                 condition = _condition(c) if condition is None else condition & _condition(c)
-            out = out.join(parts[at], condition)
+            out = out.join(parts[at] if strategy is None else parts[at].hint(strategy), condition)
             done.add(at)
         return out.select(*[F.expr(_columns(a.expr, a.relation, frames[a.relation].columns)).alias(a.name) for a in self.attrs])
 
