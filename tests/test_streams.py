@@ -38,3 +38,20 @@ def test_live_versions(spark):
     rows = [("a", dt.datetime(2024, 1, 1)), ("a", dt.datetime(2024, 1, 3)), ("b", dt.datetime(2024, 1, 2))]
     found = {r.relation: r.version for r in streams.live_versions(spark.createDataFrame(rows, "relation string, ts timestamp")).collect()}
     assert found == {"a": 2, "b": 1}
+
+
+def test_live_schemas_keep_state_between_triggers(spark, tmp_path):
+    at = lambda h: dt.datetime(2024, 1, 1, h)
+    change = lambda i, h, kind, relation, column=None, new=None: (f"c{i}", at(h), "crm", kind, relation, column, new, None)
+    parts = [
+        [change(1, 3, "rename_column", "orders", "note", "remark"), change(2, 1, "add_column", "orders", "note"), change(3, 2, "drop_column", "customer", "c_name")],
+        [change(4, 4, "drop_relation", "customer"), change(5, 5, "drop_column", "orders", "o_custkey"), change(6, 5, "add_relation", "loyalty")],
+    ]
+    seen = {}
+    for i, rows in enumerate(parts):
+        spark.createDataFrame(rows, streams.CHANGE).coalesce(1).write.parquet(str(tmp_path / "in" / f"p{i}"))
+        source = spark.readStream.schema(streams.CHANGE).option("recursiveFileLookup", "true").parquet(str(tmp_path / "in"))
+        live = streams.live_schemas(source, {"orders": ["o_orderkey", "o_custkey"], "customer": ["c_custkey", "c_name"]})
+        keep = lambda batch, _: seen.update({r.relation: (r.version, list(r.columns), r.alive) for r in batch.collect()})
+        live.writeStream.outputMode("update").foreachBatch(keep).option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start().awaitTermination()
+    assert seen == {"orders": (3, ["o_orderkey", "remark"], True), "customer": (2, ["c_custkey"], False), "loyalty": (1, [], True)}

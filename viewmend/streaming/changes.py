@@ -56,3 +56,35 @@ def sessions(events: DataFrame, gap: str = "6 hours", late: str | None = None) -
 def live_versions(stream: DataFrame) -> DataFrame:
     """(relation, version, last_change) as the changes of each relation are seen; state is two values per relation."""
     return stream.groupBy("relation").agg(F.count(F.lit(1)).alias("version"), F.max("ts").alias("last_change"))
+
+
+def live_schemas(stream: DataFrame, known: dict[str, list[str]]) -> DataFrame:
+    """(relation, version, columns, alive) of each relation that a change concerns, as its changes come; a custom state per relation.
+
+    known: the columns of relations before the stream, which are metadata. Changes of one trigger are taken in the
+    order of their times, then of their ids; a relation that goes keeps its state, so that it may come back.
+    """
+    from pyspark.sql.streaming.state import GroupStateTimeout
+
+    shape = "version long, columns array<string>, alive boolean"
+
+    def advance(key, frames, state):
+        import pandas as pd
+
+        version, columns, alive = state.get if state.exists else (0, list(known.get(key[0], [])), key[0] in known)
+        columns = list(columns)
+        changes = pd.concat(list(frames)).sort_values(["ts", "change_id"])
+        for kind, column, new in changes[["kind", "column_name", "new_name"]].itertuples(index=False):
+            version += 1
+            if kind in ("drop_relation", "add_relation"):
+                alive = kind == "add_relation"
+            elif kind == "drop_column":
+                columns = [c for c in columns if c != column]
+            elif kind == "add_column":
+                columns = [*columns, column]
+            elif kind == "rename_column":
+                columns = [new if c == column else c for c in columns]
+        state.update((version, columns, alive))
+        yield pd.DataFrame({"relation": [key[0]], "version": [version], "columns": [columns], "alive": [alive]})
+
+    return stream.groupBy("relation").applyInPandasWithState(advance, f"relation string, {shape}", shape, "update", GroupStateTimeout.NoTimeout)
