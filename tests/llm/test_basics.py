@@ -213,14 +213,14 @@ def test_mix_against_brute_force(spark, seed):
 
 def test_shuffle_is_uniform(spark):
     """Every row is as likely in each shard, and in each quarter of a shard's slots, whatever partition and place it came from."""
-    rows, shards, runs = 64, 4, 60
+    rows, shards, runs = 128, 4, 20
     many = spark.range(rows).select(F.col("id").alias("doc_id"), F.lit("x").alias("text")).repartitionByRange(4, "doc_id").cache()
     cells = __import__("collections").Counter()
     for seed in range(runs):
         for r in sharding.shuffle_into_shards(many, shards, seed=seed, block_rows=5).collect():
-            cells["shard", r.doc_id // 16, r.shard] += 1
-            cells["slot", r.doc_id % 16 // 4, r.slot // 4] += 1
-            cells["both", r.doc_id % 2, r.shard * 4 + r.slot // 4] += 1
+            cells["shard", r.doc_id // 32, r.shard] += 1
+            cells["slot", r.doc_id % 32 // 8, r.slot // 8] += 1
+            cells["both", r.doc_id % 2, r.shard * 4 + r.slot // 8] += 1
     for kind, groups, values in (("shard", 4, 4), ("slot", 4, 4), ("both", 2, 16)):
         expected = rows * runs / groups / values
         statistic = sum((cells[kind, g, v] - expected) ** 2 / expected for g in range(groups) for v in range(values))

@@ -1,5 +1,7 @@
 """Neighbour search against brute force."""
 
+import os
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -80,3 +82,15 @@ def test_start_cuts_in_more_directions_as_slabs_grow(spark, monkeypatch):
         own[r.node].add(r.id)
     share = sum(len(own[i] & set(true[i].tolist())) for i in range(2000)) / true.size
     assert share >= 0.45
+
+
+@pytest.mark.skipif("VIEWMEND_SLOW" not in os.environ, reason="several minutes; set VIEWMEND_SLOW to run it")
+@pytest.mark.parametrize("kind", ["normal", "clustered"])
+def test_recall_on_50000_vectors(spark, kind):
+    rng = np.random.default_rng(17)
+    x = rng.normal(size=(50_000, 64))
+    if kind == "clustered":
+        x = x * 0.3 + rng.normal(size=(200, 64))[rng.integers(0, 200, len(x))]
+    rows = common.materialise(spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>").repartition(16))
+    found = neighbour_graph.nearest(rows, F.col("vec_id") % 50 == 0).collect()
+    assert recall(found, list(range(len(x))), x, 50) >= 0.9

@@ -23,6 +23,7 @@ _LETTERS = 40  #: letters of a position of the chain; longer runs take several p
 _FIXED = 8  #: classes of a word besides its n-grams
 _LEXICON = 400
 _STEPS = 30
+_BUCKETS = 64  #: in which the least digests of a language are found, before those of all
 _CACHED = 300_000  #: words whose emissions a worker keeps
 _SEGMENT = 24
 _SLICE_CHARS = 1 << 20  #: letters whose words are labelled at once
@@ -228,8 +229,10 @@ def training_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     text = F.col(text_col)
     open_ = docs.where(~held_out(F.col(id_col)) & F.col(lang_col).isNotNull() & text.isNotNull())
     rows = open_.select(F.col(lang_col).alias("lang"), (F.length(text) > TRAINING_CHARS).alias("long"), F.xxhash64(text).alias("h"), text.alias("text"))
-    rank = F.row_number().over(Window.partitionBy("lang").orderBy("long", "h"))
-    chosen = rows.groupBy("lang", "long", "h").agg(F.lit(1).alias("one")).withColumn("rank", rank).where(F.col("rank") <= per_language).select("lang", "h", "rank")
+    digests = rows.select("lang", "long", "h").distinct().withColumn("bucket", F.pmod("h", F.lit(_BUCKETS)))
+    rank = lambda *keys: F.row_number().over(Window.partitionBy(*keys).orderBy("long", "h"))
+    digests = digests.withColumn("rank", rank("lang", "bucket")).where(F.col("rank") <= per_language).drop("rank")  # _BUCKETS x per_language of a language are left
+    chosen = digests.withColumn("rank", rank("lang")).where(F.col("rank") <= per_language).select("lang", "h", "rank")
     held = F.broadcast(chosen)  # per_language rows of each language
     texts = rows.select("lang", "h", F.substring("text", 1, TRAINING_CHARS).alias("text")).join(held, ["lang", "h"]).groupBy("lang", "rank").agg(F.min("text").alias("text")).collect()
     return [(r["text"], r["lang"]) for r in sorted(texts, key=lambda r: (r["lang"], r["rank"]))]
