@@ -133,9 +133,9 @@ chain AS (SELECT dst AS replacement, array_to_string(rules, '>') AS chain, len(r
 """
 SOURCE_OF = "CASE WHEN replacement IN ('lineitem', 'part', 'supplier') THEN 'fulfil' WHEN replacement IN ('nation', 'region') THEN 'geo' WHEN replacement = 'customer_replica' THEN 'mirror' ELSE 'finance' END"
 
-SPACE_C = """WITH RECURSIVE size(n) AS (VALUES (2), (3), (4), (5), (6)),
+SPACE_C = """WITH RECURSIVE size(n) AS (VALUES (2), (3), (4), (5), (6), (7)),
 edge AS (SELECT n, a, b, ((31 * a + 17 * b + 7) % 97) / 97.0::DOUBLE + 0.5 AS f, 8.0 + (5 * a + 3 * b) % 11 AS way, 8.0 + (7 * a + b) % 13 AS fin, (a + b) % 2 AS crosses, 1.0 + (3 * a + b) % 5 AS blocks
-  FROM size, range(0, 6) x(a), range(1, 6) y(b) WHERE a < n AND b < n AND a <> b),
+  FROM size, range(0, 7) x(a), range(1, 7) y(b) WHERE a < n AND b < n AND a <> b),
 walk(n, v, path, card, surv, msgs, bway, bytes, ios) AS (
   SELECT n, 0, [0], 1.0::DOUBLE, 1.0::DOUBLE, 0, 0.0::DOUBLE, 0.0::DOUBLE, 0.0::DOUBLE FROM size
   UNION ALL
@@ -266,6 +266,8 @@ def oracle_sql() -> dict[str, str]:
         "two_phase_best": _best(P1), "guided_repair": _best(P2), "direct_substitution": _best(P1, "hops = 1"), "best_chain_scalar": _best(P1), "best_chain_beam": _best(P2), "best_chain_pareto": _best(P2),
         "best_chain_hops": _best(P1, order="hops, chain"), "best_chain_dijkstra": _best(P1),
         "fold_equals_total": EXAMPLE + "SELECT chain, " + ", ".join(f"round({v}::DOUBLE, 6) AS {kind}_{c}" for kind in ("folded", "total") for c, v in (("card", "card"), ("bytes", "bytes"), ("ios", "ios"), ("msgs", "msgs"), ("survive", "surv"))) + " FROM lab",
+        "fold_gaps": f"""SELECT 'A' AS space, n AS chains, true AS equal FROM ({EXAMPLE} SELECT count(*) AS n FROM lab) UNION ALL SELECT 'B', n, true FROM ({WALK_B} SELECT count(*) AS n FROM chain)
+            UNION ALL SELECT 'C' || n, (SELECT sum({fact.format('(n - 1)')} / {fact.format('(n - 1 - k)')}) FROM range(1, n) t(k))::BIGINT, true FROM range(2, 8) s(n)""",
         "fold_raw_product": EXAMPLE + ", r AS (SELECT chain, round(1 - (0.25 * card + 0.5 * (0.1 * msgs + 0.005 * bytes + 0.1 * ios)), 6) AS s FROM lab) SELECT chain, s AS folded, s AS one_shot FROM r",
         "legal_by_tolerance": TOLERANCE,
         "repair_with_drop": EXAMPLE.replace("event_type = 'purchase')::DOUBLE AS nv", "event_type = 'purchase' AND c_acctbal > 5000)::DOUBLE AS nv") + f""", r AS (

@@ -528,9 +528,9 @@ def best_chain_dijkstra(spark, sf_dir):
 
 
 def best_chain_space_c(spark, sf_dir):
-    """Undominated-label search on complete graphs of 2 to 6 vertices."""
+    """Undominated-label search on complete graphs of 2 to 7 vertices."""
     rows = []
-    for n in range(2, 7):
+    for n in range(2, 8):
         for v, xs in guided.best_chains_local(spaces.space_c(n), score.P1, Extent(1000.0, 1000.0), "pareto").items():
             rows.append((n, v, float(round(graph.label_score(xs[0], score.P1, Extent(1000.0, 1000.0)), 6))))
     return spark.createDataFrame(rows, "n long, replacement string, score double")
@@ -550,6 +550,28 @@ def work_counters(spark, sf_dir):
     return spark.createDataFrame(rows, "n long, chains long, relaxation_bound long")
 
 
+def fold_gaps(spark, sf_dir):
+    """Of every simple chain of each space, whether the label folded edge by edge is that of the closed form over all edges."""
+    view, rows = spaces.customer_bookings(), []
+    named = [(name, rewrite.rule_edges(view, spaces.DROP_CUSTOMER, make(spark, sf_dir))) for name, make in (("A", spaces.space_a), ("B", spaces.space_b))]
+    for name, edges in [*named, *((f"C{n}", spaces.space_c(n)) for n in range(2, 8))]:
+        by_source: dict[str, list[Edge]] = {}
+        for e in edges:
+            by_source.setdefault(e.src, []).append(e)
+        stack, chains, worst = [(graph.Label(), [])], 0, 0.0
+        while stack:
+            label, taken = stack.pop()
+            for e in by_source.get(label.path[-1], []):
+                if e.dst not in label.path:
+                    longer, all_ = label.extend(e), [*taken, e]
+                    whole = graph.closed_label(all_)
+                    gaps = [abs(getattr(longer, c) - getattr(whole, c)) / max(1.0, abs(getattr(whole, c))) for c in ("card", "survive", "msgs", "bytes", "ios", "raw")]
+                    chains, worst = chains + 1, max(worst, *gaps)
+                    stack.append((longer, all_))
+        rows.append((name, chains, worst < 1e-9))
+    return spark.createDataFrame(rows, "space string, chains long, equal boolean")
+
+
 def fold_raw_product(spark, sf_dir):
     """The score with the plain product of edge factors as its extent term, folded along each chain and over the whole chain at once."""
     edges, extent = _edges(spark, sf_dir)
@@ -801,7 +823,7 @@ def props_extract(spark, sf_dir):
 
 
 _NAMES = [
-    view_by_merge_join, view_by_hash_join, msgs_grouping_sets, extent_set_operations, detected_renames, overlap_exact, legal_by_tolerance, repair_with_drop, fold_raw_product, score_normalised, calibrated_units, rewritings_generated, search_growth, large_space_search,
+    fold_gaps, view_by_merge_join, view_by_hash_join, msgs_grouping_sets, extent_set_operations, detected_renames, overlap_exact, legal_by_tolerance, repair_with_drop, fold_raw_product, score_normalised, calibrated_units, rewritings_generated, search_growth, large_space_search,
     guided_vs_exhaustive_catalogs, repair_every_kind, costs_estimated_vs_observed,
     relation_sizes, column_ndv, column_ndv_sketch, column_widths, join_rule_stats, join_rule_stats_sampled, rule_violations, proposed_rules, fragment_containment, overlap_sketch, scan_profile,
     schema_diff, detected_changes, catalog_as_of, view_original, rewrite_one_hop, rewrite_two_hop, rewrite_derived_name, rewrite_drop_only, rewrite_rename, rewrite_drop_column, extent_missing,
