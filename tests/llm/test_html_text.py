@@ -57,6 +57,9 @@ CASES = {
     '<article><p>X</p><div class="ad">buy buy</div><form>mail <input name=a></form><p>end</p></article>': "X end",
     '<article><p>X</p><div hidden>no</div><div aria-hidden="true">no</div><div style="color:red; display: none">no</div></article>': "X",
     '<article><p>X</p><textarea>a <b> c</textarea><script>if (a < b) "</p>"</script><p>end</article>': "X end",
+    "<article><p>X</p><section class='comments'><article class='comment'><p>one reader</p></article><article><p>two readers</p></article></section></article>": "X",
+    "<article><p>X</p></article><div id=comments><article><p>one reader says a lot of things</p></article></div>": "X",
+    "<main><div class='content related'><article><p>X</p></article></div></main><div role=complementary>more to read</div>": "X",
     "<article><p title='a > b' lang=en>X</p></article>": "X",
     "<article><p class=it\"s>X</p><p>end</p></article>": "X end",
     "<b>X</b><p": "X<p",

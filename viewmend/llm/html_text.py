@@ -39,13 +39,14 @@ _LISTS = frozenset("ul ol menu dl table".split())  # an element within one of th
 #: names that sites give to such parts. Labelled pages overrule it.
 EXPECTED_ELEMENTS = frozenset("nav footer aside form dialog menu button".split())
 EXPECTED_NAMES = frozenset(
-    "ad ads advert adverts advertisement advertising banner breadcrumb breadcrumbs comments comment commentlist consent cookie cookies disqus footer menu modal nav navbar navigation "
-    "newsletter notice popup promo related replies share sharing sidebar signup social sponsor sponsored subscribe topbar widget".split()
+    "ad ads advert adverts advertisement advertising alert alerts aside banner breadcrumb breadcrumbs comments comment commentlist complementary consent contentinfo cookie cookies cta discussion disqus footer gdpr login menu modal "
+    "nav navbar navigation newsletter notice notices overlay pager pagination popup promo recommendations recommended related replies reply respond search share sharing sidebar sidenav signin signup skip social sponsor sponsored "
+    "subnav subscribe toolbar topbar topnav trending widget widgets".split()
 )
 TEXT_ELEMENTS = (INLINE - {"a"}) | frozenset("p h1 h2 h3 h4 h5 h6 br blockquote pre article main header".split())
 HEADER_NAMES = frozenset("header masthead site-header main-header top-header page-header".split())  # like a header element: not within an article
 _MODIFIERS = frozenset("has is no not with without js hide show".split())
-_WHOLE = frozenset("html body main article".split())  # never set aside
+_WHOLE = frozenset("html body main".split())  # never set aside
 
 _NAME = re.compile(r"[a-zA-Z][^\s/>]*")
 _STOP = re.compile(r""">|=\s*["']""")
@@ -79,7 +80,7 @@ class Element:
     marks: tuple[str, ...]
     hidden: bool
     parent: int
-    holds: bool = False  # an article or main element
+    holds: bool = False  # is or holds the page's first article, or a main element
 
 
 @dataclass
@@ -172,7 +173,7 @@ def parse(page: str) -> Page:
     stack: list[int] = []
     places: dict[str, list[int]] = {}  # depths at which a name is open
     blocks: list[int] = []  # depths at which others than inline elements are
-    unread = 0
+    unread, found = 0, False
 
     def token(tag: str, text: str = "") -> None:
         if not unread:
@@ -211,7 +212,9 @@ def parse(page: str) -> Page:
                 token(name)
                 continue
             marks, hidden = _marks(name, attributes)
-            if name in ("article", "main"):
+            holds = name == "main" or (name == "article" and not found)  # later articles may be readers'
+            found = found or name == "article"
+            if holds:
                 i = stack[-1] if stack else -1
                 while i >= 0 and not out.elements[i].holds:
                     out.elements[i].holds = True
@@ -219,7 +222,7 @@ def parse(page: str) -> Page:
             places.setdefault(name, []).append(len(stack))
             if name not in INLINE:
                 blocks.append(len(stack))
-            out.elements.append(Element(name, marks, hidden, stack[-1] if stack else -1))
+            out.elements.append(Element(name, marks, hidden, stack[-1] if stack else -1, holds))
             stack.append(len(out.elements) - 1)
             unread += name in UNREAD
             token(name)
@@ -241,7 +244,7 @@ def _expected(mark: str) -> bool:
 def set_aside(page: Page, weights: Weights) -> list[int]:
     """Of each token, whether an element around it sets it aside: 0 no, 1 yes, 2 yes within an article or main element.
 
-    What holds an article or main element doesn't set anything aside.
+    What holds the page's first article or a main element doesn't set anything aside.
 
     A header is the page's, and set aside, unless it is within an article or main element.
     """
