@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
+import re
 import uuid
-from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -30,26 +30,26 @@ def new_path(spark: SparkSession, name: str) -> str:
     return f"{shared_folder(spark)}/viewmend-{name}-{uuid.uuid4().hex}"
 
 
-BATCH_BYTES = "8m"  #: of the batches that a step exchanges with Python workers: they are held on both sides
+BATCH_BYTES = 8 << 20  #: of the batches that a task exchanges with its Python worker: both hold them
+_UNITS = {"": 1, "b": 1, "k": 1 << 10, "m": 1 << 20, "g": 1 << 30}
 
 
-@contextmanager
-def small_batches(spark: SparkSession):
-    """Within, plans that are started exchange batches of BATCH_BYTES, whatever the session's own bound, which is put back."""
+def bound_batches(spark: SparkSession) -> None:
+    """Lower the session's bound on batches for Python workers to BATCH_BYTES, for plans that start from now on.
+
+    A setting that sessions may change at any time; rows longer than the bound are batches of their own.
+    """
     name = "spark.sql.execution.arrow.maxBytesPerBatch"
-    before = spark.conf.get(name, None)
-    spark.conf.set(name, BATCH_BYTES)
-    try:
-        yield
-    finally:
-        spark.conf.unset(name) if before is None else spark.conf.set(name, before)
+    now = re.fullmatch(r"(\d+)([bkmg]?)b?", (spark.conf.get(name, None) or "").lower())
+    if now is None or int(now[1]) * _UNITS[now[2]] > BATCH_BYTES:
+        spark.conf.set(name, f"{BATCH_BYTES}b")
 
 
 def materialise(df: DataFrame, name: str = "step", compression: str = "snappy") -> DataFrame:
     """Cut the lineage: write the rows as a table in the shared folder and read them from there."""
     path = new_path(df.sparkSession, name)
-    with small_batches(df.sparkSession):
-        df.write.option("compression", compression).parquet(path)
+    bound_batches(df.sparkSession)
+    df.write.option("compression", compression).parquet(path)
     again = df.sparkSession.read.schema(df.schema).parquet(path)
     again._viewmend_path = path
     return again

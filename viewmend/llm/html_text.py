@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from viewmend.llm.common import arrow_schema, table
+from viewmend.llm.common import arrow_schema, bound_batches, table
 
 TRAINING_PAGES = 400  #: the weights are fitted on so many labelled pages at most
 TRAINING_BYTES = 100_000  #: longer pages are not used for fitting
@@ -386,6 +386,7 @@ def extract(pages: DataFrame, weights: Weights | None = None, html_col: str = "h
     repeated rows, null ids and urls pass through, long pages cost time in proportion to their length, an
     empty table gives no rows, other columns are ignored.
     """
+    bound_batches(pages.sparkSession)
     weights = fit_on(pages, html_col) if weights is None else weights
     out = "page_id long, url string, text string, n_chars long"
     schema = arrow_schema(out)

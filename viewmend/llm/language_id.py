@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from viewmend.llm.common import arrow_schema, slices, table
+from viewmend.llm.common import arrow_schema, bound_batches, slices, table
 
 TRAINING_DOCUMENTS = 150  #: documents of each language that the model is fitted on, at most
 TRAINING_WORDS = 100_000  #: words of each language, at most
@@ -24,7 +24,7 @@ _FIXED = 8  #: classes of a word besides its n-grams
 _LEXICON = 400
 _STEPS = 30
 _BUCKETS = 64  #: in which the least digests of a language are found, before those of all
-_CACHED = 300_000  #: words whose emissions a worker keeps
+_CACHED = 150_000  #: words whose emissions a worker keeps
 _SEGMENT = 24
 _SLICE_CHARS = 1 << 20  #: letters whose words are labelled at once
 
@@ -289,6 +289,7 @@ def identify(docs: DataFrame, model: Model | None, id_col: str = "doc_id", text_
     Repeated rows give repeated rows, very long texts are labelled a slice of a batch each, an empty table gives
     no rows.
     """
+    bound_batches(docs.sparkSession)
     held = docs.sparkSession.sparkContext.broadcast(model)
     base = docs.drop("lang_pred", "score")
     schema = arrow_schema("lang_pred string, score double")
@@ -314,6 +315,7 @@ def accepted(docs: DataFrame, least: float = 0.4, text_col: str = "text") -> Dat
     model = fit(training_rows(docs, text_col=text_col))
     if model is None:
         return docs.where(F.coalesce(F.regexp_like(text_col, F.lit(r"\p{L}")), F.lit(False)))
+    bound_batches(docs.sparkSession)
     held, at = docs.sparkSession.sparkContext.broadcast(model), docs.columns.index(text_col)
     packed = docs.select(F.struct("*").alias("row"))
 

@@ -13,12 +13,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from viewmend.llm.common import arrow_schema, table, utf8
+from viewmend.llm.common import arrow_schema, bound_batches, table, utf8
 
 MARK = "▁"
 _MARK_BYTES = MARK.encode()
 _SLICE_CHARS = 4 << 20
-_CACHED = 400_000
+_CACHED = 120_000  #: words in each of two generations of a worker's cache, and pairs of pieces
 _ENDING = 3  #: letters by which pieces that may end at a place are found
 _BLANK, _APART = 32, (9, 10, 13)
 NORMAL, UNKNOWN, CONTROL, USER_DEFINED, UNUSED, BYTE = 1, 2, 3, 4, 5, 6  #: kinds of pieces in a model file
@@ -383,6 +383,7 @@ def encode_documents(docs: DataFrame, model: str, id_col: str = "doc_id", text_c
     of a task is in its distinct words; nothing is shuffled. Repeated rows give repeated rows, other columns are
     ignored, an empty table gives no rows.
     """
+    bound_batches(docs.sparkSession)
     out = "doc_id long, ids array<int>, n_tokens long, ids_crc32 long, same boolean"
     schema = arrow_schema(out)
 

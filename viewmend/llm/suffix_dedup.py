@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from viewmend.llm.common import FILTER_BITS, arrow_schema, class_filter, discard, materialise, table
+from viewmend.llm.common import FILTER_BITS, arrow_schema, bound_batches, class_filter, discard, materialise, table
 from viewmend.llm.shingles import _BYTES, mix, powers
 
 _SLICE_BYTES = 2 << 20
@@ -341,6 +341,7 @@ def remove_repeats(docs: DataFrame, length: int = 200, id_col: str = "doc_id", t
     once to meet their spans. Equal contexts are one entry of a run, so a large group of copies sends one context
     per task and place; the join of places with outcomes may be split where a context is frequent.
     """
+    bound_batches(docs.sparkSession)
     rows = _rows(docs, id_col, text_col)
     spans = repeated_spans(rows, length).distinct().groupBy("doc_id", "row").agg(F.collect_list("begin").alias("begins"), F.collect_list("end").alias("ends"))
     spans = spans.select(F.col("doc_id").alias("own_id"), F.col("row").alias("own_row"), "begins", "ends")
