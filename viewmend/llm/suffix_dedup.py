@@ -21,7 +21,7 @@ from viewmend.llm.common import FILTER_BITS, arrow_schema, bound_batches, class_
 from viewmend.llm.shingles import _BYTES, mix, powers
 
 _SLICE_BYTES = 2 << 20
-_PAIRWISE = 24  #: contexts of one anchor up to which pairs are compared directly
+_PAIRWISE = 96  #: contexts of one anchor up to which pairs are compared directly
 _PART_ANCHORS = 40_000  #: sampled places that a task merges, on average
 
 
@@ -96,21 +96,12 @@ def context_id(right: bytes, left: bytes) -> tuple[int, int]:
 
 
 def common(a: bytes, b: bytes, known: int = 0) -> int:
-    """Length of the common prefix, given that known bytes agree."""
-    end, step = min(len(a), len(b)), 8
-    while known < end:
-        if a[known : known + step] == b[known : known + step]:
-            known = min(end, known + step)
-            step *= 2
-        elif step == 1:
-            return known
-        else:
-            step = max(1, step // 4)
-            while step > 1 and a[known : known + step] != b[known : known + step]:
-                step //= 2
-            if step == 1 and a[known] != b[known]:
-                return known
-    return end
+    """Length of the common prefix, given that known bytes agree: the rest is compared as one number."""
+    end = min(len(a), len(b))
+    if known >= end:
+        return end
+    differ = int.from_bytes(a[known:end]) ^ int.from_bytes(b[known:end])
+    return end - (differ.bit_length() + 7) // 8
 
 
 def write_run(entries: list[tuple[bytes, bytes, int]]) -> bytes:
@@ -207,10 +198,14 @@ def spans_of_group(group: list[tuple[bytes, int, bytes, int]], length: int) -> l
             found(i, len(left), len(right))
     if len(group) <= _PAIRWISE:
         for i in range(len(group)):
-            to_right = len(group[i][0])
+            right, _, left, _ = group[i]
+            to_right = len(right)
             for j in range(i + 1, len(group)):
-                to_right = min(to_right, group[j][1])
-                to_left = common(group[i][2], group[j][2])
+                if group[j][1] < to_right:
+                    to_right = group[j][1]
+                    if to_right + len(left) < length:  # those that follow share less
+                        break
+                to_left = common(left, group[j][2])
                 if to_left + to_right >= length:
                     found(i, to_left, to_right)
                     found(j, to_left, to_right)
