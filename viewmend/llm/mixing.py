@@ -169,7 +169,7 @@ l AS (SELECT min_by((total - capped)::DOUBLE / free, place) FILTER (ratio * free
       FROM (SELECT *, row_number() OVER (ORDER BY ratio, source) AS place FROM o)),
 t AS (SELECT source, source_size, least(3.0 * source_size, level * w)::DOUBLE AS target FROM r, l),
 x AS (
-  SELECT d.*, sum(size) OVER (PARTITION BY source ORDER BY key, doc_id, size ROWS UNBOUNDED PRECEDING) - size AS pos FROM d)
+  SELECT d.*, sum(size) OVER (PARTITION BY source ORDER BY key, doc_id, size ROWS UNBOUNDED PRECEDING) - size AS pos FROM d),
 z AS (
   SELECT x.doc_id, x.size, t.source_size, t.target, x.pos, (t.n - 1) % 3 AS kind, greatest(0, least(x.size, round(t.target) - x.pos)) AS words
   FROM x JOIN (SELECT *, row_number() OVER (ORDER BY source NULLS LAST) AS n FROM t) t ON x.source IS NOT DISTINCT FROM t.source),
