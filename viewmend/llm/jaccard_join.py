@@ -458,7 +458,7 @@ def linked_sets(docs: DataFrame, scanned: DataFrame, profiles: DataFrame, n: int
             break
         entries = waiting if teams is None else waiting.join(teams, "node", "left")
         entries = entries.withColumn("team", F.coalesce("component", "node") if teams is not None else F.col("node"))
-        leaders *= 32
+        leaders *= 8 if leaders == 1 else 64  # few at first: most members are of one component after them
     for old in (sets, last, *done):
         discard(old)
     return teams
