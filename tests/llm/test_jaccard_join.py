@@ -142,3 +142,24 @@ def test_sketches_never_understate_the_overlap():
         if len(a) and len(b):
             assert len(set(a.tolist()) & set(b.tolist())) <= jaccard_join.overlap_at_most(jaccard_join.sketch(a), jaccard_join.sketch(b)) <= min(len(a), len(b))
     assert jaccard_join.overlap_at_most(None, jaccard_join.sketch(a)) > 10**9
+
+
+def test_pairs_of_a_large_group_that_are_no_links_stay_in_their_list(spark, monkeypatch):
+    """Copies of one text with two words changed each: hardly any two link, and not each two of them become a row."""
+    rng, base, rows = random.Random(11), [f"w{i}" for i in range(150)], []
+    for i in range(400):
+        w = list(base)
+        for at in rng.sample(range(1, 146, 7), 2):
+            w[at] = f"v{i}"
+        rows.append((i, " ".join(w)))
+    met, write = [], jaccard_join.materialise
+
+    def counted(df, name, *a):
+        out = write(df, name, *a)
+        if name == "met":
+            met.append(out.count())
+        return out
+
+    monkeypatch.setattr(jaccard_join, "materialise", counted)
+    check(spark, rows, 4, 85, 100)
+    assert sum(met) < 20 * len(rows)

@@ -19,6 +19,7 @@ _LIST_ALL = 48  #: lists up to this length are compared pair by pair at once
 _LARGEST_BOUNDARY = 64
 _SLICE_BYTES = 2 << 20  #: text whose sets a task holds at once
 _FEW = 200_000  #: nodes that are broadcast, 8 bytes each
+_FOLDED = 128  #: bytes of the shortest sketch, and of those that go with the members of long lists
 _PAIRS = 500  #: pairs of sets that a task holds as Python objects
 
 
@@ -73,22 +74,29 @@ def choose_boundary(list_length: float, num: int, den: int) -> int:
 
 
 def sketch(hashes: np.ndarray) -> bytes | None:
-    """How many shingles of a set fall into each class of their hash, a byte each; a power of two of classes, a few shingles in each.
+    """The size of a set (32 bits), and of each class of hashes whether an odd number of its shingles falls into it, a bit each.
 
-    None for what doesn't fit. Classes of a longer sketch fold into those of a shorter one.
+    A power of two of classes, 2 to 4 for a shingle, 1024 at least. None of an empty set. Classes of a longer sketch fold
+    into those of a shorter one.
     """
-    classes = max(32, 1 << max(0, len(hashes) // 4).bit_length())
-    counts = np.bincount((hashes >> np.uint64(7)).astype(np.int64) & (classes - 1), minlength=classes)
-    return counts.astype(np.uint8).tobytes() if len(hashes) and counts.max() < 256 else None
+    if not len(hashes):
+        return None
+    classes = 8 * max(_FOLDED, 1 << (len(hashes) // 4).bit_length())
+    odd = np.bincount((hashes >> np.uint64(7)).astype(np.int64) & (classes - 1), minlength=classes) & 1
+    return len(hashes).to_bytes(4, "little") + np.packbits(odd.astype(np.uint8)).tobytes()
+
+
+def fold(bits: bytes, size: int) -> np.ndarray:
+    """The bits of a sketch (without its set's size) as size bytes."""
+    return np.bitwise_xor.reduce(np.frombuffer(bits, dtype=np.uint8).reshape(-1, size), axis=0)
 
 
 def overlap_at_most(x: bytes | None, y: bytes | None) -> float:
-    """What two sets can have in common at most, by their sketches: in each class the smaller number."""
+    """What two sets can have in common at most, by their sketches: each class that differs holds a shingle that only one of them has."""
     if x is None or y is None:
         return np.inf
-    a, b = np.frombuffer(x, dtype=np.uint8).astype(np.int64), np.frombuffer(y, dtype=np.uint8).astype(np.int64)
-    n = min(len(a), len(b))
-    return float(np.minimum(a.reshape(-1, n).sum(axis=0), b.reshape(-1, n).sum(axis=0)).sum())
+    n, m, size = int.from_bytes(x[:4], "little"), int.from_bytes(y[:4], "little"), min(len(x), len(y)) - 4
+    return min(n, m, (n + m - int(np.bitwise_count(fold(x[4:], size) ^ fold(y[4:], size)).sum())) / 2)
 
 
 _SCANNED = "doc_id long, mark long, n_shingles long, node long, second long, sketch binary, block int, counts binary"
@@ -247,11 +255,13 @@ def _scan(entries: DataFrame, num: int, den: int, leaders: int) -> DataFrame:
 
     A short list is compared pair by pair. In a long one the first few members lead: each is compared with all
     others, and the rest stay for another round unless they are all of one team. Pairs of one team, and pairs
-    that sizes and places rule out, are left out. Rows with b are pairs; rows without are members that stay.
+    that sizes and places rule out, are left out, as are those that sketches rule out (bits of _FOLDED bytes, which
+    entries have from the second round on). Rows with b are pairs; rows without are members that stay.
     Lists come sorted, so a task holds one short list, or the leaders of a long one, at a time.
     """
     schema = arrow_schema(_FOUND)
     columns = ["key", "node", "size", "place", "team"]
+    sketched = "sketch" in entries.columns
 
     def close(x, y):
         """Whether the pair can reach the overlap, if this is the first shingle that both prefixes have."""
@@ -260,7 +270,11 @@ def _scan(entries: DataFrame, num: int, den: int, leaders: int) -> DataFrame:
         return (1 + np.minimum(n - 1 - x["place"], m - 1 - y["place"]) >= need) & (x["team"] != y["team"]) & (x["node"] != y["node"])
 
     def pairs(x, y):
-        ok = close(x, y)
+        ok = np.flatnonzero(close(x, y))
+        if sketched:
+            n, m = x["size"][ok].astype(np.int64), y["size"][ok].astype(np.int64)
+            apart = np.bitwise_count(x["sketch"][ok] ^ y["sketch"][ok]).sum(axis=1, dtype=np.int64)
+            ok = ok[n + m - apart >= 2 * -(-num * (n + m) // (num + den))]
         a, b = x["node"][ok], y["node"][ok]
         lo, hi = np.minimum(a, b), np.maximum(a, b)
         u = np.unique(np.stack([lo, hi], axis=1), axis=0)
@@ -277,7 +291,7 @@ def _scan(entries: DataFrame, num: int, den: int, leaders: int) -> DataFrame:
         return {c: v[i] for c, v in x.items()}
 
     def join(x, y):
-        return y if x is None else {c: np.concatenate([x[c], y[c]]) for c in columns}
+        return y if x is None else {c: np.concatenate([x[c], y[c]]) for c in y}
 
     def short(x):
         """All pairs of each list of x; every list is whole and short."""
@@ -291,13 +305,16 @@ def _scan(entries: DataFrame, num: int, den: int, leaders: int) -> DataFrame:
 
     def long_part(x, lead):
         for j in range(len(lead["key"])):
-            one = {c: np.repeat(v[j : j + 1], len(x["key"])) for c, v in lead.items()}
+            one = {c: np.repeat(v[j : j + 1], len(x["key"]), axis=0) for c, v in lead.items()}
             yield from pairs(one, x)
 
     def run(batches):
         carry, lead, open_key = None, None, None
         for b in batches:
-            x = join(carry, {c: b.column(c).to_numpy(zero_copy_only=False) for c in columns})
+            read = {c: b.column(c).to_numpy(zero_copy_only=False) for c in columns}
+            if sketched:
+                read["sketch"] = np.frombuffer(b"".join(b.column("sketch").to_pylist()), dtype="<u8").reshape(-1, _FOLDED // 8)
+            x = join(carry, read)
             carry = None
             if not len(x["key"]):
                 continue
@@ -331,7 +348,7 @@ def _scan(entries: DataFrame, num: int, den: int, leaders: int) -> DataFrame:
         if carry is not None:
             yield from short(carry)
 
-    return entries.select(*columns).repartition("key").sortWithinPartitions("key", "node").mapInArrow(run, _FOUND)
+    return entries.select(*columns, *["sketch"] * sketched).repartition("key").sortWithinPartitions("key", "node").mapInArrow(run, _FOUND)
 
 
 def _has(bits: np.ndarray, nodes: np.ndarray) -> np.ndarray:
@@ -378,8 +395,20 @@ def _only(rows: DataFrame, wanted: DataFrame) -> DataFrame:
     return rows.mapInArrow(run, rows.schema)
 
 
+def _folded(sketches: DataFrame) -> DataFrame:
+    """(node, sketch): the bits of each sketch as _FOLDED bytes."""
+    schema = arrow_schema("node long, sketch binary")
+
+    def run(batches):
+        for b in batches:
+            bits = [fold(x[4:], _FOLDED).tobytes() for x in b.column("sketch").to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column("node"), pa.array(bits, pa.binary())], schema=schema)
+
+    return sketches.select("node", "sketch").mapInArrow(run, "node long, sketch binary")
+
+
 def _possible(pairs: DataFrame, sketches: DataFrame, num: int, den: int) -> DataFrame:
-    """The pairs (a, b) that their sketches don't rule out. A sketch is a thirtieth of a set, and moves in its place."""
+    """The pairs (a, b) that their sketches don't rule out. A sketch is a thirtieth to a sixteenth of a large set, and moves in its place."""
     schema = arrow_schema("a long, b long")
 
     def run(batches):
@@ -417,7 +446,8 @@ def linked_sets(docs: DataFrame, scanned: DataFrame, profiles: DataFrame, n: int
     """(node, component) of sets that have a link to another set, if any.
 
     docs: text; scanned: _scanned() of them; profiles: node, n_shingles, sketch. Pairs that share a list meet by
-    their sketches first, and those that are left by their sets.
+    their sketches first, and those that are left by their sets. Members of lists that go on to another round take
+    their sketches along, so that of the pairs of a large group only those come out that are nearly links.
 
     What a round verified stays as the components that it led to; its other tables are deleted.
     """
@@ -458,6 +488,8 @@ def linked_sets(docs: DataFrame, scanned: DataFrame, profiles: DataFrame, n: int
             break
         entries = waiting if teams is None else waiting.join(teams, "node", "left")
         entries = entries.withColumn("team", F.coalesce("component", "node") if teams is not None else F.col("node"))
+        along = _only(profiles.select("node", "sketch"), waiting.select("node")).dropDuplicates(["node"])
+        entries = entries.select("key", "node", "size", "place", "team").join(_folded(along), "node", "left")
         leaders *= 8 if leaders == 1 else 64  # few at first: most members are of one component after them
     for old in (sets, last, *done):
         discard(old)
