@@ -74,3 +74,17 @@ def test_empty_table(spark, tmp_path):
     path = str(tmp_path / "none")
     token_files.write_tokens(spark.createDataFrame([], "doc_id long, text string"), path, PATH)
     assert token_files.read_tokens(spark, path).count() == 0
+
+
+def test_new_chunks_are_encoded_at_once(whole, monkeypatch):
+    alone = []
+    one = token_files.Encoder._chunk
+    monkeypatch.setattr(token_files.Encoder, "_chunk", lambda self, chunk: alone.append(chunk) or one(self, chunk))
+    monkeypatch.setattr(token_files, "_AT_ONCE", 7)
+    monkeypatch.setattr(token_files, "_CACHED", 20)
+    texts = [" ".join(f"w{i * j}é {j}\n\tx'll  " for j in range(30)) for i in range(20)] + ["", " ", "one", " two \x0b\x0c"]
+    coder = token_files.Encoder(PATH)
+    for _ in range(2):
+        for text, ids in zip(texts, coder.encode(texts), strict=True):
+            assert np.frombuffer(ids, dtype=np.uint16).tolist() == whole.encode(text, add_special_tokens=False).ids
+    assert len(alone) < 3 * len(texts)  # first chunks of texts, and blanks at their ends

@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import os
 import re
 import zlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -17,8 +19,10 @@ PACK_IDS = 1 << 20  #: ids after which a pack is closed
 END_ID = 0
 _SLICE_BYTES = 6 << 20  #: text that is encoded at once
 _CACHED = 250_000  #: entries of each of two generations of the chunk cache
+_AT_ONCE = 20_000  #: new chunks that go through the tokenizer as one text
 #: Blanks that the tokenizer knows beside the six ASCII ones (and ASCII separators that only Python takes for blanks).
 _OTHER_BLANKS = re.compile("[\x1c-\x1f\x85\xa0  -     　]")
+_BLANKS = "\t\n\x0b\x0c\r "
 _BLANK_BYTE = np.zeros(256, dtype=bool)
 _BLANK_BYTE[[9, 10, 11, 12, 13, 32]] = True
 
@@ -35,11 +39,13 @@ class Encoder:
 
     A text's encoding is that of its chunks (a run of blanks and the word after it), since no token crosses from
     a word into a blank. So each distinct chunk of a batch is encoded once, and ids are gathered by number. Two
-    generations of a bounded cache carry chunks over to later batches. Texts with blanks that are not ASCII, and
+    generations of a bounded cache carry chunks over to later batches. New chunks are encoded as one text; the bytes
+    that each id stands for tell where a chunk's ids end. Texts with blanks that are not ASCII, and
     those with the string of an added token, which the tokenizer takes for that token, go through it whole.
     """
 
     def __init__(self, path: str):
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
         from viewmend import _tokenizer_assets
         import regex
         from tokenizers import Tokenizer
@@ -52,31 +58,48 @@ class Encoder:
         self.letters = str.maketrans(self.letters)
         self.young: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
-        self.piece_ids: dict[str, bytes] = {}
+        vocabulary = self.whole.get_vocab()
+        self.n_bytes = np.zeros(max(vocabulary.values()) + 1, dtype=np.int64)
+        self.n_bytes[list(vocabulary.values())] = [len(token) for token in vocabulary]  # a letter a byte
         self.width = np.uint16 if self.whole.get_vocab_size() <= 1 << 16 else np.uint32
 
     def _chunk(self, chunk: str) -> bytes:
-        out = []
-        for piece in self.pieces(chunk):
-            ids = self.piece_ids.get(piece)
-            if ids is None:
-                tokens = self.model.tokenize(piece.encode().decode("latin1").translate(self.letters))
-                ids = np.array([t.id for t in tokens], dtype=self.width).tobytes()
-                if len(self.piece_ids) >= _CACHED:
-                    self.piece_ids.clear()
-                self.piece_ids[piece] = ids
-            out.append(ids)
-        return b"".join(out)
-
-    def _cached(self, chunk: str) -> bytes:
-        ids = self.young.get(chunk)
-        if ids is None:
-            ids = self.old.get(chunk)
-            if ids is None:
-                ids = self._chunk(chunk)
+        tokens = [t.id for piece in self.pieces(chunk) for t in self.model.tokenize(piece.encode().decode("latin1").translate(self.letters))]
+        return np.array(tokens, dtype=self.width).tobytes()
+
+    def _joined(self, chunks: list[str], sizes: np.ndarray) -> list[bytes]:
+        """The ids of chunks that begin with a blank and end with a word, which neighbours leave as they are; sizes in bytes."""
+        ids = np.array(self.whole.encode_batch_fast(["".join(chunks)], add_special_tokens=False)[0].ids, dtype=self.width)
+        ends, upto = np.cumsum(sizes), np.cumsum(self.n_bytes[ids])
+        last = np.searchsorted(upto, ends)
+        if not len(upto) or last[-1] >= len(upto) or not np.array_equal(upto[last], ends):
+            return [*map(self._chunk, chunks)]
+        raw, unit = ids.tobytes(), np.dtype(self.width).itemsize
+        cuts = ((last + 1) * unit).tolist()
+        return [raw[i:j] for i, j in zip([0, *cuts[:-1]], cuts, strict=True)]
+
+    def _chunks(self, chunks: list[str], sizes: np.ndarray) -> list[bytes]:
+        """The ids of distinct chunks."""
+        ids = [*map(self.young.get, chunks)]
+        missed = [i for i, x in enumerate(ids) if x is None]
+        before = self.old.get
+        for begin in range(0, len(missed), _AT_ONCE):
+            part = missed[begin : begin + _AT_ONCE]
+            new = []
+            for i in part:
+                chunk = chunks[i]
+                x = before(chunk)
+                if x is None and (chunk[0] not in _BLANKS or chunk[-1] in _BLANKS):
+                    x = self._chunk(chunk)
+                if x is None:
+                    new.append(i)
+                ids[i] = x
+            if new:
+                for i, x in zip(new, self._joined([chunks[i] for i in new], sizes[new]), strict=True):
+                    ids[i] = x
             if len(self.young) >= _CACHED:
                 self.old, self.young = self.young, {}
-            self.young[chunk] = ids
+            self.young.update([(chunks[i], ids[i]) for i in part])
         return ids
 
     def encode(self, texts: list[str]) -> list[bytes]:
@@ -109,12 +132,11 @@ class Encoder:
         cut[ends] = True
         at = np.flatnonzero(cut).astype(np.int32)
         chunks = pa.StringArray.from_buffers(len(at) - 1, pa.py_buffer(at), pa.py_buffer(data)).dictionary_encode()
-        cached = self._cached
-        ids = [cached(c) for c in chunks.dictionary.to_pylist()]
+        ids = self._chunks(chunks.dictionary.to_pylist(), pc.binary_length(chunks.dictionary).to_numpy(zero_copy_only=False))
         lengths = np.array([len(x) for x in ids], dtype=np.int64)
         starts = np.cumsum(lengths) - lengths
         pool = np.frombuffer(b"".join(ids), dtype=self.width)
-        which = chunks.indices.to_numpy()
+        which = chunks.indices.to_numpy().astype(np.intp)
         unit = np.dtype(self.width).itemsize
         n = lengths[which] // unit
         upto = np.cumsum(n)
