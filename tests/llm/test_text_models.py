@@ -1,10 +1,12 @@
 """HTML extraction, language labels and SentencePiece codes."""
 
+import os
 import random
 from itertools import product
 
 import numpy as np
 from viewmend import _tokenizer_assets
+import pyarrow as pa
 import pytest
 import sentencepiece
 from pyspark.sql import functions as F
@@ -190,3 +192,30 @@ def test_pairs_stay_apart_as_merging_says():
         cut = rng.randrange(1, len(whole)) if len(whole) > 1 else 0
         if cut and whole[:cut] in own.ids and whole[cut:] in own.ids:
             assert own._apart(whole[:cut], whole[cut:]) == (own.merged(whole) == [whole[:cut], whole[cut:]])
+
+
+def test_workers_keep_caches_of_one_operator_and_give_memory_back(spark):
+    """A worker that goes on to another operator's task has neither the codec nor the memory of the task before."""
+
+    def resident():
+        import re
+        from pathlib import Path
+
+        return int(re.search(r"\nPss_Anon:\s+(\d+)", Path("/proc/self/smaps_rollup").read_text())[1]) // 1024
+
+    def codec_task(batches):
+        sentencepiece_codec.codec(sentencepiece_codec.public_model()).encode(["some words"])
+        held = [bytes(1000) for _ in range(300_000)]  # 300 MB in small pieces, of which every hundredth stays
+        common.kept("sentencepiece")["few"] = held[::100]
+        yield from batches
+
+    def other_task(batches):
+        for b in batches:
+            yield pa.RecordBatch.from_pydict({"pid": [os.getpid()], "kept": [sorted(common._kept)], "mb": [resident()]})
+
+    one = spark.range(1).coalesce(1)
+    first = one.mapInArrow(common.tidy("sentencepiece", codec_task), "id long")
+    assert first.count() == 1
+    found = one.mapInArrow(common.tidy("language_id", other_task), "pid long, kept array<string>, mb long").collect()
+    assert found[0].kept == []
+    assert found[0].mb < 200

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import re
 import uuid
 
@@ -45,6 +46,44 @@ def bound_batches(spark: SparkSession) -> None:
         spark.conf.set(name, f"{BATCH_BYTES}b")
 
 
+_kept: dict[str, dict] = {}
+
+
+def kept(operator: str) -> dict:
+    """What this Python process keeps from task to task of an operator, as it left it."""
+    return _kept.setdefault(operator, {})
+
+
+def take_over(operator: str) -> None:
+    """Drop what other operators keep in this process."""
+    for other in [o for o in _kept if o != operator]:
+        del _kept[other]
+
+
+def give_back() -> None:
+    """Return memory that is free, but still this process's, to the system."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # where the C library has it
+    if trim is not None:
+        trim(0)
+
+
+def tidy(operator: str, run):
+    """The function of a task, for Python workers that serve one operator after the other, and outlive their tasks.
+
+    What other operators keep goes first; what the task no longer needs goes back to the system when it ends.
+    """
+
+    def tidied(batches):  # sent by value, so it must not refer to _kept itself
+        take_over(operator)
+        try:
+            yield from run(batches)
+        finally:
+            give_back()
+
+    return tidied
+
+
 def materialise(df: DataFrame, name: str = "step", compression: str = "snappy") -> DataFrame:
     """Cut the lineage: write the rows as a table in the shared folder and read them from there."""
     path = new_path(df.sparkSession, name)

@@ -11,13 +11,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from viewmend.llm.common import FILTER_BITS, arrow_schema, class_filter, connected_components, discard, materialise, slices, table
+from viewmend.llm.common import FILTER_BITS, arrow_schema, class_filter, connected_components, discard, materialise, slices, table, tidy
 from viewmend.llm.shingles import mix, set_print, shingle_sets
 
 _COUNT_BITS = 20  #: counters of the frequency sketch that orders shingles: 4 MB, at any size of input
 _LIST_ALL = 48  #: lists up to this length are compared pair by pair at once
 _LARGEST_BOUNDARY = 64
-_SLICE_BYTES = 2 << 20  #: text whose sets a task holds at once
+_SLICE_BYTES = 1 << 20  #: text whose sets a task holds at once
 _FEW = 200_000  #: nodes that are broadcast, 8 bytes each
 _FOLDED = 128  #: bytes of the shortest sketch, and of those that go with the members of long lists
 _PAIRS = 500  #: pairs of sets that a task holds as Python objects
@@ -146,7 +146,7 @@ def _scanned(docs: DataFrame, n: int, names: Names) -> DataFrame:
             if part.any():
                 yield pa.RecordBatch.from_pylist([{"block": i, "counts": part.astype("<i8").tobytes()}], schema)
 
-    return docs.mapInArrow(run, _SCANNED)
+    return docs.mapInArrow(tidy("jaccard_join", run), _SCANNED)
 
 
 def _frequencies(scanned: DataFrame) -> np.ndarray:
@@ -244,7 +244,7 @@ def _entries(docs: DataFrame, n: int, num: int, den: int, order: np.ndarray, bou
             if keys:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in ([k.view(np.int64) for k in keys], nodes, sizes, places)], schema=schema)
 
-    return docs.select("text").mapInArrow(run, out)
+    return docs.select("text").mapInArrow(tidy("jaccard_join", run), out)
 
 
 _FOUND = "key long, a long, b long, size int, place int, team long"
@@ -348,7 +348,7 @@ def _scan(entries: DataFrame, num: int, den: int, leaders: int) -> DataFrame:
         if carry is not None:
             yield from short(carry)
 
-    return entries.select(*columns, *["sketch"] * sketched).repartition("key").sortWithinPartitions("key", "node").mapInArrow(run, _FOUND)
+    return entries.select(*columns, *["sketch"] * sketched).repartition("key").sortWithinPartitions("key", "node").mapInArrow(tidy("jaccard_join", run), _FOUND)
 
 
 def _has(bits: np.ndarray, nodes: np.ndarray) -> np.ndarray:
@@ -375,7 +375,7 @@ def _sets(docs: DataFrame, n: int, wanted: DataFrame, names: Names) -> DataFrame
             for i in range(0, len(rows), 500):
                 yield pa.RecordBatch.from_pylist(rows[i : i + 500], schema)
 
-    return docs.select("text").mapInArrow(run, out).dropDuplicates(["node"])
+    return docs.select("text").mapInArrow(tidy("jaccard_join", run), out).dropDuplicates(["node"])
 
 
 def _only(rows: DataFrame, wanted: DataFrame) -> DataFrame:
@@ -392,7 +392,7 @@ def _only(rows: DataFrame, wanted: DataFrame) -> DataFrame:
         for b in batches:
             yield b.filter(pa.array(_has(chosen.value, b.column("node").to_numpy()), pa.bool_()))
 
-    return rows.mapInArrow(run, rows.schema)
+    return rows.mapInArrow(tidy("jaccard_join", run), rows.schema)
 
 
 def _folded(sketches: DataFrame) -> DataFrame:
@@ -404,7 +404,7 @@ def _folded(sketches: DataFrame) -> DataFrame:
             bits = [fold(x[4:], _FOLDED).tobytes() for x in b.column("sketch").to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column("node"), pa.array(bits, pa.binary())], schema=schema)
 
-    return sketches.select("node", "sketch").mapInArrow(run, "node long, sketch binary")
+    return sketches.select("node", "sketch").mapInArrow(tidy("jaccard_join", run), "node long, sketch binary")
 
 
 def _possible(pairs: DataFrame, sketches: DataFrame, num: int, den: int) -> DataFrame:
@@ -418,7 +418,7 @@ def _possible(pairs: DataFrame, sketches: DataFrame, num: int, den: int) -> Data
             yield pa.RecordBatch.from_arrays([b.column("a"), b.column("b")], schema=schema).filter(pa.array(good, pa.bool_()))
 
     left, right = sketches.select(F.col("node").alias("a"), F.col("n_shingles").alias("n"), F.col("sketch").alias("x")), sketches.select(F.col("node").alias("b"), F.col("n_shingles").alias("m"), F.col("sketch").alias("y"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "n", "m", "x", "y").mapInArrow(run, "a long, b long")
+    return pairs.join(left, "a").join(right, "b").select("a", "b", "n", "m", "x", "y").mapInArrow(tidy("jaccard_join", run), "a long, b long")
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
@@ -435,7 +435,7 @@ def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFram
             yield pa.RecordBatch.from_pylist(rows, schema)
 
     left, right = sets.select(F.col("node").alias("a"), F.col("hashes").alias("x")), sets.select(F.col("node").alias("b"), F.col("hashes").alias("y"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
+    return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(tidy("jaccard_join", run), "a long, b long")
 
 
 def _ends(pairs: DataFrame) -> DataFrame:

@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from viewmend.llm.common import arrow_schema, bound_batches, slices, table
+from viewmend.llm.common import arrow_schema, bound_batches, slices, table, tidy
 
 TRAINING_DOCUMENTS = 150  #: documents of each language that the model is fitted on, at most
 TRAINING_WORDS = 100_000  #: words of each language, at most
@@ -302,7 +302,7 @@ def identify(docs: DataFrame, model: Model | None, id_col: str = "doc_id", text_
                 names, scores = predict(part.column(text_col).to_pylist(), held.value)
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(names, schema.field(0).type), pa.array(scores, schema.field(1).type)], names=[*b.schema.names, "lang_pred", "score"])
 
-    return base.mapInArrow(run, out)
+    return base.mapInArrow(tidy("language_id", run), out)
 
 
 def accepted(docs: DataFrame, least: float = 0.4, text_col: str = "text") -> DataFrame:
@@ -327,7 +327,7 @@ def accepted(docs: DataFrame, least: float = 0.4, text_col: str = "text") -> Dat
                 good = pa.array([name != UNDETERMINED and s >= least for name, s in zip(names, scores, strict=True)], pa.bool_())
                 yield pa.RecordBatch.from_arrays([rows.slice(begin, n).filter(good)], names=["row"])
 
-    return packed.mapInArrow(run, packed.schema).select("row.*")
+    return packed.mapInArrow(tidy("language_id", run), packed.schema).select("row.*")
 
 
 def op8_language_id(spark, sf_dir):

@@ -13,7 +13,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from viewmend.llm.common import arrow_schema, bound_batches, table, utf8
+from viewmend.llm.common import arrow_schema, bound_batches, kept, table, tidy, utf8
 
 MARK = "▁"
 _MARK_BYTES = MARK.encode()
@@ -352,14 +352,12 @@ class Codec:
         return self.decode_all(flat, np.array([len(flat)]))[0].decode("utf-8", "replace")
 
 
-_codecs: dict[str, Codec] = {}
-
-
 def codec(path: str) -> Codec:
-    """One codec per worker and file."""
-    if path not in _codecs:
-        _codecs[path] = Codec(path)
-    return _codecs[path]
+    """One codec per worker and file, while the worker serves this operator."""
+    codecs = kept("sentencepiece")
+    if path not in codecs:
+        codecs[path] = Codec(path)
+    return codecs[path]
 
 
 def slices(texts: list):
@@ -404,7 +402,7 @@ def encode_documents(docs: DataFrame, model: str, id_col: str = "doc_id", text_c
                 )
                 begin += len(some)
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), utf8(F.col(text_col)).alias("text")).mapInArrow(run, out)
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), utf8(F.col(text_col)).alias("text")).mapInArrow(tidy("sentencepiece", run), out)
 
 
 def decode_documents(coded: DataFrame, model: str) -> DataFrame:
@@ -418,7 +416,7 @@ def decode_documents(coded: DataFrame, model: str) -> DataFrame:
             texts = [own.decode(np.array(x or [], dtype="<u4").tobytes()) for x in b.column("ids").to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), pa.array(texts, pa.string())], schema=schema)
 
-    return coded.select("doc_id", "ids").mapInArrow(run, out)
+    return coded.select("doc_id", "ids").mapInArrow(tidy("sentencepiece", run), out)
 
 
 def public_model() -> str:

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 
-_SLICE_BYTES = 2 << 20
+_SLICE_BYTES = 1 << 20
 _BASE = 0x5851F42D4C957F2D  # odd, so that its powers have inverses modulo 2**64
 _BLANK = np.zeros(256, dtype=bool)
 _BLANK[[9, 10, 11, 12, 13, 32]] = True
