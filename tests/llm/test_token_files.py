@@ -88,3 +88,18 @@ def test_new_chunks_are_encoded_at_once(whole, monkeypatch):
         for text, ids in zip(texts, coder.encode(texts), strict=True):
             assert np.frombuffer(ids, dtype=np.uint16).tolist() == whole.encode(text, add_special_tokens=False).ids
     assert len(alone) < 3 * len(texts)  # first chunks of texts, and blanks at their ends
+
+
+def test_words_are_encoded_once_with_and_without_ends(whole, monkeypatch):
+    sent = []
+    one = token_files.Encoder._joined
+    monkeypatch.setattr(token_files.Encoder, "_joined", lambda self, chunks: sent.extend(chunks) or one(self, chunks))
+    words = [f" w{chr(97 + i % 26)}{i}x" for i in range(300)] + [" don't", " I'm", " it's", "\nEnd", " 12", " é"]
+    texts = ["a" + "".join(w + end for w in words for end in ("", ".", ",", "...", ".,", "'s.", ".5,")) + last for last in ("", " . , ", "\n.\n", ". ", ",")]
+    coder = token_files.Encoder(PATH)
+    for text, ids in zip(texts, coder.encode(texts), strict=True):
+        assert np.frombuffer(ids, dtype=np.uint16).tolist() == whole.encode(text, add_special_tokens=False).ids
+    assert not [c for c in sent if c[-1] in ".," and c[-2].isascii() and c[-2].isalnum()]
+    assert len(sent) == len(set(sent))
+    for text, ids in zip(texts[::-1], coder.encode(texts[::-1]), strict=True):
+        assert np.frombuffer(ids, dtype=np.uint16).tolist() == whole.encode(text, add_special_tokens=False).ids

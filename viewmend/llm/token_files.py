@@ -18,11 +18,13 @@ from viewmend.llm.common import arrow_schema, new_path, table
 PACK_IDS = 1 << 20  #: ids after which a pack is closed
 END_ID = 0
 _SLICE_BYTES = 6 << 20  #: text that is encoded at once
-_CACHED = 250_000  #: entries of each of two generations of the chunk cache
+_CACHED = 400_000  #: entries of each of two generations of the chunk cache
 _AT_ONCE = 20_000  #: new chunks that go through the tokenizer as one text
 #: Blanks that the tokenizer knows beside the six ASCII ones (and ASCII separators that only Python takes for blanks).
 _OTHER_BLANKS = re.compile("[\x1c-\x1f\x85\xa0  -     　]")
 _BLANKS = "\t\n\x0b\x0c\r "
+_ENDS = ".,"  #: pieces of their own between one of _PLAIN and a blank
+_PLAIN = frozenset("abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789")
 _BLANK_BYTE = np.zeros(256, dtype=bool)
 _BLANK_BYTE[[9, 10, 11, 12, 13, 32]] = True
 
@@ -39,7 +41,8 @@ class Encoder:
 
     A text's encoding is that of its chunks (a run of blanks and the word after it), since no token crosses from
     a word into a blank. So each distinct chunk of a batch is encoded once, and ids are gathered by number. Two
-    generations of a bounded cache carry chunks over to later batches. New chunks are encoded as one text; the bytes
+    generations of a bounded cache carry chunks over to later batches. A full stop or comma after a plain word is a
+    piece of its own, so the word is encoded without it. New chunks are encoded as one text; the bytes
     that each id stands for tell where a chunk's ids end. Texts with blanks that are not ASCII, and
     those with the string of an added token, which the tokenizer takes for that token, go through it whole.
     """
@@ -62,15 +65,16 @@ class Encoder:
         self.n_bytes = np.zeros(max(vocabulary.values()) + 1, dtype=np.int64)
         self.n_bytes[list(vocabulary.values())] = [len(token) for token in vocabulary]  # a letter a byte
         self.width = np.uint16 if self.whole.get_vocab_size() <= 1 << 16 else np.uint32
+        self.ends = {x: self._chunk(x) for x in _ENDS}
 
     def _chunk(self, chunk: str) -> bytes:
         tokens = [t.id for piece in self.pieces(chunk) for t in self.model.tokenize(piece.encode().decode("latin1").translate(self.letters))]
         return np.array(tokens, dtype=self.width).tobytes()
 
-    def _joined(self, chunks: list[str], sizes: np.ndarray) -> list[bytes]:
-        """The ids of chunks that begin with a blank and end with a word, which neighbours leave as they are; sizes in bytes."""
+    def _joined(self, chunks: list[str]) -> list[bytes]:
+        """The ids of chunks that begin with a blank and end with a word, which neighbours leave as they are."""
         ids = np.array(self.whole.encode_batch_fast(["".join(chunks)], add_special_tokens=False)[0].ids, dtype=self.width)
-        ends, upto = np.cumsum(sizes), np.cumsum(self.n_bytes[ids])
+        ends, upto = np.cumsum([len(c.encode()) for c in chunks]), np.cumsum(self.n_bytes[ids])
         last = np.searchsorted(upto, ends)
         if not len(upto) or last[-1] >= len(upto) or not np.array_equal(upto[last], ends):
             return [*map(self._chunk, chunks)]
@@ -78,28 +82,41 @@ class Encoder:
         cuts = ((last + 1) * unit).tolist()
         return [raw[i:j] for i, j in zip([0, *cuts[:-1]], cuts, strict=True)]
 
-    def _chunks(self, chunks: list[str], sizes: np.ndarray) -> list[bytes]:
+    def _new(self, chunks: list[str]) -> dict[str, bytes]:
+        """The ids of distinct chunks that no cache has, and of those without their ends."""
+        out: dict[str, bytes] = {}
+        cut, alone = [], {}
+        for chunk in chunks:
+            if chunk[0] not in _BLANKS or chunk[-1] in _BLANKS:
+                out[chunk] = self._chunk(chunk)
+            elif chunk[-1] in _ENDS and chunk[-2] in _PLAIN:
+                cut.append(chunk)
+                alone[chunk[:-1]] = None
+            else:
+                alone[chunk] = None
+        young, old = self.young.get, self.old.get
+        known = {c: x for c in [c[:-1] for c in cut] if (x := young(c) or old(c)) is not None}
+        rest = [c for c in alone if c not in known]
+        if rest:
+            out.update(zip(rest, self._joined(rest), strict=True))
+        out |= known
+        out |= {c: out[c[:-1]] + self.ends[c[-1]] for c in cut}
+        return out
+
+    def _chunks(self, chunks: list[str]) -> list[bytes]:
         """The ids of distinct chunks."""
         ids = [*map(self.young.get, chunks)]
         missed = [i for i, x in enumerate(ids) if x is None]
-        before = self.old.get
         for begin in range(0, len(missed), _AT_ONCE):
             part = missed[begin : begin + _AT_ONCE]
-            new = []
-            for i in part:
-                chunk = chunks[i]
-                x = before(chunk)
-                if x is None and (chunk[0] not in _BLANKS or chunk[-1] in _BLANKS):
-                    x = self._chunk(chunk)
-                if x is None:
-                    new.append(i)
-                ids[i] = x
-            if new:
-                for i, x in zip(new, self._joined([chunks[i] for i in new], sizes[new]), strict=True):
-                    ids[i] = x
+            words = [chunks[i] for i in part]
+            found = dict(zip(words, map(self.old.get, words), strict=True))
+            found |= self._new([w for w, x in found.items() if x is None])
+            for i, w in zip(part, words, strict=True):
+                ids[i] = found[w]
             if len(self.young) >= _CACHED:
                 self.old, self.young = self.young, {}
-            self.young.update([(chunks[i], ids[i]) for i in part])
+            self.young |= found
         return ids
 
     def encode(self, texts: list[str]) -> list[bytes]:
@@ -132,21 +149,14 @@ class Encoder:
         cut[ends] = True
         at = np.flatnonzero(cut).astype(np.int32)
         chunks = pa.StringArray.from_buffers(len(at) - 1, pa.py_buffer(at), pa.py_buffer(data)).dictionary_encode()
-        ids = self._chunks(chunks.dictionary.to_pylist(), pc.binary_length(chunks.dictionary).to_numpy(zero_copy_only=False))
-        lengths = np.array([len(x) for x in ids], dtype=np.int64)
-        starts = np.cumsum(lengths) - lengths
-        pool = np.frombuffer(b"".join(ids), dtype=self.width)
-        which = chunks.indices.to_numpy().astype(np.intp)
-        unit = np.dtype(self.width).itemsize
-        n = lengths[which] // unit
-        upto = np.cumsum(n)
-        flat = pool[np.repeat(starts[which] // unit - (upto - n), n) + np.arange(upto[-1])] if len(pool) else pool
-        text_end = upto[np.searchsorted(at, ends, side="left") - 1] if len(upto) else np.zeros(len(ends), dtype=np.int64)
-        text_end[ends == 0] = 0
+        found = pa.array(self._chunks(chunks.dictionary.to_pylist()), pa.large_binary()).take(chunks.indices)
+        upto = np.frombuffer(found.buffers()[1], dtype=np.int64)[: len(at)]
+        flat = memoryview(found.buffers()[2])
+        text_end = upto[np.searchsorted(at, ends, side="left")]
         begin = 0
-        for i, end in zip(some, text_end, strict=True):
+        for i, end in zip(some, text_end.tolist(), strict=True):
             out[i] = flat[begin:end].tobytes()
-            begin = max(begin, end)
+            begin = end
 
 
 _encoders: dict[str, Encoder] = {}
